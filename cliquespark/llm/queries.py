@@ -6,12 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, mixing, ngram_join, oracles, sharding
+from . import bpe, chat, mixing, ngram_join, oracles, quality, sharding
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_virtual_slots": sharding.op2_virtual_slots,
+        "op3_byte_bpe": bpe.op3_byte_bpe,
+        "op7_byte_cnn": quality.op7_byte_cnn,
         "op8_chat_format": chat.op8_chat_format,
         "op9_source_mix": mixing.op9_source_mix,
         "op10_ngram_join": ngram_join.op10_ngram_join,
