@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, fingerprints, licenses, mixing, ngram_join, oracles, quality, sharding
+from . import bpe, chat, fingerprints, licenses, mixing, ngram_join, oracles, pivots, quality, sharding
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_virtual_slots": sharding.op2_virtual_slots,
         "op3_byte_bpe": bpe.op3_byte_bpe,
         "op4_license_rules": licenses.op4_license_rules,
+        "op5_pivot_index": pivots.op5_pivot_index,
         "op6_rare_features": fingerprints.op6_rare_features,
         "op7_byte_cnn": quality.op7_byte_cnn,
         "op8_chat_format": chat.op8_chat_format,
