@@ -162,7 +162,7 @@ def corpus_rarity(docs: DataFrame) -> np.ndarray:
         total = np.zeros(LEVELS + 1, np.int64)
         for b in batches:
             texts = [t or b"" for t in b.column("text").cast(pa.binary()).to_pylist()]
-            for s, e in C.chunks(texts):
+            for s, e in C.chunks(texts, 1 << 19):
                 total += level_counts(texts[s:e])
         at = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["level", "n"])
@@ -231,7 +231,7 @@ def compared_with_next(docs: DataFrame, rank: np.ndarray) -> DataFrame:
             for bucket, tail, doc_id, text in zip(*(b.column(k).to_pylist() for k in range(4))):
                 rows.append((bucket, tail, doc_id, text or ""))
                 size += len(rows[-1][3])
-                if size > 1 << 20 and len(rows) > 1:
+                if size > 1 << 19 and len(rows) > 1:
                     yield done(rows)
                     rows, size = rows[-1:], len(rows[-1][3])
         if len(rows) > 1:
