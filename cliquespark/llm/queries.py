@@ -6,11 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, fingerprints, licenses, mixing, ngram_join, oracles, pivots, quality, sharding
+from . import bpe, chat, fingerprints, licenses, line_dedup, mixing, ngram_join, oracles, pivots, quality, sharding
+
+
+def _pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_segment_edit_join": line_dedup.op1_segment_edit_join,
         "op2_virtual_slots": sharding.op2_virtual_slots,
         "op3_byte_bpe": bpe.op3_byte_bpe,
         "op4_license_rules": licenses.op4_license_rules,
@@ -20,6 +27,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_chat_format": chat.op8_chat_format,
         "op9_source_mix": mixing.op9_source_mix,
         "op10_ngram_join": ngram_join.op10_ngram_join,
+        "pipeline": _pipeline,
     }
 
 
