@@ -6,20 +6,17 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import IntegerType
 
 from ..operators.kernel import BitGraph, color_bound, solve_local
 
 
-@pandas_udf("int")
-def clique_omega(src: pd.Series, dst: pd.Series) -> int:
-    """Grouped aggregate over edges: the order of the group's maximum clique (0 without edges)."""
+def _omega(src: pd.Series, dst: pd.Series) -> int:
     edges = [(a, b) for a, b in zip(src, dst) if a is not None and b is not None and a == a and b == b]
     return len(solve_local(BitGraph.from_edges(edges)))
 
 
-@pandas_udf("int")
-def edges_color_bound(edges: pd.Series) -> pd.Series:
-    """Scalar over array<struct<src,dst>>: number of greedy colours."""
+def _colors(edges: pd.Series) -> pd.Series:
     def one(rows) -> int:
         g = BitGraph.from_edges([(e["src"], e["dst"]) for e in rows])
         return color_bound(g.adj, g.everything)
@@ -27,6 +24,12 @@ def edges_color_bound(edges: pd.Series) -> pd.Series:
     return edges.map(lambda rows: one(rows) if rows is not None else 0)
 
 
+#: Grouped aggregate over edges (src, dst): the order of the group's maximum clique, 0 without edges.
+clique_omega = pandas_udf(_omega, IntegerType())
+#: Scalar over array<struct<src,dst>>: number of greedy colours.
+edges_color_bound = pandas_udf(_colors, IntegerType())
+
+
 class MaxClique:
     """SELECT * FROM max_clique_tvf(TABLE(edges) PARTITION BY g): one row (g, omega, members) for each group of edges (g, src, dst)."""
 
@@ -43,13 +46,10 @@ class MaxClique:
         yield self.group, len(members), members
 
 
-max_clique_tvf = udtf(MaxClique, returnType="g bigint, omega int, members array<bigint>")
-
-
 def register(spark: SparkSession) -> None:
     spark.udf.register("clique_omega", clique_omega)
     spark.udf.register("edges_color_bound", edges_color_bound)
-    spark.udtf.register("max_clique_tvf", max_clique_tvf)
+    spark.udtf.register("max_clique_tvf", udtf(MaxClique, returnType="g bigint, omega int, members array<bigint>"))
 
 
 def best_of(size: str = "size", members: str = "members"):

@@ -226,7 +226,14 @@ SELECT v.v, coalesce(n.n, 0)::INTEGER AS n, coalesce(m.m, 0) AS m FROM v LEFT JO
 R_DENSITIES = (0.3, 0.2, 0.1, 0.05)
 
 
-@query("one_depth_counts_cap150", " UNION ALL ".join(f"SELECT {r}::DOUBLE AS density, 351::BIGINT AS n_pieces, 150::BIGINT AS max_order" for r in R_DENSITIES))
+def counts_sql(density: float) -> str:
+    return f"""(WITH {random_sql(500, density)}, {BOTH}, deg AS (SELECT v.v, count(b.dst) AS n FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1),
+o AS MATERIALIZED (SELECT v, row_number() OVER (ORDER BY n DESC, v) AS p FROM deg),
+f AS (SELECT x.v, count(*) AS n FROM b JOIN o x ON x.v = b.src JOIN o y ON y.v = b.dst WHERE x.p < y.p AND x.p <= 350 GROUP BY 1)
+SELECT {density}::DOUBLE AS density, 351::BIGINT AS n_pieces, greatest(150, max(n)) AS max_order FROM f)"""
+
+
+@query("one_depth_counts_cap150", " UNION ALL ".join(map(counts_sql, R_DENSITIES)))
 def one_depth_counts(spark, sf_dir):
     rows = [P.one_depth_counts(B.random_graph(spark, 500, r), 150).select(F.lit(r).alias("density"), "n_pieces", F.col("max_order").cast("long").alias("max_order")) for r in R_DENSITIES]
     out = rows[0]
