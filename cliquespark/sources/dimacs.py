@@ -95,7 +95,7 @@ def read_json_edges(spark: SparkSession, path: str) -> Graph:
 def read_adjacency_list(spark: SparkSession, path: str) -> Graph:
     """Lines 'v: a b c'."""
     line = spark.read.text(path).select(F.split("value", r":\s*").alias("p")).filter(F.size("p") == 2)
-    rows = line.select(F.col("p")[0].cast("long").alias("src"), F.explode_outer(F.filter(F.split(F.col("p")[1], r"\s+"), lambda x: x != "")).cast("long").alias("dst"))
+    rows = line.select(F.col("p")[0].cast("long").alias("src"), F.explode_outer(F.transform(F.filter(F.split(F.col("p")[1], r"\s+"), lambda x: x != ""), lambda x: x.cast("long"))).alias("dst"))
     return Graph.from_edges(rows.filter("dst is not null"), vertices=rows.select("src"))
 
 
