@@ -1,9 +1,9 @@
 """Distributed methods against the local kernel, and the partitions' printed counts."""
 
+import datetime
 import itertools
 import os
 
-import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -171,9 +171,9 @@ def test_model_column(spark):
 
 
 def test_streams(spark, tmp_path):
-    base = pd.Timestamp("2024-01-01")
-    rows = [(base + pd.Timedelta(seconds=s), u) for s, u in ((1, 1), (2, 2), (3, 3), (70, 1), (71, 2), (3000, 9))]
-    late = [(base + pd.Timedelta(seconds=5), 4), (base + pd.Timedelta(seconds=6000), 9)]
+    base = datetime.datetime(2024, 1, 1)
+    rows = [(base + datetime.timedelta(seconds=s), u) for s, u in ((1, 1), (2, 2), (3, 3), (70, 1), (71, 2), (3000, 9))]
+    late = [(base + datetime.timedelta(seconds=5), 4), (base + datetime.timedelta(seconds=6000), 9)]
     source = str(tmp_path / "events")
     spark.createDataFrame(rows, "ts timestamp, user_id long").coalesce(1).write.parquet(source)
     linked = spark.createDataFrame([(1, 2), (1, 3), (2, 3), (1, 4), (2, 4), (3, 4)], "src long, dst long")
