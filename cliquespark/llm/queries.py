@@ -32,4 +32,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_ngram_join": oracles.NGRAM_JOIN}
+    return {"op1_segment_edit_join": oracles.LINE_DEDUP, "op5_pivot_index": oracles.PIVOT_INDEX, "op8_chat_format": oracles.CHAT_FORMAT, "op10_ngram_join": oracles.NGRAM_JOIN}
