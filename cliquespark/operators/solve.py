@@ -95,6 +95,39 @@ def waves(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, start:
     return out, best
 
 
+def run_with_resplit(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, incumbent: int = 0, node_budget: int = 20_000, order: str = "color", rounds: int = 8) -> tuple[DataFrame, list[int]]:
+    """Solve under a budget of search nodes; a piece that overruns it is peeled once more and its children go into the next round.
+
+    Recovers from a time model that was wrong about a piece.  Returns all result rows and the best clique; the last round has no budget.
+    """
+    from ..plans.storage import stored
+    from .partition import COLUMNS, PIECE, order_cap, peel, piece_row
+
+    shared = spark.sparkContext.broadcast(graph.adj)
+    out, best = None, []
+    for k in range(rounds):
+        size = max(incumbent, len(best))
+        todo = prune_pieces(pieces, size)
+        found = stored(run(spark, graph, scheduled(todo), FixedStore(size), budget=node_budget if k < rounds - 1 else None), "solved")
+        top = found.agg(F.max_by("members", F.struct("size", "piece_id"))).head()[0] or []
+        best = max(best, [int(v) for v in top], key=len)
+        out = found if out is None else out.unionByName(found)
+        late = found.filter(~F.col("proved")).select("piece_id").distinct()
+        if not late.head(1):
+            break
+
+        def again(batches):
+            for b in batches:
+                rows = []
+                for path, raw, n, depth in zip(b["path"], b["cand"], b["n"], b["depth"]):
+                    for p, c, rest in peel(shared.value, unpack(raw), [int(v) for v in path], order_cap(max(1, int(n) // 2)), order, 0, depth):
+                        rows.append(piece_row(shared.value, p, c, rest, depth + 1, None))
+                yield pd.DataFrame(rows, columns=COLUMNS)
+
+        pieces = stored(pieces.join(late, "piece_id", "left_semi").select("path", "cand", "n", "depth").mapInPandas(again, PIECE), "resplit")
+    return out, best
+
+
 def solve_by_value(pieces: DataFrame, incumbent: int = 0, solver: str = "cbs") -> DataFrame:
     """Solve pieces that bring their own edges (one_depth_by_value): no broadcast, any size of graph."""
 

@@ -197,6 +197,15 @@ def wrong_model(spark: SparkSession, graph: Graph) -> DataFrame:
     return _table(spark, "factor", [(str(f), engine.max_clique(g, spark, leaf=P.time_bound(0.02, model.calibrated(f)), store="file")) for f in (0.1, 1.0, 10.0)])
 
 
+def resplit(spark: SparkSession, graph: Graph) -> DataFrame:
+    """Uncut graph, small node budget: overrunning pieces are cut until all are proved; the answer is the local one."""
+    g = engine.local_graph(graph)
+    whole = P.partition(g, spark, "balanced", P.order_cap(g.n)).pieces
+    found, best = solve.run_with_resplit(spark, g, whole, node_budget=50)
+    left = found.groupBy("piece_id").agg(F.min("proved").alias("p")).filter("not p").count()
+    return spark.createDataFrame([(len(best), int(left > 0))], "omega int, overran int")
+
+
 def fault_tolerance(spark: SparkSession, graph: Graph) -> DataFrame:
     """A socket that dies before the run, with the file as the way out, changes neither the answer nor the pieces."""
     from ..operators.incumbent import FileStore, SocketStore

@@ -183,6 +183,8 @@ kinds AS (SELECT path, pos, CASE WHEN a = b THEN 'sibling' WHEN x.n_regionkey =
 f AS (SELECT path, kind, coalesce(max((kind IN ('down', 'peer'))::INTEGER) OVER (PARTITION BY path ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS falling FROM kinds)
 SELECT path, (max((falling = 1 AND kind IN ('up', 'peer'))::INTEGER) = 0)::INTEGER AS ok FROM f GROUP BY 1""")(
     lambda s, d: B.valley_free(B.link_kinds(B.order_hops(s, d), B.read_table(s, d, "nation").select(F.col("n_nationkey").cast("long").alias("hop"), F.col("n_regionkey").alias("region")))))
+query("conversation_path_links", """WITH h AS (SELECT conv_id AS path, row_number() OVER (PARTITION BY conv_id ORDER BY turn, text) AS pos, floor(log2(length(coalesce(text, '')) + 1))::BIGINT AS hop FROM conversations)
+SELECT DISTINCT path, hop AS a, nxt AS b FROM (SELECT path, hop, lead(hop) OVER (PARTITION BY path ORDER BY pos) AS nxt FROM h) WHERE nxt IS NOT NULL AND hop <> nxt""")(lambda s, d: B.path_links(B.conversation_hops(s, d)))
 query("event_path_links", """WITH h AS (SELECT user_id || ':' || ts::DATE AS path, row_number() OVER (PARTITION BY user_id, ts::DATE ORDER BY ts, event_id) AS pos, event_type AS hop FROM events)
 SELECT DISTINCT path, hop AS a, nxt AS b FROM (SELECT path, hop, lead(hop) OVER (PARTITION BY path ORDER BY pos) AS nxt FROM h) WHERE nxt IS NOT NULL AND hop <> nxt""")(lambda s, d: B.path_links(B.event_hops(s, d)))
 
@@ -318,6 +320,7 @@ query("experiment_depth_and_master_worker", None)(lambda s, d: X.depth_compariso
 query("experiment_solvers", None)(lambda s, d: X.solver_table(s, [B.random_graph(s, 100, 0.5), B.random_graph(s, 100, 0.7), coding(s, 7, 3)]))
 query("experiment_wrong_model", None)(lambda s, d: X.wrong_model(s, B.random_graph(s, 200, 0.6)))
 query("experiment_fault_tolerance", "SELECT 1 AS same_omega, 1 AS same_pieces")(lambda s, d: X.fault_tolerance(s, supplier(s, d)))
+query("resplit_overruns", f"WITH RECURSIVE {SUPPLIER}, {CLIQUES} SELECT max(k)::INTEGER AS omega, 1 AS overran FROM c")(lambda s, d: X.resplit(s, supplier(s, d)))
 query("search_report_supplier", None)(lambda s, d: X.search_report(s, supplier(s, d)))
 query("piece_nodes_by_order", None)(lambda s, d: X.piece_nodes_by_order(s, B.random_graph(s, 150, 0.7)))
 query("piece_report_rollup", None)(lambda s, d: X.piece_rollup(s, supplier(s, d)))

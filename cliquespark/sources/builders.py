@@ -111,6 +111,13 @@ def event_hops(spark: SparkSession, sf_dir: str) -> DataFrame:
     return events.select(path.alias("path"), F.row_number().over(Window.partitionBy(path).orderBy("ts", "event_id")).alias("pos"), F.col("event_type").alias("hop"))
 
 
+def conversation_hops(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """hops of a conversation: the length class of its turns (powers of two), in order."""
+    turns = read_table(spark, sf_dir, "conversations", "conv_id", "turn", "text")
+    size = F.floor(F.log2(F.char_length(F.coalesce("text", F.lit(""))) + 1)).cast("long")
+    return turns.select(F.col("conv_id").alias("path"), F.row_number().over(Window.partitionBy("conv_id").orderBy("turn", "text")).alias("pos"), size.alias("hop"))
+
+
 def path_links(hops: DataFrame) -> DataFrame:
     """(path, a, b): ordered hop-to-hop links that a path uses, each once."""
     along = Window.partitionBy("path").orderBy("pos")
