@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import sys
 import tempfile
 import uuid
 from collections.abc import Callable, Iterable, Iterator
@@ -47,16 +49,31 @@ def stored(df: DataFrame, what: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{what}-{uuid.uuid4().hex[:12]}"
     df.write.parquet(path)
+    WRITTEN.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Scratch tables of this driver, for drop_scratch.
+WRITTEN: list[str] = []
+
+
+def drop_scratch(spark: SparkSession, paths: list[str] | None = None) -> None:
+    """Delete scratch tables: the given ones, or all that this driver has written, once no result that reads them is still needed."""
+    for path in list(WRITTEN) if paths is None else paths:
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+        if path in WRITTEN:
+            WRITTEN.remove(path)
+
+
 def bounded(df: DataFrame, row_bytes: int) -> DataFrame:
     """df with a broadcast hint if it is small (counted, not guessed); else df, and the join shuffles."""
     return F.broadcast(df) if df.count() * row_bytes <= BROADCAST_BYTES else df
 
 
 def shuffle_parts(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+    """Partitions for entries that Python sorts: twice the session's, since a task holds its part in memory."""
+    return 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
 def row_key(*cols: str) -> Column:
@@ -80,6 +97,36 @@ def chunks(texts: Iterable, most: int = 1 << 20) -> Iterator[tuple[int, int]]:
         yield start, n
 
 
+def tidy() -> None:
+    """Give freed memory back to the system: workers live on from stage to stage, and what they keep counts against the executor."""
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux":
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+#: What an operator keeps in a worker from task to task, and how to drop it when another operator's task comes.
+WARM: dict[str, Callable[[], None]] = {}
+
+
+def lean(work: Callable, keeps: str | None = None) -> Callable:
+    """work for mapInArrow, tidying up before, as it goes and at its end; `keeps` names what of WARM it uses."""
+
+    def run(batches):
+        for name, drop in WARM.items():
+            if name != keeps:
+                drop()
+        tidy()
+        try:
+            for k, b in enumerate(work(batches)):
+                yield b
+                if k % 16 == 15:
+                    tidy()
+        finally:
+            tidy()
+
+    return run
+
+
 def batch_of(schema: pa.Schema, **cols) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(cols[f.name], type=f.type) for f in schema], schema=schema)
 
@@ -169,7 +216,9 @@ def components(edges: DataFrame, what: str = "components") -> DataFrame:
     print_of = lambda df: df.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).head()
     seen = print_of(edges)
     while seen[0]:
+        before = WRITTEN[-1]
         edges = stored(_halves(_halves(edges, True), False), what)
+        drop_scratch(edges.sparkSession, [before])
         now = print_of(edges)
         if now == seen:
             break
@@ -188,7 +237,7 @@ class Blobs:
     schema = pa.schema([("part", pa.int32()), ("blob", pa.binary())])
     ddl = "part int, blob binary"
 
-    def __init__(self, parts: int, width: int, most: int = 1 << 20):
+    def __init__(self, parts: int, width: int, most: int = 1 << 19):
         self.parts, self.width, self.most, self.held, self.n = parts, width, most, [], 0
 
     def add(self, *cols: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -273,7 +322,7 @@ def linked(groups: DataFrame, judge: Callable[[pa.Table], tuple[np.ndarray, np.n
             if t.num_rows > 1:
                 yield edge_batch(*local_forest(*judge(t)))
 
-    return groups.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(work, "a long, b long")
+    return groups.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(lean(work), "a long, b long")
 
 
 def link_components(mask: np.ndarray, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -168,7 +168,7 @@ def corpus_rarity(docs: DataFrame) -> np.ndarray:
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["level", "n"])
 
     counts = np.zeros(LEVELS + 1, np.int64)
-    for level, n in docs.select("text").mapInArrow(work, "level long, n long").groupBy("level").agg(F.sum("n")).collect():
+    for level, n in docs.select("text").mapInArrow(C.lean(work), "level long, n long").groupBy("level").agg(F.sum("n")).collect():
         counts[level] = n
     return rarity(counts)
 
@@ -237,9 +237,9 @@ def compared_with_next(docs: DataFrame, rank: np.ndarray) -> DataFrame:
         if len(rows) > 1:
             yield done(rows)
 
-    ranges = max(1, min(4096, 4 * C.shuffle_parts(docs.sparkSession)))
+    ranges = max(1, min(4096, 2 * C.shuffle_parts(docs.sparkSession)))
     ddl = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
-    return in_order(docs, ranges).mapInArrow(work, ddl)
+    return in_order(docs, ranges).mapInArrow(C.lean(work), ddl)
 
 
 def op6_rare_features(spark: SparkSession, sf_dir: str) -> DataFrame:

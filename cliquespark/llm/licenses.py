@@ -228,7 +228,7 @@ def scanned(docs: DataFrame) -> DataFrame:
                 base_labels=[",".join(sorted({x for _, x in f.base})) for f in found], labels=[",".join(f.labels) for f in found], score=[f.score for f in found],
                 spans=[",".join(f"{RULES[k].label}:{s}-{e}" for k, s, e in sorted(f.spans, key=lambda x: x[1:])) for f in found])
 
-    return docs.select("doc_id", "text").mapInArrow(work, "doc_id long, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, spans string")
+    return docs.select("doc_id", "text").mapInArrow(C.lean(work), "doc_id long, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, spans string")
 
 
 def op4_license_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -37,7 +37,7 @@ NEAR = 64  # how many entries of a run are compared by shifting; longer runs go
 
 # -- lines of a batch --------------------------------------------------------------------------------------------------
 
-def line_chunks(keys: list, texts: list, most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray, list[str]]]:
+def line_chunks(keys: list, texts: list, most: int = 1 << 19) -> Iterator[tuple[np.ndarray, np.ndarray, list[str]]]:
     """(row key, line number, line) of the lines that are not blank, some `most` characters at a time."""
     own, number, lines, size = [], [], [], 0
     for k, t in zip(keys, texts):
@@ -251,7 +251,7 @@ def _entries(docs: DataFrame, edits: int, least: int) -> DataFrame:
                     yield from tag(places.add(own, ids, number, doc_id), 0)
                     first = np.unique(ids, return_index=True)[1]
                     new = first[[i not in seen for i in ids[first].tolist()]]
-                    if len(seen) > 1_000_000:
+                    if len(seen) > 200_000:
                         seen.clear()
                     seen.update(ids[new].tolist())
                     which = new[at.size[new] >= least]
@@ -281,8 +281,8 @@ def _entries(docs: DataFrame, edits: int, least: int) -> DataFrame:
             yield _placed(a, b, np.zeros(len(a), np.int64), np.zeros(len(a), np.int64), True)
 
     text = docs.select("doc_id", F.col("text"), C.row_key("doc_id", "text").alias("row_key"))
-    dealt = text.mapInArrow(emit, "part int, blob binary, kind int")
-    return C.deal(dealt, parts).mapInArrow(meet, "a long, b long, line long, doc_id long, edge boolean")
+    dealt = text.mapInArrow(C.lean(emit), "part int, blob binary, kind int")
+    return C.deal(dealt, parts).mapInArrow(C.lean(meet), "a long, b long, line long, doc_id long, edge boolean")
 
 
 NO_ID = -(1 << 63)
@@ -352,7 +352,7 @@ def dedup_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST) -> Data
 
     ddl = ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in held), "text string, n_lines long, n_kept long"])
     whole = rows.filter("__drop is null").select(*held, "text", "n_lines", F.col("n_lines").alias("n_kept"))
-    return whole.unionByName(rows.filter("__drop is not null").mapInArrow(cut, ddl))
+    return whole.unionByName(rows.filter("__drop is not null").mapInArrow(C.lean(cut), ddl))
 
 
 def op1_segment_edit_join(spark: SparkSession, sf_dir: str) -> DataFrame:

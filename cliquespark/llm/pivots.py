@@ -107,7 +107,7 @@ def described(distinct: DataFrame, pivots: np.ndarray, nearest: int = NEAREST) -
                     pa.array(listed), pa.array(ids[at][row]), pa.array(np.full(len(row), p.shape[1], np.int64)), pa.array(copies[at][row]),
                     pa.array([bins[r] for r in row], pa.binary()), pa.array([vecs[r] for r in row], pa.binary())], names=["list", "id", "weight", "copies", "pivots", "vector"])
 
-    return distinct.select("id", "label", "copies", "vector").mapInArrow(work, _LISTED)
+    return distinct.select("id", "label", "copies", "vector").mapInArrow(C.lean(work), _LISTED)
 
 
 def found_links(listed: DataFrame, n_pivots: int, cosine: float, shared_least: int) -> DataFrame:
@@ -150,7 +150,7 @@ def found_links(listed: DataFrame, n_pivots: int, cosine: float, shared_least: i
                 yield from judge(t)
 
     groups = C.block_pairs(listed.withColumnRenamed("list", "cluster"), BLOCK, 1 << 24)
-    return groups.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(work, "id long, n long, root long")
+    return groups.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(C.lean(work), "id long, n long, root long")
 
 
 def near_duplicates(vectors: DataFrame, cosine: float = COSINE, nearest: int = NEAREST, shared: int = SHARED) -> DataFrame:

@@ -152,7 +152,7 @@ def scored(docs: DataFrame, net: ByteNet | float) -> DataFrame:
                 score = pa.array(shared.value.scores(texts[s:e]))
                 yield pa.RecordBatch.from_arrays([*(b.column(c).slice(s, e - s) for c in held), score], names=[*held, "score"])
 
-    return docs.select(*held).mapInArrow(work, ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in held), "score double"]))
+    return docs.select(*held).mapInArrow(C.lean(work), ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in held), "score double"]))
 
 
 def op7_byte_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
