@@ -3,9 +3,10 @@
 The global order of the n-grams is the order of their 64-bit hashes.  It is cut into fragments; a document's part in a fragment is its
 segment.  The join has two halves, and both work fragment by fragment:
 
-* candidates: two sets of sizes x <= y with 100*|x & y| >= 90*|x | y| differ in at most (x + y)/19 n-grams, so of any larger number of
-  fragments at least one has equal segments.  Sets of like size share a number of fragments; one hash per segment is dealt out, and sets
-  that agree in one are put into one coarse cluster.  No set is compared because of a frequent n-gram alone, and nothing is capped.
+* candidates: two sets of sizes x <= y with 100*|x & y| >= p*|x | y| differ in at most (x + y)*(100 - p)/(100 + p) n-grams, so of any
+  larger number of fragments at least one has equal segments.  Sets of like size share a number of fragments; one hash per segment is dealt out.  Sets
+  that agree in one, and whose counts of n-grams per class of hashes differ by no more than links allow, are put into one coarse cluster.
+  No set is compared because of a frequent n-gram alone, and nothing is capped.
 * counts: inside a coarse cluster (cut into pairs of blocks when large) the overlap of each pair is counted per fragment of the order, the
   partial counts are summed per pair, and the sum decides exactly.
 
@@ -40,8 +41,6 @@ def gram_sets(texts: list[bytes], n: int) -> list[np.ndarray]:
     gap = _SPACE[data]
     edge = np.diff(gap.astype(np.int8), prepend=1)
     starts, ends = np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
-    if len(data) and not gap[0]:
-        pass
     words = C.mix(C.Rolling(_VALUES[data]).of(starts, ends) + (ends - starts).astype(np.uint64))
     bounds = np.searchsorted(starts, np.cumsum([0, *(len(t) + 1 for t in texts)]))
     if len(words) >= n:
@@ -73,7 +72,7 @@ class Classes:
     """Size classes: sets that can link are in one class or in neighbouring ones; a pair of neighbours shares its fragment count."""
 
     def __init__(self, percent: int):
-        self.percent, self.starts = percent, [1]
+        self.percent, self.starts, self.counts = percent, [1], {}
 
     def of(self, size: int) -> int:
         while self.starts[-1] <= size:
@@ -81,17 +80,31 @@ class Classes:
             self.starts.append(max(self.starts[-1] + 1, (100 * (self.starts[-1] + 1)) // self.percent))
         return int(np.searchsorted(self.starts, size, side="right")) - 1
 
-    def fragments(self, joint: int) -> int:
-        """For sets of class `joint` or joint + 1: one more than the n-grams in which two linked ones can differ."""
-        self.of(self.starts[joint] if joint >= 0 else 1)
-        while len(self.starts) < joint + 3:
-            self.of(self.starts[-1])
-        largest = self.starts[joint + 2] - 1
-        return 2 * largest * (100 - self.percent) // (100 + self.percent) + 1
+    def fragments(self, joint: int) -> tuple[int, int]:
+        """For sets of class `joint` or joint + 1: how many n-grams two linked ones can differ in, and the number of fragments.
+
+        There are more fragments than differences by one and by some for those that come out empty.
+        """
+        if joint not in self.counts:
+            self.of(self.starts[joint])
+            while len(self.starts) < joint + 3:
+                self.of(self.starts[-1])
+            differ = 2 * (self.starts[joint + 2] - 1) * (100 - self.percent) // (100 + self.percent)
+            count = differ + 1
+            for _ in range(4):
+                empty = count * np.exp(-self.starts[joint] / count)
+                count = differ + 1 + int(1.6 * empty)
+            self.counts[joint] = differ, count
+        return self.counts[joint]
 
 
 def segment_keys(grams: np.ndarray, classes: Classes) -> np.ndarray:
-    """A hash for each (joint class, fragment, segment): all that the set shows in the candidate search."""
+    """A hash for each (joint class, fragment, segment): all that the set shows in the candidate search.
+
+    Of two linked sets, as many fragments differ as n-grams at most, and the others agree.  An agreement in being empty says nothing, so
+    empty segments have keys only in the few sets that have so many that nothing else might agree: a pair of such sets meets there, and in
+    any other pair some segment that is not empty agrees.
+    """
     own = classes.of(len(grams))
     sums = np.zeros(len(grams) + 1, np.uint64)
     np.cumsum(C.mix(grams + C.ODD), out=sums[1:])
@@ -100,11 +113,13 @@ def segment_keys(grams: np.ndarray, classes: Classes) -> np.ndarray:
     for joint in (own - 1, own):
         if joint < 0:
             continue
-        count = classes.fragments(joint)
+        differ, count = classes.fragments(joint)
         cuts = np.searchsorted((top * np.uint64(count)) >> np.uint64(32), np.arange(count + 1))
         cuts[-1] = len(grams)
         place = np.arange(count, dtype=np.uint64) + (np.uint64(joint + 1) << np.uint64(32))
-        keys.append(C.mix((sums[cuts[1:]] - sums[cuts[:-1]]) ^ C.mix(place * C.ODD)))
+        key = C.mix((sums[cuts[1:]] - sums[cuts[:-1]]) ^ C.mix(place * C.ODD))
+        empty = cuts[1:] == cuts[:-1]
+        keys.append(key if empty.sum() >= count - differ else key[~empty])
     return np.concatenate(keys)
 
 
@@ -125,11 +140,14 @@ def set_table(docs: DataFrame, n: int) -> DataFrame:
         for b, s, sets in _sets(batches, n):
             yield C.batch_of(_SIGNED, doc_id=b.column("doc_id").slice(s, len(sets)).to_pylist(), n_shingles=[len(g) for g in sets], set_id=[int(set_id(g).view(np.int64)) if len(g) else None for g in sets])
 
-    return docs.select("doc_id", "text").mapInArrow(work, "doc_id long, n_shingles long, set_id long")
+    return docs.select("doc_id", "text").mapInArrow(C.lean(work), "doc_id long, n_shingles long, set_id long")
 
 
-def coarse_edges(docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """Forest edges between set ids that agree in a segment."""
+def meetings(docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """(bucket, id): sets that agree in a segment, for every segment that two sets or more have.
+
+    Of the segments that one task finds with the very same sets, one stands for all.
+    """
     parts = C.shuffle_parts(docs.sparkSession)
 
     def emit(batches):
@@ -137,7 +155,7 @@ def coarse_edges(docs: DataFrame, n: int, percent: int) -> DataFrame:
         for _, _, sets in _sets(batches, n):
             for g in sets:
                 if len(g) and (i := set_id(g)) not in seen:
-                    if len(seen) > 500_000:
+                    if len(seen) > 200_000:
                         seen.clear()
                     seen.add(i)
                     keys = segment_keys(g, classes)
@@ -149,13 +167,102 @@ def coarse_edges(docs: DataFrame, n: int, percent: int) -> DataFrame:
         if not len(rows):
             return
         same = np.append(rows[1:, 0] == rows[:-1, 0], False)
-        heads = np.flatnonzero(~np.append(False, same[:-1]))
+        rows = rows[same | np.append(False, same[:-1])]  # runs of two and more
+        rows = rows[np.lexsort((rows[:, 1], rows[:, 0]))]
+        new = np.append(True, (rows[1:] != rows[:-1]).any(axis=1)) if len(rows) else np.zeros(0, bool)
+        rows = rows[new]  # copies of one set in one run
+        if not len(rows):
+            return
+        heads = np.flatnonzero(np.append(True, rows[1:, 0] != rows[:-1, 0]))
         sizes = np.diff(np.append(heads, len(rows)))
-        first = np.repeat(rows[heads, 1], sizes)
-        apart = first != rows[:, 1]
-        yield C.edge_batch(*C.local_forest(first[apart].view(np.int64), rows[apart, 1].view(np.int64)))
+        with np.errstate(over="ignore"):
+            who = np.add.reduceat(C.mix(rows[:, 1]), heads)
+        keep = np.zeros(len(heads), bool)
+        keep[np.unique(who, return_index=True)[1]] = True
+        keep &= sizes > 1
+        rows = rows[np.repeat(keep, sizes)]
+        if len(rows):
+            yield pa.RecordBatch.from_arrays([pa.array(rows[:, 0].view(np.int64)), pa.array(rows[:, 1].view(np.int64))], names=["bucket", "id"])
+
+    return C.deal(docs.select("text").mapInArrow(C.lean(emit), C.Blobs.ddl), parts).mapInArrow(C.lean(meet), "bucket long, id long")
+
+
+LEAST_CELLS, PER_CELL = 64, 8
+
+
+def cells_of(grams: np.ndarray) -> np.ndarray:
+    """How many n-grams fall in each of a power of two of classes, some eight a class: two sets differ in at least the sum of the
+    differences (also when clipped), and halves can be added up to compare sets that have different numbers of classes."""
+    count = LEAST_CELLS
+    while count * PER_CELL < len(grams):
+        count *= 2
+    return np.minimum(np.bincount((grams & np.uint64(count - 1)).astype(np.int64), minlength=count), 255).astype(np.uint8)
+
+
+def folded(cells: list[bytes], count: int) -> np.ndarray:
+    """The class counts of sets as rows of a matrix of `count` columns."""
+    out = np.empty((len(cells), count), np.int16)
+    size = np.fromiter(map(len, cells), np.int64, len(cells))
+    for w in np.unique(size):
+        at = np.flatnonzero(size == w)
+        out[at] = np.frombuffer(b"".join(cells[k] for k in at), np.uint8).reshape(len(at), w // count, count).sum(axis=1, dtype=np.int16)
+    return out
 
-    return C.deal(docs.select("text").mapInArrow(emit, C.Blobs.ddl), parts).mapInArrow(meet, "a long, b long")
+
+def allowed_pairs(bucket: np.ndarray, ids: np.ndarray, weight: np.ndarray, cells: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Forest of the ids that share a bucket (sorted) and whose class counts allow a link."""
+    left, right = [], []
+    step = max(1, (1 << 22) // cells.shape[1])
+
+    def allowed(i, j):
+        fits = [np.abs(cells[i[k: k + step]] - cells[j[k: k + step]]).sum(axis=1) for k in range(0, len(i), step)]
+        return np.concatenate(fits) <= (weight[i] + weight[j]) * (100 - percent) // (100 + percent)
+
+    heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
+    sizes = np.diff(np.append(heads, len(bucket)))
+    small = np.repeat(sizes <= 32, sizes)
+    for shift in range(1, 32):
+        i = np.flatnonzero((bucket[:-shift] == bucket[shift:]) & small[:-shift])
+        if not len(i):
+            break
+        i = i[allowed(i, i + shift)]
+        left.append(ids[i])
+        right.append(ids[i + shift])
+    for h, size in zip(heads[sizes > 32], sizes[sizes > 32]):
+        # those near one pivot are joined through it; every pair with one of the others is looked at
+        own = np.arange(h, h + size)
+        row = lambda k: allowed(np.full(len(own), k), own)  # noqa: E731, B023
+        pivot, crowd = max(((k, row(k)) for k in own[:: max(1, size // 4)][:4]), key=lambda x: x[1].sum())
+        for k, ok in [(pivot, crowd), *((k, row(k)) for k in own[~crowd])]:
+            left.append(np.full(int(ok.sum()), ids[k]))
+            right.append(ids[own[ok]])
+    if not left:
+        return ids[:0], ids[:0]
+    return C.local_forest(np.concatenate(left), np.concatenate(right))
+
+
+def near_edges(seen: DataFrame, percent: int) -> DataFrame:
+    """Forest edges between sets that meet and whose class counts allow a link; seen(bucket, id, weight, cells)."""
+
+    def work(batches):
+        tables = [b for b in batches if b.num_rows]
+        if not tables:
+            return
+        t = pa.Table.from_batches(tables)
+        bucket, ids, weight = (np.asarray(t.column(c)) for c in ("bucket", "id", "weight"))
+        cells = t.column("cells").to_pylist()
+        order = np.argsort(bucket, kind="stable")
+        bucket, ids, weight = bucket[order], ids[order], weight[order]
+        heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
+        size = np.fromiter((len(cells[k]) for k in order), np.int64, len(order))
+        least = np.repeat(np.minimum.reduceat(size, heads), np.diff(np.append(heads, len(bucket))))
+        for count in np.unique(least):
+            at = np.flatnonzero(least == count)
+            edges = allowed_pairs(bucket[at], ids[at], weight[at], folded([cells[k] for k in order[at]], int(count)), percent)
+            if len(edges[0]):
+                yield C.edge_batch(*edges)
+
+    return seen.repartition("bucket").mapInArrow(C.lean(work), "a long, b long")
 
 
 FRAGMENT = 4096
@@ -166,41 +273,57 @@ def overlaps(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
     if len(left) == len(right) == 1:
         return np.array([[len(np.intersect1d(left[0], right[0], assume_unique=True))]])
     both = [*left, *right]
-    _, at, counts = np.unique(np.concatenate(both), return_inverse=True, return_counts=True)
+    total = np.zeros((len(left), len(right)), np.int64)
+    pieces = max(1, sum(map(len, both)) >> 18)
+    for k in range(pieces):
+        if pieces > 1:
+            low, high = np.uint64((k << 64) // pieces), np.uint64(((k + 1 << 64) // pieces) - 1)
+            parts = [g[np.searchsorted(g, low): np.searchsorted(g, high, side="right")] for g in both]
+        else:
+            parts = both
+        total += _fragment_overlaps(parts, len(left))
+    return total
+
+
+def _fragment_overlaps(parts: list[np.ndarray], n_left: int) -> np.ndarray:
+    _, at, counts = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
     shared = counts > 1
     column = (np.cumsum(shared) - 1)[at]
     keep = shared[at]
-    row = np.repeat(np.arange(len(both)), [len(g) for g in both])[keep]
+    row = np.repeat(np.arange(len(parts)), [len(g) for g in parts])[keep]
     column = column[keep]
-    total = np.zeros((len(left), len(right)), np.int64)
+    total = np.zeros((n_left, len(parts) - n_left), np.int64)
     order = np.argsort(column, kind="stable")
     row, column = row[order], column[order]
     for low in range(0, int(shared.sum()), FRAGMENT):
         s, e = np.searchsorted(column, [low, low + FRAGMENT])
-        part = np.zeros((len(both), FRAGMENT), np.float32)
+        part = np.zeros((len(parts), min(FRAGMENT, int(shared.sum()) - low)), np.float32)
         part[row[s:e], column[s:e] - low] = 1
-        total += (part[: len(left)] @ part[len(left):].T).astype(np.int64)
+        total += (part[:n_left] @ part[n_left:].T).astype(np.int64)
     return total
 
 
 def linked_sets(docs: DataFrame, table: DataFrame, n: int, percent: int) -> DataFrame:
     """(node, root) over set ids that exact links join."""
-    coarse = C.components(coarse_edges(docs, n, percent), "coarse")
-    members = coarse.select(F.col("node").alias("id"), F.col("root").alias("cluster"))
-    members = members.unionByName(members.select(F.col("cluster").alias("id"), "cluster").distinct())
-    owners = table.join(C.bounded(members, 16), table.set_id == members.id).groupBy("id").agg(F.min("doc_id").alias("doc_id"), F.first("cluster").alias("cluster"))
-    owners = C.stored(owners.filter("doc_id is not null"), "owners")
+    met = C.stored(meetings(docs, n, percent), "meetings")
+    ids = C.stored(met.select("id").distinct(), "met")
+    owners = table.join(C.bounded(ids.withColumnRenamed("id", "set_id"), 8), "set_id", "left_semi").filter("doc_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("doc_id"))
+    owners = C.stored(owners, "owners")
     # a repeated doc_id may bring other texts along: their sets are told apart below by their own set id
-    texts = docs.select("doc_id", "text").join(C.bounded(owners, 24), "doc_id").select("cluster", "id", "text")
+    texts = docs.select("doc_id", "text").join(C.bounded(owners, 16), "doc_id").select("set_id", "text")
 
     def again(batches):
-        schema = pa.schema([("cluster", pa.int64()), ("id", pa.int64()), ("weight", pa.int64()), ("grams", pa.binary())])
+        schema = pa.schema([("id", pa.int64()), ("weight", pa.int64()), ("grams", pa.binary()), ("cells", pa.binary())])
         for b, s, sets in _sets(batches, n):
-            ids, clusters = b.column("id").slice(s, len(sets)).to_pylist(), b.column("cluster").slice(s, len(sets)).to_pylist()
-            keep = [k for k, g in enumerate(sets) if len(g) and int(set_id(g).view(np.int64)) == ids[k]]
-            yield C.batch_of(schema, cluster=[clusters[k] for k in keep], id=[ids[k] for k in keep], weight=[len(sets[k]) for k in keep], grams=[sets[k].tobytes() for k in keep])
+            want = b.column("set_id").slice(s, len(sets)).to_pylist()
+            keep = [g for g, i in zip(sets, want) if len(g) and int(set_id(g).view(np.int64)) == i]
+            yield C.batch_of(schema, id=[int(set_id(g).view(np.int64)) for g in keep], weight=[len(g) for g in keep], grams=[g.tobytes() for g in keep], cells=[cells_of(g).tobytes() for g in keep])
 
-    found = C.stored(texts.mapInArrow(again, "cluster long, id long, weight long, grams binary").dropDuplicates(["id"]), "members")
+    sets = C.stored(texts.mapInArrow(C.lean(again), "id long, weight long, grams binary, cells binary").dropDuplicates(["id"]), "met-sets")
+    coarse = C.components(near_edges(met.join(sets.select("id", "weight", "cells"), "id"), percent), "coarse")
+    members = coarse.select(F.col("node").alias("id"), F.col("root").alias("cluster"))
+    members = C.stored(members.unionByName(members.select(F.col("cluster").alias("id"), "cluster").distinct()), "clusters")
+    found = sets.select("id", "weight", "grams").join(C.bounded(members, 16), "id")
 
     def judge(t):
         ids, side = np.asarray(t.column("id")), np.asarray(t.column("side"))

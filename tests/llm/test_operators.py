@@ -389,14 +389,16 @@ def test_ngram_join_edges(spark, edge, empty):
 def test_linked_sets_meet(percent):
     rng, classes, linked = np.random.default_rng(percent), ngram_join.Classes(percent), 0
     for _ in range(1500):
-        x = np.unique(rng.integers(0, 1 << 63, int(rng.integers(1, 300)), dtype=np.uint64) * np.uint64(2))
+        x = np.unique(rng.integers(0, 1 << 63, int(rng.integers(1, 700)), dtype=np.uint64) * np.uint64(2))
         d = int(rng.integers(0, len(x) * (100 - percent) // 100 + 2))
         y = np.unique(np.concatenate([x[rng.permutation(len(x))[d // 2:]], rng.integers(0, 1 << 63, int(rng.integers(0, d + 1)), dtype=np.uint64)]))
         common = len(np.intersect1d(x, y))
         if common and 100 * common >= percent * (len(x) + len(y) - common):
             linked += 1
             assert len(np.intersect1d(ngram_join.segment_keys(x, classes), ngram_join.segment_keys(y, classes)))
-            differ = np.abs(ngram_join.cells_of(x).astype(int) - ngram_join.cells_of(y)).sum()
+            cells = [ngram_join.cells_of(g).tobytes() for g in (x, y)]
+            a, b = ngram_join.folded(cells, min(map(len, cells)))
+            differ = np.abs(a - b).sum()
             assert differ <= (len(x) + len(y)) * (100 - percent) // (100 + percent)
     assert linked > 100
 
