@@ -192,7 +192,7 @@ SELECT DISTINCT path, hop AS a, nxt AS b FROM (SELECT path, hop, lead(hop) OVER
 def trade_sql(year: int, name: str) -> str:
     return f"""{name} AS MATERIALIZED (SELECT least(c_nationkey, s_nationkey)::BIGINT AS src, greatest(c_nationkey, s_nationkey)::BIGINT AS dst
   FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey
-  WHERE year(o_orderdate) = {year} AND l_quantity >= 40 AND l_discount >= 0.08 AND c_nationkey < 12 AND s_nationkey < 12 AND c_nationkey <> s_nationkey GROUP BY 1, 2 HAVING count(*) >= 2)"""
+  WHERE year(o_orderdate) = {year} AND l_quantity >= 40 AND l_discount >= 0.08 AND c_nationkey <> s_nationkey GROUP BY 1, 2 HAVING count(*) >= 2)"""
 
 
 TRADES = f"{trade_sql(1995, 'p')}, {trade_sql(1996, 'q')}"
@@ -205,7 +205,7 @@ def _trades(spark, sf_dir):
 
 query("trade_edges_1995", f"WITH {trade_sql(1995, 'p')} SELECT src, dst FROM p")(lambda s, d: _edges(B.trade_graph(s, d, 1995)))
 query("correspondence_edges", f"WITH {TRADES}, {TURNED} SELECT DISTINCT pp.src * 100 + qq.src AS src, pp.dst * 100 + qq.dst AS dst FROM pp, qq WHERE pp.src * 100 + qq.src < pp.dst * 100 + qq.dst")(lambda s, d: _edges(B.correspondence_graph(*_trades(s, d), 100)))
-GAPS = "g1 AS (SELECT a.range AS src, b.range AS dst FROM range(12) a, range(12) b WHERE a.range <> b.range AND NOT EXISTS (SELECT 1 FROM pp WHERE pp.src = a.range AND pp.dst = b.range)), g2 AS (SELECT a.range AS src, b.range AS dst FROM range(12) a, range(12) b WHERE a.range <> b.range AND NOT EXISTS (SELECT 1 FROM qq WHERE qq.src = a.range AND qq.dst = b.range))"
+GAPS = "g1 AS (SELECT a.range AS src, b.range AS dst FROM range(25) a, range(25) b WHERE a.range <> b.range AND NOT EXISTS (SELECT 1 FROM pp WHERE pp.src = a.range AND pp.dst = b.range)), g2 AS (SELECT a.range AS src, b.range AS dst FROM range(25) a, range(25) b WHERE a.range <> b.range AND NOT EXISTS (SELECT 1 FROM qq WHERE qq.src = a.range AND qq.dst = b.range))"
 query("correspondence_edges_and_gaps", f"""WITH {TRADES}, {TURNED}, {GAPS} SELECT DISTINCT src, dst FROM (SELECT pp.src * 100 + qq.src AS src, pp.dst * 100 + qq.dst AS dst FROM pp, qq
 UNION ALL SELECT g1.src * 100 + g2.src, g1.dst * 100 + g2.dst FROM g1, g2) WHERE src < dst""")(lambda s, d: _edges(B.correspondence_graph(*_trades(s, d), 100, "edges_and_gaps")))
 query("random_graph_edges", edges_sql(random_sql(200, 0.5)))(lambda s, d: _edges(B.random_graph(s, 200, 0.5)))
@@ -267,9 +267,9 @@ query("max_clique_size_random_500_05", omega_sql(random_sql(500, 0.05)))(lambda
 query("max_clique_size_random_500_10", omega_sql(random_sql(500, 0.1)))(lambda s, d: _omega(s, engine.max_clique(B.random_graph(s, 500, 0.1), s).omega))
 query("max_clique_size_minute", omega_sql(MINUTE))(lambda s, d: _omega(s, engine.max_clique(B.minute_graph(s, d), s, leaf=P.order_cap(60)).omega))
 query("max_clique_size_part_at_scale", omega_sql(PART))(lambda s, d: _omega(s, engine.max_clique_at_scale(B.part_graph(s, d))[0]))
-query("max_clique_size_correspondence", omega_sql(f"{TRADES}, {TURNED}, v AS MATERIALIZED (SELECT a.range * 100 + b.range AS v FROM range(12) a, range(12) b), e AS MATERIALIZED (SELECT DISTINCT pp.src * 100 + qq.src AS src, pp.dst * 100 + qq.dst AS dst FROM pp, qq WHERE pp.src * 100 + qq.src < pp.dst * 100 + qq.dst)"))(lambda s, d: _omega(s, engine.max_clique(B.correspondence_graph(*_trades(s, d), 100), s, leaf=P.order_cap(50)).omega))
+query("max_clique_size_correspondence", omega_sql(f"{TRADES}, {TURNED}, v AS MATERIALIZED (SELECT a.range * 100 + b.range AS v FROM range(25) a, range(25) b), e AS MATERIALIZED (SELECT DISTINCT pp.src * 100 + qq.src AS src, pp.dst * 100 + qq.dst AS dst FROM pp, qq WHERE pp.src * 100 + qq.src < pp.dst * 100 + qq.dst)"))(lambda s, d: _omega(s, engine.max_clique(B.correspondence_graph(*_trades(s, d), 100), s, leaf=P.order_cap(50)).omega))
 query("max_clique_size_quantum_ring9", "SELECT 11 AS omega")(lambda s, d: _omega(s, engine.max_clique(B.quantum_coding_graph(s, B.ring(9), 9, 3), s, leaf=P.order_cap(100)).omega))
-query("max_clique_size_links_dense", None)(lambda s, d: _omega(s, len(engine.max_clique_dense(B.path_conflict_graph(B.order_hops(s, d, 200))))))
+query("max_clique_size_supplier_c15_dense", None)(lambda s, d: _omega(s, len(engine.max_clique_dense(B.supplier_graph(s, d, 15)))))
 query("has_clique_supplier", f"WITH RECURSIVE {SUPPLIER}, {CLIQUES}, o AS (SELECT max(k) AS omega FROM c) SELECT k::INTEGER AS k, (k <= omega)::INTEGER AS yes FROM o, (SELECT unnest([3, 5, 8, 9, 12]) AS k)")(lambda s, d: X.decisions(s, supplier(s, d), (3, 5, 8, 9, 12)))
 ALL = f"WITH RECURSIVE {SUPPLIER}, {CLIQUES} SELECT DISTINCT array_to_string(list_sort(members), ',') AS members FROM c WHERE k = (SELECT max(k) FROM c)"
 query("all_max_cliques_supplier_c25", ALL)(lambda s, d: engine.all_maximum_cliques(supplier(s, d), s, P.order_cap(30)).select(G.local_column(F.col("members")).alias("members")))

@@ -168,7 +168,7 @@ def correspondence_graph(first: Graph, second: Graph, width: int, keep: str = "e
     return _graph(vertices, out.filter("v < w").distinct())
 
 
-def trade_graph(spark: SparkSession, sf_dir: str, year: int, nations: int = 12, quantity: float = 40, discount: float = 0.08, lines: int = 2) -> Graph:
+def trade_graph(spark: SparkSession, sf_dir: str, year: int, nations: int = 25, quantity: float = 40, discount: float = 0.08, lines: int = 2) -> Graph:
     """Nations below `nations`, joined when at least `lines` large, discounted lines of the year went between them."""
     orders = read_table(spark, sf_dir, "orders", "o_orderkey", "o_custkey", "o_orderdate").filter(F.year("o_orderdate") == year)
     items = read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_suppkey", "l_quantity", "l_discount").filter((F.col("l_quantity") >= quantity) & (F.col("l_discount") >= discount))
