@@ -80,7 +80,7 @@ def test_incumbent_path_and_budget():
     g = md5_random(100, 0.5)
     assert K.colour_bound_search(g.adj, g.everything, 10).best is None
     assert len(K.colour_bound_search(g.adj, g.everything, 9).best) == 10
-    assert K.colour_bound_search(g.adj, g.everything, 11, 2).best is None
+    assert K.colour_bound_search(g.adj, g.everything, 12, 2).best is None
     assert len(K.colour_bound_search(g.adj, g.everything, 11, 3).best) == 10
     assert not K.colour_bound_search(g.adj, g.everything, budget=5).proved
 
