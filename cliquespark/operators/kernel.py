@@ -228,24 +228,30 @@ def _renumbered(adj: list[int], order: list[int]) -> list[int]:
     return [mask_of(at[w] for w in bits(adj[v] & inside)) for v in order]
 
 
-def _classes(adj: list[int], cand: int, skip: int) -> tuple[list[int], list[int]]:
-    """Vertices with colours above skip, colours ascending; greedy along the numbering."""
+def _classes(adj: list[int], away: list[int], cand: int, skip: int) -> tuple[list[int], list[int]]:
+    """Vertices with colours above skip, colours ascending; greedy along the numbering.  away[v]: neither v nor a neighbour of it."""
     order, colors, k = [], [], 0
-    while cand:
+    while cand and k < skip:  # these colours are not searched: nothing is listed
         k += 1
         left = cand
+        while left:
+            low = left & -left
+            cand ^= low
+            left &= away[low.bit_length() - 1]
+    while cand:
+        k += 1
+        left, listed = cand, len(order)
         while left:
             low = left & -left
             v = low.bit_length() - 1
             cand ^= low
-            left = (left ^ low) & ~adj[v]
-            if k > skip:
-                order.append(v)
-                colors.append(k)
+            left &= away[v]
+            order.append(v)
+        colors += [k] * (len(order) - listed)
     return order, colors
 
 
-def _reclasses(adj: list[int], cand: int, skip: int) -> tuple[list[int], list[int]]:
+def _reclasses(adj: list[int], away: list[int], cand: int, skip: int) -> tuple[list[int], list[int]]:
     """As _classes, but a vertex above the threshold is first tried in a lower class, moving its one conflict there to another."""
     classes: list[int] = []
     for v in bits(cand):
@@ -292,10 +298,11 @@ def colour_bound_search(
     order = degree_order(adj, cand)
     local = _renumbered(adj, order)
     everything = (1 << len(order)) - 1
+    away = [everything & ~(a | 1 << v) for v, a in enumerate(local)]
     limit = [incumbent]
     inherited = None
     if recolor == "inherit":
-        first, colors = _classes(local, everything, 0)
+        first, colors = _classes(local, away, everything, 0)
         inherited = dict(zip(first, colors))
         by_color = first
 
@@ -307,7 +314,7 @@ def colour_bound_search(
         if not prune:
             chosen = list(bits(p))
             return chosen, [len(chosen)] * len(chosen)
-        return classes(local, p, max(need, 0))
+        return classes(local, away, p, max(need, 0))
 
     def done(q: list[int]) -> None:
         size = path + len(q)

@@ -52,6 +52,11 @@ def time_bound(seconds: float, model: TimeModel) -> LeafRule:
     return LeafRule(seconds=seconds, model=model)
 
 
+def node_bound(nodes: float, model: TimeModel) -> LeafRule:
+    """As time_bound with a model fitted to search nodes instead of seconds: the same pieces on every machine."""
+    return LeafRule(seconds=nodes, model=model)
+
+
 def order_cap(cap: int) -> LeafRule:
     return LeafRule(cap=cap)
 
