@@ -30,6 +30,7 @@ from . import common as C
 #: Unicode White_Space, as a character class.
 SPACE = r"\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 PIECE = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
+#: Entries of one generation of the cache, two of which are held; longer pieces are not kept.
 CACHED, CACHED_LENGTH = 500_000, 48
 
 
@@ -117,39 +118,43 @@ def read_ranks(path: str) -> dict[bytes, int]:
 class Codec:
     """Encodes texts to ids (packed little-endian unsigned 32-bit) and back to bytes."""
 
-    def __init__(self, ranks: dict[bytes, int], pattern: str):
-        self.ranks, self.pattern = ranks, regex.compile(pattern)
+    def __init__(self, ranks: dict[bytes, int], pattern: str, cached: int = CACHED):
+        self.ranks, self.pattern, self.cached = ranks, regex.compile(pattern), cached
         self.vocabulary = [b""] * (max(ranks.values(), default=-1) + 1)
         for token, rank in ranks.items():
             self.vocabulary[rank] = token
         self.packed = [r.to_bytes(4, "little") for r in range(len(self.vocabulary))]
-        self.pieces: dict[str, bytes] = {}
-        self.tokens: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
+        self.new: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+
+    def _keep(self, text: str, ids: bytes) -> bytes:
+        if len(text) <= CACHED_LENGTH:
+            if len(self.new) >= self.cached:
+                self.old, self.new = self.new, {}
+            self.new[text] = ids
+        return ids
 
     def _token(self, token: str) -> bytes:
-        ids = self.tokens.get(token)
+        ids = self.new.get(token)
         if ids is None:
-            ids = self.older.get(token)
+            ids = self.old.get(token)
             if ids is None:
                 ids = b"".join(map(self.packed.__getitem__, merged(token.encode(), self.ranks)))
-            if len(token) <= CACHED_LENGTH:
-                if len(self.tokens) >= CACHED:
-                    self.older, self.tokens = self.tokens, {}
-                self.tokens[token] = ids
+            self._keep(token, ids)
         return ids
 
     def _piece(self, piece: str) -> bytes:
-        ids = b"".join(map(self._token, self.pattern.findall(piece)))
-        if len(piece) <= CACHED_LENGTH:
-            if len(self.pieces) >= CACHED:
-                self.pieces.clear()
-            self.pieces[piece] = ids
-        return ids
+        ids = self.old.get(piece)
+        if ids is None:
+            tokens = self.pattern.findall(piece)
+            if len(tokens) == 1:
+                return self._token(piece)
+            ids = b"".join(map(self._token, tokens))
+        return self._keep(piece, ids)
 
     def encode(self, text: str) -> bytes:
         pieces = PIECE.findall(text)
-        known = list(map(self.pieces.get, pieces))
+        known = list(map(self.new.get, pieces))
         if None in known:
             known = [self._piece(p) if ids is None else ids for p, ids in zip(pieces, known)]
         return b"".join(known)
@@ -159,36 +164,37 @@ class Codec:
 
 
 _CODECS: dict[tuple, Codec] = {}
+C.WARM["bpe"] = _CODECS.clear
 
 
-def codec_of(ranks: dict[bytes, int], pattern: str) -> Codec:
+def codec_of(ranks: dict[bytes, int], pattern: str, cached: int) -> Codec:
     """One codec per worker process and vocabulary, so that its cache outlives a task."""
-    key = (len(ranks), hash(frozenset(ranks.items())), pattern)
+    key = (len(ranks), hash(frozenset(ranks.items())), pattern, cached)
     if key not in _CODECS:
         _CODECS.clear()
-        _CODECS[key] = Codec(ranks, pattern)
+        _CODECS[key] = Codec(ranks, pattern, cached)
     return _CODECS[key]
 
 
-def encoded(docs: DataFrame, ranks: dict[bytes, int], pattern: str) -> DataFrame:
+def encoded(docs: DataFrame, ranks: dict[bytes, int], pattern: str, cached: int = CACHED) -> DataFrame:
     """All columns of docs but text, + ids (binary) and decoded (binary).  The vocabulary is broadcast: its size is the tokenizer's."""
-    return _coded(docs, ranks, pattern, [("ids", pa.binary(), "binary", lambda ids, back: ids), ("decoded", pa.binary(), "binary", lambda ids, back: back)])
+    return _coded(docs, ranks, pattern, cached, [("ids", pa.binary(), "binary", lambda ids, back: ids), ("decoded", pa.binary(), "binary", lambda ids, back: back)])
 
 
-def digests(docs: DataFrame, ranks: dict[bytes, int], pattern: str) -> DataFrame:
+def digests(docs: DataFrame, ranks: dict[bytes, int], pattern: str, cached: int = CACHED) -> DataFrame:
     """All columns of docs but text, + n_tokens, ids_sha256 and decoded_sha256."""
     sha = lambda b: hashlib.sha256(b).hexdigest()
-    return _coded(docs, ranks, pattern, [
+    return _coded(docs, ranks, pattern, cached, [
         ("n_tokens", pa.int64(), "long", lambda ids, back: len(ids) // 4), ("ids_sha256", pa.string(), "string", lambda ids, back: sha(ids)), ("decoded_sha256", pa.string(), "string", lambda ids, back: sha(back))])
 
 
-def _coded(docs: DataFrame, ranks: dict[bytes, int], pattern: str, outputs: list) -> DataFrame:
+def _coded(docs: DataFrame, ranks: dict[bytes, int], pattern: str, cached: int, outputs: list) -> DataFrame:
     names = {name for name, *_ in outputs}
     held = [c for c in docs.columns if c != "text" and c not in names]
     shared = docs.sparkSession.sparkContext.broadcast(ranks)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = codec_of(shared.value, pattern)
+        codec = codec_of(shared.value, pattern, cached)
         for b in batches:
             texts = b.column("text").to_pylist()
             for s, e in C.chunks(texts, 1 << 22):
@@ -201,7 +207,7 @@ def _coded(docs: DataFrame, ranks: dict[bytes, int], pattern: str, outputs: list
                 yield pa.RecordBatch.from_arrays([*(b.column(c).slice(s, e - s) for c in held), *(pa.array(r, kind) for r, (_, kind, *_) in zip(results, outputs))], names=[*held, *(n for n, *_ in outputs)])
 
     ddl = ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in held), *(f"{n} {kind}" for n, _, kind, _ in outputs)])
-    return docs.select(*[f"`{c}`" for c in held], "text").mapInArrow(work, ddl)
+    return docs.select(*[f"`{c}`" for c in held], "text").mapInArrow(C.lean(work, "bpe"), ddl)
 
 
 def public_vocabulary(name: str = "byte_bpe_multi_50k.tiktoken") -> tuple[dict[bytes, int], str]:
