@@ -12,6 +12,8 @@ from cliquespark.llm import bpe, line_dedup, mixing, ngram_join, quality
 from cliquespark.llm import common as C
 from cliquespark.session import ship
 
+#: Entries that the encoder's cache holds per generation: its workers also serve the other stages.
+CODEC_CACHE = 100_000
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
@@ -73,7 +75,7 @@ def _first_words(text: Column, n: Column) -> Column:
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_tokens, ids_sha256 and decoded_sha256 of every row of the mix."""
     _ready(spark)
-    return bpe.digests(docs.select("doc_id", "text"), *bpe.public_vocabulary())
+    return bpe.digests(docs.select("doc_id", "text"), *bpe.public_vocabulary(), cached=CODEC_CACHE)
 
 
 STAGES = [
