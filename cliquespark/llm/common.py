@@ -66,6 +66,12 @@ def drop_scratch(spark: SparkSession, paths: list[str] | None = None) -> None:
             WRITTEN.remove(path)
 
 
+def small_frame(spark: SparkSession, rows: list[tuple], **columns: pa.DataType) -> DataFrame:
+    """A table from a few rows of the driver, by way of Arrow: rows that are pickled would start Python workers of another kind."""
+    data = list(zip(*rows)) if rows else [[] for _ in columns]
+    return spark.createDataFrame(pa.table({name: pa.array(list(c), kind) for c, (name, kind) in zip(data, columns.items())}))
+
+
 def bounded(df: DataFrame, row_bytes: int) -> DataFrame:
     """df with a broadcast hint if it is small (counted, not guessed); else df, and the join shuffles."""
     return F.broadcast(df) if df.count() * row_bytes <= BROADCAST_BYTES else df
@@ -279,6 +285,7 @@ def block_pairs(members: DataFrame, rows: int, weight: int) -> DataFrame:
     no group is larger than two blocks, whatever the cluster's size, and no pair of rows is ever made a row.
     """
     sizes = members.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / rows), F.ceil(F.sum("weight") / weight), F.lit(1)).cast("int").alias("blocks"))
+    sizes = bounded(stored(sizes, "cluster-sizes"), 16)
     side = F.pmod(F.xxhash64("id", F.lit(7)), F.col("blocks").cast("long")).cast("int")
     return (members.join(sizes, "cluster").withColumn("side", side)
             .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))

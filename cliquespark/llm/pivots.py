@@ -102,7 +102,8 @@ def described(distinct: DataFrame, pivots: np.ndarray, nearest: int = NEAREST) -
                 listed = (labels[at].astype(np.int64)[:, None] << 32 | top).reshape(-1)
                 row = np.repeat(np.arange(len(at)), k)
                 bins = [t.tobytes() for t in top]
-                vecs = [v.tobytes() for v in x]
+                short = raw.astype(np.float32)
+                vecs = [v.tobytes() for v in (short if (short == raw).all() else raw)]  # as many bytes as the values need
                 yield pa.RecordBatch.from_arrays([
                     pa.array(listed), pa.array(ids[at][row]), pa.array(np.full(len(row), p.shape[1], np.int64)), pa.array(copies[at][row]),
                     pa.array([bins[r] for r in row], pa.binary()), pa.array([vecs[r] for r in row], pa.binary())], names=["list", "id", "weight", "copies", "pivots", "vector"])
@@ -122,7 +123,8 @@ def found_links(listed: DataFrame, n_pivots: int, cosine: float, shared_least: i
         left, right = np.flatnonzero(side == x), np.flatnonzero(side == y)
         if not len(left) or not len(right):
             return
-        vectors = np.stack([np.frombuffer(v) for v in t.column("vector").to_pylist()])
+        width = t.column("weight")[0].as_py()
+        vectors = unit(np.stack([np.frombuffer(v, np.float32 if len(v) == 4 * width else np.float64).astype(np.float64) for v in t.column("vector").to_pylist()]))
         perms = np.stack([np.frombuffer(v, np.int32) for v in t.column("pivots").to_pylist()])
         names, at = np.unique(perms, return_inverse=True)
         member = np.zeros((len(perms), len(names)), np.float32)
