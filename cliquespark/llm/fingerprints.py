@@ -192,7 +192,7 @@ def in_order(docs: DataFrame, ranges: int) -> DataFrame:
     bucket = _range_of(F.col("doc_id"), bounds)  # nulls fail every comparison: last range
     heads = docs.select("doc_id", bucket.alias("bucket")).groupBy("bucket").agg(F.max("doc_id").alias("head"), F.count("*").alias("n")).orderBy("bucket").collect()
     before = [heads[k - 1]["bucket"] for k in range(len(heads))]  # the first one's tail-taker is the last
-    plan = docs.sparkSession.createDataFrame([(h["head"], b) for h, b in zip(heads, before)], f"head {docs.schema['doc_id'].dataType.simpleString()}, target int").groupBy("head").agg(F.collect_list("target").alias("targets"))
+    plan = C.small_frame(docs.sparkSession, [(h["head"], b) for h, b in zip(heads, before)], head=pa.int64(), target=pa.int32()).groupBy("head").agg(F.collect_list("target").alias("targets"))
     own = F.array(F.struct(bucket.alias("bucket"), F.lit(0).alias("tail")))
     more = F.transform(F.coalesce("targets", F.array().cast("array<int>")), lambda t: F.struct(t.alias("bucket"), F.lit(1).alias("tail")))
     rows = docs.select("doc_id", "text").join(F.broadcast(plan), F.col("doc_id").eqNullSafe(F.col("head")), "left")

@@ -16,6 +16,7 @@ each, ties are ordered by doc_id and text hash (equal rows are interchangeable);
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -94,7 +95,7 @@ def mixed(rows: DataFrame, budget: float = 1.5, most: float = 2.0, weights: tupl
     sizes = [int(r[1]) for r in per]
     goal = targets(sizes, [weights[k % len(weights)] for k in range(len(per))], budget * sum(sizes), most)
     blocks = [max(1, min(MOST_BLOCKS, -(-r[2] // BLOCK_ROWS))) for r in per]
-    source = spark.createDataFrame([(r[0], s, g, b) for r, s, g, b in zip(per, sizes, goal, blocks)], "key string, source_size long, target double, blocks int")
+    source = C.small_frame(spark, [(r[0], s, g, b) for r, s, g, b in zip(per, sizes, goal, blocks)], key=pa.string(), source_size=pa.int64(), target=pa.float64(), blocks=pa.int32())
     whole = F.xxhash64("doc_id", "text_hash", "key", F.lit(seed))
     dealt = rows.join(F.broadcast(source), "key").withColumn("shuffle_key", whole).withColumn("block", F.pmod(whole, F.col("blocks").cast("long")).cast("int"))
 
@@ -109,7 +110,7 @@ def mixed(rows: DataFrame, budget: float = 1.5, most: float = 2.0, weights: tupl
     drawn = {r[0]: (r[1], r[2]) for r in ends.collect()}
     quotas = np.array([sum(drawn.get(r[0], (0, 0))) for r in per], np.int64)
     plan = split_tree(quotas, shards, seed).cumsum(axis=1) if len(per) else np.zeros((0, shards))
-    plan = spark.createDataFrame([(r[0], drawn.get(r[0], (0, 0))[0], [int(x) for x in row]) for r, row in zip(per, plan)], "key string, first_draws long, ends array<long>")
+    plan = C.small_frame(spark, [(r[0], drawn.get(r[0], (0, 0))[0], [int(x) for x in row]) for r, row in zip(per, plan)], key=pa.string(), first_draws=pa.int64(), ends=pa.list_(pa.int64()))
 
     within = Window.partitionBy("key", "block").orderBy("shuffle_key", "doc_id", "text_hash", "size").rowsBetween(Window.unboundedPreceding, 0)
     start = F.col("block_start") + F.sum("size").over(within) - F.col("size")

@@ -14,6 +14,7 @@ wholly share a slot; an empty table gives no rows; other columns are not read.
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -61,7 +62,7 @@ class SlotMap:
         return [(v, s, int(x)) for v, m in enumerate(self.versions) for s, x in enumerate(m)]
 
     def save(self, spark: SparkSession, path: str) -> None:
-        spark.createDataFrame(self.rows(), "version int, slot int, shard int").coalesce(1).write.mode("overwrite").parquet(path)
+        C.small_frame(spark, self.rows(), version=pa.int32(), slot=pa.int32(), shard=pa.int32()).coalesce(1).write.mode("overwrite").parquet(path)
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> SlotMap:
@@ -96,7 +97,7 @@ def placed(rows: DataFrame, slot_map: SlotMap, counts: np.ndarray) -> DataFrame:
     first = np.searchsorted(at[order], at[order])
     before[order] = running - running[first]
     plan = [(int(s), int(x), int(b)) for s, (x, b) in enumerate(zip(at, before))]
-    plan = rows.sparkSession.createDataFrame(plan, "virtual_slot int, shard int, rows_before long")
+    plan = C.small_frame(rows.sparkSession, plan, virtual_slot=pa.int32(), shard=pa.int32(), rows_before=pa.int64())
     place = F.row_number().over(Window.partitionBy("virtual_slot").orderBy("doc_id", "text_crc32", "size"))
     return rows.withColumn("place", place).join(F.broadcast(plan), "virtual_slot").withColumn("slot", F.col("rows_before") + F.col("place") - 1).drop("place", "rows_before")
 
