@@ -124,6 +124,7 @@ def graph_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     graphs = {
         "coding 7,3": B.coding_graph(spark, 7, 3), "quantum ring 9,3": B.quantum_coding_graph(spark, B.ring(9), 9, 3), "random 100/.9": B.random_graph(spark, 100, 0.9), "random 200/.5": B.random_graph(spark, 200, 0.5),
         "near .2": B.similarity_graph(B.read_table(spark, sf_dir, "embeddings", "vec_id", "embedding"), 0.2), "suppliers 25": B.supplier_graph(spark, sf_dir, 25),
+        "suppliers scaled": B.supplier_graph_scaled(spark, sf_dir),
     }
     rows = []
     for name, g in graphs.items():

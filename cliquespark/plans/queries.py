@@ -48,6 +48,13 @@ e AS MATERIALIZED (SELECT a.v AS src, b.v AS dst FROM r a JOIN r b ON a.g = b.g
 
 
 SUPPLIER = co_sql("lineitem", "l_orderkey", "l_suppkey", 25)
+#: The least count of shared orders that leaves at most 20 edges a vertex and two pairs in five; the greatest count, if none does.
+SUPPLIER_SCALED = """r AS MATERIALIZED (SELECT DISTINCT l_orderkey AS g, l_suppkey AS v FROM lineitem WHERE l_orderkey IS NOT NULL AND l_suppkey IS NOT NULL),
+v AS MATERIALIZED (SELECT DISTINCT v FROM r),
+shared AS MATERIALIZED (SELECT a.v AS src, b.v AS dst, count(*) AS n FROM r a JOIN r b ON a.g = b.g AND a.v < b.v GROUP BY 1, 2),
+reach_of AS (SELECT n AS least, sum(count(*)) OVER (ORDER BY n DESC) AS m FROM shared GROUP BY n),
+limit_of AS (SELECT coalesce(min(least) FILTER (m <= 20 * size AND 5 * m <= size * (size - 1)), max(least)) AS least FROM reach_of, (SELECT count(*) AS size FROM v)),
+e AS MATERIALIZED (SELECT src, dst FROM shared, limit_of WHERE n >= limit_of.least)"""
 PART = co_sql("lineitem", "l_orderkey", "l_partkey", 1)
 MINUTE = co_sql("events", "date_trunc('minute', ts)", "user_id", 1)
 
@@ -84,6 +91,22 @@ def supplier(spark: SparkSession, sf_dir: str) -> Graph:
     return B.supplier_graph(spark, sf_dir, 25)
 
 
+def scaled(name: str) -> str:
+    return f"{name.removesuffix('_c25')}_scaled"
+
+
+def supplier_query(name: str, sql: str | None = None, scaled_sql: str | None = None):
+    """Register f(spark, sf_dir, graph) twice: on the suppliers that share 25 orders, a graph for sf0.01 alone (complete below, no edges above),
+    and as name_scaled on those that share as many orders as the table's own counts ask for, which has edges at every scale."""
+
+    def add(f: Callable[[SparkSession, str, Graph], DataFrame]) -> Callable[[SparkSession, str, Graph], DataFrame]:
+        query(name, sql)(lambda s, d: f(s, d, supplier(s, d)))
+        query(scaled(name), scaled_sql or (sql and sql.replace(SUPPLIER, SUPPLIER_SCALED)))(lambda s, d: f(s, d, B.supplier_graph_scaled(s, d)))
+        return f
+
+    return add
+
+
 def coding(spark: SparkSession, n: int = 6, d: int = 3) -> Graph:
     return B.coding_graph(spark, n, d)
 
@@ -103,58 +126,54 @@ def _stats(graph: Graph) -> DataFrame:
 # -- primitives ------------------------------------------------------------------------------------------------------------
 
 query("graph_stats_near", stats_sql(near_sql()))(lambda s, d: _stats(near(s, d)))
-query("graph_stats_supplier_c25", stats_sql(SUPPLIER))(lambda s, d: _stats(supplier(s, d)))
+supplier_query("graph_stats_supplier_c25", stats_sql(SUPPLIER))(lambda s, d, g: _stats(g))
 query("graph_stats_part", stats_sql(PART))(lambda s, d: _stats(B.part_graph(s, d)))
-query("degree_supplier_c25", f"WITH {SUPPLIER}, {BOTH} SELECT v.v, count(b.dst) AS degree FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1")(lambda s, d: G.degrees(supplier(s, d)))
-query("ext_degree_supplier_c25", f"WITH {SUPPLIER}, {BOTH}, deg AS MATERIALIZED (SELECT src AS v, count(*) AS n FROM b GROUP BY 1) SELECT v.v, coalesce(sum(deg.n), 0)::BIGINT AS ext_degree FROM v LEFT JOIN b ON b.src = v.v LEFT JOIN deg ON deg.v = b.dst GROUP BY 1")(lambda s, d: G.extension_degrees(supplier(s, d)))
+supplier_query("degree_supplier_c25", f"WITH {SUPPLIER}, {BOTH} SELECT v.v, count(b.dst) AS degree FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1")(lambda s, d, g: G.degrees(g))
+supplier_query("ext_degree_supplier_c25", f"WITH {SUPPLIER}, {BOTH}, deg AS MATERIALIZED (SELECT src AS v, count(*) AS n FROM b GROUP BY 1) SELECT v.v, coalesce(sum(deg.n), 0)::BIGINT AS ext_degree FROM v LEFT JOIN b ON b.src = v.v LEFT JOIN deg ON deg.v = b.dst GROUP BY 1")(lambda s, d, g: G.extension_degrees(g))
 
 
-@query("induced_even_suppliers", f"WITH {SUPPLIER} SELECT src, dst FROM e WHERE src % 2 = 0 AND dst % 2 = 0")
-def induced_even(spark, sf_dir):
-    g = supplier(spark, sf_dir)
+@supplier_query("induced_even_suppliers", f"WITH {SUPPLIER} SELECT src, dst FROM e WHERE src % 2 = 0 AND dst % 2 = 0")
+def induced_even(spark, sf_dir, g):
     return _edges(G.induced(g, g.vertices.filter("v % 2 = 0")))
 
 
-@query("inter_graph_parity", f"WITH {SUPPLIER}, k AS MATERIALIZED (SELECT DISTINCT unnest([src, dst]) AS v FROM e WHERE src % 2 <> dst % 2) SELECT src, dst FROM e WHERE src IN (SELECT v FROM k) AND dst IN (SELECT v FROM k)")
-def inter_parity(spark, sf_dir):
-    g = supplier(spark, sf_dir)
+@supplier_query("inter_graph_parity", f"WITH {SUPPLIER}, k AS MATERIALIZED (SELECT DISTINCT unnest([src, dst]) AS v FROM e WHERE src % 2 <> dst % 2) SELECT src, dst FROM e WHERE src IN (SELECT v FROM k) AND dst IN (SELECT v FROM k)")
+def inter_parity(spark, sf_dir, g):
     return _edges(G.inter_graph(g, g.vertices.filter("v % 2 = 0"), g.vertices.filter("v % 2 = 1")))
 
 
-query("neighbourhood_of_supplier_7", f"WITH {SUPPLIER}, {BOTH}, k AS MATERIALIZED (SELECT dst AS v FROM b WHERE src = 7) SELECT src, dst FROM e WHERE src IN (SELECT v FROM k) AND dst IN (SELECT v FROM k)")(lambda s, d: _edges(G.neighbourhood(supplier(s, d), 7)))
+supplier_query("neighbourhood_of_supplier_7", f"WITH {SUPPLIER}, {BOTH}, k AS MATERIALIZED (SELECT dst AS v FROM b WHERE src = 7) SELECT src, dst FROM e WHERE src IN (SELECT v FROM k) AND dst IN (SELECT v FROM k)")(lambda s, d, g: _edges(G.neighbourhood(g, 7)))
 
 
-@query("without_suppliers_below_10", f"WITH {SUPPLIER} SELECT src, dst FROM e WHERE src >= 10 AND dst >= 10")
-def without_low(spark, sf_dir):
-    g = supplier(spark, sf_dir)
+@supplier_query("without_suppliers_below_10", f"WITH {SUPPLIER} SELECT src, dst FROM e WHERE src >= 10 AND dst >= 10")
+def without_low(spark, sf_dir, g):
     return _edges(G.without(g, g.vertices.filter("v < 10")))
 
 
-@query("union_with_vertex", f"WITH {SUPPLIER} SELECT src, dst FROM e WHERE (src < 30 OR src = 77) AND (dst < 30 OR dst = 77)")
-def union_with_vertex(spark, sf_dir):
-    g = supplier(spark, sf_dir)
+@supplier_query("union_with_vertex", f"WITH {SUPPLIER} SELECT src, dst FROM e WHERE (src < 30 OR src = 77) AND (dst < 30 OR dst = 77)")
+def union_with_vertex(spark, sf_dir, g):
     return _edges(G.add_vertex(g, g.vertices.filter("v < 30"), 77))
 
 
-query("complement_supplier_c25", f"WITH {SUPPLIER} SELECT a.v AS src, b.v AS dst FROM v a JOIN v b ON a.v < b.v WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.src = a.v AND e.dst = b.v)")(lambda s, d: _edges(G.complement(supplier(s, d))))
-query("missing_pairs_of_first_suppliers", f"WITH {SUPPLIER} SELECT a.v AS src, b.v AS dst FROM v a JOIN v b ON a.v < b.v WHERE b.v < 9 AND NOT EXISTS (SELECT 1 FROM e WHERE e.src = a.v AND e.dst = b.v)")(
-    lambda s, d: G.missing_pairs(g := supplier(s, d), g.vertices.filter("v < 9")))
-query("extenders_of_supplier_edge", f"WITH {SUPPLIER}, {BOTH}, f AS (SELECT min(src * 1000000 + dst) AS k FROM e) SELECT x.dst AS v FROM b x JOIN b y ON x.dst = y.dst, f WHERE x.src = f.k // 1000000 AND y.src = f.k % 1000000")(lambda s, d: X.extenders_of_first_edge(supplier(s, d)))
+supplier_query("complement_supplier_c25", f"WITH {SUPPLIER} SELECT a.v AS src, b.v AS dst FROM v a JOIN v b ON a.v < b.v WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.src = a.v AND e.dst = b.v)")(lambda s, d, g: _edges(G.complement(g)))
+supplier_query("missing_pairs_of_first_suppliers", f"WITH {SUPPLIER} SELECT a.v AS src, b.v AS dst FROM v a JOIN v b ON a.v < b.v WHERE b.v < 9 AND NOT EXISTS (SELECT 1 FROM e WHERE e.src = a.v AND e.dst = b.v)")(
+    lambda s, d, g: G.missing_pairs(g, g.vertices.filter("v < 9")))
+supplier_query("extenders_of_supplier_edge", f"WITH {SUPPLIER}, {BOTH}, f AS (SELECT min(src * 1000000 + dst) AS k FROM e) SELECT x.dst AS v FROM b x JOIN b y ON x.dst = y.dst, f WHERE x.src = f.k // 1000000 AND y.src = f.k % 1000000")(lambda s, d, g: X.extenders_of_first_edge(g))
 query("core_5_part", None)(lambda s, d: G.core_filter(B.part_graph(s, d), 5).vertices)
 query("index_names_of_event_types", """WITH n AS (SELECT DISTINCT event_type AS name FROM events) SELECT row_number() OVER (ORDER BY name) - 1 AS v, name FROM n""")(
     lambda s, d: G.index_vertices(B.read_table(s, d, "events", "event_type").select(F.col("event_type").alias("a"), F.col("event_type").alias("b")), "a", "b")[1].select("v", "name"))
-query("validate_supplier_graph", "SELECT 0::BIGINT AS nulls, 0::BIGINT AS loops, 0::BIGINT AS turned, 0::BIGINT AS repeats, 0::BIGINT AS strays")(lambda s, d: G.validate_graph(supplier(s, d)))
+supplier_query("validate_supplier_graph", "SELECT 0::BIGINT AS nulls, 0::BIGINT AS loops, 0::BIGINT AS turned, 0::BIGINT AS repeats, 0::BIGINT AS strays")(lambda s, d, g: G.validate_graph(g))
 
 # -- orders and colours ------------------------------------------------------------------------------------------------------
 
-query("static_degree_order_supplier", f"WITH {SUPPLIER}, {BOTH}, deg AS (SELECT v.v, count(b.dst) AS n FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1) SELECT v, (row_number() OVER (ORDER BY n DESC, v) - 1)::INTEGER AS pos FROM deg")(lambda s, d: O.static_degree_order(supplier(s, d)))
-query("random_order_supplier", f"WITH {SUPPLIER} SELECT v, (row_number() OVER (ORDER BY md5('0:' || v), v) - 1)::INTEGER AS pos FROM v")(lambda s, d: O.random_order(supplier(s, d)))
-query("degree_order_supplier", None)(lambda s, d: O.degree_order(supplier(s, d)))
+supplier_query("static_degree_order_supplier", f"WITH {SUPPLIER}, {BOTH}, deg AS (SELECT v.v, count(b.dst) AS n FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1) SELECT v, (row_number() OVER (ORDER BY n DESC, v) - 1)::INTEGER AS pos FROM deg")(lambda s, d, g: O.static_degree_order(g))
+supplier_query("random_order_supplier", f"WITH {SUPPLIER} SELECT v, (row_number() OVER (ORDER BY md5('0:' || v), v) - 1)::INTEGER AS pos FROM v")(lambda s, d, g: O.random_order(g))
+supplier_query("degree_order_supplier", None)(lambda s, d, g: O.degree_order(g))
 
 
-@query("coloring_facts_supplier", "SELECT 0::BIGINT AS monochromatic, 1 AS colors_ge_omega, 1 AS distributed_equals_sequential")
-def coloring_facts(spark, sf_dir):
-    g = supplier(spark, sf_dir).stored()
+@supplier_query("coloring_facts_supplier", "SELECT 0::BIGINT AS monochromatic, 1 AS colors_ge_omega, 1 AS distributed_equals_sequential")
+def coloring_facts(spark, sf_dir, g):
+    g = g.stored()
     order = O.degree_order(g)
     colors = O.greedy_coloring(g)
     same = O.distributed_coloring(g, order).join(colors.select("v", F.col("color").alias("c")), "v").agg(F.min((F.col("color") == F.col("c")).cast("int")).alias("distributed_equals_sequential"))
@@ -162,7 +181,7 @@ def coloring_facts(spark, sf_dir):
     return O.monochromatic_edges(g, colors).agg(F.count("*").alias("monochromatic")).crossJoin(O.color_bound(colors).select((F.col("colors") >= omega).cast("int").alias("colors_ge_omega"))).crossJoin(same)
 
 
-query("coloring_supplier", None)(lambda s, d: O.greedy_coloring(supplier(s, d)))
+supplier_query("coloring_supplier", None)(lambda s, d, g: O.greedy_coloring(g))
 query("degeneracy_levels_near", None)(lambda s, d: O.degeneracy_levels(near(s, d)))
 
 # -- builders ------------------------------------------------------------------------------------------------------------------
@@ -210,7 +229,7 @@ query("correspondence_edges_and_gaps", f"""WITH {TRADES}, {TURNED}, {GAPS} SELEC
 UNION ALL SELECT g1.src * 100 + g2.src, g1.dst * 100 + g2.dst FROM g1, g2) WHERE src < dst""")(lambda s, d: _edges(B.correspondence_graph(*_trades(s, d), 100, "edges_and_gaps")))
 query("random_graph_edges", edges_sql(random_sql(200, 0.5)))(lambda s, d: _edges(B.random_graph(s, 200, 0.5)))
 query("near_edges", edges_sql(near_sql()))(lambda s, d: _edges(near(s, d)))
-query("co_order_edges_c25", edges_sql(SUPPLIER))(lambda s, d: _edges(supplier(s, d)))
+supplier_query("co_order_edges_c25", edges_sql(SUPPLIER))(lambda s, d, g: _edges(g))
 query("co_minute_edges", edges_sql(MINUTE))(lambda s, d: _edges(B.minute_graph(s, d)))
 query("co_activity_within_60s", "SELECT DISTINCT a.user_id AS src, b.user_id AS dst FROM events a JOIN events b ON a.user_id < b.user_id AND abs(epoch(a.ts) - epoch(b.ts)) <= 60")(lambda s, d: _edges(B.interval_graph(B.read_table(s, d, "events", "ts", "user_id"), 60)))
 query("near_duplicate_document_edges", r"""WITH w AS (SELECT doc_id AS v, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[ \t\n\v\f\r]+'), lambda x: x <> '') AS w FROM documents),
@@ -221,10 +240,10 @@ SELECT src, dst FROM p JOIN s x ON x.v = src JOIN s y ON y.v = dst WHERE n >= 0.
 
 # -- partitioning --------------------------------------------------------------------------------------------------------------
 
-query("one_depth_sizes_static", f"""WITH {SUPPLIER}, {BOTH}, deg AS (SELECT v.v, count(b.dst) AS n FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1),
+supplier_query("one_depth_sizes_static", f"""WITH {SUPPLIER}, {BOTH}, deg AS (SELECT v.v, count(b.dst) AS n FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1),
 o AS MATERIALIZED (SELECT v, row_number() OVER (ORDER BY n DESC, v) AS p FROM deg), f AS MATERIALIZED (SELECT b.src AS v, b.dst AS w FROM b JOIN o x ON x.v = b.src JOIN o y ON y.v = b.dst WHERE x.p < y.p),
 m AS (SELECT x.v, count(*) AS m FROM f x JOIN f y ON x.v = y.v AND x.w < y.w JOIN e ON e.src = x.w AND e.dst = y.w GROUP BY 1), n AS (SELECT v, count(*) AS n FROM f GROUP BY 1)
-SELECT v.v, coalesce(n.n, 0)::INTEGER AS n, coalesce(m.m, 0) AS m FROM v LEFT JOIN n ON n.v = v.v LEFT JOIN m ON m.v = v.v""")(lambda s, d: P.one_depth_by_value(supplier(s, d)).select("v", "n", "m"))
+SELECT v.v, coalesce(n.n, 0)::INTEGER AS n, coalesce(m.m, 0) AS m FROM v LEFT JOIN n ON n.v = v.v LEFT JOIN m ON m.v = v.v""")(lambda s, d, g: P.one_depth_by_value(g).select("v", "n", "m"))
 R_DENSITIES = (0.3, 0.2, 0.1, 0.05)
 
 
@@ -253,14 +272,14 @@ query("bisection_levels_cap150", "SELECT 0.3::DOUBLE AS density, depth, n_pieces
 query("kway_prefix_levels_cap150", None)(lambda s, d: X.levels_of(s, {0.3: B.random_graph(s, 500, 0.3), 0.05: B.random_graph(s, 500, 0.05)}, "kway", P.order_cap(150), 2))
 query("kway_tree_levels_cap150", None)(lambda s, d: X.levels_of(s, {0.1: B.random_graph(s, 500, 0.1)}, "kway", P.order_cap(150), 1, interior="tree"))
 query("kway_multilevel_levels_cap150", None)(lambda s, d: X.levels_of(s, {0.1: B.random_graph(s, 500, 0.1)}, "kway", P.order_cap(150), 1, splitter="multilevel"))
-query("cluster_levels_cap30", None)(lambda s, d: X.levels_of(s, {0.36: supplier(s, d)}, "clusters", P.order_cap(30), 3))
+supplier_query("cluster_levels_cap30", None)(lambda s, d, g: X.levels_of(s, {0.36: g}, "clusters", P.order_cap(30), 3))
 query("piece_counts_by_order", None)(lambda s, d: X.piece_counts_by_order(s, B.random_graph(s, 150, 0.9), 110))
 query("inter_graph_ratios", None)(lambda s, d: X.inter_ratios(s, (0.05, 0.2, 0.5), 200))
-query("partition_coverage", "SELECT 0::BIGINT AS uncovered_edges")(lambda s, d: X.uncovered_edges(s, supplier(s, d)))
+supplier_query("partition_coverage", "SELECT 0::BIGINT AS uncovered_edges")(lambda s, d, g: X.uncovered_edges(s, g))
 
 # -- maximum cliques -------------------------------------------------------------------------------------------------------------
 
-query("max_clique_size_supplier_c25", omega_sql(SUPPLIER))(lambda s, d: _omega(s, engine.max_clique(supplier(s, d), s, leaf=P.order_cap(30)).omega))
+supplier_query("max_clique_size_supplier_c25", omega_sql(SUPPLIER))(lambda s, d, g: _omega(s, engine.max_clique(g, s, leaf=P.order_cap(30)).omega))
 query("max_clique_size_near", omega_sql(near_sql()))(lambda s, d: _omega(s, engine.max_clique(near(s, d), s, leaf=P.order_cap(150)).omega))
 query("max_clique_size_coding_6_3", omega_sql(coding_sql(6, 3)))(lambda s, d: _omega(s, engine.max_clique(coding(s), s, leaf=P.order_cap(20)).omega))
 query("max_clique_size_random_500_05", omega_sql(random_sql(500, 0.05)))(lambda s, d: _omega(s, engine.max_clique(B.random_graph(s, 500, 0.05), s).omega))
@@ -270,10 +289,11 @@ query("max_clique_size_part_at_scale", omega_sql(PART))(lambda s, d: _omega(s, e
 query("max_clique_size_correspondence", omega_sql(f"{TRADES}, {TURNED}, v AS MATERIALIZED (SELECT a.range * 100 + b.range AS v FROM range(25) a, range(25) b), e AS MATERIALIZED (SELECT DISTINCT pp.src * 100 + qq.src AS src, pp.dst * 100 + qq.dst AS dst FROM pp, qq WHERE pp.src * 100 + qq.src < pp.dst * 100 + qq.dst)"))(lambda s, d: _omega(s, engine.max_clique(B.correspondence_graph(*_trades(s, d), 100), s, leaf=P.order_cap(50)).omega))
 query("max_clique_size_quantum_ring9", "SELECT 11 AS omega")(lambda s, d: _omega(s, engine.max_clique(B.quantum_coding_graph(s, B.ring(9), 9, 3), s, leaf=P.order_cap(100)).omega))
 query("max_clique_size_supplier_c15_dense", None)(lambda s, d: _omega(s, len(engine.max_clique_dense(B.supplier_graph(s, d, 15)))))
-query("has_clique_supplier", f"WITH RECURSIVE {SUPPLIER}, {CLIQUES}, o AS (SELECT max(k) AS omega FROM c) SELECT k::INTEGER AS k, (k <= omega)::INTEGER AS yes FROM o, (SELECT unnest([3, 5, 8, 9, 12]) AS k)")(lambda s, d: X.decisions(s, supplier(s, d), (3, 5, 8, 9, 12)))
+query("max_clique_size_supplier_dense_scaled", None)(lambda s, d: _omega(s, len(engine.max_clique_dense(G.complement(B.supplier_graph_scaled(s, d, 0.25))))))
+supplier_query("has_clique_supplier", f"WITH RECURSIVE {SUPPLIER}, {CLIQUES}, o AS (SELECT max(k) AS omega FROM c) SELECT k::INTEGER AS k, (k <= omega)::INTEGER AS yes FROM o, (SELECT unnest([3, 5, 8, 9, 12]) AS k)")(lambda s, d, g: X.decisions(s, g, (3, 5, 8, 9, 12)))
 ALL = f"WITH RECURSIVE {SUPPLIER}, {CLIQUES} SELECT DISTINCT array_to_string(list_sort(members), ',') AS members FROM c WHERE k = (SELECT max(k) FROM c)"
-query("all_max_cliques_supplier_c25", ALL)(lambda s, d: engine.all_maximum_cliques(supplier(s, d), s, P.order_cap(30)).select(G.local_column(F.col("members")).alias("members")))
-query("canonical_clique_supplier_c25", f"WITH RECURSIVE {SUPPLIER}, {CLIQUES} SELECT array_to_string(min(list_sort(members)), ',') AS members FROM c WHERE k = (SELECT max(k) FROM c)")(lambda s, d: s.createDataFrame([(",".join(map(str, engine.canonical_maximum_clique(supplier(s, d), s, P.order_cap(30)))),)], "members string"))
+supplier_query("all_max_cliques_supplier_c25", ALL)(lambda s, d, g: engine.all_maximum_cliques(g, s, P.order_cap(30)).select(G.local_column(F.col("members")).alias("members")))
+supplier_query("canonical_clique_supplier_c25", f"WITH RECURSIVE {SUPPLIER}, {CLIQUES} SELECT array_to_string(min(list_sort(members)), ',') AS members FROM c WHERE k = (SELECT max(k) FROM c)")(lambda s, d, g: s.createDataFrame([(",".join(map(str, engine.canonical_maximum_clique(g, s, P.order_cap(30)))),)], "members string"))
 query("all_max_cliques_coding_6_4", f"WITH RECURSIVE {coding_sql(6, 4)}, {CLIQUES} SELECT count(*) AS n FROM c WHERE k = 4")(lambda s, d: engine.all_maximum_cliques(B.coding_graph(s, 6, 4), s, P.order_cap(20)).agg(F.count("*").alias("n")))
 
 
@@ -281,30 +301,34 @@ def agreement_sql(column: str, names: list[str]) -> str:
     return f"WITH RECURSIVE {SUPPLIER}, {CLIQUES}, o AS (SELECT max(k)::INTEGER AS omega FROM c) SELECT {column}, omega FROM o, (SELECT unnest({names}) AS {column})"
 
 
-query("strategy_agreement", agreement_sql("strategy", list(X.STRATEGIES)))(lambda s, d: X.strategies(s, supplier(s, d)).select("strategy", "omega"))
-query("order_agreement", agreement_sql("ordering", list(X.ORDERS)))(lambda s, d: X.orders(s, supplier(s, d)).select("ordering", "omega"))
-query("store_agreement", agreement_sql("store", list(X.STORES)))(lambda s, d: X.stores(s, supplier(s, d)).select("store", "omega"))
-query("solver_agreement", agreement_sql("solver", list(X.SOLVER_NAMES)))(lambda s, d: X.solvers(s, supplier(s, d)).select("solver", "omega"))
+supplier_query("strategy_agreement", agreement_sql("strategy", list(X.STRATEGIES)))(lambda s, d, g: X.strategies(s, g).select("strategy", "omega"))
+supplier_query("order_agreement", agreement_sql("ordering", list(X.ORDERS)))(lambda s, d, g: X.orders(s, g).select("ordering", "omega"))
+supplier_query("store_agreement", agreement_sql("store", list(X.STORES)))(lambda s, d, g: X.stores(s, g).select("store", "omega"))
+supplier_query("solver_agreement", agreement_sql("solver", list(X.SOLVER_NAMES)))(lambda s, d, g: X.solvers(s, g).select("solver", "omega"))
 
 
-@query("witness_is_clique", "SELECT 0::BIGINT AS missing, 0::BIGINT AS extenders, 1 AS proved")
-def witness(spark, sf_dir):
-    g = supplier(spark, sf_dir).stored()
+@supplier_query("witness_is_clique", "SELECT 0::BIGINT AS missing, 0::BIGINT AS extenders, 1 AS proved")
+def witness(spark, sf_dir, g):
+    g = g.stored()
     found = engine.max_clique(g, spark, leaf=P.order_cap(30))
     members = G.members_frame(spark, found.members)
     return G.missing_pairs(g, members).agg(F.count("*").alias("missing")).crossJoin(G.extenders(g, members).agg(F.count("*").alias("extenders"))).withColumn("proved", F.lit(int(found.proved)))
 
 
-@query("clique_per_nation_udtf", f"""WITH RECURSIVE r AS MATERIALIZED (SELECT DISTINCT l_orderkey AS g, l_suppkey AS v FROM lineitem), s AS MATERIALIZED (SELECT a.v AS src, b.v AS dst FROM r a JOIN r b ON a.g = b.g AND a.v < b.v GROUP BY 1, 2 HAVING count(*) >= 25),
+@supplier_query("clique_per_nation_udtf", f"""WITH RECURSIVE r AS MATERIALIZED (SELECT DISTINCT l_orderkey AS g, l_suppkey AS v FROM lineitem), s AS MATERIALIZED (SELECT a.v AS src, b.v AS dst FROM r a JOIN r b ON a.g = b.g AND a.v < b.v GROUP BY 1, 2 HAVING count(*) >= 25),
 e AS MATERIALIZED (SELECT x.s_nationkey::BIGINT AS g, src, dst FROM s JOIN supplier x ON x.s_suppkey = src JOIN supplier y ON y.s_suppkey = dst AND y.s_nationkey = x.s_nationkey),
 l AS MATERIALIZED (SELECT g, v, list(dst) FILTER (dst IS NOT NULL) AS later FROM (SELECT g, src AS v, dst FROM e UNION ALL SELECT g, dst, NULL FROM e) GROUP BY 1, 2),
 c AS (SELECT g, 1 AS k, coalesce(later, []) AS cand FROM l UNION ALL SELECT s.g, k + 1, list_intersect(cand, coalesce(later, [])) FROM (SELECT g, k, cand, unnest(cand) AS w FROM c) s JOIN l ON l.v = s.w AND l.g = s.g)
+SELECT g, max(k)::INTEGER AS omega FROM c GROUP BY 1""", scaled_sql=f"""WITH RECURSIVE {SUPPLIER_SCALED},
+n AS MATERIALIZED (SELECT x.s_nationkey::BIGINT AS g, src, dst FROM e JOIN supplier x ON x.s_suppkey = src JOIN supplier y ON y.s_suppkey = dst AND y.s_nationkey = x.s_nationkey),
+l AS MATERIALIZED (SELECT g, v, list(dst) FILTER (dst IS NOT NULL) AS later FROM (SELECT g, src AS v, dst FROM n UNION ALL SELECT g, dst, NULL FROM n) GROUP BY 1, 2),
+c AS (SELECT g, 1 AS k, coalesce(later, []) AS cand FROM l UNION ALL SELECT s.g, k + 1, list_intersect(cand, coalesce(later, [])) FROM (SELECT g, k, cand, unnest(cand) AS w FROM c) s JOIN l ON l.v = s.w AND l.g = s.g)
 SELECT g, max(k)::INTEGER AS omega FROM c GROUP BY 1""")
-def clique_per_nation(spark, sf_dir):
+def clique_per_nation(spark, sf_dir, g):
     from ..functions import sql
 
     sql.register(spark)
-    return X.clique_per_group(spark, supplier(spark, sf_dir), B.read_table(spark, sf_dir, "supplier", "s_suppkey", "s_nationkey"))
+    return X.clique_per_group(spark, g, B.read_table(spark, sf_dir, "supplier", "s_suppkey", "s_nationkey"))
 
 
 # -- model, measures, experiments ----------------------------------------------------------------------------------------------------
@@ -319,11 +343,12 @@ query("experiment_ablations", None)(lambda s, d: X.ablations(s, B.random_graph(s
 query("experiment_depth_and_master_worker", None)(lambda s, d: X.depth_comparison(s, B.random_graph(s, 120, 0.8)))
 query("experiment_solvers", None)(lambda s, d: X.solver_table(s, [B.random_graph(s, 100, 0.5), B.random_graph(s, 100, 0.7), coding(s, 7, 3)]))
 query("experiment_wrong_model", None)(lambda s, d: X.wrong_model(s, B.random_graph(s, 200, 0.6)))
-query("experiment_fault_tolerance", "SELECT 1 AS same_omega, 1 AS same_pieces")(lambda s, d: X.fault_tolerance(s, supplier(s, d)))
+supplier_query("experiment_fault_tolerance", "SELECT 1 AS same_omega, 1 AS same_pieces")(lambda s, d, g: X.fault_tolerance(s, g))
 query("resplit_overruns", f"WITH RECURSIVE {SUPPLIER}, {CLIQUES} SELECT max(k)::INTEGER AS omega, 1 AS overran FROM c")(lambda s, d: X.resplit(s, supplier(s, d)))
-query("search_report_supplier", None)(lambda s, d: X.search_report(s, supplier(s, d)))
+query(scaled("resplit_overruns"), omega_sql(SUPPLIER_SCALED))(lambda s, d: X.resplit(s, B.supplier_graph_scaled(s, d)).select("omega"))
+supplier_query("search_report_supplier", None)(lambda s, d, g: X.search_report(s, g))
 query("piece_nodes_by_order", None)(lambda s, d: X.piece_nodes_by_order(s, B.random_graph(s, 150, 0.7)))
-query("piece_report_rollup", None)(lambda s, d: X.piece_rollup(s, supplier(s, d)))
+supplier_query("piece_report_rollup", None)(lambda s, d, g: X.piece_rollup(s, g))
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..operators.graph import Graph
-from ..plans.storage import hinted
+from ..plans.storage import hinted, stored
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
@@ -225,11 +225,30 @@ def similarity_graph(df: DataFrame, tau: float, mode: str = "near", key: str = "
     return _graph(rows.select("v"), dealt.groupBy("p", "q").applyInPandas(product, "v long, w long"))
 
 
+def _shared(df: DataFrame, group: str | Column, item: str) -> tuple[DataFrame, DataFrame]:
+    """The items v, and (v, w, n): how many groups two items share."""
+    rows = df.select((F.col(group) if isinstance(group, str) else group).alias("g"), F.col(item).cast("long").alias("v")).filter("g is not null and v is not null").distinct()
+    return rows.select("v").distinct(), rows.join(rows.withColumnRenamed("v", "w"), "g").filter("v < w").groupBy("v", "w").agg(F.count("*").alias("n"))
+
+
 def co_occurrence_graph(df: DataFrame, group: str | Column, item: str, least: int = 1) -> Graph:
     """Items, adjacent when they share at least `least` groups."""
-    rows = df.select((F.col(group) if isinstance(group, str) else group).alias("g"), F.col(item).cast("long").alias("v")).filter("g is not null and v is not null").distinct()
-    pairs = rows.join(rows.withColumnRenamed("v", "w"), "g").filter("v < w").groupBy("v", "w").agg(F.count("*").alias("n")).filter(F.col("n") >= least)
-    return _graph(rows.select("v").distinct(), pairs)
+    items, pairs = _shared(df, group, item)
+    return _graph(items, pairs.filter(F.col("n") >= least))
+
+
+def co_occurrence_graph_scaled(df: DataFrame, group: str | Column, item: str, per_vertex: float = 20, density: float = 0.4) -> Graph:
+    """Items, adjacent when they share at least as many groups as the table asks for: the least count that leaves at most per_vertex edges a
+    vertex and this density; if none does, the greatest count.  One row per distinct count comes to the driver."""
+    items, pairs = _shared(df, group, item)
+    pairs, n = stored(pairs, "shared"), items.count()
+    most, edges, least = min(per_vertex * n, density * n * (n - 1) / 2), 0, None
+    for count, m in pairs.groupBy("n").count().orderBy(F.desc("n")).collect():
+        edges += m
+        if least is not None and edges > most:
+            break
+        least = count
+    return _graph(items, pairs.filter(F.col("n") >= F.lit(least)))
 
 
 def interval_graph(events: DataFrame, seconds: int, user: str = "user_id", ts: str = "ts") -> Graph:
@@ -246,6 +265,11 @@ def supplier_graph(spark: SparkSession, sf_dir: str, least: int) -> Graph:
     return co_occurrence_graph(read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_suppkey"), "l_orderkey", "l_suppkey", least)
 
 
+def supplier_graph_scaled(spark: SparkSession, sf_dir: str, per_vertex: float = 20) -> Graph:
+    """Suppliers that share many orders for their table: edges at every scale."""
+    return co_occurrence_graph_scaled(read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_suppkey"), "l_orderkey", "l_suppkey", per_vertex)
+
+
 def part_graph(spark: SparkSession, sf_dir: str) -> Graph:
     return co_occurrence_graph(read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_partkey"), "l_orderkey", "l_partkey", 1)
 

@@ -200,3 +200,23 @@ def test_streams(spark, tmp_path):
     q.stop()
     sizes = [r[0] for r in spark.sql("SELECT omega FROM rising").collect()]
     assert max(sizes) == 4 and len(sizes) >= 2
+
+
+def test_scaled_co_occurrence(spark, sf):
+    # pairs of 7 items share 1, 2, ... orders: the least count that leaves two pairs in five, or half an edge a vertex, is taken
+    pairs = list(itertools.combinations(range(7), 2))
+    rows = [(1000 * k + i, v) for k, p in enumerate(pairs) for i in range(k + 1) for v in p]
+    df = spark.createDataFrame(rows, "g long, v long")
+    count = lambda **o: B.co_occurrence_graph_scaled(df, "g", "v", **o).edges.count()
+    assert (count(), count(per_vertex=0.5), count(density=1.0), count(per_vertex=0)) == (8, 3, 21, 1)
+    assert B.co_occurrence_graph_scaled(df.filter("v = 0"), "g", "v").edges.count() == 0
+    duckdb = pytest.importorskip("duckdb")
+    from cliquespark.plans import queries as Q
+
+    scales = [sf] + [d for d in ("/root/testdata/sf0.1",) if os.path.isdir(d)]
+    for d in scales:
+        n, m, density = Q.QUERIES["graph_stats_supplier_scaled"](spark, d).head()
+        db = duckdb.connect()
+        db.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{d}/lineitem.parquet'")
+        assert db.execute(Q.SQL["graph_stats_supplier_scaled"]).fetchall() == [(n, m, density)]
+        assert n < m < 0.4 * n * (n - 1) / 2 + 1
