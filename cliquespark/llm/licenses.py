@@ -118,7 +118,9 @@ class Rule:
 
 
 def _regex(words: str) -> re.Pattern:
-    return re.compile(rb"(?<![" + _WORD + rb"])(?:" + words.encode().replace(b" ", _GAP) + rb")(?![" + _WORD + rb"])")
+    """A space is a gap, " ?" a gap that may be missing."""
+    gaps = words.encode().replace(b" ?", b"(?:" + _GAP + b")?").replace(b" ", _GAP)
+    return re.compile(rb"(?<![" + _WORD + rb"])(?:" + gaps + rb")(?![" + _WORD + rb"])")
 
 
 def _number(version: str) -> str:

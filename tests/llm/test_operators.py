@@ -202,6 +202,17 @@ def test_licenses(spark, edge, empty):
         assert (got.words, sorted(got.base)) == (len(words), want)
 
 
+def test_licenses_glued():
+    labels = lambda t: licenses.scan(t.encode()).labels
+    for text, label in (("GPLv3", "gpl-3.0"), ("gpl3", "gpl-3.0"), ("GPL v3", "gpl-3.0"), ("GPL-2.0+", "gpl-2.0"), ("LGPLv2.1", "lgpl-2.1"), ("AGPLv3", "agpl-3.0"), ("MPL2", "mpl-2.0"),
+                        ("beerware license", "beerware"), ("Beer-Ware Licence", "beerware")):
+        assert labels(f"under {text}, see below") == [label], text
+    assert labels("gplv31 xgplv3 gpl") == [] and licenses.scan(b"GPLv3").score == licenses.SURE["short"]
+    for label in licenses.SHORT:
+        for number in next(v for name, _, _, v in licenses.VERSIONED if name == label):
+            assert labels(f"{label}v{number}") == labels(f"{label} v{number}") and {x.rsplit("-", 1)[0] for x in labels(f"{label}v{number}")} == {label}
+
+
 # -- 5 ---------------------------------------------------------------------------------------------------------------------
 
 def test_pivots(spark):
