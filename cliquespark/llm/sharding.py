@@ -4,7 +4,8 @@ A record's slot is a hash of its identity; the number of slots is fixed for good
 version 0 deals the slots out in turn, and each rebalancing reads the bytes per slot and edits the last version, moving as few slots as it
 can.  The map is a table (version, slot, shard) of at most slots * versions rows, so it is small whatever the data.
 
-Law of the query: `bytes`, that is, the shards' sizes come out near equal.  The position of a row in its shard comes from the slots too:
+Law of the query: `bytes`, that is, the shards' sizes come out near equal; a slot is never divided, so a slot heavier than the mean of the
+other shards has a shard of its own, and those share the rest evenly.  The position of a row in its shard comes from the slots too:
 rows before its slot (from the map) plus its place in the slot, so no shard is ever sorted as a whole.
 
 Defined results: a null text is empty (size 16, crc32 of no bytes); null and repeated doc_ids are told apart by text; rows that repeat
@@ -38,24 +39,27 @@ class SlotMap:
         return self.versions[-1]
 
     def rebalanced(self, weight: np.ndarray, shards: int | None = None) -> SlotMap:
-        """One more version: slots move from the fullest to the emptiest shard while that narrows the gap between the two."""
+        """One more version: slots move from the fullest to the emptiest shard while that narrows the gap between the two.  A fullest shard
+        that has no slot lighter than the gap is set aside, until it is given one, and the next fullest is taken; it ends when no shard can give."""
         shards = shards or self.shards[-1]
         at = self.current.copy()
         if shards < self.shards[-1]:
             at[at >= shards] %= shards
         load = np.bincount(at, weights=weight, minlength=shards).astype(np.int64)
-        for _ in range(4 * len(at)):
-            full, free = int(load.argmax()), int(load.argmin())
+        gives = np.ones(shards, bool)
+        while gives.any():  # ends: each move lowers the sum of squared loads
+            full, free = int(np.where(gives, load, -1).argmax()), int(load.argmin())
             gap = load[full] - load[free]
             own = np.flatnonzero((at == full) & (weight > 0))
             fits = own[weight[own] < gap]
-            if len(fits):
-                move = fits[np.abs(weight[fits] - gap // 2).argmin()]
-                at[move] = free
-                load[full] -= weight[move]
-                load[free] += weight[move]
+            if not len(fits):
+                gives[full] = False
                 continue
-            break
+            move = fits[np.abs(weight[fits] - gap // 2).argmin()]
+            at[move] = free
+            load[full] -= weight[move]
+            load[free] += weight[move]
+            gives[free] = True
         return SlotMap([*self.versions, at], [*self.shards, shards])
 
     def rows(self) -> list[tuple[int, int, int]]:

@@ -154,6 +154,24 @@ def test_slot_map_edits(spark, tmp_path):
     assert len(back.versions) == 3 and (back.current == grown.current).all()
 
 
+@pytest.mark.parametrize("heavy", [(0.03,), (0.05, 0.04), (1 / 3, 0.02), (0.03, 0.03, 0.03, 0.0251)])
+def test_slot_map_with_heavy_slots(heavy):
+    rng = np.random.default_rng(1)
+    weight = rng.integers(1000, 60000, 8192)
+    total = int(weight.sum() / (1 - sum(heavy)))
+    own = [7 + 40 * k * k for k in range(len(heavy))]  # in one shard at first
+    weight[own] = [int(total * h) for h in heavy]
+    maps = sharding.SlotMap.initial(8192, 40).rebalanced(weight)
+    load = np.bincount(maps.current, weights=weight, minlength=40)
+    shards = maps.current[own]  # each heavy slot is above the mean of the other shards and has one of its own
+    rest = np.delete(load, shards)
+    assert len(set(shards.tolist())) == len(own) and (load[shards] == weight[own]).all() and weight[own].min() > rest.mean()
+    assert rest.max() - rest.min() <= 0.001 * rest.mean()
+    again = maps.rebalanced(weight)
+    assert (again.current == maps.current).mean() > 0.99
+    assert (sharding.SlotMap.initial(16, 4).rebalanced(np.zeros(16, np.int64)).current == np.arange(16) % 4).all()
+
+
 # -- 3 ---------------------------------------------------------------------------------------------------------------------
 
 def test_bpe(spark, edge, empty, docs):
