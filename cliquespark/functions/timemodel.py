@@ -127,9 +127,10 @@ def random_adjacency(n: int, density: float, seed: int) -> list[int]:
 
 
 def training_sweep(spark: SparkSession, sizes, densities, seeds=(0,), max_nodes: int = 400_000) -> DataFrame:
-    """(n, density, seed, seconds, nodes, split): one random graph per row, generated and solved in its task; runs over the budget are left out.
+    """(n, density, seed, seconds, nodes, split, censored): one random graph per row, generated and solved in its task.
 
-    split is 'train' for sizes that are multiples of 100, else 'test'.
+    split is 'train' for sizes that are multiples of 100, else 'test'.  A run stopped by the budget is censored: its seconds and nodes are
+    what was spent, so less than a proof takes.
     """
     grid = [(int(n), float(d), int(s)) for n in sizes for d in densities for s in seeds]
     frame = spark.createDataFrame(grid, "n int, density double, seed int").repartition(max(1, min(len(grid), 4 * spark.sparkContext.defaultParallelism)))
@@ -142,17 +143,24 @@ def training_sweep(spark: SparkSession, sizes, densities, seeds=(0,), max_nodes:
             for n, d, s in zip(b["n"], b["density"], b["seed"]):
                 adj = random_adjacency(int(n), float(d), int(s))
                 found = kernel.colour_bound_search(adj, (1 << int(n)) - 1, budget=max_nodes)
-                if found.proved:
-                    rows.append((n, d, s, found.seconds, found.nodes, "train" if n % 100 == 0 else "test"))
-            yield pd.DataFrame(rows, columns=["n", "density", "seed", "seconds", "nodes", "split"])
+                rows.append((n, d, s, found.seconds, found.nodes, "train" if n % 100 == 0 else "test", not found.proved))
+            yield pd.DataFrame(rows, columns=["n", "density", "seed", "seconds", "nodes", "split", "censored"])
 
-    return frame.mapInPandas(work, "n int, density double, seed int, seconds double, nodes long, split string")
+    return frame.mapInPandas(work, "n int, density double, seed int, seconds double, nodes long, split string, censored boolean")
 
 
 def evaluate_model(model: TimeModel, runs: DataFrame) -> DataFrame:
-    """Predicted against observed seconds, and the error of the logarithm."""
+    """Predicted against observed seconds, and the error of the logarithm; null for censored runs, whose obs_sec is a lower bound."""
     predicted = model.predict_col(F.col("n"), F.col("density"))
-    return runs.select("n", "density", "seed", "split", F.col("seconds").alias("obs_sec"), predicted.alias("pred_sec"), (F.log(predicted) - F.log(F.greatest("seconds", F.lit(LEAST_SECONDS)))).alias("log_err"))
+    error = F.log(predicted) - F.log(F.greatest("seconds", F.lit(LEAST_SECONDS)))
+    return runs.select("n", "density", "seed", "split", "censored", F.col("seconds").alias("obs_sec"), predicted.alias("pred_sec"), F.when(~F.col("censored"), error).alias("log_err"))
+
+
+def error_report(model: TimeModel, runs: DataFrame) -> DataFrame:
+    """Per split: the errors over proved runs, beside the number of censored ones and of those predicted below the time they had spent."""
+    return evaluate_model(model, runs).groupBy("split").agg(
+        F.count_if(~F.col("censored")).alias("runs"), F.count_if("censored").alias("censored"), F.count_if(F.col("censored") & (F.col("pred_sec") < F.col("obs_sec"))).alias("censored_too_low"),
+        F.sqrt(F.avg(F.col("log_err") ** 2)).alias("rms_log_err"), F.max(F.abs("log_err")).alias("max_log_err"))
 
 
 def calibrate(model: TimeModel, n: int = 200, density: float = 0.5, seed: int = 1) -> float:

@@ -135,33 +135,39 @@ def graph_table(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def fitted_model(spark: SparkSession, sizes=(50, 100, 150, 200, 250, 300), densities=(0.1, 0.2, 0.3, 0.4, 0.5, 0.6), k: int = 2, seeds=(0, 1), split: bool = True):
-    """(model, runs): fitted to multiples of 100, unless split is off; the paper-size sweep is sizes 100..1000 by 50 and k = 4."""
+    """(model, runs): fitted to the proved runs of multiples of 100, unless split is off; runs holds the censored ones too.  The paper-size
+    sweep is sizes 100..1000 by 50, densities up to 0.93 - 0.0003 n and k = 4."""
     runs = stored(timemodel.training_sweep(spark, sizes, densities, seeds), "runs")
-    train = (runs.filter("split = 'train'") if split else runs).toPandas()
+    train = (runs.filter("split = 'train'") if split else runs).filter("not censored").toPandas()
     return timemodel.fit_time_model(train["n"], train["density"], train["seconds"], k), runs
 
 
 def time_model(spark: SparkSession) -> DataFrame:
-    """Fit quality and held-out error of the running-time model, per degree."""
+    """Fit quality and held-out error of the running-time model, per degree, over proved runs; with the number of censored runs."""
     runs = stored(timemodel.training_sweep(spark, (100, 150, 200, 250, 300), (0.1, 0.2, 0.3, 0.4, 0.5, 0.6), (0, 1)), "runs")
-    train = runs.filter("split = 'train'").toPandas()
+    train = runs.filter("split = 'train' and not censored").toPandas()
     out = None
     for k in (1, 2, 3):
         if len(train) <= (k + 1) ** 2 + 2:
             continue
         model = timemodel.fit_time_model(train["n"], train["density"], train["seconds"], k)
-        one = timemodel.evaluate_model(model, runs).groupBy("split").agg(F.count("*").alias("runs"), F.sqrt(F.avg(F.col("log_err") ** 2)).alias("rms_log_err"), F.max(F.abs("log_err")).alias("max_log_err"))
+        one = timemodel.error_report(model, runs)
         one = one.select(F.lit(k).alias("k"), F.lit((k + 1) ** 2 + 2).alias("parameters"), F.lit(model.chi2).alias("chi2"), F.lit(model.dof).alias("dof"), "*")
         out = one if out is None else out.unionByName(one)
     return out
 
 
+def _fitted_on(runs: DataFrame, table: DataFrame) -> DataFrame:
+    """table + how many runs its model was fitted to, and how many were censored."""
+    return table.crossJoin(runs.agg(F.count_if(~F.col("censored")).alias("fit_runs"), F.count_if("censored").alias("fit_censored")))
+
+
 def bound_sweep(spark: SparkSession, graph: Graph, bounds=(0.001, 0.01, 0.1, 1.0)) -> DataFrame:
     """Wall time, pieces and balance against the bound on a piece's predicted seconds."""
     g = engine.local_graph(graph)
-    model, _ = fitted_model(spark, split=False)
+    model, runs = fitted_model(spark, split=False)
     model.domain = (40, 1000)
-    return _table(spark, "bound_sec", [(str(b), engine.max_clique(g, spark, leaf=P.time_bound(b, model), store="file")) for b in bounds])
+    return _fitted_on(runs, _table(spark, "bound_sec", [(str(b), engine.max_clique(g, spark, leaf=P.time_bound(b, model), store="file")) for b in bounds]))
 
 
 def ablations(spark: SparkSession, graph: Graph, cap: int = 120) -> DataFrame:
@@ -193,9 +199,9 @@ def solver_table(spark: SparkSession, graphs: list[Graph]) -> DataFrame:
 def wrong_model(spark: SparkSession, graph: Graph) -> DataFrame:
     """Predictions off by a tenth or ten times change pieces and time, not the answer."""
     g = engine.local_graph(graph)
-    model, _ = fitted_model(spark, split=False)
+    model, runs = fitted_model(spark, split=False)
     model.domain = (40, 1000)
-    return _table(spark, "factor", [(str(f), engine.max_clique(g, spark, leaf=P.time_bound(0.02, model.calibrated(f)), store="file")) for f in (0.1, 1.0, 10.0)])
+    return _fitted_on(runs, _table(spark, "factor", [(str(f), engine.max_clique(g, spark, leaf=P.time_bound(0.02, model.calibrated(f)), store="file")) for f in (0.1, 1.0, 10.0)]))
 
 
 def resplit(spark: SparkSession, graph: Graph) -> DataFrame:

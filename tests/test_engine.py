@@ -220,3 +220,14 @@ def test_scaled_co_occurrence(spark, sf):
         db.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{d}/lineitem.parquet'")
         assert db.execute(Q.SQL["graph_stats_supplier_scaled"]).fetchall() == [(n, m, density)]
         assert n < m < 0.4 * n * (n - 1) / 2 + 1
+
+
+def test_sweep_keeps_censored_runs(spark):
+    runs = timemodel.training_sweep(spark, (40, 100, 150), (0.1, 0.6), (0,), max_nodes=300).cache()
+    found = {(r.n, r.density): r for r in runs.collect()}
+    assert len(found) == 6 and not found[40, 0.1].censored and found[100, 0.6].censored and found[150, 0.6].censored
+    report = {r.split: r for r in timemodel.error_report(timemodel.EXAMPLE_MODEL, runs).collect()}
+    for split in ("train", "test"):
+        own = [r for r in found.values() if r.split == split]
+        assert (report[split].runs, report[split].censored) == (sum(not r.censored for r in own), sum(r.censored for r in own))
+    assert timemodel.evaluate_model(timemodel.EXAMPLE_MODEL, runs).filter("censored = (log_err is not null)").count() == 0
