@@ -72,7 +72,8 @@ PLAIN = (
     ("isc", "permission to use", "permission to use copy modify and or distribute this software for any purpose"),
     ("isc", "isc", "isc licen[cs]e"),
     ("bsd", "bsd", "bsd(?: style)? licen[cs]e"),
-    ("bsd-2-clause", "bsd", "(?:bsd 2 clause|simplified bsd|freebsd)(?: licen[cs]e)?"),
+    ("bsd-2-clause", "bsd", "(?:bsd 2 clause|simplified bsd)(?: licen[cs]e)?"),
+    ("bsd-2-clause", "freebsd", "freebsd(?: licen[cs]e)?"),
     ("bsd-3-clause", "bsd", "(?:bsd 3 clause|new bsd|modified bsd|revised bsd)(?: licen[cs]e)?"),
     ("bsd-4-clause", "bsd", "(?:bsd 4 clause|original bsd)(?: licen[cs]e)?"),
     ("bsd", "redistribution", "redistribution and use in source and binary forms with or without modification are permitted"),
@@ -83,7 +84,7 @@ PLAIN = (
     ("public-domain", "public domain", "(?:released |dedicated |placed )?(?:in|into|to) the public domain"),
     ("cc0", "cc0", "cc0(?: 1 0)?(?: universal)?"),
     ("proprietary", "proprietary", "proprietary and confidential"),
-    ("proprietary", "permission", "no part of this (?:publication|book|work) may be reproduced"),
+    ("proprietary", "reproduced", "no part of this (?:publication|book|work) may be reproduced"),
     ("reserved", "reserved", "all rights reserved"),
     ("copyright", "copyright", "copyright(?: c)? (?:19|20)[0-9][0-9]"),
     ("perl", "perl", "(?:under )?the same terms as perl(?: itself)?"),
@@ -159,7 +160,7 @@ _BASE = [(label, _regex(phrase), phrase.split()[-2 if phrase.startswith("all") e
 _BY_KEYWORD: dict[bytes, list[int]] = {}
 for _k, _r in enumerate(RULES):
     _BY_KEYWORD.setdefault(_r.keyword, []).append(_k)
-#: Prefilter: all keywords in one pass; a keyword counts only where a word begins.
+#: Prefilter: all keywords in one pass; a keyword counts only where a word begins, so every form of a rule has a word that begins with its keyword.
 _KEYWORDS = re.compile(rb"(?<![" + _WORD + rb"])(?:" + b"|".join(sorted({*_BY_KEYWORD, *(k for *_, k in _BASE)}, reverse=True)) + rb")")
 _WORDS = np.zeros(256, bool)
 _WORDS[[*range(0x30, 0x3A), *range(0x61, 0x7B), *range(0x80, 0x100)]] = True

@@ -231,6 +231,39 @@ def test_licenses_glued():
             assert labels(f"{label}v{number}") == labels(f"{label} v{number}") and {x.rsplit("-", 1)[0] for x in labels(f"{label}v{number}")} == {label}
 
 
+def test_license_forms_pass_their_prefilter():
+    import re
+
+    def forms(parsed):
+        """One text for each choice of alternatives and optional parts."""
+        out = [b""]
+        for op, arg in parsed:
+            op = str(op)
+            if op == "LITERAL":
+                new = [bytes([arg])]
+            elif op == "IN":
+                kind, first = str(arg[0][0]), arg[0][1]
+                new = [b"-" if kind == "NEGATE" else bytes([first if kind == "LITERAL" else first[0]])]
+            elif op == "SUBPATTERN":
+                new = forms(arg[3])
+            elif op == "BRANCH":
+                new = [f for branch in arg[1] for f in forms(branch)]
+            elif op == "ASSERT_NOT":
+                new = [b""]
+            else:
+                assert op == "MAX_REPEAT"
+                new = [b""] * (arg[0] == 0) + forms(arg[2])
+            out = [a + b for a in out for b in new]
+        return out
+
+    for k, rule in enumerate(licenses.RULES):
+        for text in forms(re._parser.parse(rule.pattern.pattern)):
+            assert rule.pattern.search(text) and k in {j for word in licenses._KEYWORDS.findall(text) for j in licenses._BY_KEYWORD.get(word, ())}, (rule.label, text)
+    labels = lambda t: licenses.scan(t.encode()).labels
+    assert labels("the FreeBSD license") == ["bsd-2-clause"] and labels("the simplified BSD license") == ["bsd", "bsd-2-clause"]
+    assert labels("No part of this book may be reproduced.") == ["proprietary"]
+
+
 # -- 5 ---------------------------------------------------------------------------------------------------------------------
 
 def test_pivots(spark):
