@@ -78,7 +78,7 @@ def bounded(df: DataFrame, row_bytes: int) -> DataFrame:
 
 
 def shuffle_parts(spark: SparkSession) -> int:
-    """Partitions for entries that Python sorts: twice the session's, since a task holds its part in memory."""
+    """Partitions for rows that Python works through: twice the session's."""
     return 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
@@ -87,6 +87,14 @@ def row_key(*cols: str) -> Column:
     return F.xxhash64(*cols)
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """A column name that df does not have."""
+    taken = {c.lower() for c in df.columns}
+    while name in taken:
+        name = "_" + name
+    return name
+
+
 # -- batches ---------------------------------------------------------------------------------------------------------
 
 def chunks(texts: Iterable, most: int = 1 << 20) -> Iterator[tuple[int, int]]:
@@ -234,46 +242,86 @@ def components(edges: DataFrame, what: str = "components") -> DataFrame:
 
 # -- keyed blobs -----------------------------------------------------------------------------------------------------
 
+#: Bytes of entries that a bucket of blobs should hold: what Python sorts at once.
+BUCKET_BYTES = 4 << 20
+
+
+def text_bytes(docs: DataFrame) -> int:
+    """UTF-8 bytes of all texts, counted."""
+    return int(docs.agg(F.sum(F.octet_length("text").cast("long"))).head()[0] or 0)
+
+
+def buckets_for(spark: SparkSession, n_bytes: int) -> int:
+    """How many buckets entries of so many bytes are dealt into: their number grows with the data, their size does not."""
+    return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n_bytes // BUCKET_BYTES))
+
+
 class Blobs:
-    """Collects columns of 8-byte entries and deals them out by key into one binary row per target partition and flush.
+    """Collects columns of 8-byte entries and deals them out by key into one binary row per bucket and flush.
 
-    Millions of tiny shuffle rows become a few large ones; what an entry costs is its own bytes.
+    Many tiny shuffle rows become a few large ones; what an entry costs is its own bytes.
     """
 
-    schema = pa.schema([("part", pa.int32()), ("blob", pa.binary())])
-    ddl = "part int, blob binary"
+    schema = pa.schema([("bucket", pa.int64()), ("blob", pa.binary())])
+    ddl = "bucket long, blob binary"
 
-    def __init__(self, parts: int, width: int, most: int = 1 << 19):
-        self.parts, self.width, self.most, self.held, self.n = parts, width, most, [], 0
+    def __init__(self, buckets: int, most: int = 1 << 17):
+        self.buckets, self.most, self.held, self.n = buckets, most, [], 0
 
-    def add(self, *cols: np.ndarray) -> Iterator[pa.RecordBatch]:
+    def hold(self, *cols: np.ndarray) -> None:
         self.held.append(np.stack([c.view(np.uint64) for c in cols], axis=1))
         self.n += len(cols[0])
-        if self.n >= self.most:
+
+    @property
+    def full(self) -> bool:
+        return self.n >= self.most
+
+    def add(self, *cols: np.ndarray) -> Iterator[pa.RecordBatch]:
+        self.hold(*cols)
+        if self.full:
             yield from self.flush()
 
-    def flush(self) -> Iterator[pa.RecordBatch]:
-        if self.n:
-            rows = np.concatenate(self.held)
-            part = (rows[:, 0] % np.uint64(self.parts)).astype(np.int32)
-            order = np.argsort(part, kind="stable")
-            rows, part = rows[order], part[order]
-            cuts = np.flatnonzero(np.diff(part, prepend=-1))
-            ends = np.append(cuts[1:], len(rows))
-            yield pa.RecordBatch.from_arrays([pa.array(part[cuts], pa.int32()), pa.array([rows[s:e].tobytes() for s, e in zip(cuts, ends)], pa.binary())], schema=self.schema)
+    def taken(self) -> np.ndarray | None:
+        """The entries held so far, which are held no longer."""
+        rows = np.concatenate(self.held) if self.n else None
         self.held, self.n = [], 0
+        return rows
+
+    def flush(self) -> Iterator[pa.RecordBatch]:
+        if (rows := self.taken()) is not None:
+            yield self.dealt(rows)
+
+    def dealt(self, rows: np.ndarray) -> pa.RecordBatch:
+        bucket = (rows[:, 0] % np.uint64(self.buckets)).astype(np.int64)
+        order = np.argsort(bucket, kind="stable")
+        rows, bucket = rows[order], bucket[order]
+        cuts = np.flatnonzero(np.diff(bucket, prepend=-1))
+        ends = np.append(cuts[1:], len(rows))
+        return pa.RecordBatch.from_arrays([pa.array(bucket[cuts]), pa.array([rows[s:e].tobytes() for s, e in zip(cuts, ends)], pa.binary())], schema=self.schema)
 
 
-def sorted_entries(batches: Iterator[pa.RecordBatch], width: int) -> np.ndarray:
-    """All entries of this partition, rows sorted by their first column."""
-    blobs = [v for b in batches for v in b.column("blob").to_pylist()]
-    rows = np.frombuffer(b"".join(blobs), np.uint64).reshape(-1, width)
-    del blobs
-    return rows[np.argsort(rows[:, 0], kind="stable")]
+def deal(df: DataFrame) -> DataFrame:
+    """Buckets to tasks, each task's in order: Spark's sort may spill, and a task streams bucket after bucket."""
+    return df.repartition("bucket").sortWithinPartitions("bucket")
 
 
-def deal(df: DataFrame, parts: int) -> DataFrame:
-    return df.repartition(parts, "part")
+def bucket_entries(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[np.ndarray]:
+    """The entries of each bucket in turn, sorted by their first column."""
+    held, last = [], None
+
+    def rows():
+        out = np.frombuffer(b"".join(held), np.uint64).reshape(-1, width)
+        return out[np.argsort(out[:, 0], kind="stable")]
+
+    for b in batches:
+        for bucket, blob in zip(b.column("bucket").to_pylist(), b.column("blob")):
+            if held and bucket != last:
+                yield rows()
+                held = []
+            held.append(blob.as_py())
+            last = bucket
+    if held:
+        yield rows()
 
 
 # -- exact work inside coarse clusters ---------------------------------------------------------------------------------

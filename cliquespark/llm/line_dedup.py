@@ -1,17 +1,21 @@
 """Line dedup by a segment-partition edit join.
 
-Lines at most `edits` insertions, deletions or substitutions of characters apart are linked; of each class of linked lines only the first in
+Two lines are linked when they are at most `edits` insertions, deletions or substitutions of characters apart, and at most
+100 - `percent` percent of the shorter one's characters (`percent` 0: `edits` alone decides); of each class of linked lines only the first in
 the corpus, by (doc_id, line number), stays.  Two lines within t edits share, at nearly the same place, at least one of the t + 1 segments of
 the shorter one.  So every line is indexed under its own segments, by (length, segment number, segment), and probes, for its own length and
 each of the t lengths below, only the substrings that can still be such a segment: starts within the window that the edits left and right
-of it allow.
+of it allow.  Lines too short for t + 1 segments are looked up by what is left of them after up to t deletions.
 
-Index and probe entries are dealt out by key.  Of a meeting, the sums of random weights of the two lines' characters are compared: t edits
-change that sum by one of finitely many amounts.  What passes is joined into coarse clusters (as spanning forests, so a large group costs no
-more rows than members); inside them, block by block, pairs are verified by a bit-parallel edit distance over a band of 2t + 1 diagonals, all
-pairs of a block at once.
+Index and probe entries are dealt out by key into buckets whose number follows the bytes of the corpus; a task streams its buckets.  Of a
+meeting, the sums of random weights of the two lines' characters are compared: t edits change that sum by one of finitely many amounts.
+A segment that more than CROWD lines share compares none of them: its lines, without that segment, are indexed once more among themselves
+(ROUNDS times at most; who still shares a segment then goes on as a candidate).  A task that sees a crowd in its own lines passes them by
+the segment's bucket, so that no task ever holds a common segment's lines.  Candidates are joined into coarse clusters (as spanning
+forests, so a large group costs no more rows than members); inside them, block by block, pairs are verified by a bit-parallel edit
+distance over the band of 2t + 1 diagonals, all pairs of a block at once.
 
-Equal lines are one row throughout.  Lines under `least` characters match only when equal.
+Equal lines are one row throughout.
 
 Defined results: a null text stays null and has no lines; blank lines always stay; a document that had other lines and lost them all keeps
 its row, with what blank lines it had (`n_kept` tells); rows with equal doc_id and text share their fate; a null doc_id sorts first; lines of
@@ -21,6 +25,7 @@ any length are compared whole; an empty table gives no rows; columns other than
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -29,10 +34,16 @@ from pyspark.sql import functions as F
 
 from . import common as C
 
-EDITS, LEAST = 2, 20
+EDITS, PERCENT = 2, 80
 BLANK = " \t\n\x0b\x0c\r"
 KINDS = 16  # classes of characters in the sums
-NEAR = 64  # how many entries of a run are compared by shifting; longer runs go by blocks
+CROWD, ROUNDS = 64, 3  # lines of a segment that are compared at once; how often a larger crowd is told apart by further segments
+LOCAL_CROWD = 32  # lines of one segment among a task's entries that make it pass them by
+
+
+def allowance(size: np.ndarray, edits: int, percent: int) -> np.ndarray:
+    """Edits that a link allows whose shorter line has `size` characters."""
+    return np.minimum(edits, size * (100 - percent) // 100) if percent else np.full(np.shape(size), edits)
 
 
 # -- lines of a batch --------------------------------------------------------------------------------------------------
@@ -64,36 +75,69 @@ class Lines:
         value = (data + np.uint64(1)) * C.ODD
         value ^= value >> np.uint64(29)
         value *= np.uint64(0xBF58476D1CE4E5B9)
+        self.values = value
         self.rolling = C.Rolling(value)
         self.kind = (value >> np.uint64(60)).astype(np.int64)
 
     def ids(self) -> np.ndarray:
-        return C.mix(self.rolling.of(self.start, self.start + self.size) ^ C.mix(self.size.astype(np.uint64)))
+        ids = C.mix(self.rolling.of(self.start, self.start + self.size) ^ C.mix(self.size.astype(np.uint64)))
+        ids[ids == MARK] = 1
+        return ids
 
     def sums(self, which: np.ndarray) -> np.ndarray:
         total = np.concatenate([[np.uint64(0)], np.cumsum(WEIGHTS[self.kind])])
         return total[self.start[which] + self.size[which]] - total[self.start[which]]
 
-    def entries(self, which: np.ndarray, edits: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """(key, line) of all index and probe entries; a probe that equals an index entry is left out."""
-        start, size, parts = self.start[which], self.size[which], edits + 1
+    def entries(self, which: np.ndarray, edits: int, percent: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.uint64]]:
+        """(key, line, start, end of the segment in the line, OWN or 0) of all index and probe entries; a probe that equals an index entry is
+        left out."""
+        start, size = self.start[which], self.size[which]
         for less in range(edits + 1):
             other = size - less  # length of the lines that this one looks for
-            for part in range(parts):
-                low, high = other * part // parts, other * (part + 1) // parts
-                key_of = C.mix(other.astype(np.uint64) * np.uint64(64) + np.uint64(part))
-                # segments before it leave room for `part` edits, those behind it for edits - part
-                for shift in range(-edits, edits + 1):
-                    if abs(shift) > part or abs(shift - less) > edits - part:
-                        continue
-                    at = low + shift
-                    fits = (at >= 0) & (at + high - low <= size) & (other >= parts)
-                    s = (start + at)[fits]
-                    yield C.mix(self.rolling.of(s, s + (high - low)[fits]) ^ key_of[fits]), which[fits]
-
-
-_RNG = np.random.default_rng(11)
-WEIGHTS = _RNG.integers(1, 1 << 63, KINDS, dtype=np.uint64)
+            limit = np.where(other > 0, allowance(np.maximum(other, 0), edits, percent), 0)
+            for t in range(max(1, less), edits + 1):
+                group = np.flatnonzero((limit == t) & (other > t))
+                if len(group):
+                    yield from self._segments(which[group], start[group], size[group], other[group], less, t)
+        short = np.flatnonzero(size <= 2 * edits) if not percent else ()
+        for k in short:
+            yield from self._remains(which[k], edits)
+
+    def _segments(self, which, start, size, other, less, edits):
+        parts = edits + 1
+        for part in range(parts):
+            low, high = other * part // parts, other * (part + 1) // parts
+            key_of = C.mix(other.astype(np.uint64) * np.uint64(64) + np.uint64(part))
+            # segments before it leave room for `part` edits, those behind it for edits - part
+            for shift in range(-edits, edits + 1):
+                if abs(shift) > part or abs(shift - less) > edits - part:
+                    continue
+                at = low + shift
+                fits = (at >= 0) & (at + high - low <= size)
+                s, n = at[fits], (high - low)[fits]
+                yield C.mix(self.rolling.of(start[fits] + s, start[fits] + s + n) ^ key_of[fits]), which[fits], s, s + n, OWN if less == shift == 0 else OWN - OWN
+
+    def _remains(self, k: int, edits: int):
+        """Keys of all that up to `edits` deletions leave of a line; no segment of it is left over to look up."""
+        own = self.values[self.start[k]: self.start[k] + self.size[k]]
+        found = {_REMAINS}
+        for n in range(max(0, len(own) - edits), len(own) + 1):
+            for kept in combinations(range(len(own)), n):
+                key = _REMAINS
+                for c in own[list(kept)]:
+                    key = C.mix((np.atleast_1d(key) ^ c) * C.ODD)[0]
+                found.add(key)
+        if len(own) > edits:
+            found.discard(_REMAINS)
+        key = np.array(sorted(found), np.uint64)
+        none = np.full(len(key), -1)
+        yield key, np.full(len(key), k), none, none, OWN
+
+
+_REMAINS = np.uint64(0x5851F42D4C957F2D)
+#: Weights of the classes of characters: even, so that the last bit of a sum is free to say whether an entry is of the line's own index.
+WEIGHTS = np.random.default_rng(11).integers(1, 1 << 63, KINDS, dtype=np.uint64) << np.uint64(1)
+OWN = np.uint64(1)
 
 
 def sum_changes(edits: int) -> np.ndarray:
@@ -113,197 +157,304 @@ def within(differences: np.ndarray, changes: np.ndarray) -> np.ndarray:
 
 # -- candidates --------------------------------------------------------------------------------------------------------
 
-def met(rows: np.ndarray, changes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Forest of line ids that share a key and whose sums allow a link; rows (key, id, sum) sorted by key."""
-    if len(rows) < 2:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    key, ids, sums = rows[:, 0], rows[:, 1], rows[:, 2]
+#: Stands for a line in a key's run to say that the key has a crowd elsewhere.
+MARK = np.uint64(0)
+
+
+def crowded(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Entries (key, id, sum) split: (those to deal out, those of keys that many of these lines share); each such key leaves a mark to deal."""
+    rows = rows[np.argsort(rows[:, 0], kind="stable")]
+    heads = np.flatnonzero(np.append(True, rows[1:, 0] != rows[:-1, 0]))
+    sizes = np.diff(np.append(heads, len(rows)))
+    many = np.repeat(sizes > LOCAL_CROWD, sizes)
+    marks = np.zeros((int((sizes > LOCAL_CROWD).sum()), rows.shape[1]), np.uint64)
+    marks[:, 0] = rows[heads[sizes > LOCAL_CROWD], 0]
+    marks[:, 1] = MARK
+    return np.concatenate([rows[~many], marks]), rows[many]
+
+
+def met(rows: np.ndarray, changes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(root, node) of a forest of line ids that share a key, one of them as its own, and whose sums allow a link; and the (key, id, own) of
+    crowds; rows (key, id, sum)."""
+    none = np.zeros(0, np.int64)
+    rows = rows[np.lexsort((~rows[:, 2] & OWN, rows[:, 1], rows[:, 0]))]
+    if len(rows):
+        rows = rows[np.append(True, (rows[1:, :2] != rows[:-1, :2]).any(axis=1))]
+    same = rows[1:, 0] == rows[:-1, 0]
+    rows = rows[np.append(same, False) | np.append(False, same)] if len(rows) else rows
+    if not len(rows):
+        return none, none, rows
+    key, ids, sums, own = rows[:, 0], rows[:, 1], rows[:, 2] & ~OWN, rows[:, 2] & OWN
     heads = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
     sizes = np.diff(np.append(heads, len(rows)))
-    crowd = np.repeat(sizes, sizes) > 1
-    some = np.flatnonzero(crowd)
-    key, ids, sums = key[some], ids[some], sums[some]
-    left, right = [], []
-
-    def take(i, j):
-        ok = (ids[i] != ids[j]) & within(sums[i] - sums[j], changes)
-        left.append(ids[i][ok])
-        right.append(ids[j][ok])
-
-    heads = np.flatnonzero(np.append(True, key[1:] != key[:-1])) if len(key) else np.zeros(0, np.int64)
-    sizes = np.diff(np.append(heads, len(key)))
-    small = np.repeat(sizes <= NEAR, sizes)
-    for shift in range(1, int(min(NEAR, sizes.max(initial=1)))):
-        i = np.flatnonzero((key[:-shift] == key[shift:]) & small[:-shift])
+    crowd = np.repeat((sizes > CROWD) | (ids[heads] == MARK), sizes)
+    over = np.stack([key, ids, own], axis=1)[crowd & (ids != MARK)]
+    key, ids, sums, own = key[~crowd], ids[~crowd], sums[~crowd], own[~crowd]
+    left, right = [ids[:0]], [ids[:0]]
+    for shift in range(1, CROWD):
+        i = np.flatnonzero(key[:-shift] == key[shift:])
         if not len(i):
             break
-        take(i, i + shift)
-    for h, n in zip(heads[sizes > NEAR], sizes[sizes > NEAR]):
-        own = np.unique(ids[h: h + n], return_index=True)[1] + h
-        for a in range(0, len(own), 1024):
-            for b in range(a, len(own), 1024):
-                i, j = np.meshgrid(own[a: a + 1024], own[b: b + 1024], indexing="ij")
-                take(i.reshape(-1), j.reshape(-1))
-        found = C.local_forest(np.concatenate(left).view(np.int64), np.concatenate(right).view(np.int64))
-        left, right = [found[0].view(np.uint64)], [found[1].view(np.uint64)]
-    if not left:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    return C.local_forest(np.concatenate(left).view(np.int64), np.concatenate(right).view(np.int64))
+        i = i[((own[i] | own[i + shift]) != 0) & within(sums[i] - sums[i + shift], changes)]
+        left.append(ids[i])
+        right.append(ids[i + shift])
+    roots, nodes = C.local_forest(np.concatenate(left).view(np.int64), np.concatenate(right).view(np.int64))
+    return roots, nodes, over
 
 
 # -- verification ------------------------------------------------------------------------------------------------------
 
-def banded_within(a: np.ndarray, b: np.ndarray, edits: int) -> np.ndarray:
-    """For each row, whether the edit distance of a[row] and b[row] is at most `edits`.
+#: Fill beyond the ends of a and of b: matches nothing.
+END_A, END_B = np.uint32(0xFFFFFFFF), np.uint32(0xFFFFFFFE)
+
+
+def banded_within(a: np.ndarray, b: np.ndarray, size_a: np.ndarray, size_b: np.ndarray, limit: np.ndarray, edits: int) -> np.ndarray:
+    """For each row, whether the edit distance of a[row] and b[row] is at most limit[row], itself at most `edits`.
 
-    a and b are code points, rows padded at the end: a with 0xFFFFFFFF, b with 0xFFFFFFFE, so that padding matches nothing.  The band of
-    2 * edits + 1 diagonals lies in the bits of one word; after e rounds, far[d] is the length of b matched on diagonal d with e edits, and a
-    round extends every diagonal over its run of equal characters, found in bit words of matches.
+    a and b are code points, filled up with END_A and END_B.  The band of 2 * edits + 1 diagonals is one word per row of the batch: its bit k
+    stands for the diagonal k - edits.  For one character of b after the other, the words of the rises and falls down the band follow from
+    the matches by the bit-vector recurrence; the distance is summed along the diagonal on which both lines end.
     """
-    rows, width = a.shape
-    span = 2 * edits + 1
-    size_a = (a != 0xFFFFFFFF).sum(axis=1)
-    size_b = (b != 0xFFFFFFFE).sum(axis=1)
-    ok = np.abs(size_a - size_b) <= edits
-    words = width // 64 + 2
-    same = []  # same[d][row, word]: bit j says a[j + d - edits] == b[j]
-    for d in range(-edits, edits + 1):
-        m = np.zeros((rows, words * 64), bool)
-        low, high = max(0, -d), min(width, width - d)
-        if high > low:
-            m[:, low:high] = a[:, low + d: high + d] == b[:, low:high]
-        same.append(~np.packbits(m, axis=1, bitorder="little").view(np.uint64))
-    row = np.arange(rows)
-    far = np.full((rows, span), -10**6, np.int64)
-    far[:, edits] = 0
-
-    def slide(d, at):
-        """at + the run of matches from at on diagonal d."""
-        go = at >= 0
-        w = np.where(go, at >> 6, 0)
-        bit = np.where(go, at & 63, 0).astype(np.uint64)
-        word = (same[d][row, w] >> bit) << bit
-        while True:
-            more = go & (word == 0) & (w < words - 1)
-            if not more.any():
-                break
-            w = np.where(more, w + 1, w)
-            word = np.where(more, same[d][row, w], word)
-        low = word & (~word + np.uint64(1))
-        first = (w << 6) + np.where(word == 0, 64, np.log2(np.maximum(low, 1).astype(np.float64)).astype(np.int64))
-        return np.where(go, first, at)
-
-    end = size_a - size_b + edits
-    hit = np.zeros(rows, bool)
-    for e in range(edits + 1):
-        for d in range(span):
-            far[:, d] = np.minimum(slide(d, far[:, d]), size_b)
-        hit |= ok & (far[row, np.clip(end, 0, span - 1)] >= size_b)
-        if e < edits:
-            new = far + 1  # substitution
-            new[:, 1:] = np.maximum(new[:, 1:], far[:, :-1])  # a has one more
-            new[:, :-1] = np.maximum(new[:, :-1], far[:, 1:] + 1)  # b has one more
-            far = np.where(new < 0, -10**6, np.minimum(new, size_b[:, None]))
-    return hit
-
-
-def verified(lines: list[str], left: np.ndarray, right: np.ndarray, edits: int) -> np.ndarray:
-    """Which of the pairs (left[k], right[k]) of lines are within the edits, in batches of like length."""
+    rows, span, one = len(a), 2 * edits + 1, np.uint64(1)
+    band = np.uint64((1 << span) - 1)
+    wide = np.full((a.shape[1] + 2 * edits + b.shape[1], rows), END_A)
+    wide[edits: edits + a.shape[1]] = a.T
+    down = np.ascontiguousarray(b.T)
+    lean_ = size_a - size_b
+    ok = np.abs(lean_) <= limit
+    diagonal = np.clip(lean_ + edits, 0, span - 1).astype(np.uint64)
+    cost = np.abs(lean_)
+    first, last = np.maximum(0, -lean_), np.where(ok, size_b, 0)
+    # above the first row of the table nothing matches and nothing rises: bits of rows from 1 on start as rises
+    rise, fall = np.full(rows, band & ~np.uint64((1 << edits) - 1)), np.zeros(rows, np.uint64)
+    for j in range(int(last.max(initial=0))):
+        match = np.zeros(rows, np.uint64)
+        for k in range(span):
+            match |= (wide[j + k] == down[j]).astype(np.uint64) << np.uint64(k)
+        level = ((((match & rise) + rise) ^ rise) | match | fall) & band  # no cost along the diagonal
+        more = (fall | ~(level | rise)) & band
+        less = level & rise
+        cost += (j >= first) & (j < last) & ((level >> diagonal) & one == 0)
+        rise = (less | ~((level >> one) | more)) & band
+        fall = (level >> one) & more
+        if j % 64 == 63 and (cost > limit).all():
+            break
+    return ok & (cost <= limit)
+
+
+def verified(lines: list[str], left: np.ndarray, right: np.ndarray, edits: int, percent: int) -> np.ndarray:
+    """Which of the pairs (left[k], right[k]) of lines are linked, in batches of like length."""
     out = np.zeros(len(left), bool)
     size = np.fromiter(map(len, lines), np.int64, len(lines))
+    codes = [np.frombuffer(x.encode("utf-32-le", "surrogatepass"), np.uint32) for x in lines]
+    limit = allowance(np.minimum(size[left], size[right]), edits, percent)
     order = np.argsort(size[left], kind="stable")
     low = 0
     while low < len(order):
         width = int(max(size[left[order[low]]], size[right[order[low]]])) + edits
-        high = low + max(1, min(4096, (1 << 21) // (width + 64)))
+        high = low + max(1, min(4096, (1 << 20) // (width + 64)))
         pick = order[low:high]
         width = int(max(size[left[pick]].max(), size[right[pick]].max()))
-        a, b = np.full((len(pick), width), 0xFFFFFFFF, np.uint32), np.full((len(pick), width), 0xFFFFFFFE, np.uint32)
+        a, b = np.full((len(pick), width), END_A), np.full((len(pick), width), END_B)
         for k, p in enumerate(pick):
-            x, y = lines[left[p]], lines[right[p]]
-            a[k, : len(x)] = np.frombuffer(x.encode("utf-32-le", "surrogatepass"), np.uint32)
-            b[k, : len(y)] = np.frombuffer(y.encode("utf-32-le", "surrogatepass"), np.uint32)
-        out[pick] = banded_within(a, b, edits)
+            a[k, : size[left[p]]] = codes[left[p]]
+            b[k, : size[right[p]]] = codes[right[p]]
+        out[pick] = banded_within(a, b, size[left[pick]], size[right[pick]], limit[pick], edits)
         low = high
     return out
 
 
 # -- the operator --------------------------------------------------------------------------------------------------------
 
-_HITS = pa.schema([("part", pa.int32()), ("blob", pa.binary()), ("kind", pa.int32())])
+_DEALT = pa.schema([("bucket", pa.int64()), ("blob", pa.binary()), ("kind", pa.int32())])
+PLACE, KEYED, PASSED = 0, 1, 2  # kinds of blobs: places of lines, entries to meet, entries of a crowd
+EDGE, WAITING = 1, 2  # kinds of rows besides places: candidate links (root, node), crowds (key, id)
+NO_ID = -(1 << 63)
+
+
+def _tagged(batch: pa.RecordBatch, kind: int) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.full(batch.num_rows, kind, np.int32))], schema=_DEALT)
+
+
+def _out(a, b, line=None, doc_id=None, kind=PLACE) -> pa.RecordBatch:
+    zero = np.zeros(len(a), np.int64)
+    return pa.RecordBatch.from_arrays([pa.array(zero if x is None else x.view(np.int64)) for x in (a, b, line, doc_id)] + [pa.array(np.full(len(a), kind, np.int32))], names=["a", "b", "line", "doc_id", "kind"])
+
+
+_OUT = "a long, b long, line long, doc_id long, kind int"
+
+
+def _keyed(keys: C.Blobs) -> Iterator[pa.RecordBatch]:
+    """The entries that keys holds, dealt out; those of crowds are passed on as (id, key, own), by their line."""
+    if (rows := keys.taken()) is not None:
+        some, crowd = crowded(rows)
+        yield _tagged(keys.dealt(some), KEYED)
+        if len(crowd):
+            yield _tagged(keys.dealt(np.stack([crowd[:, 1], crowd[:, 0], crowd[:, 2] & OWN], axis=1)), PASSED)
+
+
+def _meetings(dealt: DataFrame, edits: int) -> DataFrame:
+    """Rows _OUT of dealt blobs: places as they are, forest edges between candidates, and crowds."""
+
+    def meet(batches):
+        changes = sum_changes(edits)
 
+        def bucket(blobs):
+            roots, nodes, over = met(np.frombuffer(b"".join(blobs), np.uint64).reshape(-1, 3), changes)
+            if len(roots):
+                yield _out(roots, nodes, kind=EDGE)
+            if len(over):
+                yield _out(over[:, 0], over[:, 1], over[:, 2], kind=WAITING)
 
-def _entries(docs: DataFrame, edits: int, least: int) -> DataFrame:
-    """(doc_id, row_key, line, id) of every line that is not blank, with a null, and forest edges (a, b) of candidates; one pass over the texts."""
-    parts = C.shuffle_parts(docs.sparkSession)
+        held, last = [], None
+        with np.errstate(over="ignore"):
+            for b in batches:
+                for at, kind, blob in zip(b.column("bucket").to_pylist(), b.column("kind").to_pylist(), b.column("blob")):
+                    raw = blob.as_py()
+                    if kind == PLACE:
+                        rows = np.frombuffer(raw, np.uint64).reshape(-1, 4)
+                        yield _out(rows[:, 1], rows[:, 0], rows[:, 2], rows[:, 3])
+                    elif kind == PASSED:
+                        rows = np.frombuffer(raw, np.uint64).reshape(-1, 3)
+                        yield _out(rows[:, 1], rows[:, 0], rows[:, 2], kind=WAITING)
+                    else:
+                        if held and at != last:
+                            yield from bucket(held)
+                            held = []
+                        held.append(raw)
+                        last = at
+            if held:
+                yield from bucket(held)
+
+    return C.deal(dealt).mapInArrow(C.lean(meet), _OUT)
+
+
+def line_entries(docs: DataFrame, edits: int, percent: int) -> DataFrame:
+    """Rows _OUT: the places (id, row_key, line, doc_id) of every line that is not blank, candidates and crowds; one pass over the texts."""
+    buckets = C.buckets_for(docs.sparkSession, 2 * C.text_bytes(docs))
 
     def emit(batches):
-        keys, places = C.Blobs(parts, 3), C.Blobs(parts, 4)
-        tag = lambda found, kind: (pa.RecordBatch.from_arrays([*f.columns, pa.array(np.full(f.num_rows, kind, np.int32))], schema=_HITS) for f in found)
+        keys, places = C.Blobs(buckets), C.Blobs(buckets)
         seen: set[int] = set()
-        for b in batches:
-            doc = dict(zip(b.column("row_key").to_pylist(), b.column("doc_id").to_pylist()))
-            for own, number, lines in line_chunks(b.column("row_key").to_pylist(), b.column("text").to_pylist()):
-                with np.errstate(over="ignore"):
+        with np.errstate(over="ignore"):
+            for b in batches:
+                doc = dict(zip(b.column("row_key").to_pylist(), b.column("doc_id").to_pylist()))
+                for row, number, lines in line_chunks(b.column("row_key").to_pylist(), b.column("text").to_pylist()):
                     at = Lines(lines)
                     ids = at.ids()
-                    doc_id = np.fromiter((NO_ID if doc[k] is None else doc[k] for k in own.tolist()), np.int64, len(own))
-                    yield from tag(places.add(own, ids, number, doc_id), 0)
+                    doc_id = np.fromiter((NO_ID if doc[k] is None else doc[k] for k in row.tolist()), np.int64, len(row))
+                    for batch in places.add(row, ids, number, doc_id):
+                        yield _tagged(batch, PLACE)
                     first = np.unique(ids, return_index=True)[1]
                     new = first[[i not in seen for i in ids[first].tolist()]]
-                    if len(seen) > 200_000:
+                    if len(seen) > 100_000:
                         seen.clear()
                     seen.update(ids[new].tolist())
-                    which = new[at.size[new] >= least]
-                    total = np.zeros(len(lines), np.uint64)
-                    total[which] = at.sums(which)
-                    for key, line in at.entries(which, edits):
-                        yield from tag(keys.add(key, ids[line], total[line]), 1)
-        yield from tag(keys.flush(), 1)
-        yield from tag(places.flush(), 0)
-
-    def meet(batches):
-        changes = sum_changes(edits)
-        keyed = []
-        for b in batches:
-            kinds = np.asarray(b.column("kind"))
-            for kind, blob in zip(kinds, b.column("blob").to_pylist()):
-                if kind:
-                    keyed.append(blob)
-                else:
-                    rows = np.frombuffer(blob, np.int64).reshape(-1, 4)
-                    yield _placed(rows[:, 1], rows[:, 0], rows[:, 2], rows[:, 3])
-        rows = np.frombuffer(b"".join(keyed), np.uint64).reshape(-1, 3)
-        del keyed
-        with np.errstate(over="ignore"):
-            a, b = met(rows[np.argsort(rows[:, 0], kind="stable")], changes)
-        if len(a):
-            yield _placed(a, b, np.zeros(len(a), np.int64), np.zeros(len(a), np.int64), True)
+                    total = at.sums(np.arange(len(lines)))
+                    for key, line, *_, own in at.entries(new, edits, percent):
+                        keys.hold(key, ids[line], total[line] | own)
+                        if keys.full:
+                            yield from _keyed(keys)
+            yield from _keyed(keys)
+            for batch in places.flush():
+                yield _tagged(batch, PLACE)
 
     text = docs.select("doc_id", F.col("text"), C.row_key("doc_id", "text").alias("row_key"))
-    dealt = text.mapInArrow(C.lean(emit), "part int, blob binary, kind int")
-    return C.deal(dealt, parts).mapInArrow(C.lean(meet), "a long, b long, line long, doc_id long, edge boolean")
+    return _meetings(text.mapInArrow(C.lean(emit), "bucket long, blob binary, kind int"), edits)
 
 
-NO_ID = -(1 << 63)
+# crowds: a table rests(parent, id, rest) holds what is left of each line once the segments that its crowds share are cut out
 
+_RESTS = "parent long, id long, rest string"
 
-def _placed(a, b, line, doc_id, edge=False) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(x) for x in (a, b, line, doc_id, np.full(len(a), edge))], names=["a", "b", "line", "doc_id", "edge"])
 
+def _under(parent: np.ndarray, key: np.ndarray) -> np.ndarray:
+    """Keys of entries of a rest, kept apart by the crowd that the rest belongs to; 0 stands for no crowd, for whole lines."""
+    return np.where(parent == 0, key, C.mix(parent ^ C.mix(key)))
 
-def linked_lines(docs: DataFrame, places: DataFrame, edges: DataFrame, edits: int) -> DataFrame:
-    """(node, root) over line ids within the edits."""
+
+def narrowed(crowds: DataFrame, rests: DataFrame, edits: int, percent: int) -> DataFrame:
+    """The rests of the next round: for crowds(key, id), what the line's rest is without the segment that gave it the key."""
+
+    def work(batches):
+        for b in batches:
+            texts = b.column("rest").to_pylist()
+            for s, e in C.chunks(texts, 1 << 18):
+                want, parent, ids = (np.asarray(b.column(c).slice(s, e - s)).view(np.uint64) for c in ("key", "parent", "id"))
+                at, found = Lines(texts[s:e]), []
+                with np.errstate(over="ignore"):
+                    for key, line, low, high, _ in at.entries(np.arange(e - s), edits, percent):
+                        hit = np.flatnonzero(_under(parent[line], key) == want[line])
+                        found += [(k, texts[s + k][:x] + texts[s + k][y:] if x >= 0 else texts[s + k]) for k, x, y in zip(line[hit].tolist(), low[hit].tolist(), high[hit].tolist())]
+                found = list(dict.fromkeys(found))
+                which = np.array([k for k, _ in found], np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(want[which].view(np.int64)), pa.array(ids[which].view(np.int64)), pa.array([r for _, r in found], pa.string())], names=["parent", "id", "rest"])
+
+    return crowds.join(rests, "id").select("key", "parent", "id", "rest").mapInArrow(C.lean(work), _RESTS)
+
+
+def rest_entries(rests: DataFrame, edits: int) -> DataFrame:
+    """Candidates and crowds among the lines of each crowd, by the segments of their rests."""
+    buckets = C.buckets_for(rests.sparkSession, 4 * C.text_bytes(rests.withColumnRenamed("rest", "text")) + 24 * rests.count())
+
+    def emit(batches):
+        keys = C.Blobs(buckets)
+        with np.errstate(over="ignore"):
+            for b in batches:
+                texts = b.column("rest").to_pylist()
+                for s, e in C.chunks(texts, 1 << 18):
+                    parent, ids = (np.asarray(b.column(c).slice(s, e - s)).view(np.uint64) for c in ("parent", "id"))
+                    at = Lines(texts[s:e])
+                    total = at.sums(np.arange(e - s))
+                    for key, line, *_, own in at.entries(np.arange(e - s), edits, 0):
+                        keys.hold(_under(parent[line], key), ids[line], total[line] | own)
+                        if keys.full:
+                            yield from _keyed(keys)
+            yield from _keyed(keys)
+
+    return _meetings(rests.mapInArrow(C.lean(emit), "bucket long, blob binary, kind int"), edits)
+
+
+def line_texts(docs: DataFrame, places: DataFrame, ids: DataFrame) -> DataFrame:
+    """(id, text) of the lines of ids(id), each from the first of its places."""
+    where = places.join(C.bounded(ids, 8), "id", "left_semi").groupBy("id").agg(F.min(F.struct("row_key", "line")).alias("at"))
+    where = C.stored(where.select("id", "at.row_key", "at.line"), "line-places")
+    rows = docs.select(C.row_key("doc_id", "text").alias("row_key"), "text").join(C.bounded(C.stored(where.select("row_key").distinct(), "line-owners"), 8), "row_key", "left_semi")
+    lines = rows.select("row_key", F.posexplode(F.split("text", "\n")).alias("line", "text")).withColumn("line", F.col("line").cast("long"))
+    return C.stored(lines.join(C.bounded(where, 24), ["row_key", "line"]).select("id", "text").dropDuplicates(["id"]), "line-texts")
+
+
+def _crowds(found: DataFrame) -> DataFrame:
+    """(key, id) of the crowds of keys that are a segment of a line's own index: what is only probed for is not there."""
+    waiting = found.filter(F.col("kind") == WAITING).select(F.col("a").alias("key"), F.col("b").alias("id"), F.col("line").alias("own"))
+    there = C.stored(waiting.filter("own = 1").select("key").distinct(), "crowd-keys")
+    return C.stored(waiting.select("key", "id").distinct().join(C.bounded(there, 8), "key", "left_semi"), "crowds")
+
+
+def candidates(docs: DataFrame, found: DataFrame, places: DataFrame, edits: int, percent: int) -> DataFrame:
+    """Forest edges (a, b) between lines that may be linked: those that met, and those of crowds once further segments told them apart."""
+    edges = found.filter(F.col("kind") == EDGE).select("a", "b")
+    rests, crowds = None, _crowds(found)
+    for turn in range(ROUNDS):
+        if not crowds.head(1):
+            return edges
+        if rests is None:
+            texts = line_texts(docs, places, C.stored(crowds.select("id").distinct(), "crowd-lines"))
+            rests = texts.select(F.lit(0).cast("long").alias("parent"), "id", F.col("text").alias("rest"))
+        rests = C.stored(narrowed(crowds, rests, edits, 0 if turn else percent), "rests")
+        met_ = C.stored(rest_entries(rests, edits), "rest-entries")
+        edges = edges.unionByName(met_.filter(F.col("kind") == EDGE).select("a", "b"))
+        crowds = _crowds(met_)
+    first = C.stored(crowds.groupBy("key").agg(F.min("id").alias("first")), "crowd-heads")
+    return edges.unionByName(crowds.join(C.bounded(first, 16), "key").filter("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b")))
+
+
+def linked_lines(docs: DataFrame, places: DataFrame, edges: DataFrame, edits: int, percent: int) -> DataFrame:
+    """(node, root) over the ids of linked lines."""
     coarse = C.components(edges, "line-clusters")
     members = coarse.select(F.col("node").alias("id"), F.col("root").alias("cluster"))
     members = C.stored(members.unionByName(members.select(F.col("cluster").alias("id"), "cluster").distinct()), "line-members")
-    where = places.join(C.bounded(members, 16), "id").groupBy("id").agg(F.min(F.struct("row_key", "line")).alias("at"), F.first("cluster").alias("cluster"))
-    where = C.stored(where.select("id", "cluster", "at.row_key", "at.line"), "line-places")
-    owners = where.select("row_key").distinct()
-    rows = docs.select(C.row_key("doc_id", "text").alias("row_key"), "text").join(C.bounded(owners, 8), "row_key", "left_semi")
-    lines = rows.select("row_key", F.posexplode(F.split("text", "\n")).alias("line", "text")).withColumn("line", F.col("line").cast("long"))
-    lines = lines.join(C.bounded(where, 32), ["row_key", "line"]).select("id", "cluster", "text", F.char_length("text").cast("long").alias("weight"))
-    lines = C.stored(lines.dropDuplicates(["id"]), "line-texts")
+    lines = line_texts(docs, places, members.select("id")).join(C.bounded(members, 16), "id").withColumn("weight", F.char_length("text").cast("long"))
     changes = sum_changes(edits)
 
     def judge(t):
@@ -318,41 +469,43 @@ def linked_lines(docs: DataFrame, places: DataFrame, edges: DataFrame, edits: in
             fits = np.triu(fits, 1)
         p, q = np.nonzero(fits)
         p, q = i[p], j[q]
-        ok = verified(texts, p, q, edits)
+        ok = verified(texts, p, q, edits, percent)
         return ids[p[ok]], ids[q[ok]]
 
-    return C.components(C.linked(C.block_pairs(lines, 1024, 1 << 22), judge), "lines")
+    return C.components(C.linked(C.block_pairs(lines.select("id", "cluster", "text", "weight"), 1024, 1 << 22), judge), "lines")
 
 
-def removals(docs: DataFrame, edits: int = EDITS, least: int = LEAST) -> DataFrame:
+def removals(docs: DataFrame, edits: int = EDITS, percent: int = PERCENT) -> DataFrame:
     """(row_key, drop): the numbers of the lines that go, for every row that loses lines."""
-    found = C.stored(_entries(docs, edits, least), "line-entries")
-    places = found.filter("not edge").select(F.col("a").alias("id"), F.col("b").alias("row_key"), "line", "doc_id")
-    joined = linked_lines(docs, places, found.filter("edge").select("a", "b"), edits)
+    found = C.stored(line_entries(docs, edits, percent), "line-entries")
+    places = found.filter(F.col("kind") == PLACE).select(F.col("a").alias("id"), F.col("b").alias("row_key"), "line", "doc_id")
+    joined = linked_lines(docs, places, candidates(docs, found, places, edits, percent), edits, percent)
     named = places.join(joined, places.id == joined.node, "left").select(F.coalesce("root", "id").alias("class"), "row_key", "line", "doc_id")
     first = named.groupBy("class").agg(F.min(F.struct("doc_id", "line", "row_key")).alias("first"), F.count("*").alias("n")).filter("n > 1").select("class", "first")
-    again = named.join(first, "class").filter((F.col("row_key") != F.col("first.row_key")) | (F.col("line") != F.col("first.line")))
+    # written first: what joins a popular line's class to its first place is then a plain shuffle join, which is split where it is skewed
+    again = named.join(C.bounded(C.stored(first, "line-firsts"), 48), "class").filter((F.col("row_key") != F.col("first.row_key")) | (F.col("line") != F.col("first.line")))
     return again.groupBy("row_key").agg(F.sort_array(F.collect_set(F.col("line").cast("int"))).alias("drop"))
 
 
-def dedup_lines(docs: DataFrame, edits: int = EDITS, least: int = LEAST) -> DataFrame:
+def dedup_lines(docs: DataFrame, edits: int = EDITS, percent: int = PERCENT) -> DataFrame:
     """All columns of docs, text without the lines that repeat earlier ones, + n_lines and n_kept (lines that are not blank)."""
-    drop = C.stored(removals(docs, edits, least), "line-removals").select(F.col("row_key").alias("__key"), F.col("drop").alias("__drop"))
+    key, gone_ = C.unused(docs, "key"), C.unused(docs, "gone")
+    drop = C.stored(removals(docs, edits, percent), "line-removals").select(F.col("row_key").alias(key), F.col("drop").alias(gone_))
     held = [c for c in docs.columns if c not in ("text", "n_lines", "n_kept")]
     full = F.when(F.col("text").isNull(), 0).otherwise(F.size(F.filter(F.split("text", "\n"), lambda line: line.rlike(r"[^\x20\x09-\x0D]")))).cast("long")
-    rows = docs.withColumn("__key", C.row_key("doc_id", "text")).join(C.bounded(drop, 64), "__key", "left").select(*held, "text", full.alias("n_lines"), "__drop")
+    rows = docs.withColumn(key, C.row_key("doc_id", "text")).join(C.bounded(drop, 64), key, "left").select(*held, "text", full.alias("n_lines"), gone_)
     names = [*held, "text", "n_lines", "n_kept"]
 
     def cut(batches):
         for b in batches:
-            texts, gone = b.column("text").to_pylist(), [set(d) for d in b.column("__drop").to_pylist()]
+            texts, gone = b.column("text").to_pylist(), [set(d) for d in b.column(gone_).to_pylist()]
             kept = ["\n".join(line for n, line in enumerate(t.split("\n")) if n not in d) for t, d in zip(texts, gone)]
             n_kept = [n - len(d) for n, d in zip(b.column("n_lines").to_pylist(), gone)]
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in held), pa.array(kept, pa.string()), b.column("n_lines"), pa.array(n_kept, pa.int64())], names=names)
 
     ddl = ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in held), "text string, n_lines long, n_kept long"])
-    whole = rows.filter("__drop is null").select(*held, "text", "n_lines", F.col("n_lines").alias("n_kept"))
-    return whole.unionByName(rows.filter("__drop is not null").mapInArrow(C.lean(cut), ddl))
+    whole = rows.filter(F.col(gone_).isNull()).select(*held, "text", "n_lines", F.col("n_lines").alias("n_kept"))
+    return whole.unionByName(rows.filter(F.col(gone_).isNotNull()).mapInArrow(C.lean(cut), ddl))
 
 
 def op1_segment_edit_join(spark: SparkSession, sf_dir: str) -> DataFrame:

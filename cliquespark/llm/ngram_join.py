@@ -148,14 +148,14 @@ def meetings(docs: DataFrame, n: int, percent: int) -> DataFrame:
 
     Of the segments that one task finds with the very same sets, one stands for all.
     """
-    parts = C.shuffle_parts(docs.sparkSession)
+    buckets = C.buckets_for(docs.sparkSession, C.text_bytes(docs))
 
     def emit(batches):
-        blobs, classes, seen = C.Blobs(parts, 2), Classes(percent), set()
+        blobs, classes, seen = C.Blobs(buckets), Classes(percent), set()
         for _, _, sets in _sets(batches, n):
             for g in sets:
                 if len(g) and (i := set_id(g)) not in seen:
-                    if len(seen) > 200_000:
+                    if len(seen) > 100_000:
                         seen.clear()
                     seen.add(i)
                     keys = segment_keys(g, classes)
@@ -163,28 +163,26 @@ def meetings(docs: DataFrame, n: int, percent: int) -> DataFrame:
         yield from blobs.flush()
 
     def meet(batches):
-        rows = C.sorted_entries(batches, 2)
-        if not len(rows):
-            return
-        same = np.append(rows[1:, 0] == rows[:-1, 0], False)
-        rows = rows[same | np.append(False, same[:-1])]  # runs of two and more
-        rows = rows[np.lexsort((rows[:, 1], rows[:, 0]))]
-        new = np.append(True, (rows[1:] != rows[:-1]).any(axis=1)) if len(rows) else np.zeros(0, bool)
-        rows = rows[new]  # copies of one set in one run
-        if not len(rows):
-            return
-        heads = np.flatnonzero(np.append(True, rows[1:, 0] != rows[:-1, 0]))
-        sizes = np.diff(np.append(heads, len(rows)))
-        with np.errstate(over="ignore"):
-            who = np.add.reduceat(C.mix(rows[:, 1]), heads)
-        keep = np.zeros(len(heads), bool)
-        keep[np.unique(who, return_index=True)[1]] = True
-        keep &= sizes > 1
-        rows = rows[np.repeat(keep, sizes)]
-        if len(rows):
-            yield pa.RecordBatch.from_arrays([pa.array(rows[:, 0].view(np.int64)), pa.array(rows[:, 1].view(np.int64))], names=["bucket", "id"])
-
-    return C.deal(docs.select("text").mapInArrow(C.lean(emit), C.Blobs.ddl), parts).mapInArrow(C.lean(meet), "bucket long, id long")
+        for rows in C.bucket_entries(batches, 2):
+            same = np.append(rows[1:, 0] == rows[:-1, 0], False)
+            rows = rows[same | np.append(False, same[:-1])]  # runs of two and more
+            rows = rows[np.lexsort((rows[:, 1], rows[:, 0]))]
+            new = np.append(True, (rows[1:] != rows[:-1]).any(axis=1)) if len(rows) else np.zeros(0, bool)
+            rows = rows[new]  # copies of one set in one run
+            if not len(rows):
+                continue
+            heads = np.flatnonzero(np.append(True, rows[1:, 0] != rows[:-1, 0]))
+            sizes = np.diff(np.append(heads, len(rows)))
+            with np.errstate(over="ignore"):
+                who = np.add.reduceat(C.mix(rows[:, 1]), heads)
+            keep = np.zeros(len(heads), bool)
+            keep[np.unique(who, return_index=True)[1]] = True
+            keep &= sizes > 1
+            rows = rows[np.repeat(keep, sizes)]
+            if len(rows):
+                yield pa.RecordBatch.from_arrays([pa.array(rows[:, 0].view(np.int64)), pa.array(rows[:, 1].view(np.int64))], names=["bucket", "id"])
+
+    return C.deal(docs.select("text").mapInArrow(C.lean(emit), C.Blobs.ddl)).mapInArrow(C.lean(meet), "bucket long, id long")
 
 
 LEAST_CELLS, PER_CELL = 64, 8

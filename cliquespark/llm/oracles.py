@@ -25,8 +25,11 @@ full_lines AS MATERIALIZED (SELECT * FROM lines WHERE regexp_matches(l, '[^\x20\
 texts AS MATERIALIZED (SELECT l, length(l) AS size, row_number() OVER (ORDER BY l) AS k FROM (SELECT DISTINCT l FROM full_lines)),
 near AS MATERIALIZED (
   SELECT a.k AS x, b.k AS y FROM texts a JOIN texts b ON b.size BETWEEN a.size AND a.size + 2 AND a.k <> b.k
-  WHERE a.size >= 20 AND (a.l[:a.size // 3] = b.l[:a.size // 3] OR a.l[-(a.size // 3):] = b.l[-(a.size // 3):]
-    OR contains(b.l, a.l[a.size // 3 + 1:2 * a.size // 3])) AND levenshtein(a.l, b.l) <= 2),
+  WHERE a.size >= 10 AND (a.l[:a.size // 3] = b.l[:a.size // 3] OR a.l[-(a.size - 2 * a.size // 3):] = b.l[-(a.size - 2 * a.size // 3):]
+    OR contains(b.l, a.l[a.size // 3 + 1:2 * a.size // 3])) AND levenshtein(a.l, b.l) <= 2
+  UNION
+  SELECT a.k, b.k FROM texts a JOIN texts b ON b.size BETWEEN a.size AND a.size + 1 AND a.k <> b.k
+  WHERE a.size BETWEEN 5 AND 9 AND (a.l[:a.size // 2] = b.l[:a.size // 2] OR a.l[-(a.size - a.size // 2):] = b.l[-(a.size - a.size // 2):]) AND levenshtein(a.l, b.l) <= 1),
 both_ways AS MATERIALIZED (SELECT x, y FROM near UNION SELECT y, x FROM near),
 reach AS (SELECT x, x AS y FROM both_ways UNION SELECT reach.x, both_ways.y FROM reach JOIN both_ways ON reach.y = both_ways.x),
 classes AS MATERIALIZED (SELECT k, coalesce(c, k) AS c, l FROM texts LEFT JOIN (SELECT x, min(y) AS c FROM reach GROUP BY x) r ON r.x = k),

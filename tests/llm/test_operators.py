@@ -42,39 +42,47 @@ def distance(a, b):
     return row[-1]
 
 
-def variants(seed, count=60):
+def variants(seed, count=60, sizes=(20, 22, 63, 64, 65, 130)):
     rng, out = random.Random(seed), []
     for _ in range(count):
-        base = "".join(rng.choice("abé ") for _ in range(rng.choice([20, 22, 63, 64, 65, 130])))
+        base = "".join(rng.choice("abé ") for _ in range(rng.choice(sizes)))
         out.append(base)
         for _ in range(3):
             x = list(base)
             for _ in range(rng.randint(1, 4)):
-                i = rng.randrange(len(x))
-                rng.choice([lambda: x.__setitem__(i, rng.choice("abé ")), lambda: x.insert(i, rng.choice("abé ")), lambda: x.pop(i)])()
+                if x:
+                    i = rng.randrange(len(x))
+                    rng.choice([lambda: x.__setitem__(i, rng.choice("abé ")), lambda: x.insert(i, rng.choice("abé ")), lambda: x.pop(i)])()
             out.append("".join(x))
-    return list(dict.fromkeys(out))
+    return [x for x in dict.fromkeys(out) if x]
 
 
-@pytest.mark.parametrize("edits", [1, 2, 3])
-def test_banded_distance_and_keys(edits):
-    lines = [x for x in variants(edits) if len(x) >= 20]
-    near = {(i, j) for i, j in itertools.combinations(range(len(lines)), 2) if abs(len(lines[i]) - len(lines[j])) <= edits and distance(lines[i], lines[j]) <= edits}
+def linked_by_hand(x, y, edits, percent):
+    limit = min(edits, min(len(x), len(y)) * (100 - percent) // 100) if percent else edits
+    return abs(len(x) - len(y)) <= limit and distance(x, y) <= limit
+
+
+@pytest.mark.parametrize("edits,percent", [(1, 80), (2, 80), (3, 80), (2, 0), (3, 0), (2, 50)])
+def test_banded_distance_and_keys(edits, percent):
+    lines = variants(edits + percent, 40) + variants(edits, 40, (1, 2, 3, 4, 5, 6, 9, 10, 12))
+    near = {(i, j) for i, j in itertools.combinations(range(len(lines)), 2) if linked_by_hand(lines[i], lines[j], edits, percent)}
     i, j = np.triu_indices(len(lines), 1)
-    ok = line_dedup.verified(lines, i, j, edits)
+    ok = line_dedup.verified(lines, i, j, edits, percent)
     assert {(int(a), int(b)) for a, b in zip(i[ok], j[ok])} == near and near
     at = line_dedup.Lines(lines)
     which = np.arange(len(lines))
     sums, changes, by_key = at.sums(which), line_dedup.sum_changes(edits), {}
-    for keys, own in at.entries(which, edits):
+    for keys, own, low, high, index in at.entries(which, edits, percent):
         for k, v in zip(keys.tolist(), own.tolist()):
-            by_key.setdefault(k, set()).add(v)
-    met = {p for group in by_key.values() for p in itertools.combinations(sorted(group), 2)}
-    assert near <= met
+            by_key.setdefault(k, {}).setdefault(v, []).append(int(index))
+        for v, x, y in zip(own.tolist(), low.tolist(), high.tolist()):
+            assert (x, y) == (-1, -1) or 0 <= x < y <= len(lines[v])
+    meet = {(v, w) for group in by_key.values() for v, w in itertools.combinations(sorted(group), 2) if 1 in group[v] + group[w]}
+    assert near <= meet
     assert all(line_dedup.within(sums[a: a + 1] - sums[b: b + 1], changes)[0] for a, b in near)
 
 
-def dedup_by_hand(rows, edits=line_dedup.EDITS, least=line_dedup.LEAST):
+def dedup_by_hand(rows, edits=line_dedup.EDITS, percent=line_dedup.PERCENT):
     """(kept text) per row by comparing all lines with all."""
     place = [(-(1 << 63) if d is None else d, n, k, line) for k, (d, t) in enumerate(rows) for n, line in enumerate(t.split("\n") if t else ()) if line.strip(line_dedup.BLANK)]
     lines = list(dict.fromkeys(p[3] for p in place))
@@ -85,41 +93,65 @@ def dedup_by_hand(rows, edits=line_dedup.EDITS, least=line_dedup.LEAST):
             x = root[x]
         return x
 
-    for a, b in itertools.combinations(range(len(lines)), 2):
-        x, y = lines[a], lines[b]
-        if min(len(x), len(y)) >= least and abs(len(x) - len(y)) <= edits and distance(x, y) <= edits:
-            root[find(a)] = find(b)
+    by_size = {}
+    for k, x in enumerate(lines):
+        by_size.setdefault(len(x), []).append(k)
+    for size, own in by_size.items():
+        for a, b in itertools.chain(itertools.combinations(own, 2), *(itertools.product(own, by_size.get(size + d, ())) for d in range(1, edits + 1))):
+            if linked_by_hand(lines[a], lines[b], edits, percent):
+                root[find(a)] = find(b)
     at = {line: k for k, line in enumerate(lines)}
     first = {}
     for p in place:
         c = find(at[p[3]])
         first[c] = min(first.get(c, p), p)
-    gone = {(p[2], p[1]) for p in place if (p[0], p[1]) != first[find(at[p[3]])][:2]}
+    # rows equal in doc_id and text share their fate
+    gone = {(p[2], p[1]) for p in place if (p[0], p[1], rows[p[2]][1]) != (*(f := first[find(at[p[3]])])[:2], rows[f[2]][1])}
     return [None if t is None else "\n".join(line for n, line in enumerate(t.split("\n")) if (k, n) not in gone) for k, (_, t) in enumerate(rows)]
 
 
-def test_line_dedup(spark):
-    lines = variants(9, 25) + ["short", "", "  ", "shore"]
+@pytest.mark.parametrize("edits,percent", [(2, 80), (2, 0)])
+def test_line_dedup(spark, edits, percent):
+    lines = variants(9, 25) + variants(3, 25, (1, 2, 3, 5, 8, 11, 19)) + ["short", "", "  ", "shore", "abcdefghijklmnopqrs", "abcdefghijklmnopqrX"]
     rng = random.Random(4)
-    rows = [(k, "\n".join(rng.choice(lines) for _ in range(rng.randint(0, 6)))) for k in range(40)] + [(40, None), (41, ""), (42, "\n\n")]
-    df = spark.createDataFrame([(k, t, k) for k, t in rows], "doc_id long, text string, line int")
-    got = {r.doc_id: r for r in line_dedup.dedup_lines(df).collect()}
+    rows = [(k, "\n".join(rng.choice(lines) for _ in range(rng.randint(0, 6)))) for k in range(40)] + [(40, None), (41, ""), (42, "\n\n"), (43, "y" * 70_000 + "\n" + "y" * 35_000 + "z" + "y" * 35_000)]
+    df = spark.createDataFrame([(k, t, k, "k", "g") for k, t in rows], "doc_id long, text string, line int, key string, gone string")
+    got = {r.doc_id: r for r in line_dedup.dedup_lines(df, edits, percent).collect()}
     assert len(got) == len(rows)
-    for (k, _), want in zip(rows, dedup_by_hand(rows)):
-        assert got[k].text == want and got[k].line == k
+    for (k, _), want in zip(rows, dedup_by_hand(rows[:43], edits, percent) + ["y" * 70_000]):
+        assert got[k].text == want and (got[k].line, got[k].key, got[k].gone) == (k, "k", "g")
         assert got[k].n_kept == sum(bool(x.strip(line_dedup.BLANK)) for x in (want or "").split("\n"))
 
 
-def test_line_dedup_crowd_goes_by_blocks():
+def test_line_dedup_null_and_repeated_rows(spark, empty):
+    a, b = "a line of some length", "one more line that is long"
+    rows = [(None, a), (None, b + "!"), (1, a), (1, a), (1, b), (2, a + "\n" + b), (2, a + "\n" + b), (3, None), (None, None)]
+    got = line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    want = zip([d for d, _ in rows], dedup_by_hand(rows))
+    assert sorted(((r.doc_id, r.text) for r in got), key=repr) == sorted(want, key=repr)
+    assert line_dedup.dedup_lines(empty).collect() == []
+    single = [(7, a), (7, a)]  # the first place of a line is that of every row equal to its own
+    assert [r.text for r in line_dedup.dedup_lines(spark.createDataFrame(single, "doc_id long, text string")).collect()] == [a, a]
+
+
+def test_line_dedup_crowd_goes_on_by_further_segments(spark):
     rng = random.Random(1)
-    base = "".join(rng.choice("abcdefgh") for _ in range(90))
-    lines = list(dict.fromkeys(base[:k] + c + base[k + 1:] for k in range(90) for c in "xyzw"))
+    head = "every line of this log begins with the same words "
+    tails = ["".join(rng.choice("abcdefgh") for _ in range(25)) for _ in range(10_000)]
+    tails += [t[:7] + "#" + t[8:] for t in tails[:300]]
+    lines = [head + t for t in tails]
     at = line_dedup.Lines(lines)
     which = np.arange(len(lines))
     ids, sums = at.ids(), at.sums(which)
-    rows = np.concatenate([np.stack([k, ids[v], sums[v]], 1) for k, v in at.entries(which, 2)])
-    roots, nodes = line_dedup.met(rows[np.argsort(rows[:, 0], kind="stable")], line_dedup.sum_changes(2))
-    assert len(set(roots.tolist())) == 1 and len(set(nodes.tolist())) == len(lines) - 1
+    rows = np.concatenate([np.stack([k, ids[v], sums[v] | own], 1) for k, v, *_, own in at.entries(which, 2, 80)])
+    some, crowd = line_dedup.crowded(rows)
+    assert len(crowd) >= len(lines) and (some[:, 1] == line_dedup.MARK).any()
+    *_, over = line_dedup.met(np.concatenate([some, crowd]), line_dedup.sum_changes(2))
+    assert len(np.unique(over[:, 1])) == len(lines)
+    df = spark.createDataFrame([(k, x) for k, x in enumerate(lines)], "doc_id long, text string").repartition(4)
+    gone = {r.doc_id for r in line_dedup.dedup_lines(df).filter("n_kept = 0").collect()}
+    want = {k for k in range(10_000, 10_300)}
+    assert want <= gone and all(any(distance(lines[k], lines[j]) <= 2 for j in range(k)) for k in list(gone - want)[:5])
 
 
 # -- 2 ---------------------------------------------------------------------------------------------------------------------
