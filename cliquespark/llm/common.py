@@ -326,20 +326,41 @@ def bucket_entries(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[np
 
 # -- exact work inside coarse clusters ---------------------------------------------------------------------------------
 
-def block_pairs(members: DataFrame, rows: int, weight: int) -> DataFrame:
-    """members(cluster, id, weight, ...) laid out for pairwise work: + x, y (the pair of blocks) and side (block of the row).
+def block_pairs(members: DataFrame, rows: int, weight: int | None = None) -> DataFrame:
+    """members(cluster, id, ...) laid out for pairwise work: + x, y (the pair of blocks) and side (block of the row).
 
-    A cluster is cut by hash into blocks of about `rows` rows and `weight` weight at most; every pair of blocks is a group of its own, so
-    no group is larger than two blocks, whatever the cluster's size, and no pair of rows is ever made a row.
+    A cluster is cut by hash into blocks of about `rows` rows (and `weight` of the column weight at most); every pair of blocks is a group of
+    its own, so no group is larger than two blocks, whatever the cluster's size, and no pair of rows is ever made a row.  A cluster's rows
+    are sent once for each of its blocks; most clusters have one.
     """
-    sizes = members.groupBy("cluster").agg(F.greatest(F.ceil(F.count("*") / rows), F.ceil(F.sum("weight") / weight), F.lit(1)).cast("int").alias("blocks"))
+    blocks = F.ceil(F.count("*") / rows)
+    if weight:
+        blocks = F.greatest(blocks, F.ceil(F.sum("weight") / weight))
+    sizes = members.groupBy("cluster").agg(blocks.cast("int").alias("blocks")).filter("blocks > 1")
     sizes = bounded(stored(sizes, "cluster-sizes"), 16)
+    laid = members.join(sizes, "cluster", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
     side = F.pmod(F.xxhash64("id", F.lit(7)), F.col("blocks").cast("long")).cast("int")
-    return (members.join(sizes, "cluster").withColumn("side", side)
-            .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return (laid.withColumn("side", side).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
             .withColumn("x", F.least("side", "other")).withColumn("y", F.greatest("side", "other")).drop("other", "blocks"))
 
 
+def whole_runs(batches: Iterator[pa.RecordBatch], key: str, rows: int = 1 << 14) -> Iterator[pa.Table]:
+    """Tables of about `rows` rows of a stream sorted by key, cut between keys."""
+    held: list[pa.RecordBatch] = []
+    for b in batches:
+        if b.num_rows:
+            held.append(b)
+        if sum(h.num_rows for h in held) >= rows:
+            t = pa.Table.from_batches(held)
+            k = np.asarray(t.column(key))
+            cut = int((k != k[-1]).sum())
+            if cut:
+                yield t.slice(0, cut).combine_chunks()
+                held = t.slice(cut).combine_chunks().to_batches()
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
 def runs_of(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:
     """Tables of consecutive rows with equal keys, of a stream sorted by them."""
     held: list[pa.Table] = []

@@ -1,10 +1,11 @@
 """Mixing sources to target weights by a multivariate-hypergeometric splitting tree.
 
-Every source is cut by hash into blocks.  Its target, in words, fixes exactly which part of its block sequence the mix takes (a sequence
-that starts over when the target exceeds the source); the counts of blocks are the source's quota.  A binary tree over the output shards
-splits the vector of quotas: at every node the left half gets a multivariate-hypergeometric draw, the right half the rest, so quotas add
-up exactly at each level and each shard holds a random but exact mix.  A shard draws runs of the permuted block sequence that no other
-shard draws, and orders its rows by hash.
+Every source is cut by hash into blocks, and its blocks are permuted for the mix at hand (its seed and number of shards).  The source's
+target, in words, fixes its quota: how many blocks are drawn, in a second passage once more when the target exceeds the source.  A binary tree
+over the output shards splits the vector of quotas: at every node the left half gets a multivariate-hypergeometric draw, the right half the
+rest, so quotas add up exactly at each level and each shard holds a random but exact mix.  A shard draws its quota of each source as blocks
+that no other shard draws, permutes the blocks it holds, whatever their source, and orders the rows within a block by hash: a row's place in
+its shard is its block's start there plus its place in the block.
 
 Only tables of sources x shards reach the driver.  A document's place in its source is its block's start plus its place in its block:
 blocks are windows of their own, so a source with a third of all rows is many small windows.
@@ -25,6 +26,8 @@ from . import common as C
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (3, 1, 2)
 BLOCK_ROWS, MOST_BLOCKS = 512, 1 << 16
+#: Blocks of all sources together: twice as many draws are within the range of the generator's hypergeometric draws.
+ALL_BLOCKS = 1 << 28
 #: Sources are what a mix is configured by; more than this is a mistake in the input, not a mix.
 MOST_SOURCES = 1 << 17
 
@@ -64,16 +67,12 @@ def split_tree(quotas: np.ndarray, shards: int, seed: int) -> np.ndarray:
 
 
 def _draw(rng: np.random.Generator, quotas: np.ndarray, share: int) -> np.ndarray:
-    """A multivariate-hypergeometric draw, one source after the other; beyond the generator's range the quota's expected share."""
+    """A multivariate-hypergeometric draw, one source after the other."""
     left, rest = np.zeros_like(quotas), int(quotas.sum())
     for k, q in enumerate(quotas):
-        others = rest - int(q)
-        if rest < 10**9:
-            left[k] = rng.hypergeometric(int(q), others, share) if share else 0
-        else:
-            left[k] = min(int(q), max(share - others, round(int(q) * share / rest)))
+        rest -= int(q)
+        left[k] = rng.hypergeometric(int(q), rest, share) if share else 0
         share -= int(left[k])
-        rest = others
     return left
 
 
@@ -83,9 +82,10 @@ def sized(docs: DataFrame) -> DataFrame:
 
 
 def mixed(rows: DataFrame, budget: float = 1.5, most: float = 2.0, weights: tuple[float, ...] = WEIGHTS, shards: int = 40, seed: int = 1) -> DataFrame:
-    """rows(doc_id, key, size, text_hash) + source_size, target, taken, first_shard, second_shard, shuffle_key.
+    """rows(doc_id, key, size, text_hash) + source_size, target, taken, and for both passages the words taken, the shard and the place there.
 
-    taken counts words: a document that lies on the end of its source's target gives only its first words.
+    taken counts words: a document that lies on the end of its source's target gives only its first words.  Places order a shard's rows;
+    where nothing is taken of a row they have a gap.
     """
     spark = rows.sparkSession
     per = rows.groupBy("key").agg(F.sum("size"), F.count("*")).limit(MOST_SOURCES + 1).collect()
@@ -94,13 +94,13 @@ def mixed(rows: DataFrame, budget: float = 1.5, most: float = 2.0, weights: tupl
     per = sorted(per, key=lambda r: (r[0] == "-", r[0]))
     sizes = [int(r[1]) for r in per]
     goal = targets(sizes, [weights[k % len(weights)] for k in range(len(per))], budget * sum(sizes), most)
-    blocks = [max(1, min(MOST_BLOCKS, -(-r[2] // BLOCK_ROWS))) for r in per]
+    blocks = [max(1, min(MOST_BLOCKS, ALL_BLOCKS // len(per), -(-r[2] // BLOCK_ROWS))) for r in per]
     source = C.small_frame(spark, [(r[0], s, g, b) for r, s, g, b in zip(per, sizes, goal, blocks)], key=pa.string(), source_size=pa.int64(), target=pa.float64(), blocks=pa.int32())
     whole = F.xxhash64("doc_id", "text_hash", "key", F.lit(seed))
     dealt = rows.join(F.broadcast(source), "key").withColumn("shuffle_key", whole).withColumn("block", F.pmod(whole, F.col("blocks").cast("long")).cast("int"))
 
-    block = dealt.groupBy("key", "block").agg(F.sum("size").alias("block_size"))
-    turn = Window.partitionBy("key").orderBy(F.xxhash64("block", "key", F.lit(seed + 1)), "block")
+    block = dealt.groupBy("key", "block").agg(F.sum("size").alias("block_size"), F.count("*").alias("block_rows"))
+    turn = Window.partitionBy("key").orderBy(F.xxhash64("block", "key", F.lit(seed), F.lit(shards)), "block")
     block = block.withColumn("rank", F.row_number().over(turn)).withColumn("block_start", F.sum("block_size").over(turn.rowsBetween(Window.unboundedPreceding, 0)) - F.col("block_size"))
     block = C.stored(block.drop("block_size"), "blocks")
 
@@ -112,18 +112,30 @@ def mixed(rows: DataFrame, budget: float = 1.5, most: float = 2.0, weights: tupl
     plan = split_tree(quotas, shards, seed).cumsum(axis=1) if len(per) else np.zeros((0, shards))
     plan = C.small_frame(spark, [(r[0], drawn.get(r[0], (0, 0))[0], [int(x) for x in row]) for r, row in zip(per, plan)], key=pa.string(), first_draws=pa.int64(), ends=pa.list_(pa.int64()))
 
-    within = Window.partitionBy("key", "block").orderBy("shuffle_key", "doc_id", "text_hash", "size").rowsBetween(Window.unboundedPreceding, 0)
-    start = F.col("block_start") + F.sum("size").over(within) - F.col("size")
-    out = dealt.join(block, ["key", "block"]).withColumn("start", start).join(F.broadcast(plan), "key")
+    # each shard's blocks in an order of its own
+    drawn_by = lambda draw: F.size(F.filter("ends", lambda e: e <= draw))
     goal_words = F.floor("target")
+    draws = block.join(F.broadcast(source.select("key", "source_size", "target")), "key").join(F.broadcast(plan), "key").select("key", "block", "block_rows", F.explode(F.array(
+        F.struct(F.lit(1).alias("passage"), F.when(F.col("block_start") < goal_words, drawn_by(F.col("rank") - 1)).alias("shard")),
+        F.struct(F.lit(2).alias("passage"), F.when(F.col("block_start") + F.col("source_size") < goal_words, drawn_by(F.col("first_draws") + F.col("rank") - 1)).alias("shard")))).alias("draw"))
+    draws = draws.select("key", "block", "block_rows", "draw.*").filter("shard is not null")
+    before = Window.partitionBy("shard").orderBy(F.xxhash64("shard", "passage", "key", "block", F.lit(seed)), "key", "block", "passage").rowsBetween(Window.unboundedPreceding, -1)
+    draws = draws.withColumn("at", F.coalesce(F.sum("block_rows").over(before), F.lit(0)))
+    of = lambda passage, c, name: F.max(F.when(F.col("passage") == passage, F.col(c))).alias(name)
+    draws = draws.groupBy("key", "block").agg(of(1, "shard", "first_shard"), of(1, "at", "first_at"), of(2, "shard", "second_shard"), of(2, "at", "second_at"))
+    block = C.stored(block.drop("block_rows", "rank").join(draws, ["key", "block"], "left"), "drawn-blocks")
+
+    within = Window.partitionBy("key", "block").orderBy("shuffle_key", "doc_id", "text_hash", "size")
+    start = F.col("block_start") + F.sum("size").over(within.rowsBetween(Window.unboundedPreceding, 0)) - F.col("size")
+    out = dealt.join(block, ["key", "block"]).withColumn("start", start).withColumn("place", F.row_number().over(within) - 1)
     cut = lambda from_: F.least(F.greatest(goal_words - from_, F.lit(0)), F.col("size"))
     out = out.withColumn("first", cut(F.col("start"))).withColumn("second", cut(F.col("start") + F.col("source_size")))
-    shard = lambda draw: F.size(F.filter("ends", lambda e: e <= draw))
+    where = lambda passage: [F.when(F.col(passage) > 0, F.col(f"{passage}_shard")).alias(f"{passage}_shard"), F.when(F.col(passage) > 0, F.col(f"{passage}_at") + F.col("place")).alias(f"{passage}_place")]
     return out.select(
         "doc_id", "key", "size", "source_size", "target", (F.col("first") + F.col("second")).alias("taken"), F.col("first").alias("first_taken"), F.col("second").alias("second_taken"),
-        F.when(F.col("first") > 0, shard(F.col("rank") - 1)).alias("first_shard"), F.when(F.col("second") > 0, shard(F.col("first_draws") + F.col("rank") - 1)).alias("second_shard"), "shuffle_key", "text_hash")
+        *where("first"), *where("second"), "text_hash")
 
 
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = C.stored(sized(C.read_table(spark, sf_dir, "documents", "doc_id", "text", "source")), "sized")
-    return mixed(rows).select("doc_id", "size", "source_size", "target", "taken", "first_shard", "second_shard")
+    return mixed(rows).select("doc_id", "size", "source_size", "target", "taken", "first_shard", "first_place", "second_shard", "second_place")

@@ -7,14 +7,15 @@ segment.  The join has two halves, and both work fragment by fragment:
   larger number of fragments at least one has equal segments.  Sets of like size share a number of fragments; one hash per segment is dealt out.  Sets
   that agree in one, and whose counts of n-grams per class of hashes differ by no more than links allow, are put into one coarse cluster.
   No set is compared because of a frequent n-gram alone, and nothing is capped.
-* counts: inside a coarse cluster (cut into pairs of blocks when large) the overlap of each pair is counted per fragment of the order, the
-  partial counts are summed per pair, and the sum decides exactly.
+* counts: a coarse cluster (cut into pairs of blocks when large) is dealt out once for each of FRAGMENTS fragments of the order: a group
+  holds the sets' segments of one fragment and counts the partial overlap of each of its pairs.  The partial counts of a pair of blocks, a
+  matrix for each fragment, meet in a second exchange, are summed per pair, and the sums decide exactly.
 
 Equal sets are one row throughout.  Links leave a task as a spanning forest; components come from star contraction.
 
 Defined results: nulls and texts without words have an empty set and link with nothing; fewer words than n make one n-gram of the whole
-sequence; repeated rows are equal sets; a null doc_id keeps its row, its component is the least doc_id that is not null (null if there is
-none); columns other than doc_id and text are not read.  Words are hashed to 64 bits and sets to 64 bits beside their size.
+sequence; repeated rows are equal sets; a null doc_id keeps its row and its links, its component is the least doc_id that is not null (null
+if there is none); columns other than doc_id and text are not read.  Words are hashed to 64 bits and sets to 64 bits beside their size.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common as C
@@ -130,59 +131,79 @@ def _sets(batches: Iterator[pa.RecordBatch], n: int) -> Iterator[tuple[pa.Record
             yield b, s, gram_sets(texts[s:e], n)
 
 
-_SIGNED = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("set_id", pa.int64())])
+def text_hash(text) -> Column:
+    """What tells texts apart beside their doc_id: a null is an empty text."""
+    return F.xxhash64(F.coalesce(text, F.lit("")))
 
 
-def set_table(docs: DataFrame, n: int) -> DataFrame:
-    """doc_id, n_shingles, set_id of every row; set_id is null for empty sets."""
+_DEALT = pa.schema([("bucket", pa.int64()), ("blob", pa.binary()), ("row", pa.bool_())])
+_MET = "bucket long, id long, doc_id long, text_hash long, n_shingles long"
 
-    def work(batches):
-        for b, s, sets in _sets(batches, n):
-            yield C.batch_of(_SIGNED, doc_id=b.column("doc_id").slice(s, len(sets)).to_pylist(), n_shingles=[len(g) for g in sets], set_id=[int(set_id(g).view(np.int64)) if len(g) else None for g in sets])
-
-    return docs.select("doc_id", "text").mapInArrow(C.lean(work), "doc_id long, n_shingles long, set_id long")
 
+def signed(docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """One pass over the texts gives two kinds of rows, told apart by bucket.
 
-def meetings(docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """(bucket, id): sets that agree in a segment, for every segment that two sets or more have.
-
-    Of the segments that one task finds with the very same sets, one stands for all.
+    bucket null: doc_id, text_hash, n_shingles and id, the set's, of every document; id is null for empty sets.  Else (bucket, id): sets that
+    agree in a segment, for every segment that two sets or more have; of the segments that one bucket of keys finds with the very same sets,
+    one stands for all.
     """
     buckets = C.buckets_for(docs.sparkSession, C.text_bytes(docs))
 
     def emit(batches):
-        blobs, classes, seen = C.Blobs(buckets), Classes(percent), set()
-        for _, _, sets in _sets(batches, n):
-            for g in sets:
-                if len(g) and (i := set_id(g)) not in seen:
+        tag = lambda found, row: (pa.RecordBatch.from_arrays([*f.columns, pa.array(np.full(f.num_rows, row))], schema=_DEALT) for f in found)
+        blobs, places, classes, seen = C.Blobs(buckets), C.Blobs(buckets), Classes(percent), set()
+        for b, s, sets in _sets(batches, n):
+            ids = np.array([set_id(g) if len(g) else 0 for g in sets], np.uint64)
+            for g, i in zip(sets, ids):
+                if len(g) and i not in seen:
                     if len(seen) > 100_000:
                         seen.clear()
                     seen.add(i)
                     keys = segment_keys(g, classes)
-                    yield from blobs.add(keys, np.full(len(keys), i))
-        yield from blobs.flush()
-
-    def meet(batches):
-        for rows in C.bucket_entries(batches, 2):
-            same = np.append(rows[1:, 0] == rows[:-1, 0], False)
-            rows = rows[same | np.append(False, same[:-1])]  # runs of two and more
-            rows = rows[np.lexsort((rows[:, 1], rows[:, 0]))]
-            new = np.append(True, (rows[1:] != rows[:-1]).any(axis=1)) if len(rows) else np.zeros(0, bool)
-            rows = rows[new]  # copies of one set in one run
-            if not len(rows):
-                continue
+                    yield from tag(blobs.add(keys, np.full(len(keys), i)), False)
+            hashes, doc_id = np.asarray(b.column("text_hash").slice(s, len(sets))), b.column("doc_id").slice(s, len(sets))
+            none = np.asarray(doc_id.is_null().to_numpy(zero_copy_only=False))
+            own = np.where(none, hashes, np.asarray(doc_id.fill_null(0)))
+            yield from tag(places.add(own, hashes, ids, np.fromiter(map(len, sets), np.int64, len(sets)) << 1 | none), True)
+        yield from tag(blobs.flush(), False)
+        yield from tag(places.flush(), True)
+
+    def out(rows, bucket=None, id_=None, doc_id=None, hashes=None, n_=None):
+        return pa.RecordBatch.from_arrays([pa.nulls(rows, pa.int64()) if x is None else x if isinstance(x, pa.Array) else pa.array(x.view(np.int64)) for x in (bucket, id_, doc_id, hashes, n_)], names=["bucket", "id", "doc_id", "text_hash", "n_shingles"])
+
+    def met(rows):
+        rows = rows[np.lexsort((rows[:, 1], rows[:, 0]))]
+        rows = rows[np.append(True, (rows[1:] != rows[:-1]).any(axis=1))]  # copies of one set in one run
+        same = np.append(rows[1:, 0] == rows[:-1, 0], False)
+        rows = rows[same | np.append(False, same[:-1])]  # runs of two and more
+        if len(rows):
             heads = np.flatnonzero(np.append(True, rows[1:, 0] != rows[:-1, 0]))
-            sizes = np.diff(np.append(heads, len(rows)))
             with np.errstate(over="ignore"):
                 who = np.add.reduceat(C.mix(rows[:, 1]), heads)
             keep = np.zeros(len(heads), bool)
             keep[np.unique(who, return_index=True)[1]] = True
-            keep &= sizes > 1
-            rows = rows[np.repeat(keep, sizes)]
-            if len(rows):
-                yield pa.RecordBatch.from_arrays([pa.array(rows[:, 0].view(np.int64)), pa.array(rows[:, 1].view(np.int64))], names=["bucket", "id"])
+            rows = rows[np.repeat(keep, np.diff(np.append(heads, len(rows))))]
+            yield out(len(rows), rows[:, 0], rows[:, 1])
 
-    return C.deal(docs.select("text").mapInArrow(C.lean(emit), C.Blobs.ddl)).mapInArrow(C.lean(meet), "bucket long, id long")
+    def meet(batches):
+        held, last = [], None
+        for b in batches:
+            for at, row, blob in zip(b.column("bucket").to_pylist(), b.column("row").to_pylist(), b.column("blob")):
+                if row:
+                    rows = np.frombuffer(blob.as_py(), np.uint64).reshape(-1, 4)
+                    none, n_ = (rows[:, 3] & np.uint64(1)).astype(bool), rows[:, 3] >> np.uint64(1)
+                    yield out(len(rows), None, pa.array(rows[:, 2].view(np.int64), mask=n_ == 0), pa.array(rows[:, 0].view(np.int64), mask=none), rows[:, 1], n_)
+                    continue
+                if held and at != last:
+                    yield from met(np.frombuffer(b"".join(held), np.uint64).reshape(-1, 2))
+                    held = []
+                held.append(blob.as_py())
+                last = at
+        if held:
+            yield from met(np.frombuffer(b"".join(held), np.uint64).reshape(-1, 2))
+
+    rows = docs.select("doc_id", "text", text_hash(F.col("text")).alias("text_hash"))
+    return C.deal(rows.mapInArrow(C.lean(emit), "bucket long, blob binary, row boolean")).mapInArrow(C.lean(meet), _MET)
 
 
 LEAST_CELLS, PER_CELL = 64, 8
@@ -239,118 +260,153 @@ def allowed_pairs(bucket: np.ndarray, ids: np.ndarray, weight: np.ndarray, cells
     return C.local_forest(np.concatenate(left), np.concatenate(right))
 
 
+#: Sets of a popular segment that are compared in one group; more of them are laid out as pairs of blocks.
+CROWD = 4096
+
+
 def near_edges(seen: DataFrame, percent: int) -> DataFrame:
     """Forest edges between sets that meet and whose class counts allow a link; seen(bucket, id, weight, cells)."""
+    laid = C.block_pairs(seen.withColumnRenamed("bucket", "cluster"), CROWD)
+    keyed = laid.select(F.xxhash64("cluster", "x", "y").alias("bucket"), "id", "weight", "cells")
 
     def work(batches):
-        tables = [b for b in batches if b.num_rows]
-        if not tables:
-            return
-        t = pa.Table.from_batches(tables)
-        bucket, ids, weight = (np.asarray(t.column(c)) for c in ("bucket", "id", "weight"))
-        cells = t.column("cells").to_pylist()
-        order = np.argsort(bucket, kind="stable")
-        bucket, ids, weight = bucket[order], ids[order], weight[order]
-        heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
-        size = np.fromiter((len(cells[k]) for k in order), np.int64, len(order))
-        least = np.repeat(np.minimum.reduceat(size, heads), np.diff(np.append(heads, len(bucket))))
-        for count in np.unique(least):
-            at = np.flatnonzero(least == count)
-            edges = allowed_pairs(bucket[at], ids[at], weight[at], folded([cells[k] for k in order[at]], int(count)), percent)
-            if len(edges[0]):
-                yield C.edge_batch(*edges)
-
-    return seen.repartition("bucket").mapInArrow(C.lean(work), "a long, b long")
-
-
-FRAGMENT = 4096
-
-
-def overlaps(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
-    """Matrix of overlap sizes: counted apart for each fragment of the order, then summed."""
-    if len(left) == len(right) == 1:
-        return np.array([[len(np.intersect1d(left[0], right[0], assume_unique=True))]])
-    both = [*left, *right]
-    total = np.zeros((len(left), len(right)), np.int64)
-    pieces = max(1, sum(map(len, both)) >> 18)
-    for k in range(pieces):
-        if pieces > 1:
-            low, high = np.uint64((k << 64) // pieces), np.uint64(((k + 1 << 64) // pieces) - 1)
-            parts = [g[np.searchsorted(g, low): np.searchsorted(g, high, side="right")] for g in both]
-        else:
-            parts = both
-        total += _fragment_overlaps(parts, len(left))
-    return total
+        for t in C.whole_runs(batches, "bucket"):
+            bucket, ids, weight = (np.asarray(t.column(c)) for c in ("bucket", "id", "weight"))
+            cells = t.column("cells").to_pylist()
+            heads = np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1]))
+            size = np.fromiter(map(len, cells), np.int64, len(cells))
+            least = np.repeat(np.minimum.reduceat(size, heads), np.diff(np.append(heads, len(bucket))))
+            for count in np.unique(least):
+                at = np.flatnonzero(least == count)
+                edges = allowed_pairs(bucket[at], ids[at], weight[at], folded([cells[k] for k in at], int(count)), percent)
+                if len(edges[0]):
+                    yield C.edge_batch(*edges)
 
+    return keyed.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(C.lean(work), "a long, b long")
 
-def _fragment_overlaps(parts: list[np.ndarray], n_left: int) -> np.ndarray:
+
+#: Fragments of the order that a cluster's overlaps are counted in, each in a group of its own.
+FRAGMENTS = 4
+COLUMNS = 4096  # n-grams that stand as columns of a product at once
+
+
+def overlaps(parts: list[np.ndarray], n_left: int) -> np.ndarray:
+    """Matrix of the overlaps of the first n_left segments with the others, within one fragment."""
     _, at, counts = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
     shared = counts > 1
     column = (np.cumsum(shared) - 1)[at]
     keep = shared[at]
     row = np.repeat(np.arange(len(parts)), [len(g) for g in parts])[keep]
     column = column[keep]
-    total = np.zeros((n_left, len(parts) - n_left), np.int64)
+    total = np.zeros((n_left, len(parts) - n_left), np.int32)
     order = np.argsort(column, kind="stable")
     row, column = row[order], column[order]
-    for low in range(0, int(shared.sum()), FRAGMENT):
-        s, e = np.searchsorted(column, [low, low + FRAGMENT])
-        part = np.zeros((len(parts), min(FRAGMENT, int(shared.sum()) - low)), np.float32)
+    for low in range(0, int(shared.sum()), COLUMNS):
+        s, e = np.searchsorted(column, [low, low + COLUMNS])
+        part = np.zeros((len(parts), min(COLUMNS, int(shared.sum()) - low)), np.float32)
         part[row[s:e], column[s:e] - low] = 1
-        total += (part[:n_left] @ part[n_left:].T).astype(np.int64)
+        total += (part[:n_left] @ part[n_left:].T).astype(np.int32)
     return total
 
 
-def linked_sets(docs: DataFrame, table: DataFrame, n: int, percent: int) -> DataFrame:
+_GROUP = ["cluster", "x", "y"]
+
+
+def partial_counts(sets: DataFrame, fragments: int) -> DataFrame:
+    """One row per pair of blocks and fragment: ids and sizes of the sets of both blocks, and the matrix of their overlaps in the fragment.
+
+    sets(cluster, id, weight, grams) goes out once per fragment, each time with the set's n-grams in that fragment alone.
+    """
+    kept = [*_GROUP, "side", "id", "weight"]
+
+    def cut(batches):
+        for b in batches:
+            grams = [np.frombuffer(v, np.uint64) for v in b.column("grams").to_pylist()]
+            for k in range(fragments):
+                low, high = np.uint64((k << 64) // fragments), np.uint64(((k + 1 << 64) // fragments) - 1)
+                parts = [g[np.searchsorted(g, low): np.searchsorted(g, high, side="right")].tobytes() for g in grams]
+                yield pa.RecordBatch.from_arrays([*(b.column(c) for c in kept), pa.array(parts, pa.binary()), pa.array(np.full(b.num_rows, k, np.int32))], names=[*kept, "part", "fragment"])
+
+    def count(batches):
+        for t in C.runs_of(batches, [*_GROUP, "fragment"]):
+            side, (x, y) = np.asarray(t.column("side")), (t.column(c)[0].as_py() for c in ("x", "y"))
+            ids, size = np.asarray(t.column("id")), np.asarray(t.column("weight"))
+            left, right = (np.flatnonzero(side == z) for z in (x, y))
+            # the same order of the sets in every fragment
+            left, right = left[np.argsort(ids[left])], right[np.argsort(ids[right])]
+            if len(left) and len(right) and (x != y or len(left) > 1):
+                parts = t.column("part").to_pylist()
+                common = overlaps([np.frombuffer(parts[k], np.uint64) for k in [*left, *right]], len(left))
+                first = t.column("fragment")[0].as_py() == 0  # ids and sizes go with one of the fragments
+                row = [t.column(c)[0].as_py() for c in _GROUP] + [v.tobytes() if first else b"" for v in (ids[left], size[left], ids[right], size[right])] + [common.tobytes()]
+                yield pa.RecordBatch.from_arrays([pa.array([v], kind) for v, kind in zip(row, [pa.int64(), pa.int32(), pa.int32(), *[pa.binary()] * 5])], names=[*_GROUP, "left", "left_size", "right", "right_size", "common"])
+
+    keys = [*_GROUP, "fragment"]
+    rows = C.block_pairs(sets, 1024, 1 << 21).select(*kept, "grams").mapInArrow(C.lean(cut), "cluster long, x int, y int, side int, id long, weight long, part binary, fragment int")
+    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(C.lean(count), "cluster long, x int, y int, left binary, left_size binary, right binary, right_size binary, common binary")
+
+
+def summed_links(counts: DataFrame, percent: int) -> DataFrame:
+    """Forest edges of the pairs whose overlap, summed over the fragments, makes a link."""
+
+    def work(batches):
+        for t in C.runs_of(batches, _GROUP):
+            names = t.select(["left", "left_size", "right", "right_size"]).to_pylist()
+            left, left_size, right, right_size = (np.frombuffer(max((r[c] for r in names), key=len), np.int64) for c in ("left", "left_size", "right", "right_size"))
+            common = np.zeros((len(left), len(right)), np.int64)
+            for v in t.column("common"):
+                common += np.frombuffer(v.as_buffer(), np.int32).reshape(common.shape)
+            linked = 100 * common >= percent * (left_size[:, None] + right_size[None, :] - common)
+            if t.column("x")[0] == t.column("y")[0]:
+                linked = np.triu(linked, 1)
+            i, j = np.nonzero(linked)
+            if len(i):
+                yield C.edge_batch(*C.local_forest(left[i], right[j]))
+
+    return counts.repartition(*_GROUP).sortWithinPartitions(*_GROUP).mapInArrow(C.lean(work), "a long, b long")
+
+
+def linked_sets(docs: DataFrame, table: DataFrame, met: DataFrame, n: int, percent: int, fragments: int = FRAGMENTS) -> DataFrame:
     """(node, root) over set ids that exact links join."""
-    met = C.stored(meetings(docs, n, percent), "meetings")
     ids = C.stored(met.select("id").distinct(), "met")
-    owners = table.join(C.bounded(ids.withColumnRenamed("id", "set_id"), 8), "set_id", "left_semi").filter("doc_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("doc_id"))
+    owner = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash")).alias("o")
+    owners = table.join(C.bounded(ids, 8), "id", "left_semi").groupBy("id").agg(owner).select("id", F.col("o.doc_id").alias("own"), F.col("o.text_hash").alias("hash"))
     owners = C.stored(owners, "owners")
-    # a repeated doc_id may bring other texts along: their sets are told apart below by their own set id
-    texts = docs.select("doc_id", "text").join(C.bounded(owners, 16), "doc_id").select("set_id", "text")
+    rows = docs.select("doc_id", "text", text_hash(F.col("text")).alias("text_hash"))
+    texts = rows.join(C.bounded(owners, 24), rows.doc_id.eqNullSafe(owners.own) & (rows.text_hash == owners.hash)).select("id", "text")
 
     def again(batches):
         schema = pa.schema([("id", pa.int64()), ("weight", pa.int64()), ("grams", pa.binary()), ("cells", pa.binary())])
         for b, s, sets in _sets(batches, n):
-            want = b.column("set_id").slice(s, len(sets)).to_pylist()
-            keep = [g for g, i in zip(sets, want) if len(g) and int(set_id(g).view(np.int64)) == i]
-            yield C.batch_of(schema, id=[int(set_id(g).view(np.int64)) for g in keep], weight=[len(g) for g in keep], grams=[g.tobytes() for g in keep], cells=[cells_of(g).tobytes() for g in keep])
+            yield C.batch_of(schema, id=b.column("id").slice(s, len(sets)), weight=[len(g) for g in sets], grams=[g.tobytes() for g in sets], cells=[cells_of(g).tobytes() for g in sets])
 
     sets = C.stored(texts.mapInArrow(C.lean(again), "id long, weight long, grams binary, cells binary").dropDuplicates(["id"]), "met-sets")
     coarse = C.components(near_edges(met.join(sets.select("id", "weight", "cells"), "id"), percent), "coarse")
     members = coarse.select(F.col("node").alias("id"), F.col("root").alias("cluster"))
     members = C.stored(members.unionByName(members.select(F.col("cluster").alias("id"), "cluster").distinct()), "clusters")
     found = sets.select("id", "weight", "grams").join(C.bounded(members, 16), "id")
+    return C.components(summed_links(partial_counts(found, fragments), percent), "linked")
 
-    def judge(t):
-        ids, side = np.asarray(t.column("id")), np.asarray(t.column("side"))
-        sets = [np.frombuffer(v, np.uint64) for v in t.column("grams").to_pylist()]
-        x, y = t.column("x")[0].as_py(), t.column("y")[0].as_py()
-        left, right = np.flatnonzero(side == x), np.flatnonzero(side == y)
-        if not len(left) or not len(right):
-            return ids[:0], ids[:0]
-        common = overlaps([sets[k] for k in left], [sets[k] for k in right])
-        size = np.array([len(g) for g in sets])
-        union = size[left][:, None] + size[right][None, :] - common
-        mask = 100 * common >= percent * union
-        if x == y:
-            mask = np.triu(mask, 1)
-        return C.link_components(mask, ids[left], ids[right])
 
-    return C.components(C.linked(C.block_pairs(found, 1024, 1 << 21), judge), "linked")
+def classes(docs: DataFrame, n: int = 3, percent: int = 90) -> tuple[DataFrame, DataFrame]:
+    """doc_id, text_hash, n_shingles, set_id, class of every row of docs(doc_id, text) that has a word, and the rows that have none; class
+    is the same for what links join."""
+    found = C.stored(signed(docs, n, percent), "meetings")
+    table = found.filter("bucket is null").drop("bucket")
+    joined = linked_sets(docs, table, found.filter("bucket is not null").select("bucket", "id"), n, percent)
+    # null set ids would meet in one task: empty sets take no part in joins or groups
+    empty, full = table.filter("id is null"), table.filter("id is not null")
+    named = full.join(joined, full.id == joined.node, "left").select("doc_id", "text_hash", "n_shingles", F.col("id").alias("set_id"), F.coalesce("root", "id").alias("class"))
+    return named, empty.withColumnRenamed("id", "set_id")
 
 
 def ngram_join(docs: DataFrame, n: int = 3, percent: int = 90) -> DataFrame:
     """doc_id, n_shingles, set_id, component_id of every row of docs(doc_id, text)."""
-    table = C.stored(set_table(docs, n), "sets")
-    joined = linked_sets(docs, table, n, percent)
-    # null set ids would meet in one task: empty sets take no part in joins or groups
-    empty, full = table.filter("set_id is null"), table.filter("set_id is not null")
-    named = full.join(joined, full.set_id == joined.node, "left").select("doc_id", "n_shingles", "set_id", F.coalesce("root", "set_id").alias("class"))
-    least = named.groupBy("class").agg(F.min("doc_id").alias("component_id"))
-    return (named.join(least, "class").select("doc_id", "n_shingles", "set_id", "component_id")
-            .unionByName(empty.withColumn("component_id", F.col("doc_id"))))
+    named, empty = classes(docs, n, percent)
+    # only classes of more than one row are looked up; written first, so that the join is a plain one, split where it is skewed
+    least = C.stored(named.groupBy("class").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")).filter("n > 1").select("class", "least"), "least-ids")
+    named = named.join(C.bounded(least, 16), "class", "left").select("doc_id", "n_shingles", "set_id", F.coalesce("least", "doc_id").alias("component_id"))
+    return named.unionByName(empty.select("doc_id", "n_shingles", "set_id", F.col("doc_id").alias("component_id")))
 
 
 def op10_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

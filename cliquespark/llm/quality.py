@@ -3,6 +3,9 @@
 Bytes are embedded, overlapping chunks of the whole document go through learned filters, each filter's greatest response is kept
 (max-pooling over all chunks), and one logistic unit combines them into a probability that the label is 1.
 
+Once learnt, bytes' values and filters are rounded to whole steps so small that every response is a sum of integers that single precision
+holds exactly: whatever block of text a chunk is computed in, its response is the same to the last bit, and so is a text's score.
+
 The network learns on the driver from a bounded sample of labelled rows: for each class the TRAIN_ROWS rows of least hash among those of at
 most TRAIN_BYTES bytes (documented bounds; the learning set of any corpus fits the driver).  Scoring reads every byte of every document, in
 Python workers, with memory bounded by a block of text; the weights are some 50 kB and are broadcast.
@@ -28,6 +31,8 @@ WIDTH, STRIDE, EMBED, FILTERS = 16, 8, 8, 32
 TRAIN_ROWS, TRAIN_BYTES = 2048, 1 << 15
 STEPS, BATCH, RATE = 500, 64, 0.01
 PAD = 256
+#: Steps from 0 to the largest value of a byte and to the largest of a filter; WIDTH * EMBED products and an offset stay below 2**24.
+VALUE_STEPS, FILTER_STEPS = 96, 960
 KEEP_FROM = 0.3
 
 
@@ -47,6 +52,14 @@ class ByteNet:
         filters = rng.normal(0, 1 / np.sqrt(WIDTH * EMBED), (WIDTH * EMBED, FILTERS)).astype(np.float32)
         return cls(embed, filters, np.zeros(FILTERS, np.float32), rng.normal(0, 0.1, FILTERS).astype(np.float32), np.zeros(1, np.float32))
 
+    def settled(self) -> ByteNet:
+        """The network in whole steps: products of bytes' values (up to VALUE_STEPS) and filters (up to FILTER_STEPS) add up to less than
+        2**24 over a chunk.  The steps' sizes move into offset and weight."""
+        value, filter_ = np.abs(self.embed).max() / VALUE_STEPS or 1.0, np.abs(self.filters).max(axis=0) / FILTER_STEPS
+        filter_ = np.where(filter_ == 0, 1.0, filter_)
+        step = (value * filter_).astype(np.float64)
+        return ByteNet(np.rint(self.embed / value).astype(np.float32), np.rint(self.filters / filter_).astype(np.float32), np.rint(self.offset / step).clip(-(1 << 22), 1 << 22).astype(np.float32), self.weight.astype(np.float64) * step, self.bias.astype(np.float64))
+
     def parts(self) -> list[np.ndarray]:
         return [self.embed, self.filters, self.offset, self.weight, self.bias]
 
@@ -70,7 +83,8 @@ class ByteNet:
             out[cross] = -np.inf
             first, rows = np.unique(owner[low:high], return_index=True)
             pooled[first] = np.maximum(pooled[first], np.maximum.reduceat(out, rows, axis=0))
-        return sigmoid((np.maximum(pooled, 0) @ self.weight + self.bias[0]).astype(np.float64))
+        # a sum along each row: unlike a matrix product, it does not depend on the other rows
+        return sigmoid((np.maximum(pooled, 0).astype(np.float64) * self.weight).sum(axis=1) + float(self.bias[0]))
 
 
 def sigmoid(x: np.ndarray) -> np.ndarray:
@@ -118,7 +132,7 @@ def trained(texts: list[bytes], labels: np.ndarray, seed: int = 5) -> ByteNet |
             m += 0.1 * (g - m)
             v += 0.01 * (g * g - v)
             p -= rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-7)
-    return net
+    return net.settled()
 
 
 def held_out(doc_id: Column) -> Column:

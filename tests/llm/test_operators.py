@@ -259,7 +259,7 @@ def test_licenses_glued():
         assert labels(f"under {text}, see below") == [label], text
     assert labels("gplv31 xgplv3 gpl") == [] and licenses.scan(b"GPLv3").score == licenses.SURE["short"]
     for label in licenses.SHORT:
-        for number in next(v for name, _, _, v in licenses.VERSIONED if name == label):
+        for number in next(v for name, _, v in licenses.VERSIONED if name == label):
             assert labels(f"{label}v{number}") == labels(f"{label} v{number}") and {x.rsplit("-", 1)[0] for x in labels(f"{label}v{number}")} == {label}
 
 
@@ -283,19 +283,44 @@ def test_license_forms_pass_their_prefilter():
             elif op == "ASSERT_NOT":
                 new = [b""]
             else:
-                assert op == "MAX_REPEAT"
+                assert op in ("MAX_REPEAT", "MIN_REPEAT")
                 new = [b""] * (arg[0] == 0) + forms(arg[2])
             out = [a + b for a in out for b in new]
         return out
 
     for k, rule in enumerate(licenses.RULES):
-        for text in forms(re._parser.parse(rule.pattern.pattern)):
-            assert rule.pattern.search(text) and k in {j for word in licenses._KEYWORDS.findall(text) for j in licenses._BY_KEYWORD.get(word, ())}, (rule.label, text)
+        for text in forms(re._parser.parse(rule.pattern.pattern.replace(licenses.NOT_ON.encode(), b""))):
+            assert rule.pattern.search(text) and k in licenses.candidates(text), (rule.label, text)
     labels = lambda t: licenses.scan(t.encode()).labels
     assert labels("the FreeBSD license") == ["bsd-2-clause"] and labels("the simplified BSD license") == ["bsd", "bsd-2-clause"]
     assert labels("No part of this book may be reproduced.") == ["proprietary"]
 
 
+def test_license_versions_do_not_match_within_others():
+    labels = lambda t: licenses.scan(t.encode()).labels
+    for text, want in (("Mozilla Public License 1.1", ["mpl-1.1"]), ("Apache Software License, Version 1.1", ["apache-1.1"]), ("Common Development and Distribution License 1.1", ["cddl-1.1"]),
+                       ("Open Software License v. 2.1", ["osl-2.1"]), ("Academic Free License 2.1", ["afl-2.1"]), ("Zope Public License 2.1", ["zpl-2.1"]), ("EUPL-1.2", ["eupl-1.2"]),
+                       ("European Union Public Licence v1.2", ["eupl-1.2"]), ("OpenLDAP Public License 2.8", ["oldap-2.8"]), ("SPDX-License-Identifier: MIT", ["mit"]), ("SPDX-License-Identifier: BSD-3-Clause", ["bsd-3-clause"]),
+                       ("Python License 2.0.1", ["python-2.0.1"]), ("GNU GPL version 2. 1 file follows", ["gpl-2.0"]), ("Mozilla Public License 2", ["mpl-2.0"]), ("GPL 2.7", [])):
+        assert labels(text) == want, (text, labels(text))
+
+
+def test_license_texts():
+    labels = lambda t: licenses.scan(t.encode()).labels
+    assert labels("Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License.") == ["apache-2.0"]
+    assert "bsd-3-clause" in labels("Redistribution and use in source and binary forms, with or without modification, are permitted ... Neither the name of the copyright holder nor the names of its contributors may be used")
+    assert "gpl-3.0" in labels("This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License")
+    assert labels("This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.") == ["mpl-2.0"]
+
+
+def test_license_prefilter_loses_nothing(docs, monkeypatch):
+    texts = [(r.text or "").encode() for r in docs.collect()] + [f"{a} {b}".encode() for a in ("see the", "x") for b in ("GPLv3", "FreeBSD", "BSD 2-Clause License", "MIT licence", "CC BY-SA 4.0", "no part of this work may be reproduced")]
+    fast = [licenses.scan(t) for t in texts]
+    monkeypatch.setattr(licenses, "candidates", lambda low: list(range(len(licenses.RULES))))
+    monkeypatch.setattr(licenses, "base_candidates", lambda low: licenses._BASE)
+    assert fast == [licenses.scan(t) for t in texts] and any(f.spans for f in fast)
+
+
 # -- 5 ---------------------------------------------------------------------------------------------------------------------
 
 def test_pivots(spark):
@@ -320,6 +345,48 @@ def test_pivots(spark):
     assert pivots.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<float>, label int")).count() == 0
 
 
+def links_by_hand(rows):
+    """{vec_id: (n_links, component_id)} of rows (vec_id, vector, label) by comparing all with all, in double precision."""
+    x = {k: np.array(v, float) / np.linalg.norm(v) for k, v, _ in rows}
+    near = {k: {j for j, v, other in rows if j != k and len(v) == len(w) and other == label and x[k] @ x[j] >= 0.93} for k, w, label in rows}
+    out = {}
+    for k in near:
+        seen, todo = {k}, [k]
+        while todo:
+            for j in near[todo.pop()] - seen:
+                seen.add(j)
+                todo.append(j)
+        out[k] = (len(near[k]), min(seen))
+    return out
+
+
+@pytest.mark.parametrize("kind", ["long", "string"])
+def test_pivots_mixed_lengths_and_any_label(spark, kind):
+    rng = np.random.default_rng(7)
+    rows = []
+    for width in (16, 8, 3):
+        base = rng.normal(size=(30, width))
+        for k in range(240 if width == 16 else 120):
+            label = (5, (1 << 32) + 5, -1)[k % 3]
+            rows.append((len(rows), [float(x) for x in base[k % 30] + rng.normal(size=width) * 0.05], label if kind == "long" else f"label {label}"))
+    df = spark.createDataFrame(rows, f"vec_id long, embedding array<double>, label {kind}")
+    got = {r.vec_id: (r.n_links, r.component_id) for r in pivots.near_duplicates(df).collect()}
+    want = links_by_hand(rows)
+    assert got.keys() == want.keys() and all(got[k][0] <= want[k][0] for k in want)
+    for width in (16, 8, 3):
+        own = [k for k, v, _ in rows if len(v) == width]
+        assert sum(got[k][0] for k in own) >= 0.9 * sum(want[k][0] for k in own) > 0
+    assert all(rows[got[k][1]][2] == rows[k][2] and len(rows[got[k][1]][1]) == len(rows[k][1]) for k in got)
+    twice = spark.createDataFrame([(1, [1.0, 2.0], 7), (1, [1.0, 2.0], 7), (2, [1.0, 2.01], 7), (2, [-1.0, 5.0], 7)], "vec_id long, embedding array<double>, label long")
+    assert sorted((r.vec_id, r.n_links, r.component_id) for r in pivots.near_duplicates(twice).collect()) == [(1, 2, 1), (1, 2, 1), (2, 0, 2), (2, 2, 1)]
+
+
+def test_pivots_grow_with_the_vectors():
+    some = [pivots.pivots_for(n, 64) for n in (10, 10**4, 10**5, 10**6, 10**7, 10**9)]
+    assert some == sorted(some) and some[0] == 64 and some[3] > 4096 and some[-1] == pivots.MOST_PIVOTS
+    assert pivots.pivots_for(10**9, 4096) * 4096 * 8 <= pivots.PIVOT_BYTES
+
+
 # -- 6 ---------------------------------------------------------------------------------------------------------------------
 
 def test_fingerprints(spark, docs, edge):
@@ -352,18 +419,39 @@ def test_fingerprints(spark, docs, edge):
 
 # -- 7 ---------------------------------------------------------------------------------------------------------------------
 
-def test_quality(spark, docs, edge, sf):
+def score_by_hand(net, text):
+    """One chunk after the other, in double precision."""
+    size = max(1, -(-len(text) // quality.STRIDE)) * quality.STRIDE
+    symbols = list(text) + [quality.PAD] * (size + quality.WIDTH - len(text))
+    chunks = [np.concatenate([net.embed[c] for c in symbols[k: k + quality.WIDTH]]).astype(float) for k in range(0, size, quality.STRIDE)]
+    best = np.max([x @ net.filters.astype(float) + net.offset for x in chunks], axis=0)
+    return 1 / (1 + np.exp(-(np.maximum(best, 0) @ net.weight + net.bias[0])))
+
+
+def test_quality(spark, docs, edge, empty):
+    sf = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
     labels = spark.read.parquet(f"{sf}/labels.parquet")
     net = quality.fitted(docs, labels)
-    rows = {r.doc_id: r for r in quality.scored(docs, net).select("doc_id", "score", "text").collect()}
+    held = quality.held_out(F.col("doc_id")).alias("held")
+    rows = {r.doc_id: r for r in quality.scored(docs, net).select("doc_id", "score", "text", held).collect()}
     assert len(rows) == docs.count() and all(0 <= r.score <= 1 for r in rows.values())
-    known = [(r.quality, rows[r.doc_id].score >= quality.KEEP_FROM) for r in labels.collect() if r.doc_id in rows]
-    assert np.mean([q == int(s) for q, s in known]) > 0.85
-    some = list(rows.values())[:20]
-    assert net.scores([r.text.encode() for r in some]) == pytest.approx([r.score for r in some], abs=1e-5)
-    long = b"plain words " * 2000 + b"### $$$ %%% &&& !!! " * 20
-    assert net.scores([long])[0] == pytest.approx(net.scores([long, b"other"])[0], abs=1e-5)
-    assert quality.scored(edge, net).count() == edge.count()
+    # on rows that learning never saw, better than always saying the commoner label, and few clean ones lost
+    unseen = [(r.quality, rows[r.doc_id].score >= quality.KEEP_FROM) for r in labels.collect() if r.doc_id in rows and rows[r.doc_id].held]
+    assert len(unseen) > 50 and np.mean([q == int(s) for q, s in unseen]) > max(0.9, np.mean([q for q, _ in unseen]))
+    assert np.mean([s for q, s in unseen if q == 1]) > 0.97
+    some = list(rows.values())[:60]
+    for r in some[:12]:
+        assert r.score == pytest.approx(score_by_hand(net, (r.text or "").encode()), abs=1e-9)
+    # to the last bit: alone, in any batch, and wherever equal texts stand
+    assert [net.scores([(r.text or "").encode()])[0] for r in some] == [r.score for r in some]
+    by_text = {}
+    for r in rows.values():
+        by_text.setdefault(r.text, set()).add(r.score)
+    assert len(by_text) < len(rows) and all(len(x) == 1 for x in by_text.values())
+    long = b"plain words " * 40_000 + b"### $$$ %%% &&& !!! " * 20
+    assert net.scores([long])[0] == net.scores([b"before", long, b"other"])[1]
+    assert quality.scored(edge.withColumn("score", F.lit("old")), net).count() == edge.count() and quality.scored(empty, net).count() == 0
     assert quality.trained([], np.array([])) == 0.5 and quality.scored(edge, 0.5).agg(F.max("score")).head()[0] == 0.5
 
 
@@ -421,9 +509,41 @@ def test_mix(spark, docs, edge, empty):
             assert n == int(target)
         total = sum(r["size"] for r in out)
         assert sum(t for _, t in taken.values()) == pytest.approx(1.5 * total, rel=0.01) or df is edge
+        for r, p in itertools.product(out, ("first", "second")):
+            assert (r[f"{p}_place"] is None) == (r[f"{p}_shard"] is None) == (r[f"{p}_taken"] == 0)
+        places = [(r[f"{p}_shard"], r[f"{p}_place"]) for r in out for p in ("first", "second") if r[f"{p}_taken"]]
+        assert len(set(places)) == len(places)
     assert mixing.mixed(mixing.sized(empty)).count() == 0
 
 
+def test_mix_is_drawn_down_the_tree(spark, monkeypatch):
+    """Every shard holds its leaf's quota of blocks of each source, no block twice; another tree draws other documents, to the same totals."""
+    monkeypatch.setattr(mixing, "BLOCK_ROWS", 8)
+    rows = [(k, f"+{'abc'[k % 3]}", 1 + k * 7 % 30, k) for k in range(3000)]
+    df = C.stored(spark.createDataFrame(rows, "doc_id long, key string, size long, text_hash long"), "t")
+    plans, taken = [], []
+    split = mixing.split_tree
+    monkeypatch.setattr(mixing, "split_tree", lambda quotas, shards, seed: plans.append(split(quotas, shards, seed)) or plans[-1])
+    for shards, seed in ((40, 1), (3, 1), (40, 2)):
+        out = mixing.mixed(df, budget=0.5, shards=shards, seed=seed).collect()
+        plan, held = plans[-1], {}
+        assert (plan.sum(axis=0) - plan.sum() / shards < 2).all()
+        by_key = {}
+        for r in out:
+            if r.taken:
+                held.setdefault((r.key, r.first_shard), []).append(r)
+                by_key[r.key] = by_key.get(r.key, 0) + r.taken
+        for s, key in enumerate(("+a", "+b", "+c")):
+            for shard in range(shards):
+                # a block holds some eight rows, so a leaf's quota of blocks shows in its rows
+                assert (len(held.get((key, shard), ())) > 0) == (plan[s, shard] > 0)
+        in_order = [(r.first_shard, r.key) for r in sorted((r for r in out if r.taken), key=lambda r: (r.first_shard, r.first_place))]
+        assert sum(a != b for a, b in zip(in_order, in_order[1:])) > 3 * shards  # blocks of all sources alternate within a shard
+        taken.append((by_key, {r.doc_id for r in out if r.taken}))
+    assert taken[0][0] == taken[1][0] == taken[2][0]
+    assert len(taken[0][1] ^ taken[1][1]) > 100 and len(taken[0][1] ^ taken[2][1]) > 100
+
+
 # -- 10 --------------------------------------------------------------------------------------------------------------------
 
 def joined_by_hand(rows, n, percent):
