@@ -14,6 +14,8 @@ from cliquespark.session import ship
 
 #: Entries that the encoder's cache holds per generation: its workers also serve the other stages.
 CODEC_CACHE = 100_000
+#: Shards of the mix, and how its files are cut: about this many bytes each, at so many bytes a word.
+SHARDS, PIECE_BYTES, BYTES_PER_WORD = 40, 128 << 20, 10
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
@@ -41,30 +43,45 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component of documents whose five-word shingles have a Jaccard similarity of 0.8 or more, the least doc_id stays."""
+    """Of each component of documents whose five-word shingles have a Jaccard similarity of 0.8 or more, one row stays: that of least doc_id (a
+    null one comes last), least text among rows of one doc_id, any one of rows that are equal in both.  Documents without words all stay."""
     _ready(spark)
-    found = ngram_join.ngram_join(docs.select("doc_id", "text"), 5, 80)
-    lost = found.filter("doc_id <> component_id").select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(C.bounded(C.stored(lost, "near-copies"), 16), "doc_id", "left_anti")
+    found = C.stored(ngram_join.classes(docs.select("doc_id", "text"), 5, 80)[0], "near-classes")
+    # rows that stay unless they are told to go: those alone in their class are never looked up
+    class_rows = found.groupBy("class").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash")).alias("first"), F.count("*").alias("n")).filter("n > 1")
+    first = C.stored(class_rows.select("class", F.col("first.doc_id").alias("first_id"), F.col("first.text_hash").alias("first_hash")), "near-firsts")
+    crowd = found.join(C.bounded(first, 32), "class")
+    stays = F.col("doc_id").eqNullSafe(F.col("first_id")) & (F.col("text_hash") == F.col("first_hash"))
+    marks = C.stored(crowd.select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash"), stays.alias("__stays")).distinct(), "near-copies")
+    rows = docs.select(*COLUMNS).withColumn("text_hash", ngram_join.text_hash(F.col("text")))
+    rows = rows.join(C.bounded(marks, 24), rows.doc_id.eqNullSafe(F.col("__id")) & (F.col("text_hash") == F.col("__hash")), "left")
+    alone = rows.filter(F.col("__stays").isNull()).select(*COLUMNS)
+    # rows equal in doc_id and text stand for each other, whatever their other columns: one of each is left
+    return alone.unionByName(rows.filter("__stays").dropDuplicates(["doc_id", "text_hash"]).select(*COLUMNS))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The mix: a document stands in it once for each time it is drawn, cut to the words taken where its source's target ends.
+    """The mix, shard by shard: a document stands in it once for each time it is drawn, in the shard that drew it and at its place there, cut to
+    the words taken where its source's target ends.  The files hold a shard, or consecutive pieces of one, in order.
 
     Rows equal in doc_id, source and text share one draw.
     """
     _ready(spark)
-    taken = mixing.mixed(C.stored(mixing.sized(docs), "sized"))
-    taken = taken.filter("taken > 0").select("doc_id", "key", "text_hash", "size", "first_taken", "second_taken").dropDuplicates(["doc_id", "key", "text_hash"])
+    taken = mixing.mixed(C.stored(mixing.sized(docs), "sized"), shards=SHARDS)
+    draws = [F.struct(*(F.col(f"{p}_{c}").alias(c) for c in ("taken", "shard", "place"))) for p in ("first", "second")]
+    taken = taken.filter("taken > 0").select(F.col("doc_id").alias("__id"), "key", "text_hash", "size", F.filter(F.array(*draws), lambda d: d.taken > 0).alias("draws")).dropDuplicates(["__id", "key", "text_hash"])
+    plan = C.stored(taken, "mix-plan")
     key = F.when(F.col("source").isNull(), "-").otherwise(F.concat(F.lit("+"), "source"))
     rows = docs.select(*COLUMNS).withColumn("key", key).withColumn("text_hash", F.xxhash64(F.coalesce("text", F.lit(""))))
-    plan = C.bounded(C.stored(taken.withColumnRenamed("doc_id", "__id"), "mix-plan"), 72)
+    words, last = plan.agg(F.sum("size"), F.max(F.array_max(F.transform("draws", lambda d: d.place)))).head()
+    pieces = max(1, -(-int((words or 0) * BYTES_PER_WORD) // (SHARDS * PIECE_BYTES)))
+    plan = C.bounded(plan, 96)
     drawn = rows.join(plan, F.col("doc_id").eqNullSafe(F.col("__id")) & (rows.key == plan.key) & (rows.text_hash == plan.text_hash))
-    words = F.explode(F.filter(F.array("first_taken", "second_taken"), lambda n: n > 0)).alias("words")
-    drawn = drawn.select(*COLUMNS, "size", words)
+    drawn = drawn.select(*COLUMNS, "size", F.explode("draws").alias("draw"))
     # only the one or two documents at a source's end are cut
-    cut = F.when(F.col("words") >= F.col("size"), F.col("text")).otherwise(_first_words(F.col("text"), F.col("words")))
-    return _columns(drawn.withColumn("mixed", cut), "mixed")
+    cut = F.when(F.col("draw.taken") >= F.col("size"), F.col("text")).otherwise(_first_words(F.col("text"), F.col("draw.taken")))
+    drawn = drawn.withColumn("mixed", cut).withColumn("piece", (F.col("draw.shard") * pieces + F.floor(F.col("draw.place") * pieces / float((last or 0) + 1))).cast("int"))
+    return _columns(drawn.repartitionById(SHARDS * pieces, "piece").sortWithinPartitions("draw.shard", "draw.place"), "mixed")
 
 
 def _first_words(text: Column, n: Column) -> Column:
