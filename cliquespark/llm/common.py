@@ -398,7 +398,12 @@ def linked(groups: DataFrame, judge: Callable[[pa.Table], tuple[np.ndarray, np.n
             if t.num_rows > 1:
                 yield edge_batch(*local_forest(*judge(t)))
 
-    return groups.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(lean(work), "a long, b long")
+    return grouped(groups, keys).mapInArrow(lean(work), "a long, b long")
+
+
+def grouped(df: DataFrame, keys: list[str]) -> DataFrame:
+    """df dealt by keys, each task's rows in their order.  The number of tasks is set: small rows that cost much work are not to be merged."""
+    return df.repartition(shuffle_parts(df.sparkSession), *keys).sortWithinPartitions(*keys)
 
 
 def link_components(mask: np.ndarray, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

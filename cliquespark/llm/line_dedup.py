@@ -26,6 +26,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from itertools import combinations
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -65,6 +66,19 @@ def line_chunks(keys: list, texts: list, most: int = 1 << 19) -> Iterator[tuple[
         yield np.array(own, np.int64), np.array(number, np.int64), lines
 
 
+class Entries(NamedTuple):
+    """Entries of one kind.  `first` is the key that the line has by the first segment of a line of the same length: two lines with equal first
+    keys begin alike, and without that beginning they are as far apart as with it."""
+
+    key: np.ndarray
+    line: np.ndarray
+    low: np.ndarray  # the segment's place in the line; -1 for what deletions leave
+    high: np.ndarray
+    own: np.uint64  # OWN in the line's own index, 0 for a probe
+    less: int  # how much shorter the lines are whose index it is
+    first: np.ndarray
+
+
 class Lines:
     """Lines as one array of code points, with hashes of any substrings."""
 
@@ -88,23 +102,21 @@ class Lines:
         total = np.concatenate([[np.uint64(0)], np.cumsum(WEIGHTS[self.kind])])
         return total[self.start[which] + self.size[which]] - total[self.start[which]]
 
-    def entries(self, which: np.ndarray, edits: int, percent: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.uint64]]:
-        """(key, line, start, end of the segment in the line, OWN or 0) of all index and probe entries; a probe that equals an index entry is
-        left out."""
-        start, size = self.start[which], self.size[which]
+    def entries(self, which: np.ndarray, edits: int, percent: int, only: np.ndarray | None = None) -> Iterator[Entries]:
+        """All index and probe entries; a probe that equals an index entry is left out.  only: how much shorter each line's other line has to be."""
+        size = self.size[which]
         for less in range(edits + 1):
             other = size - less  # length of the lines that this one looks for
             limit = np.where(other > 0, allowance(np.maximum(other, 0), edits, percent), 0)
             for t in range(max(1, less), edits + 1):
-                group = np.flatnonzero((limit == t) & (other > t))
+                group = np.flatnonzero((limit == t) & (other > t) & (True if only is None else only[which] == less))
                 if len(group):
-                    yield from self._segments(which[group], start[group], size[group], other[group], less, t)
-        short = np.flatnonzero(size <= 2 * edits) if not percent else ()
-        for k in short:
+                    yield from self._segments(which[group], size[group], other[group], less, t)
+        for k in np.flatnonzero(size <= 2 * edits) if not percent else ():
             yield from self._remains(which[k], edits)
 
-    def _segments(self, which, start, size, other, less, edits):
-        parts = edits + 1
+    def _segments(self, which, size, other, less, edits):
+        start, parts, first = self.start[which], edits + 1, None
         for part in range(parts):
             low, high = other * part // parts, other * (part + 1) // parts
             key_of = C.mix(other.astype(np.uint64) * np.uint64(64) + np.uint64(part))
@@ -115,7 +127,9 @@ class Lines:
                 at = low + shift
                 fits = (at >= 0) & (at + high - low <= size)
                 s, n = at[fits], (high - low)[fits]
-                yield C.mix(self.rolling.of(start[fits] + s, start[fits] + s + n) ^ key_of[fits]), which[fits], s, s + n, OWN if less == shift == 0 else OWN - OWN
+                key = C.mix(self.rolling.of(start[fits] + s, start[fits] + s + n) ^ key_of[fits])
+                first = key if first is None else first  # part 0 has one start, 0, and fits every line
+                yield Entries(key, which[fits], s, s + n, OWN if less == shift == 0 else OWN - OWN, less, first[fits])
 
     def _remains(self, k: int, edits: int):
         """Keys of all that up to `edits` deletions leave of a line; no segment of it is left over to look up."""
@@ -131,7 +145,7 @@ class Lines:
             found.discard(_REMAINS)
         key = np.array(sorted(found), np.uint64)
         none = np.full(len(key), -1)
-        yield key, np.full(len(key), k), none, none, OWN
+        yield Entries(key, np.full(len(key), k), none, none, OWN, 0, key)
 
 
 _REMAINS = np.uint64(0x5851F42D4C957F2D)
@@ -174,8 +188,8 @@ def crowded(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def met(rows: np.ndarray, changes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(root, node) of a forest of line ids that share a key, one of them as its own, and whose sums allow a link; and the (key, id, own) of
-    crowds; rows (key, id, sum)."""
+    """(root, node) of a forest of line ids that share a key, one of them as its own, and whose sums allow a link; and the rows of crowds;
+    rows (key, id, sum, ...)."""
     none = np.zeros(0, np.int64)
     rows = rows[np.lexsort((~rows[:, 2] & OWN, rows[:, 1], rows[:, 0]))]
     if len(rows):
@@ -188,7 +202,7 @@ def met(rows: np.ndarray, changes: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     heads = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
     sizes = np.diff(np.append(heads, len(rows)))
     crowd = np.repeat((sizes > CROWD) | (ids[heads] == MARK), sizes)
-    over = np.stack([key, ids, own], axis=1)[crowd & (ids != MARK)]
+    over = rows[crowd & (ids != MARK)]
     key, ids, sums, own = key[~crowd], ids[~crowd], sums[~crowd], own[~crowd]
     left, right = [ids[:0]], [ids[:0]]
     for shift in range(1, CROWD):
@@ -285,26 +299,30 @@ _OUT = "a long, b long, line long, doc_id long, kind int"
 
 
 def _keyed(keys: C.Blobs) -> Iterator[pa.RecordBatch]:
-    """The entries that keys holds, dealt out; those of crowds are passed on as (id, key, own), by their line."""
+    """The entries that keys holds, dealt out; those of crowds are passed on by their line, as (id, key, ...)."""
     if (rows := keys.taken()) is not None:
         some, crowd = crowded(rows)
         yield _tagged(keys.dealt(some), KEYED)
         if len(crowd):
-            yield _tagged(keys.dealt(np.stack([crowd[:, 1], crowd[:, 0], crowd[:, 2] & OWN], axis=1)), PASSED)
+            yield _tagged(keys.dealt(crowd[:, [1, 0, *range(2, crowd.shape[1])]]), PASSED)
 
 
-def _meetings(dealt: DataFrame, edits: int) -> DataFrame:
-    """Rows _OUT of dealt blobs: places as they are, forest edges between candidates, and crowds."""
+def _meetings(dealt: DataFrame, edits: int, width: int = 3) -> DataFrame:
+    """Rows _OUT of dealt blobs: places as they are, forest edges between candidates, and crowds; entries are (key, id, sum), in crowds with
+    the parent as a fourth."""
 
     def meet(batches):
         changes = sum_changes(edits)
 
+        def waiting(key, ids, sums, *parent):
+            return _out(key, ids, sums & OWN, *parent, kind=WAITING)
+
         def bucket(blobs):
-            roots, nodes, over = met(np.frombuffer(b"".join(blobs), np.uint64).reshape(-1, 3), changes)
+            roots, nodes, over = met(np.frombuffer(b"".join(blobs), np.uint64).reshape(-1, width), changes)
             if len(roots):
                 yield _out(roots, nodes, kind=EDGE)
             if len(over):
-                yield _out(over[:, 0], over[:, 1], over[:, 2], kind=WAITING)
+                yield waiting(*over.T)
 
         held, last = [], None
         with np.errstate(over="ignore"):
@@ -315,8 +333,8 @@ def _meetings(dealt: DataFrame, edits: int) -> DataFrame:
                         rows = np.frombuffer(raw, np.uint64).reshape(-1, 4)
                         yield _out(rows[:, 1], rows[:, 0], rows[:, 2], rows[:, 3])
                     elif kind == PASSED:
-                        rows = np.frombuffer(raw, np.uint64).reshape(-1, 3)
-                        yield _out(rows[:, 1], rows[:, 0], rows[:, 2], kind=WAITING)
+                        ids, key, *more = np.frombuffer(raw, np.uint64).reshape(-1, width).T
+                        yield waiting(key, ids, *more)
                     else:
                         if held and at != last:
                             yield from bucket(held)
@@ -351,8 +369,8 @@ def line_entries(docs: DataFrame, edits: int, percent: int) -> DataFrame:
                         seen.clear()
                     seen.update(ids[new].tolist())
                     total = at.sums(np.arange(len(lines)))
-                    for key, line, *_, own in at.entries(new, edits, percent):
-                        keys.hold(key, ids[line], total[line] | own)
+                    for x in at.entries(new, edits, percent):
+                        keys.hold(x.key, ids[x.line], total[x.line] | x.own)
                         if keys.full:
                             yield from _keyed(keys)
             yield from _keyed(keys)
@@ -363,9 +381,10 @@ def line_entries(docs: DataFrame, edits: int, percent: int) -> DataFrame:
     return _meetings(text.mapInArrow(C.lean(emit), "bucket long, blob binary, kind int"), edits)
 
 
-# crowds: a table rests(parent, id, rest) holds what is left of each line once the segments that its crowds share are cut out
+# crowds: a table rests(parent, id, rest, less, first) holds what is left of each line once the segment that its crowd, parent, shares is cut
+# out; less: how much longer the line is than those whose index the crowd's key is from
 
-_RESTS = "parent long, id long, rest string"
+_RESTS = "parent long, id long, rest string, less int, first long"
 
 
 def _under(parent: np.ndarray, key: np.ndarray) -> np.ndarray:
@@ -373,46 +392,60 @@ def _under(parent: np.ndarray, key: np.ndarray) -> np.ndarray:
     return np.where(parent == 0, key, C.mix(parent ^ C.mix(key)))
 
 
+def _rests_of(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple]:
+    """(slice of a batch, its texts as Lines, parents, ids, less or None) of rows of rests."""
+    for b in batches:
+        texts = b.column("rest").to_pylist()
+        for s, e in C.chunks(texts, 1 << 18):
+            part = b.slice(s, e - s)
+            parent, ids = (np.asarray(part.column(c)).view(np.uint64) for c in ("parent", "id"))
+            less = np.asarray(part.column("less")) if (parent != 0).any() else None
+            yield part, Lines(texts[s:e]), parent, ids, less
+
+
 def narrowed(crowds: DataFrame, rests: DataFrame, edits: int, percent: int) -> DataFrame:
-    """The rests of the next round: for crowds(key, id), what the line's rest is without the segment that gave it the key."""
+    """The rests of the next round: for crowds(key, id, parent), what the line's rest is without the segment that gave it the key.
 
-    def work(batches):
-        for b in batches:
-            texts = b.column("rest").to_pylist()
-            for s, e in C.chunks(texts, 1 << 18):
-                want, parent, ids = (np.asarray(b.column(c).slice(s, e - s)).view(np.uint64) for c in ("key", "parent", "id"))
-                at, found = Lines(texts[s:e]), []
-                with np.errstate(over="ignore"):
-                    for key, line, low, high, _ in at.entries(np.arange(e - s), edits, percent):
-                        hit = np.flatnonzero(_under(parent[line], key) == want[line])
-                        found += [(k, texts[s + k][:x] + texts[s + k][y:] if x >= 0 else texts[s + k]) for k, x, y in zip(line[hit].tolist(), low[hit].tolist(), high[hit].tolist())]
-                found = list(dict.fromkeys(found))
-                which = np.array([k for k, _ in found], np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(want[which].view(np.int64)), pa.array(ids[which].view(np.int64)), pa.array([r for _, r in found], pa.string())], names=["parent", "id", "rest"])
+    A crowd whose lines all begin alike is left out, unless the beginning is what it shares: they meet in the crowd of the beginning.
+    """
 
-    return crowds.join(rests, "id").select("key", "parent", "id", "rest").mapInArrow(C.lean(work), _RESTS)
+    def work(batches):
+        with np.errstate(over="ignore"):
+            for part, at, parent, ids, less in _rests_of(batches):
+                want, texts, found = np.asarray(part.column("key")).view(np.uint64), part.column("rest").to_pylist(), {}
+                for x in at.entries(np.arange(part.num_rows), edits, percent, less):
+                    hit = np.flatnonzero(_under(parent[x.line], x.key) == want[x.line])
+                    first = _under(parent[x.line[hit]], x.first[hit])
+                    for k, low, high, f in zip(x.line[hit].tolist(), x.low[hit].tolist(), x.high[hit].tolist(), first.tolist()):
+                        rest = texts[k] if low < 0 else texts[k][:low] + texts[k][high:]
+                        found[k, rest, x.less if less is None else int(less[k])] = f
+                which = np.array([k for k, *_ in found], np.int64)
+                yield pa.RecordBatch.from_arrays([
+                    pa.array(want[which].view(np.int64)), pa.array(ids[which].view(np.int64)), pa.array([r for _, r, _ in found], pa.string()), pa.array([n for *_, n in found], pa.int32()),
+                    pa.array(np.array(list(found.values()), np.uint64).view(np.int64))], names=["parent", "id", "rest", "less", "first"])
+
+    rows = crowds.join(rests.drop("first"), ["id", "parent"]).select("key", "parent", "id", "rest", "less")
+    out = C.stored(rows.mapInArrow(C.lean(work), _RESTS), "crowd-rests")
+    alike = C.stored(out.groupBy("parent").agg(F.min("first").alias("low"), F.max("first").alias("high")).filter("low = high and low <> parent").select("parent"), "crowds-alike")
+    return out.join(C.bounded(alike, 8), "parent", "left_anti")
 
 
 def rest_entries(rests: DataFrame, edits: int) -> DataFrame:
     """Candidates and crowds among the lines of each crowd, by the segments of their rests."""
-    buckets = C.buckets_for(rests.sparkSession, 4 * C.text_bytes(rests.withColumnRenamed("rest", "text")) + 24 * rests.count())
+    buckets = C.buckets_for(rests.sparkSession, 4 * C.text_bytes(rests.withColumnRenamed("rest", "text")) + 32 * rests.count())
 
     def emit(batches):
         keys = C.Blobs(buckets)
         with np.errstate(over="ignore"):
-            for b in batches:
-                texts = b.column("rest").to_pylist()
-                for s, e in C.chunks(texts, 1 << 18):
-                    parent, ids = (np.asarray(b.column(c).slice(s, e - s)).view(np.uint64) for c in ("parent", "id"))
-                    at = Lines(texts[s:e])
-                    total = at.sums(np.arange(e - s))
-                    for key, line, *_, own in at.entries(np.arange(e - s), edits, 0):
-                        keys.hold(_under(parent[line], key), ids[line], total[line] | own)
-                        if keys.full:
-                            yield from _keyed(keys)
+            for part, at, parent, ids, less in _rests_of(batches):
+                total = at.sums(np.arange(part.num_rows))
+                for x in at.entries(np.arange(part.num_rows), edits, 0, less):
+                    keys.hold(_under(parent[x.line], x.key), ids[x.line], total[x.line] | x.own, parent[x.line])
+                    if keys.full:
+                        yield from _keyed(keys)
             yield from _keyed(keys)
 
-    return _meetings(rests.mapInArrow(C.lean(emit), "bucket long, blob binary, kind int"), edits)
+    return _meetings(rests.mapInArrow(C.lean(emit), "bucket long, blob binary, kind int"), edits, 4)
 
 
 def line_texts(docs: DataFrame, places: DataFrame, ids: DataFrame) -> DataFrame:
@@ -425,10 +458,10 @@ def line_texts(docs: DataFrame, places: DataFrame, ids: DataFrame) -> DataFrame:
 
 
 def _crowds(found: DataFrame) -> DataFrame:
-    """(key, id) of the crowds of keys that are a segment of a line's own index: what is only probed for is not there."""
-    waiting = found.filter(F.col("kind") == WAITING).select(F.col("a").alias("key"), F.col("b").alias("id"), F.col("line").alias("own"))
+    """(key, id, parent) of the crowds of keys that are a segment of a line's own index: what is only probed for is not there."""
+    waiting = found.filter(F.col("kind") == WAITING).select(F.col("a").alias("key"), F.col("b").alias("id"), F.col("doc_id").alias("parent"), F.col("line").alias("own"))
     there = C.stored(waiting.filter("own = 1").select("key").distinct(), "crowd-keys")
-    return C.stored(waiting.select("key", "id").distinct().join(C.bounded(there, 8), "key", "left_semi"), "crowds")
+    return C.stored(waiting.select("key", "id", "parent").distinct().join(C.bounded(there, 8), "key", "left_semi"), "crowds")
 
 
 def candidates(docs: DataFrame, found: DataFrame, places: DataFrame, edits: int, percent: int) -> DataFrame:
@@ -440,7 +473,7 @@ def candidates(docs: DataFrame, found: DataFrame, places: DataFrame, edits: int,
             return edges
         if rests is None:
             texts = line_texts(docs, places, C.stored(crowds.select("id").distinct(), "crowd-lines"))
-            rests = texts.select(F.lit(0).cast("long").alias("parent"), "id", F.col("text").alias("rest"))
+            rests = texts.select(F.lit(0).cast("long").alias("parent"), "id", F.col("text").alias("rest"), F.lit(0).alias("less"), F.lit(0).cast("long").alias("first"))
         rests = C.stored(narrowed(crowds, rests, edits, 0 if turn else percent), "rests")
         met_ = C.stored(rest_entries(rests, edits), "rest-entries")
         edges = edges.unionByName(met_.filter(F.col("kind") == EDGE).select("a", "b"))

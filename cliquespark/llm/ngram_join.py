@@ -282,7 +282,7 @@ def near_edges(seen: DataFrame, percent: int) -> DataFrame:
                 if len(edges[0]):
                     yield C.edge_batch(*edges)
 
-    return keyed.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(C.lean(work), "a long, b long")
+    return C.grouped(keyed, ["bucket"]).mapInArrow(C.lean(work), "a long, b long")
 
 
 #: Fragments of the order that a cluster's overlaps are counted in, each in a group of its own.
@@ -343,7 +343,7 @@ def partial_counts(sets: DataFrame, fragments: int) -> DataFrame:
 
     keys = [*_GROUP, "fragment"]
     rows = C.block_pairs(sets, 1024, 1 << 21).select(*kept, "grams").mapInArrow(C.lean(cut), "cluster long, x int, y int, side int, id long, weight long, part binary, fragment int")
-    return rows.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(C.lean(count), "cluster long, x int, y int, left binary, left_size binary, right binary, right_size binary, common binary")
+    return C.grouped(rows, keys).mapInArrow(C.lean(count), "cluster long, x int, y int, left binary, left_size binary, right binary, right_size binary, common binary")
 
 
 def summed_links(counts: DataFrame, percent: int) -> DataFrame:
@@ -363,7 +363,7 @@ def summed_links(counts: DataFrame, percent: int) -> DataFrame:
             if len(i):
                 yield C.edge_batch(*C.local_forest(left[i], right[j]))
 
-    return counts.repartition(*_GROUP).sortWithinPartitions(*_GROUP).mapInArrow(C.lean(work), "a long, b long")
+    return C.grouped(counts, _GROUP).mapInArrow(C.lean(work), "a long, b long")
 
 
 def linked_sets(docs: DataFrame, table: DataFrame, met: DataFrame, n: int, percent: int, fragments: int = FRAGMENTS) -> DataFrame:

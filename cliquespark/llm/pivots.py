@@ -178,7 +178,7 @@ def found_links(listed: DataFrame, cosine: float, shared_least: int) -> DataFram
                 yield from judge(t)
 
     groups = C.block_pairs(listed.withColumnRenamed("list", "cluster"), BLOCK, 1 << 24)
-    return groups.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(C.lean(work), "id long, n long, root long")
+    return C.grouped(groups, keys).mapInArrow(C.lean(work), "id long, n long, root long")
 
 
 def near_duplicates(vectors: DataFrame, cosine: float = COSINE, nearest: int = NEAREST, shared: int = SHARED) -> DataFrame:

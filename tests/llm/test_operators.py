@@ -72,11 +72,11 @@ def test_banded_distance_and_keys(edits, percent):
     at = line_dedup.Lines(lines)
     which = np.arange(len(lines))
     sums, changes, by_key = at.sums(which), line_dedup.sum_changes(edits), {}
-    for keys, own, low, high, index in at.entries(which, edits, percent):
-        for k, v in zip(keys.tolist(), own.tolist()):
-            by_key.setdefault(k, {}).setdefault(v, []).append(int(index))
-        for v, x, y in zip(own.tolist(), low.tolist(), high.tolist()):
-            assert (x, y) == (-1, -1) or 0 <= x < y <= len(lines[v])
+    for x in at.entries(which, edits, percent):
+        for k, v in zip(x.key.tolist(), x.line.tolist()):
+            by_key.setdefault(k, {}).setdefault(v, []).append(int(x.own))
+        for v, low, high in zip(x.line.tolist(), x.low.tolist(), x.high.tolist()):
+            assert (low, high) == (-1, -1) or 0 <= low < high <= len(lines[v])
     meet = {(v, w) for group in by_key.values() for v, w in itertools.combinations(sorted(group), 2) if 1 in group[v] + group[w]}
     assert near <= meet
     assert all(line_dedup.within(sums[a: a + 1] - sums[b: b + 1], changes)[0] for a, b in near)
@@ -143,7 +143,7 @@ def test_line_dedup_crowd_goes_on_by_further_segments(spark):
     at = line_dedup.Lines(lines)
     which = np.arange(len(lines))
     ids, sums = at.ids(), at.sums(which)
-    rows = np.concatenate([np.stack([k, ids[v], sums[v] | own], 1) for k, v, *_, own in at.entries(which, 2, 80)])
+    rows = np.concatenate([np.stack([x.key, ids[x.line], sums[x.line] | x.own], 1) for x in at.entries(which, 2, 80)])
     some, crowd = line_dedup.crowded(rows)
     assert len(crowd) >= len(lines) and (some[:, 1] == line_dedup.MARK).any()
     *_, over = line_dedup.met(np.concatenate([some, crowd]), line_dedup.sum_changes(2))
