@@ -20,6 +20,8 @@ UNIT = 100.0
 LEAST_SECONDS = 1e-6
 SMALLEST = 1e-3  # floor of P
 DOMAIN = (100, 1000)
+#: Beyond the densities that were fitted at an order, a prediction grows by this power of e for a density higher by one.
+BEYOND = 30.0
 
 
 @dataclass
@@ -33,16 +35,23 @@ class TimeModel:
     dof: int = 0
     unit: float = UNIT
     domain: tuple[int, int] = field(default=DOMAIN)
+    frontier: list[tuple[int, float]] = field(default_factory=list)  # (n, highest density that was fitted), n rising
 
     def predict(self, n, density) -> np.ndarray:
-        n, d = np.asarray(n, float) / self.unit, np.asarray(density, float)
+        n, d = np.asarray(n, float), np.asarray(density, float)
+        known = np.minimum(d, np.interp(n, *zip(*self.frontier))) if self.frontier else d
+        beyond = np.exp(np.minimum(BEYOND * (d - known), 60))
+        n, d = n / self.unit, known
         p = sum(n**i * sum(self.a[i][j] * d**j for j in range(self.k + 1)) for i in range(self.k + 1))
         power = n * (d * d + self.b * d + self.c)
-        return np.maximum(np.exp(np.clip(np.log(np.maximum(p, SMALLEST)) * power, -60, 60)) * self.machine_factor, LEAST_SECONDS)
+        return np.maximum(np.exp(np.clip(np.log(np.maximum(p, SMALLEST)) * power, -60, 60)) * beyond * self.machine_factor, LEAST_SECONDS)
 
     def predict_col(self, n: Column, density: Column) -> Column:
         """The same as an expression of built-in functions."""
-        n, d = n.cast("double") / F.lit(self.unit), density.cast("double")
+        n, density = n.cast("double"), density.cast("double")
+        d = F.least(density, self._frontier_col(n)) if self.frontier else density
+        beyond = F.exp(F.least(BEYOND * (density - d), F.lit(60.0)))
+        n = n / F.lit(self.unit)
         p = F.lit(0.0)
         for i in range(self.k, -1, -1):
             inner = F.lit(0.0)
@@ -51,7 +60,14 @@ class TimeModel:
             p = p * n + inner
         power = n * (d * d + F.lit(self.b) * d + F.lit(self.c))
         exponent = F.greatest(F.least(F.log(F.greatest(p, F.lit(SMALLEST))) * power, F.lit(60.0)), F.lit(-60.0))
-        return F.greatest(F.exp(exponent) * F.lit(self.machine_factor), F.lit(LEAST_SECONDS))
+        return F.greatest(F.exp(exponent) * beyond * F.lit(self.machine_factor), F.lit(LEAST_SECONDS))
+
+    def _frontier_col(self, n: Column) -> Column:
+        points = [(float(x), float(y)) for x, y in self.frontier]
+        out = F.lit(points[-1][1])
+        for (x, y), (low, below) in zip(points[:0:-1], points[-2::-1]):
+            out = F.when(n < x, F.lit(below) + (n - F.lit(low)) * F.lit((y - below) / (x - low))).otherwise(out)
+        return F.when(n < points[0][0], F.lit(points[0][1])).otherwise(out)
 
     def extrapolates(self, n: Column) -> Column:
         return ~n.between(*self.domain)
@@ -173,3 +189,13 @@ def calibrate(model: TimeModel, n: int = 200, density: float = 0.5, seed: int =
 
 #: Fixed parameters for examples, tests and SQL comparison (k = 1; not a fit of any machine).
 EXAMPLE_MODEL = TimeModel(1, [[1.5, 0.5], [0.25, 1.0]], 0.5, 0.25)
+
+#: The degree-4 model fitted to 88 proved runs of random graphs of 100 to 1000 vertices by 100, densities from 0.1 by 0.05 to
+#: 0.93 - 0.0003 n or to the first run beyond its budget of nodes (seconds of one core); chi-squared 46.8 over 61 degrees of freedom.
+RECOMMENDED_MODEL = TimeModel(4, [
+    [-0.000849989045849544, -0.6910286950702067, -3.7580636469794575, 8.79608385039425, -4.201398765847366],
+    [-0.06969860510865193, 1.4543398027955352, 1.7742302595975865, -1.6875454138894168, -2.9766164276582354],
+    [0.06823569363996798, -0.5394131672634008, 1.3154164126628831, -5.198483386584317, 7.405787349312351],
+    [-0.010833859229116501, 0.11945527381642704, -0.6553691164605421, 2.1351899136655055, -2.540943727257338],
+    [0.000547179787426081, -0.007872528383768656, 0.05175003786455712, -0.1639575933168523, 0.18805048951970285]],
+    2.962962962962963, 0.7383950617283951, chi2=46.8, dof=61, frontier=[(100, 0.9), (200, 0.75), (300, 0.6), (400, 0.5), (500, 0.45), (600, 0.4), (700, 0.35), (800, 0.35), (900, 0.3), (1000, 0.3)])

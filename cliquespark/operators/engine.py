@@ -9,11 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.storage import fresh_path, stored
-from . import kernel, solve
-from .graph import Graph, core_filter
+from . import byvalue, kernel, solve
+from .graph import Graph
 from .incumbent import FileStore, FixedStore, NoStore, SocketStore
 from .kernel import BitGraph
-from .partition import LeafRule, PartitionResult, one_depth_by_value, order_cap, pack, partition, piece_row
+from .partition import LeafRule, PartitionResult, pack, partition, piece_row, recommended
 
 
 @dataclass
@@ -55,10 +55,15 @@ def max_clique(
 ) -> CliqueResult:
     """The maximum clique of a graph.
 
+    Without further arguments: pieces cut by colours until the time model predicts a minute at most for each (recommended()).  A graph whose
+    packed adjacency no executor can hold goes to max_clique_at_scale.
+
     strategy: 'balanced', 'one_depth', 'bisection', 'kway', 'clusters', 'master_worker', 'local'.
     store: 'waves' (default), 'socket', 'file' or 'none'.
     """
     began = time.perf_counter()
+    if isinstance(graph, Graph) and graph.local_size() is None:
+        return max_clique_at_scale(graph, leaf, solver, order)
     g = local_graph(graph)
     if not g.n:
         return CliqueResult(0, [], True)
@@ -71,7 +76,7 @@ def max_clique(
     if strategy == "master_worker":
         parts, pieces = None, master_worker_pieces(g, spark)
     else:
-        parts = partition(g, spark, strategy, leaf or order_cap(150), order, max_depth, seed, **options)
+        parts = partition(g, spark, strategy, leaf, order, max_depth, seed, **options)
         pieces = parts.pieces
     if store == "waves" and strategy != "master_worker":
         found, members = solve.waves(spark, g, pieces, start, solver=solver, **options_)
@@ -115,22 +120,20 @@ def master_worker_pieces(g: BitGraph, spark: SparkSession) -> DataFrame:
     return spark.range(0, g.n, 1, g.n).mapInPandas(work, PIECE)
 
 
-def has_clique(graph: Graph | BitGraph, k: int) -> bool:
-    """Is there a clique of k vertices?  Searches from k - 1 and stops at the first success."""
-    g = local_graph(graph)
+def has_clique(graph: Graph | BitGraph, k: int, spark: SparkSession | None = None, leaf: LeafRule | None = None) -> bool:
+    """Is there a clique of k vertices?  Pieces are searched from k - 1 up; the first success ends all searches and passes over the other pieces.
+    Without a session, the search is local."""
     if k <= 0:
         return True
-
-    class Stop(Exception):
-        pass
-
-    def stop(_):
-        raise Stop
-
-    try:
-        return kernel.colour_bound_search(g.adj, g.everything, k - 1, improve=stop).best is not None if g.n else False
-    except Stop:
-        return True
+    if spark is not None and isinstance(graph, Graph) and graph.local_size() is None:
+        return max_clique_at_scale(graph, leaf).omega >= k
+    g = local_graph(graph)
+    if spark is None:
+        return bool(g.n) and kernel.colour_bound_search(g.adj, g.everything, k - 1).best is not None
+    pieces = solve.prune_pieces(partition(g, spark, "balanced", leaf).pieces, k - 1)
+    store = FileStore(fresh_path(spark, "incumbent"))
+    found = solve.run(spark, g, solve.scheduled(pieces), store, enough=k, floor=k - 1)
+    return bool(found.agg(F.max("size")).head()[0] or 0) and len(store.best()) >= k
 
 
 def all_maximum_cliques(graph: Graph | BitGraph, spark: SparkSession, leaf: LeafRule | None = None, strategy: str = "balanced") -> DataFrame:
@@ -150,27 +153,23 @@ def canonical_maximum_clique(graph: Graph | BitGraph, spark: SparkSession, leaf:
     return [int(v) for v in row[0] or []]
 
 
-def max_clique_at_scale(graph: Graph, order: str = "static", start: int = 2, solver: str = "cbs") -> tuple[int, list[int], DataFrame]:
-    """For graphs that fit no executor: core filter, relational one-depth peel, pieces shipped by value.
-
-    Degrees bound cliques, so the filter is applied again with each better clique; after it, later neighbourhoods are small.
-    """
-    from ..plans.storage import small_enough
-
-    graph = core_filter(graph, start - 1)
-    pieces = stored(one_depth_by_value(graph, order), "by-value")
-    # a first wave over the pieces with most edges finds a large clique early
-    cut = pieces.agg(F.percentile_approx("m", 0.95, 1000)).head()[0]
-    if cut is None:
-        n = graph.vertices.count()
-        return min(n, 1), [int(r[0]) for r in graph.vertices.limit(1).collect()], pieces
-    first = stored(solve.solve_by_value(pieces.filter(F.col("m") >= cut).repartition(4 * graph.edges.sparkSession.sparkContext.defaultParallelism), 0, solver), "solved")
-    best = [int(v) for v in first.agg(F.max_by("members", "size")).head()[0] or []]
-    rest = pieces.filter(F.col("m") < cut).filter(F.col("n") >= len(best)).filter(F.col("m") >= len(best) * (len(best) - 1) / 2)
-    second = stored(solve.solve_by_value(rest.repartition(4 * graph.edges.sparkSession.sparkContext.defaultParallelism), len(best), solver), "solved")
-    top = second.agg(F.max_by("members", "size")).head()[0] or []
-    members = sorted(max(best, [int(v) for v in top], key=len))
-    return len(members), members, first.unionByName(second)
+def max_clique_at_scale(graph: Graph, leaf: LeafRule | None = None, solver: str = "cbs", order: str = "color") -> CliqueResult:
+    """The recommended method for graphs that fit no executor: pieces by value, cut again by colours until the leaf rule holds, solved in two
+    waves by their bounds."""
+    began = time.perf_counter()
+    graph = graph.stored()
+    one = [int(r[0]) for r in graph.vertices.agg(F.min("v")).collect() if r[0] is not None]  # a vertex is a clique, with edges or without
+    pieces, best = byvalue.pieces_of(graph, leaf or recommended(), 1, order)
+    best, results = max(one, best, key=len), None
+    cut = pieces.agg(F.percentile_approx("bound", 0.98, 1000)).head()[0]
+    for wave in () if cut is None else (F.col("bound") >= cut, F.col("bound") < cut):
+        found = stored(byvalue.solved(pieces.filter(wave & (F.col("bound") > len(best))), len(best), solver), "solved")
+        best = byvalue.best_of(found, "members", best)
+        results = found if results is None else results.unionByName(found)
+    if results is None:
+        return CliqueResult(len(best), sorted(best), True, wall_sec=time.perf_counter() - began)
+    n, nodes, prunes, seconds, most, proved = results.agg(F.count("*"), F.sum("nodes"), F.sum("prunes"), F.sum("seconds"), F.max("nodes"), F.min("proved")).head()
+    return CliqueResult(len(best), sorted(best), bool(proved is None or proved), n, int(nodes or 0), int(prunes or 0), time.perf_counter() - began, float(seconds or 0), (most or 0) * n / nodes if nodes else 1.0, results)
 
 
 def barrier_max(spark: SparkSession, g: BitGraph, pieces: DataFrame, gang: int = 2) -> list[int]:

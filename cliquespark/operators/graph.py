@@ -4,12 +4,16 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.storage import fresh_path, hinted, stored
 from .kernel import BitGraph
 
+#: Bits of one of Spark's bitmaps.
+BITMAP = 32768
 #: A packed adjacency matrix of n vertices has n * n / 8 bytes; up to this size it is held by every executor.
 LOCAL_BYTES = 512 << 20
 
@@ -38,13 +42,27 @@ class Graph:
         """Every edge in both directions."""
         return self.edges.select(F.explode(F.array(F.struct("src", "dst"), F.struct(F.col("dst").alias("src"), F.col("src").alias("dst")))).alias("e")).select("e.src", "e.dst")
 
-    def bit_graph(self) -> BitGraph:
-        """The whole graph on the driver, for graphs whose packed adjacency fits LOCAL_BYTES; larger ones have to be cut first."""
+    def local_size(self) -> int | None:
+        """The number of vertices, if a packed adjacency of them fits LOCAL_BYTES."""
         n = self.vertices.count()
-        if n * n / 8 > LOCAL_BYTES:
-            raise ValueError(f"{n} vertices: too many for a packed adjacency of {LOCAL_BYTES} bytes; cut it with one_depth_by_value")
-        edges = self.edges.toPandas().to_numpy()
-        return BitGraph.from_edges(edges.tolist(), self.vertices.toPandas()["v"].tolist())
+        return n if n * n / 8 <= LOCAL_BYTES else None
+
+    def bit_graph(self) -> BitGraph:
+        """The packed adjacency on the driver, for graphs that fit LOCAL_BYTES; larger ones have to be cut first.
+
+        Rows are packed where the edges are: the driver gets bitmaps, of n * n / 8 bytes in all (4 kB a vertex at least), and never an edge.
+        """
+        if self.local_size() is None:
+            raise ValueError(f"too many vertices for a packed adjacency of {LOCAL_BYTES} bytes; cut it with one_depth_by_value")
+        ids = np.sort(np.asarray(self.vertices.select("v").distinct().toArrow().column("v")))
+        index = self.edges.sparkSession.createDataFrame(pa.table({"v": pa.array(ids, pa.int64()), "at": pa.array(np.arange(1, len(ids) + 1))}))
+        row, column = (F.broadcast(index.select(F.col("v").alias(end), F.col("at").alias(at))) for end, at in (("src", "row"), ("dst", "column")))
+        packed = self.both.join(row, "src").join(column, "dst").groupBy("row", F.bitmap_bucket_number("column").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("column")).alias("bits"))
+        adj = [0] * len(ids)
+        for b in packed.toArrow().to_batches():
+            for v, bucket, raw in zip(b.column("row").to_pylist(), b.column("bucket").to_pylist(), b.column("bits")):
+                adj[v - 1] |= int.from_bytes(raw.as_py(), "little") << BITMAP * (bucket - 1)
+        return BitGraph(ids.tolist(), adj)
 
 
 def index_vertices(df: DataFrame, src: str, dst: str) -> tuple[Graph, DataFrame]:

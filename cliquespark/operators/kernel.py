@@ -80,27 +80,50 @@ def matrix(adj: list[int], vertices: list[int]) -> np.ndarray:
     return np.unpackbits(rows, axis=1, bitorder="little")[:, vertices].astype(np.int64)
 
 
+def induced(adj: list[int], cand: int) -> tuple[list[int], list[int]]:
+    """The vertices of cand and their adjacency, numbered 0..len(cand)-1 in their order."""
+    vertices = list(bits(cand))
+    return vertices, _renumbered(adj, vertices)
+
+
 # -- orders ------------------------------------------------------------------------------------------------------------
 
 def degree_order(adj: list[int], cand: int) -> list[int]:
     """Vertices so that each one has least degree among itself and those before it; ties by extension degree, then by id (last leaves first)."""
     vertices = list(bits(cand))
-    a = matrix(adj, vertices)
-    degree, alive = a.sum(axis=1), np.ones(len(vertices), bool)
+    row = _rows(adj, cand, vertices)
+    degree = np.array([(adj[v] & cand).bit_count() for v in vertices], np.int64)
+    alive = np.ones(len(vertices), bool)
     out = []
     for _ in vertices:
         live = np.where(alive, degree, len(vertices) + 1)
         ties = np.flatnonzero(live == live.min())
         if len(ties) > 1:
-            extension = a[ties] @ np.where(alive, degree, 0)
+            left = np.where(alive, degree, 0)
+            extension = np.concatenate([row(ties[k: k + 256]).astype(np.int64) @ left for k in range(0, len(ties), 256)])
             ties = ties[extension == extension.min()]
         v = int(ties[0])
         out.append(vertices[v])
         alive[v] = False
-        degree = degree - a[v]
+        degree = degree - row(v)
     return out[::-1]
 
 
+#: Up to this many vertices a piece's adjacency is held as bytes while it is ordered; beyond, rows are unpacked as they are asked for.
+UNPACKED = 4096
+
+
+def _rows(adj: list[int], cand: int, vertices: list[int]) -> Callable:
+    """Rows of the induced 0/1 adjacency by their numbers in vertices, from bits or from bytes."""
+    if len(vertices) <= UNPACKED:
+        a = matrix(adj, vertices).astype(np.uint8)
+        return a.__getitem__
+    columns = np.array(vertices)
+    width = (vertices[-1] >> 3) + 1
+    packed = np.frombuffer(b"".join((adj[v] & cand).to_bytes(width, "little") for v in vertices), np.uint8).reshape(len(vertices), width)
+    return lambda k: np.unpackbits(packed[k], axis=-1, bitorder="little")[..., columns]
+
+
 def static_degree_order(adj: list[int], cand: int) -> list[int]:
     return sorted(bits(cand), key=lambda v: (-(adj[v] & cand).bit_count(), v))
 

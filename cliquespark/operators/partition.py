@@ -11,10 +11,10 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.timemodel import TimeModel
+from ..functions.timemodel import RECOMMENDED_MODEL, TimeModel
 from ..plans.storage import stored
 from . import kernel, splitters
 from .graph import Graph
@@ -23,7 +23,8 @@ from .ordering import rank_keys
 
 PIECE = "piece_id long, path array<long>, cand binary, is_rest boolean, depth int, n int, m long, density double, est_sec double, bound int, stuck boolean"
 COLUMNS = [c.split()[0] for c in PIECE.split(", ")]
-MOST_PIECES = 5_000_000
+#: Pieces that a task hands over at a time.
+CHUNK = 256
 
 
 @dataclass(frozen=True)
@@ -44,8 +45,15 @@ class LeafRule:
     def leaf(self, n: int, m: int) -> bool:
         if n <= 1 or self.cap is not None and n <= self.cap:
             return True
-        # below the model's domain a piece is never worth cutting
-        return self.seconds is not None and (n < self.model.domain[0] or self.estimate(n, m) <= self.seconds)
+        # below the model's domain a piece is never worth cutting; above it the model says nothing, and a piece is cut
+        return self.seconds is not None and (n < self.model.domain[0] or n <= self.model.domain[1] and self.estimate(n, m) <= self.seconds)
+
+    def leaf_col(self) -> Column:
+        """The same over the columns n and est_sec of a piece table."""
+        fits = F.col("n") <= max(1, self.cap or 1)
+        if self.seconds is not None:
+            fits = fits | (F.col("n") < self.model.domain[0]) | (~self.model.extrapolates(F.col("n")) & (F.col("est_sec") <= self.seconds))
+        return fits
 
 
 def time_bound(seconds: float, model: TimeModel) -> LeafRule:
@@ -61,6 +69,11 @@ def order_cap(cap: int) -> LeafRule:
     return LeafRule(cap=cap)
 
 
+def recommended(seconds: float = 60.0, factor: float = 1.0) -> LeafRule:
+    """A piece is cut until it is predicted to take a minute at most; factor: this machine's time over the reference machine's (calibrate)."""
+    return time_bound(seconds, RECOMMENDED_MODEL.calibrated(factor))
+
+
 @dataclass
 class PartitionResult:
     pieces: DataFrame
@@ -84,17 +97,25 @@ def piece_row(adj: list[int], path: list[int], cand: int, rest: bool, depth: int
     return (key, path, pack(cand, len(adj)), rest, depth, n, m, kernel.density(n, m), rule.estimate(n, m) if rule else 0.0, len(path) + colors, stuck)
 
 
-def peel(adj: list[int], cand: int, path: list[int], rule: LeafRule, order: str, seed: int, depth: int):
-    """One split: neighbourhoods of peeled vertices in the graph that is left, until that graph is a leaf, and then that graph."""
+def peel(adj: list[int], cand: int, path: list[int], rule: LeafRule, order: str, seed: int = 0, part: int = 0, parts: int = 1, listed: list[int] | None = None):
+    """One split: neighbourhoods of peeled vertices in the graph that is left, until that graph is a leaf, and then that graph.
+
+    Of `parts` ranges of the peel list, only the children of range `part` are made (what is left comes with the last): ranges of one split
+    are work for as many tasks.  listed: the peel list, where it is known.
+    """
     n, m = kernel.size_of(adj, cand)
-    for v in kernel.peel_order(adj, cand, order, seed):
-        if rule.leaf(n, m):
+    listed = listed if listed is not None else kernel.peel_order(adj, cand, order, seed)
+    low, high = part * len(listed) // parts, (part + 1) * len(listed) // parts
+    for k, v in enumerate(listed):
+        if rule.leaf(n, m) or k >= high and part < parts - 1:
             break
         cand &= ~(1 << v)
         own = adj[v] & cand
         n, m = n - 1, m - own.bit_count()
-        yield [*path, v], own, False
-    yield path, cand, True
+        if k >= low:
+            yield [*path, v], own, False
+    if part == parts - 1:
+        yield path, cand, True
 
 
 def crossing(adj: list[int], left: int, right: int) -> int:
@@ -156,7 +177,7 @@ def partition(
     sets and add inter-graphs.  order: 'color' (of each piece anew), 'degree', 'min_degree', 'static', 'random' or 'id'.
     """
     g = graph if isinstance(graph, BitGraph) else graph.bit_graph()
-    rule = leaf or order_cap(150)
+    rule = leaf or recommended()
     if strategy == "one_depth":
         max_depth = 1
     if max_depth is None:
@@ -164,27 +185,25 @@ def partition(
     shared = spark.sparkContext.broadcast(g.adj)
     peeling = strategy in ("balanced", "one_depth")
 
+    # the first peel list is the longest to find and is every task's: found once
+    first = spark.sparkContext.broadcast(kernel.peel_order(g.adj, g.everything, order, seed) if peeling and not rule.leaf(g.n, g.m) else [])
+
     def work(batches):
         adj = shared.value
         for b in batches:
-            rows = []
-            for path, raw, depth in zip(b["path"], b["cand"], b["depth"]):
+            for path, raw, depth, part, parts in zip(b["path"], b["cand"], b["depth"], b["part"], b["parts"]):
                 cand, path = unpack(raw), [int(v) for v in path]
-                children = peel(adj, cand, path, rule, order, seed, depth) if peeling else cut(adj, cand, path, strategy, {**options, "seed": seed})
+                children = peel(adj, cand, path, rule, order, seed, int(part), int(parts), None if depth else first.value) if peeling else cut(adj, cand, path, strategy, {**options, "seed": seed})
+                rows = []
                 for p, c, rest in children:
                     rows.append(piece_row(adj, p, c, rest, depth + 1, rule, bound, not peeling and rest))
-            yield pd.DataFrame(rows, columns=COLUMNS)
+                    if len(rows) == CHUNK:
+                        yield pd.DataFrame(rows, columns=COLUMNS)
+                        rows = []
+                yield pd.DataFrame(rows, columns=COLUMNS)
 
     def open_(df: DataFrame) -> DataFrame:
-        if peeling:
-            fits = F.col("is_rest") | (F.col("n") <= 1)
-        else:
-            fits = F.col("stuck") | (F.col("n") <= 1)
-        if rule.cap is not None:
-            fits = fits | (F.col("n") <= rule.cap)
-        if rule.seconds is not None:
-            fits = fits | (F.col("n") < rule.model.domain[0]) | (F.col("est_sec") <= rule.seconds)
-        return df.withColumn("open", ~fits)
+        return df.withColumn("open", ~(F.col("is_rest" if peeling else "stuck") | rule.leaf_col()))
 
     root = piece_row(g.adj, [], g.everything, False, 0, rule, bound)
     front = open_(spark.createDataFrame([root], PIECE))
@@ -200,9 +219,10 @@ def partition(
         n_open = todo.count()
         if not n_open:
             break
-        if done + n_open > MOST_PIECES:
-            raise RuntimeError(f"more than {MOST_PIECES} pieces; raise the leaf rule's bound")
-        front = stored(open_(todo.repartition(max(1, min(tasks, n_open))).mapInPandas(work, PIECE)), "pieces")
+        # few pieces are peeled by several tasks each
+        parts = -(-tasks // n_open) if peeling else 1
+        ranges = todo.select("path", "cand", "depth", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), F.lit(parts).alias("parts"))
+        front = stored(open_(ranges.repartition(max(1, min(tasks, n_open * parts))).mapInPandas(work, PIECE)), "pieces")
         depth += 1
         leaves = leaves.unionByName(front.filter("not open").drop("open"))
         closed, opened, a, b = front.agg(F.count(F.when(~F.col("open"), 1)), F.count(F.when(F.col("open"), 1)), F.coalesce(F.max(F.when(~F.col("open"), F.col("n"))), F.lit(0)), F.coalesce(F.max(F.when(F.col("open"), F.col("n"))), F.lit(0))).head()

@@ -10,7 +10,10 @@ from . import kernel
 from .incumbent import FixedStore, NoStore
 from .partition import unpack
 
+NOTHING_BEATS = 1 << 40
 RESULT = "piece_id long, size int, members array<long>, nodes long, prunes long, seconds double, proved boolean"
+#: Results that a task holds before it hands them over.
+RESULT_ROWS = 32
 RESULT_COLUMNS = [c.split()[0] for c in RESULT.split(", ")]
 
 
@@ -27,9 +30,11 @@ def prune_pieces(pieces: DataFrame, size: int) -> DataFrame:
     return pieces.filter(F.col("bound") > size)
 
 
-def run(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, store=None, solver: str = "cbs", refresh_nodes: int = 5000, keep_ties: bool = False, fail_once: bool = False, **options) -> DataFrame:
+def run(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, store=None, solver: str = "cbs", refresh_nodes: int = 5000, keep_ties: bool = False, fail_once: bool = False, enough: int | None = None, floor: int = 0, **options) -> DataFrame:
     """Solve every piece.  A row of size 0 says: nothing above the incumbent in here.
 
+    floor: size to beat even while the store holds less.  enough: once the store holds a clique of so many vertices, searches end and pieces are passed over.
+
     keep_ties: one row per clique of exactly one more than the store's size.  fail_once: every task fails at its first attempt after its
     first piece, to show that retries change nothing.
     """
@@ -46,15 +51,15 @@ def run(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, store=No
             rows = []
             for key, path, raw, bound in zip(b["piece_id"], b["path"], b["cand"], b["bound"]):
                 path = [int(v) for v in path]
-                known = store.get()
-                if bound <= known:
+                known = max(store.get(), floor)
+                if bound <= known or enough is not None and known >= enough:
                     rows.append((key, 0, [], 0, 1, 0.0, True))
                     continue
                 extra = dict(options)
                 if solver in ("cbs", "recolor_swap"):
                     extra |= {"keep_ties": keep_ties, "refresh_nodes": refresh_nodes}
                     if not keep_ties:
-                        extra |= {"refresh": store.get, "improve": lambda q: store.offer([ids[v] for v in [*path, *q]])}
+                        extra |= {"refresh": store.get if enough is None else lambda: NOTHING_BEATS if store.get() >= enough else 0, "improve": lambda q: store.offer([ids[v] for v in [*path, *q]])}
                 found = search(adj, unpack(raw), known, len(path), **extra)
                 cliques = found.ties if keep_ties else [found.best] if found.best is not None else []
                 named = [sorted(ids[v] for v in [*path, *q]) for q in cliques]
@@ -63,6 +68,9 @@ def run(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, store=No
                 for k, q in enumerate(named or [[]]):
                     rows.append((key, len(q), q, 0 if k else found.nodes, 0 if k else found.prunes, 0.0 if k else found.seconds, found.proved))
                 solved += 1
+                if len(rows) >= RESULT_ROWS:
+                    yield pd.DataFrame(rows, columns=RESULT_COLUMNS)
+                    rows = []
                 if fail_once and TaskContext.get().attemptNumber() == 0:
                     raise RuntimeError("first attempt fails on purpose")
             yield pd.DataFrame(rows, columns=RESULT_COLUMNS)
@@ -120,25 +128,9 @@ def run_with_resplit(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFr
             for b in batches:
                 rows = []
                 for path, raw, n, depth in zip(b["path"], b["cand"], b["n"], b["depth"]):
-                    for p, c, rest in peel(shared.value, unpack(raw), [int(v) for v in path], order_cap(max(1, int(n) // 2)), order, 0, depth):
+                    for p, c, rest in peel(shared.value, unpack(raw), [int(v) for v in path], order_cap(max(1, int(n) // 2)), order):
                         rows.append(piece_row(shared.value, p, c, rest, depth + 1, None))
                 yield pd.DataFrame(rows, columns=COLUMNS)
 
         pieces = stored(pieces.join(late, "piece_id", "left_semi").select("path", "cand", "n", "depth").mapInPandas(again, PIECE), "resplit")
     return out, best
-
-
-def solve_by_value(pieces: DataFrame, incumbent: int = 0, solver: str = "cbs") -> DataFrame:
-    """Solve pieces that bring their own edges (one_depth_by_value): no broadcast, any size of graph."""
-
-    def work(batches):
-        for b in batches:
-            rows = []
-            for v, later, links in zip(b["v"], b["later"], b["links"]):
-                g = kernel.BitGraph.from_edges([(e["a"], e["b"]) for e in links], later)
-                found = kernel.SOLVERS[solver](g.adj, g.everything, incumbent, 1)
-                q = sorted([int(v), *(g.ids[x] for x in found.best)]) if found.best is not None else []
-                rows.append((int(v), len(q), q, found.nodes, found.prunes, found.seconds, found.proved))
-            yield pd.DataFrame(rows, columns=RESULT_COLUMNS)
-
-    return pieces.select("v", "later", "links").mapInPandas(work, RESULT)

@@ -103,7 +103,7 @@ def uncovered_edges(spark: SparkSession, graph: Graph) -> DataFrame:
 
 def decisions(spark: SparkSession, graph: Graph, ks) -> DataFrame:
     g = engine.local_graph(graph)
-    return spark.createDataFrame([(k, int(engine.has_clique(g, k))) for k in ks], "k int, yes int")
+    return spark.createDataFrame([(k, int(engine.has_clique(g, k, spark, P.order_cap(CAP)))) for k in ks], "k int, yes int")
 
 
 def extenders_of_first_edge(graph: Graph) -> DataFrame:
@@ -147,12 +147,10 @@ def time_model(spark: SparkSession) -> DataFrame:
     runs = stored(timemodel.training_sweep(spark, (100, 150, 200, 250, 300), (0.1, 0.2, 0.3, 0.4, 0.5, 0.6), (0, 1)), "runs")
     train = runs.filter("split = 'train' and not censored").toPandas()
     out = None
-    for k in (1, 2, 3):
-        if len(train) <= (k + 1) ** 2 + 2:
-            continue
+    for k, chi2, dof in timemodel.select_degree(train["n"], train["density"], train["seconds"], (1, 2, 3, 4)):
         model = timemodel.fit_time_model(train["n"], train["density"], train["seconds"], k)
         one = timemodel.error_report(model, runs)
-        one = one.select(F.lit(k).alias("k"), F.lit((k + 1) ** 2 + 2).alias("parameters"), F.lit(model.chi2).alias("chi2"), F.lit(model.dof).alias("dof"), "*")
+        one = one.select(F.lit(k).alias("k"), F.lit((k + 1) ** 2 + 2).alias("parameters"), F.lit(chi2).alias("chi2"), F.lit(dof).alias("dof"), "*")
         out = one if out is None else out.unionByName(one)
     return out
 

@@ -285,7 +285,7 @@ query("max_clique_size_coding_6_3", omega_sql(coding_sql(6, 3)))(lambda s, d: _o
 query("max_clique_size_random_500_05", omega_sql(random_sql(500, 0.05)))(lambda s, d: _omega(s, engine.max_clique(B.random_graph(s, 500, 0.05), s).omega))
 query("max_clique_size_random_500_10", omega_sql(random_sql(500, 0.1)))(lambda s, d: _omega(s, engine.max_clique(B.random_graph(s, 500, 0.1), s).omega))
 query("max_clique_size_minute", omega_sql(MINUTE))(lambda s, d: _omega(s, engine.max_clique(B.minute_graph(s, d), s, leaf=P.order_cap(60)).omega))
-query("max_clique_size_part_at_scale", omega_sql(PART))(lambda s, d: _omega(s, engine.max_clique_at_scale(B.part_graph(s, d))[0]))
+query("max_clique_size_part_at_scale", omega_sql(PART))(lambda s, d: _omega(s, engine.max_clique_at_scale(B.part_graph(s, d), P.order_cap(150)).omega))
 query("max_clique_size_correspondence", omega_sql(f"{TRADES}, {TURNED}, v AS MATERIALIZED (SELECT a.range * 100 + b.range AS v FROM range(25) a, range(25) b), e AS MATERIALIZED (SELECT DISTINCT pp.src * 100 + qq.src AS src, pp.dst * 100 + qq.dst AS dst FROM pp, qq WHERE pp.src * 100 + qq.src < pp.dst * 100 + qq.dst)"))(lambda s, d: _omega(s, engine.max_clique(B.correspondence_graph(*_trades(s, d), 100), s, leaf=P.order_cap(50)).omega))
 query("max_clique_size_quantum_ring9", "SELECT 11 AS omega")(lambda s, d: _omega(s, engine.max_clique(B.quantum_coding_graph(s, B.ring(9), 9, 3), s, leaf=P.order_cap(100)).omega))
 query("max_clique_size_supplier_c15_dense", None)(lambda s, d: _omega(s, len(engine.max_clique_dense(B.supplier_graph(s, d, 15)))))
@@ -336,6 +336,18 @@ def clique_per_nation(spark, sf_dir, g):
 GRID = [(n, r / 10) for n in (100, 250, 400, 700) for r in (1, 3, 5, 7)]
 MODEL_SQL = "SELECT n, density, round(greatest(exp(greatest(least(ln(greatest((1.5 + 0.5 * density) + (n / 100.0) * (0.25 + 1.0 * density), 0.001)) * ((n / 100.0) * (density * density + 0.5 * density + 0.25)), 60), -60)), 0.000001), 6) AS est_sec FROM (VALUES " + ", ".join(f"({n}, {r}::DOUBLE)" for n, r in GRID) + ") t(n, density)"
 query("time_model_predict", MODEL_SQL)(lambda s, d: s.createDataFrame(GRID, "n int, density double").select("n", "density", F.round(timemodel.EXAMPLE_MODEL.predict_col(F.col("n"), F.col("density")), 6).alias("est_sec")))
+
+
+def model_sql(model: timemodel.TimeModel) -> str:
+    """The running-time formula of any degree over the grid, term by term."""
+    terms = " + ".join(f"({c!r}) * pow(n / 100.0, {i}) * pow(density, {j})" for i, row in enumerate(model.a) for j, c in enumerate(row))
+    values = ", ".join(f"({n}, {r}::DOUBLE)" for n, r in RECOMMENDED_GRID)
+    return f"""SELECT n, density, round(greatest(exp(greatest(least(ln(greatest({terms}, 0.001)) * ((n / 100.0) * (density * density + ({model.b!r}) * density + ({model.c!r}))), 60), -60)), 0.000001), 6) AS est_sec
+FROM (VALUES {values}) t(n, density)"""
+
+
+RECOMMENDED_GRID = [(n, r / 20) for n in range(100, 1001, 100) for r in range(2, 19) if r / 20 <= dict(timemodel.RECOMMENDED_MODEL.frontier)[n]]
+query("recommended_model_predict", model_sql(timemodel.RECOMMENDED_MODEL))(lambda s, d: s.createDataFrame(RECOMMENDED_GRID, "n int, density double").select("n", "density", F.round(timemodel.RECOMMENDED_MODEL.predict_col(F.col("n"), F.col("density")), 6).alias("est_sec")))
 query("experiment_graphs", None)(lambda s, d: X.graph_table(s, d))
 query("experiment_time_model", None)(lambda s, d: X.time_model(s))
 query("experiment_bound_sweep", None)(lambda s, d: X.bound_sweep(s, B.random_graph(s, 200, 0.7)))
@@ -352,8 +364,8 @@ supplier_query("piece_report_rollup", None)(lambda s, d, g: X.piece_rollup(s, g)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(omega, members) of the near-vector graph by balanced partitioning, waves and colour-bound search."""
-    found = engine.max_clique(near(spark, sf_dir), spark, leaf=P.order_cap(150))
+    """(omega, members) of the near-vector graph by the recommended method: pieces of a minute at most, waves and colour-bound search."""
+    found = engine.max_clique(near(spark, sf_dir), spark)
     return spark.createDataFrame([(found.omega, ",".join(map(str, found.members)))], "omega int, members string")
 
 

@@ -3,12 +3,14 @@
 import datetime
 import itertools
 import os
+import subprocess
+import sys
 
 import pytest
 from pyspark.sql import functions as F
 
 from cliquespark.functions import sql, timemodel
-from cliquespark.operators import engine, graph as G, kernel as K, ordering as O, partition as P, solve
+from cliquespark.operators import byvalue, engine, graph as G, kernel as K, ordering as O, partition as P, solve
 from cliquespark.operators.incumbent import FileStore, FixedStore, SocketStore
 from cliquespark.plans import experiments as X
 from cliquespark.sources import builders as B
@@ -72,7 +74,7 @@ def test_pieces_of_nine(spark, nine):
 
 @pytest.mark.parametrize("strategy,rows", [("balanced", [(1, 351, 150)]), ("bisection", [(1, 3, 500), (2, 9, 500)])])
 def test_printed_counts(spark, strategy, rows):
-    got = P.partition(B.random_graph(spark, 500, 0.1), spark, strategy, max_depth=2, bound=False).levels
+    got = P.partition(B.random_graph(spark, 500, 0.1), spark, strategy, P.order_cap(150), max_depth=2, bound=False).levels
     assert [tuple(r)[1:] for r in got.orderBy("depth").collect()] == rows
 
 
@@ -85,6 +87,7 @@ def test_every_way_agrees(spark, random80):
     model = timemodel.EXAMPLE_MODEL
     assert engine.max_clique(random80, spark, leaf=P.time_bound(0.5, timemodel.TimeModel(**{**model.__dict__, "domain": (20, 1000)}))).omega == want
     assert engine.has_clique(random80, want) and not engine.has_clique(random80, want + 1)
+    assert engine.has_clique(random80, want, spark, P.order_cap(30)) and not engine.has_clique(random80, want + 1, spark, P.order_cap(30))
     assert len(engine.barrier_max(spark, random80, P.partition(random80, spark, leaf=P.order_cap(40)).pieces, 2)) == want
 
 
@@ -94,11 +97,87 @@ def test_all_maximum_and_scale(spark, nine, random80):
     want = K.all_maximum(random80)
     got = sorted(r[0] for r in engine.all_maximum_cliques(random80, spark, P.order_cap(30)).collect())
     assert got == want and engine.canonical_maximum_clique(random80, spark, P.order_cap(30)) == want[0]
-    assert engine.max_clique_at_scale(g)[0] == len(want[0])
-    assert engine.max_clique_at_scale(nine)[1] == [1, 2, 3, 4]
+    for leaf in (None, P.order_cap(5), P.order_cap(25)):
+        found = engine.max_clique_at_scale(g, leaf)
+        assert found.omega == len(want[0]) and found.proved and found.members in [sorted(w) for w in want]
+    assert engine.max_clique_at_scale(nine).members == [1, 2, 3, 4]
     assert len(engine.max_clique_dense(random80)) == len(want[0])
 
 
+def test_at_scale_hubs_and_graphs_without_edges(spark):
+    rim = 400
+    wheel = G.Graph.from_edges(spark.createDataFrame([(0, k) for k in range(1, rim + 1)] + [(k, k % rim + 1) for k in range(1, rim + 1)], "src long, dst long")).stored()
+    lists = {r.v: len(r.later) for r in byvalue.later_lists(wheel).collect()}
+    assert max(lists.values()) <= 3 and 0 not in lists  # the hub comes last
+    found = engine.max_clique_at_scale(wheel)
+    assert found.omega == 3 and 0 in found.members
+    alone = G.Graph(spark.createDataFrame([(7,), (9,)], "v long"), spark.createDataFrame([], "src long, dst long"))
+    assert engine.max_clique_at_scale(alone).members == [7] and engine.max_clique(alone, spark).omega == 1
+    assert engine.max_clique_at_scale(G.Graph(alone.vertices.limit(0), alone.edges)).omega == 0
+    edge = G.Graph.from_edges(spark.createDataFrame([(4, 2)], "src long, dst long"))
+    assert engine.max_clique_at_scale(edge).members == [2, 4]
+
+
+def test_graphs_beyond_one_executor_go_by_value(spark, nine, monkeypatch):
+    monkeypatch.setattr(G, "LOCAL_BYTES", 8)
+    assert nine.local_size() is None
+    assert engine.max_clique(nine, spark).members == [1, 2, 3, 4]
+    assert engine.has_clique(nine, 4, spark) and not engine.has_clique(nine, 5, spark)
+    with pytest.raises(ValueError):
+        nine.bit_graph()
+
+
+def test_packed_rows_over_several_bitmaps(spark):
+    n = G.BITMAP + 50
+    star = G.Graph.from_edges(spark.range(1, n).selectExpr("0L as src", "id as dst").unionAll(spark.createDataFrame([(5, n - 1)], "src long, dst long")))
+    g = star.bit_graph()
+    assert g.n == n and g.m == n and g.adj[0] == g.everything ^ 1 and g.adj[5] == 1 | 1 << n - 1 and g.adj[n - 1] == 1 | 1 << 5
+
+
+def test_ranges_of_a_split_make_up_the_split(random80):
+    for rule in (P.order_cap(10), P.order_cap(70), P.order_cap(80)):
+        whole = list(P.peel(random80.adj, random80.everything, [], rule, "color"))
+        for parts in (1, 3, 80, 200):
+            assert [c for k in range(parts) for c in P.peel(random80.adj, random80.everything, [], rule, "color", 0, k, parts)] == whole
+
+
+def test_recommended_rule(spark):
+    rule = P.recommended()
+    assert rule.seconds == 60 and rule.leaf(100, 4900) and not rule.leaf(5000, 10)  # the model says nothing of 5000 vertices
+    assert rule.leaf(200, 100) and not rule.leaf(1000, 400_000)
+    model = timemodel.RECOMMENDED_MODEL
+    grid = [(n, r / 20) for n in (100, 130, 250, 500, 777, 1000, 1500) for r in range(4, 20)]
+    times = [float(model.predict(n, r)) for n, r in grid]
+    for n in (250, 500, 777, 1000):  # denser takes longer, also beyond what was fitted
+        own = [t for (k, _), t in zip(grid, times) if k == n]
+        assert own == sorted(own), n
+    assert model.predict(1000, 0.9) > 1e5 and model.dof > 50 and model.chi2 < 1.5 * model.dof
+    got = spark.createDataFrame(grid, "n int, density double").select(model.predict_col(F.col("n"), F.col("density"))).collect()
+    assert [r[0] for r in got] == pytest.approx(times, rel=1e-9)
+    assert 0.01 < timemodel.calibrate(model, 150, 0.5) < 100
+    assert P.recommended(60, 1000.0).estimate(300, 20_000) == pytest.approx(1000 * rule.estimate(300, 20_000))
+
+
+def test_failed_tasks_change_nothing(tmp_path):
+    """Every solving task fails at its first attempt, in a session that lets tasks be tried twice."""
+    code = """
+import sys
+sys.path[:0] = [{root!r}, {tests!r}]
+from pyspark.sql import SparkSession
+from cliquespark.operators import engine, kernel as K, partition as P
+from cliquespark.session import ship
+from test_kernel import md5_random
+spark = ship(SparkSession.builder.master("local[4,2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "4").getOrCreate())
+g = md5_random(80, 0.6)
+want, runs = len(K.solve_local(g)), [engine.max_clique(g, spark, leaf=P.order_cap(30), store="file", fail_once=f) for f in (False, True)]
+assert [r.omega for r in runs] == [want, want] and runs[0].pieces == runs[1].pieces and all(r.proved for r in runs)
+print("same")
+"""
+    here = os.path.dirname(os.path.abspath(__file__))
+    out = subprocess.run([sys.executable, "-c", code.format(root=os.path.dirname(here), tests=here)], capture_output=True, text=True, timeout=300)
+    assert out.stdout.strip().endswith("same"), out.stderr[-2000:]
+
+
 def test_stores(spark, tmp_path, random80):
     files = FileStore(str(tmp_path / "max"), 0)
     files.offer([1, 2, 3])
