@@ -166,23 +166,29 @@ class Rolling:
     _pow = np.ones(1, np.uint64)
     _inv = np.ones(1, np.uint64)
 
+    #: Powers are kept from text to text up to this length.
+    KEPT = 1 << 21
+
     @classmethod
-    def _grow(cls, n: int) -> None:
-        if len(cls._pow) < n:
-            n = 1 << (n - 1).bit_length()
-            inverse = np.uint64(pow(int(ODD), -1, 1 << 64))
-            with np.errstate(over="ignore"):
-                cls._pow = np.concatenate([[np.uint64(1)], np.cumprod(np.full(n - 1, ODD))])
-                cls._inv = np.concatenate([[np.uint64(1)], np.cumprod(np.full(n - 1, inverse))])
+    def _powers(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(cls._pow) >= n:
+            return cls._pow, cls._inv
+        n = 1 << (n - 1).bit_length() if n <= cls.KEPT else n
+        inverse = np.uint64(pow(int(ODD), -1, 1 << 64))
+        with np.errstate(over="ignore"):
+            found = tuple(np.cumprod(np.append(np.uint64(1), np.full(n - 1, x))) for x in (ODD, inverse))
+        if n <= cls.KEPT:
+            cls._pow, cls._inv = found
+        return found
 
     def __init__(self, values: np.ndarray):
         n = len(values)
-        self._grow(n + 1)
+        power, self.inverse = self._powers(n + 1)
         self.sums = np.zeros(n + 1, np.uint64)
-        np.cumsum(values * self._pow[:n], out=self.sums[1:])
+        np.cumsum(values * power[:n], out=self.sums[1:])
 
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        return (self.sums[end] - self.sums[start]) * self._inv[start]
+        return (self.sums[end] - self.sums[start]) * self.inverse[start]
 
 
 # -- graphs ----------------------------------------------------------------------------------------------------------

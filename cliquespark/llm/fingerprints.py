@@ -74,15 +74,22 @@ def _inside(n: int, starts: np.ndarray, windows: np.ndarray) -> np.ndarray:
     mark = np.zeros(n + 1, np.int8)
     np.add.at(mark, starts, (windows > 0).astype(np.int8))
     np.add.at(mark, starts + windows, -(windows > 0).astype(np.int8))
-    return np.cumsum(mark[:-1]).astype(bool)
+    return np.cumsum(mark[:-1], dtype=np.int8).view(bool)
+
+
+#: Windows that are worked on at once: a long text goes through in blocks, which overlap by what their windows and neighbours reach over.
+BLOCK = 1 << 18
 
 
 def level_counts(texts: list[bytes]) -> np.ndarray:
     data, starts, windows = laid_out(texts)
-    if not windows.sum():
-        return np.zeros(LEVELS + 1, np.int64)
-    level = levels(data)
-    return np.bincount(level[_inside(len(level), starts, windows)], minlength=LEVELS + 1)
+    n, total = len(data) - WINDOW + 1, np.zeros(LEVELS + 1, np.int64)
+    if windows.sum():
+        inside = _inside(n, starts, windows)
+        for low in range(0, n, BLOCK):
+            high = min(n, low + BLOCK)
+            total += np.bincount(levels(data[low: high + WINDOW - 1])[inside[low:high]], minlength=LEVELS + 1)
+    return total
 
 
 def rarity(counts: np.ndarray) -> np.ndarray:
@@ -98,18 +105,20 @@ def chains(texts: list[bytes], rank: np.ndarray) -> list[bytes]:
     data, starts, windows = laid_out(texts)
     if not windows.sum():
         return [b""] * len(texts)
-    level = levels(data)
-    n = len(level)
-    place = np.arange(n, dtype=np.uint64)
-    inside = _inside(n, starts, windows)
-    key = np.full(n + NEIGHBOURS, _NONE << np.uint64(32))
-    key[:n][inside] = (rank[level[inside]] << np.uint64(32)) | place[inside]
-    width = 1
-    while width < NEIGHBOURS:
-        np.minimum(key[:-width], key[width:], out=key[:-width])
-        width *= 2
-    chosen = (key[:n][inside] & np.uint64(0xFFFFFFFF)).astype(np.int64)
-    votes = np.bincount(chosen, minlength=n)
+    n = len(data) - WINDOW + 1
+    inside, votes = _inside(n, starts, windows), np.zeros(n, np.uint8)  # a window has as many votes as neighbours at most
+    for low in range(0, n, BLOCK):
+        high = min(n, low + BLOCK)
+        far = min(n, high + NEIGHBOURS - 1)
+        level, here = levels(data[low: far + WINDOW - 1]), inside[low:far]
+        key = np.full(far - low + NEIGHBOURS, _NONE << np.uint64(32))
+        key[: far - low][here] = (rank[level[here]] << np.uint64(32)) | np.flatnonzero(here).astype(np.uint64)
+        width = 1
+        while width < NEIGHBOURS:
+            np.minimum(key[:-width], key[width:], out=key[:-width])
+            width *= 2
+        chosen = (key[: high - low][here[: high - low]] & np.uint64(0xFFFFFFFF)).astype(np.int64)
+        votes[low:far] += np.bincount(chosen, minlength=far - low).astype(np.uint8)
     picked = votes >= VOTES
     owner = np.searchsorted(starts, np.flatnonzero(picked), side="right") - 1
     for k in np.setdiff1d(np.flatnonzero(windows), owner):  # a text of few windows: its most voted one
@@ -122,7 +131,9 @@ def chains(texts: list[bytes], rank: np.ndarray) -> list[bytes]:
     nth = np.arange(len(at)) - (np.cumsum(per) - per)[owner]
     row = first[owner] + nth // FEATURES
     with np.errstate(over="ignore"):
-        feature = C.mix(C.Rolling(_BYTES[data]).of(at, at + WINDOW))
+        power = np.cumprod(np.append(np.uint64(1), np.full(WINDOW - 1, C.ODD)))
+        feature = [C.mix((_BYTES[data[at[k: k + 4096, None] + np.arange(WINDOW)]] * power).sum(axis=1, dtype=np.uint64)) for k in range(0, len(at), 4096)]
+    feature = np.concatenate(feature)
     bits = np.zeros((int(filters.sum()), BITS), bool)
     for k in range(HASHES):
         bits[row, ((feature >> np.uint64(11 * k)) & np.uint64(BITS - 1)).astype(np.int64)] = True

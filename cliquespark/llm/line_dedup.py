@@ -91,7 +91,7 @@ class Lines:
         value *= np.uint64(0xBF58476D1CE4E5B9)
         self.values = value
         self.rolling = C.Rolling(value)
-        self.kind = (value >> np.uint64(60)).astype(np.int64)
+        self.kind = (value >> np.uint64(60)).astype(np.int8)
 
     def ids(self) -> np.ndarray:
         ids = C.mix(self.rolling.of(self.start, self.start + self.size) ^ C.mix(self.size.astype(np.uint64)))

@@ -33,16 +33,30 @@ from . import common as C
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, 9, 10, 11, 12, 13]] = True
+#: Bytes that are hashed at once.
+BLOCK = 1 << 20
 _VALUES = C.mix(np.arange(1, 257, dtype=np.uint64) * C.ODD)
 
 
+def _words(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and hashes of all words; data ends with a gap, and goes through in blocks that end with one."""
+    gaps = np.flatnonzero(_SPACE[data])
+    cuts = np.unique(gaps[np.searchsorted(gaps, np.append(np.arange(BLOCK, len(data), BLOCK), len(data) - 1))] + 1)
+    starts, words, low = [], [], 0
+    for high in cuts.tolist():
+        part = data[low:high]
+        edge = np.diff(_SPACE[part].view(np.int8), prepend=np.int8(1))
+        at, ends = np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
+        words.append(C.mix(C.Rolling(_VALUES[part]).of(at, ends) + (ends - at).astype(np.uint64)))
+        starts.append(at + low)
+        low = high
+    return np.concatenate(starts), np.concatenate(words)
+
+
 def gram_sets(texts: list[bytes], n: int) -> list[np.ndarray]:
     """For each text the sorted distinct hashes of its word n-grams.  One pass over the bytes of all texts."""
     data = np.frombuffer(b"\n".join(texts).translate(LOWER) + b"\n", np.uint8)
-    gap = _SPACE[data]
-    edge = np.diff(gap.astype(np.int8), prepend=1)
-    starts, ends = np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
-    words = C.mix(C.Rolling(_VALUES[data]).of(starts, ends) + (ends - starts).astype(np.uint64))
+    starts, words = _words(data)
     bounds = np.searchsorted(starts, np.cumsum([0, *(len(t) + 1 for t in texts)]))
     if len(words) >= n:
         grams = words[: len(words) - n + 1].copy()

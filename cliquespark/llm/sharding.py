@@ -2,7 +2,7 @@
 
 A record's slot is a hash of its identity; the number of slots is fixed for good.  What changes over time is the map from slots to shards:
 version 0 deals the slots out in turn, and each rebalancing reads the bytes per slot and edits the last version, moving as few slots as it
-can.  The map is a table (version, slot, shard) of at most slots * versions rows, so it is small whatever the data.
+can.  The map is a table (version, slot, shard, shards) of at most slots * versions rows, so it is small whatever the data.
 
 Law of the query: `bytes`, that is, the shards' sizes come out near equal; a slot is never divided, so a slot heavier than the mean of the
 other shards has a shard of its own, and those share the rest evenly.  The position of a row in its shard comes from the slots too:
@@ -62,19 +62,21 @@ class SlotMap:
             gives[free] = True
         return SlotMap([*self.versions, at], [*self.shards, shards])
 
-    def rows(self) -> list[tuple[int, int, int]]:
-        return [(v, s, int(x)) for v, m in enumerate(self.versions) for s, x in enumerate(m)]
+    def rows(self) -> list[tuple[int, int, int, int]]:
+        """(version, slot, shard, number of shards): shards without a slot count too."""
+        return [(v, s, int(x), n) for v, (m, n) in enumerate(zip(self.versions, self.shards)) for s, x in enumerate(m)]
 
     def save(self, spark: SparkSession, path: str) -> None:
-        C.small_frame(spark, self.rows(), version=pa.int32(), slot=pa.int32(), shard=pa.int32()).coalesce(1).write.mode("overwrite").parquet(path)
+        C.small_frame(spark, self.rows(), version=pa.int32(), slot=pa.int32(), shard=pa.int32(), shards=pa.int32()).coalesce(1).write.mode("overwrite").parquet(path)
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> SlotMap:
         versions: dict[int, dict[int, int]] = {}
-        for v, s, x in spark.read.parquet(path).select("version", "slot", "shard").collect():
+        shards: dict[int, int] = {}
+        for v, s, x, shards[v] in spark.read.parquet(path).select("version", "slot", "shard", "shards").collect():
             versions.setdefault(v, {})[s] = x
         maps = [np.array([m[s] for s in range(len(m))], np.int32) for _, m in sorted(versions.items())]
-        return cls(maps, [int(m.max()) + 1 for m in maps])
+        return cls(maps, [n for _, n in sorted(shards.items())])
 
 
 def slotted(docs: DataFrame, slots: int = SLOTS) -> DataFrame:

@@ -3,6 +3,8 @@
 import hashlib
 import itertools
 import random
+import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -59,7 +61,10 @@ def variants(seed, count=60, sizes=(20, 22, 63, 64, 65, 130)):
 
 def linked_by_hand(x, y, edits, percent):
     limit = min(edits, min(len(x), len(y)) * (100 - percent) // 100) if percent else edits
-    return abs(len(x) - len(y)) <= limit and distance(x, y) <= limit
+    if abs(len(x) - len(y)) > limit:
+        return False
+    a, b = Counter(x), Counter(y)  # an edit changes the counts of two characters at most
+    return (a - b).total() <= limit and (b - a).total() <= limit and distance(x, y) <= limit
 
 
 @pytest.mark.parametrize("edits,percent", [(1, 80), (2, 80), (3, 80), (2, 0), (3, 0), (2, 50)])
@@ -171,6 +176,30 @@ def test_sharding(spark, docs, edge, empty):
     assert sharding.slotted(empty).count() == 0
 
 
+def test_virtual_slots_query_by_hand(spark, tmp_path):
+    rng = random.Random(8)
+    rows = [(k, "".join(rng.choice("ab é") for _ in range(rng.randint(0, 300)))) for k in range(600)] + [(None, "x"), (None, None), (5, "again"), (5, "again"), (600, None)]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    out = sharding.op2_virtual_slots(spark, str(tmp_path)).collect()
+    of = lambda d, t: (repr(d), len((t or "").encode()) + 16, zlib.crc32((t or "").encode()))
+    assert sorted((repr(r.doc_id), r["size"], r.text_crc32) for r in out) == sorted(of(*x) for x in rows)
+    load, places = [0] * 40, {}
+    for r in out:
+        load[r.shard] += r["size"]
+        places.setdefault(r.shard, []).append(r.slot)
+    assert len(places) == 40 and all(sorted(p) == list(range(len(p))) for p in places.values())
+    assert max(load) - min(load) <= 0.02 * sum(load) / 40 and {r.law for r in out} == {"bytes"} and {r.grown_shard for r in out} == {None}
+    nothing = tmp_path / "empty"
+    spark.createDataFrame([], "doc_id long, text string").write.parquet(str(nothing / "documents.parquet"))
+    assert sharding.op2_virtual_slots(spark, str(nothing)).count() == 0
+
+
+def test_slot_map_keeps_empty_shards(spark, tmp_path):
+    maps = sharding.SlotMap([np.zeros(4, np.int32)], [3])
+    maps.save(spark, str(tmp_path / "map"))
+    assert sharding.SlotMap.load(spark, str(tmp_path / "map")).shards == [3]
+
+
 def test_slot_map_edits(spark, tmp_path):
     rng = np.random.default_rng(0)
     weight = rng.integers(1, 1000, 4096)
@@ -398,6 +427,14 @@ def test_fingerprints(spark, docs, edge):
         c = np.bincount(data[i: i + 64])
         c = c[c > 0]
         assert abs(level[i] - 1000 * (6 - (c * np.log2(c)).sum() / 64) / 6) < 1.6
+    # a long text goes through in blocks, and comes out as it does at once
+    long = bytes(rng.integers(97, 123, 3 * fingerprints.BLOCK // 2).astype(np.uint8))
+    counts = fingerprints.level_counts([long, b"a" * 100])
+    whole = np.bincount(fingerprints.levels(np.frombuffer(long, np.uint8)), minlength=fingerprints.LEVELS + 1)
+    assert (counts - whole)[[0, fingerprints.LEVELS]].sum() == (counts - whole).sum() == 37
+    some = fingerprints.rarity(counts)
+    parts = fingerprints.chains([long, b"short", long], some)
+    assert parts[0] == parts[2] == fingerprints.chains([long], some)[0] and len(parts[0]) > 10 * fingerprints.BITS // 8
     rank = fingerprints.corpus_rarity(docs)
     rows = sorted(docs.collect(), key=lambda r: -r.doc_id)
     got = {r.doc_id: r for r in fingerprints.compared_with_next(docs, rank).collect()}

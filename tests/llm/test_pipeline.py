@@ -5,7 +5,7 @@ import hashlib
 import pytest
 
 import corpus_pipeline as P
-from cliquespark.llm import bpe, quality
+from cliquespark.llm import bpe, line_dedup, quality
 
 from test_operators import dedup_by_hand, joined_by_hand, ngram_join_words
 
@@ -41,20 +41,11 @@ def test_quality_stage_keeps_clean_rows_untouched(spark, sf, stages):
 
 
 def test_line_stage(stages):
-    own = [(r.doc_id, r.text) for r in stages[1].orderBy("doc_id").collect()][:200]
-    assert len(own) == stages[1].count()
-
-    exact = {}
-    got = {r.doc_id: r.text for r in stages[2].collect()}
-    for d, t in own:
-        kept = []
-        for x in t.split("\n"):
-            if x.strip() and x in exact:
-                continue
-            exact[x] = d
-            kept.append(x)
-        # whatever goes beyond exact repeats is a near repeat: never a line that nothing resembles
-        assert set((got.get(d) or "").split("\n")) <= set(kept) | {""}
+    own = [(r.doc_id, r.text) for r in stages[1].collect()]
+    left = dedup_by_hand(own)
+    had = lambda t: any(x.strip(line_dedup.BLANK) for x in (t or "").split("\n"))
+    want = {d: t for (d, before), t in zip(own, left) if had(t) or not had(before)}
+    assert {r.doc_id: r.text for r in stages[2].collect()} == want and len(want) < len(own)
     assert dedup_by_hand([(1, "the same line of text here\nother"), (2, "the same line of text hero")]) == ["the same line of text here\nother", ""]
 
 
@@ -64,6 +55,20 @@ def test_near_stage(stages):
     assert {r.doc_id for r in stages[3].collect()} == want
 
 
+def test_near_stage_keeps_one_row_of_each_class(spark, sf):
+    a, b, c = (" ".join(f"{x}{k}" for k in range(40)) for x in "abc")
+    rows = [(2, a), (2, b), (3, b + " more"), (1, a), (4, c), (4, c), (None, c + " x"), (None, "z " + a), (None, "only one here"), (None, ""), (None, ""), (9, None), (None, "null twin of nothing else"), (None, "null twin of nothing else")]
+    df = spark.createDataFrame([(d, t, "en", None, None) for d, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = sorted(((r.doc_id, r.text) for r in P.drop_near_copies(spark, df, sf).collect()), key=repr)
+    want = [(1, a), (2, b), (4, c), (None, "only one here"), (None, ""), (None, ""), (9, None), (None, "null twin of nothing else")]
+    assert got == sorted(want, key=repr)
+
+
+def test_mix_stage_is_in_shards(spark, sf, stages):
+    df = P.mix_sources(spark, stages[3], sf)
+    assert df.rdd.getNumPartitions() == P.SHARDS
+
+
 def test_mix_stage(stages):
     size = lambda df: sum(len(ngram_join_words(r.text)) for r in df.collect())
     before, after = size(stages[3]), size(stages[4])
