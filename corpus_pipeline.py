@@ -108,9 +108,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rows of the last stage.  What a stage wrote on its way, and the one before it, is deleted once its own rows are written."""
     docs = C.read_table(ship(spark), sf_dir, "documents")
     for k, (name, stage) in enumerate(STAGES):
+        begun = max(0, len(C.WRITTEN) - (k > 0))
         docs = stage(spark, docs, sf_dir)
         if k < len(STAGES) - 1:
             docs = C.stored(docs, f"stage-{k}")
+            C.drop_scratch(spark, C.WRITTEN[begun:-1])
     return docs
