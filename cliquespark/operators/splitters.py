@@ -19,9 +19,9 @@ def swap_bisection(a: np.ndarray, seed: int = 0, passes: int = 8) -> np.ndarray:
             left, right = np.flatnonzero(free & (trial == 0)), np.flatnonzero(free & (trial == 1))
             if not len(left) or not len(right):
                 break
-            # the best pair is among the vertices of highest gain on each side
-            x = left[np.argsort(-gain[left], kind="stable")[:16]]
-            y = right[np.argsort(-gain[right], kind="stable")[:16]]
+            # an edge between the two takes 2 off their gains, so no vertex more than 2 below its side's best is in the best pair
+            x, y = (own[gain[own] >= gain[own].max() - 2] for own in (left, right))
+            x, y = x[np.argsort(-gain[x], kind="stable")], y[np.argsort(-gain[y], kind="stable")]
             both = gain[x][:, None] + gain[y][None, :] - 2 * a[np.ix_(x, y)]
             i, j = np.unravel_index(both.argmax(), both.shape)
             u, v = int(x[i]), int(y[j])

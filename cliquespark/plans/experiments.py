@@ -177,6 +177,17 @@ def ablations(spark: SparkSession, graph: Graph, cap: int = 120) -> DataFrame:
     return _table(spark, "variant", runs).join(extra, "variant")
 
 
+def dense_variants(spark: SparkSession, graph: Graph, cap: int = 90) -> DataFrame:
+    """On a dense graph, without a warm start: the recommended method, random order, no shared maximum, one depth, master and worker; each
+    one's search nodes and balance, and how many per cent more nodes than the recommended method it takes."""
+    g = engine.local_graph(graph)
+    variants = {"recommended": {}, "random_order": {"order": "random"}, "no_shared_max": {"store": "none"}, "one_depth": {"strategy": "one_depth"}, "master_worker": {"strategy": "master_worker"}}
+    runs = [(name, engine.max_clique(g, spark, leaf=P.order_cap(cap), warm_start=False, **{"store": "file", **o})) for name, o in variants.items()]
+    base = runs[0][1]
+    extra = spark.createDataFrame([(n, 100.0 * (r.nodes - base.nodes) / max(base.nodes, 1)) for n, r in runs], "variant string, nodes_pct double")
+    return _table(spark, "variant", runs).join(extra, "variant")
+
+
 def depth_comparison(spark: SparkSession, graph: Graph, cap: int = 60) -> DataFrame:
     """One-depth, recommended and master/worker: nodes, balance, wall time."""
     g = engine.local_graph(graph)
@@ -240,15 +251,17 @@ def piece_rollup(spark: SparkSession, graph: Graph) -> DataFrame:
     return out.rollup("ordering", "depth").agg(F.count("*").alias("n_pieces"), F.max("n").alias("max_order"))
 
 
-def scalability(make_session, cores=(1, 2, 4), n: int = 200, density: float = 0.6) -> list[tuple[int, float]]:
-    """(cores, seconds) of the recommended method; make_session(cores) gives a session of that many cores."""
+def scalability(make_session, cores=(1, 2, 4), n: int = 200, density: float = 0.75, cap: int = 110) -> list[tuple[int, float]]:
+    """(cores, seconds) of the recommended method, by cutting and solving alone; make_session(cores) gives a session of that many cores.  The
+    first run of a session starts its workers and is not counted."""
     out = []
     for c in cores:
         spark = make_session(c)
+        engine.max_clique(BitGraph.from_edges([(0, 1)] * 1, range(60)), spark, leaf=P.order_cap(5))
         g = engine.local_graph(B.random_graph(spark, n, density))
         began = time.perf_counter()
-        engine.max_clique(g, spark, leaf=P.order_cap(100), store="file")
-        out.append((c, time.perf_counter() - began))
+        engine.max_clique(g, spark, leaf=P.order_cap(cap), store="file")
+        out.append((c, round(time.perf_counter() - began, 2)))
         spark.stop()
     return out
 

@@ -159,7 +159,11 @@ supplier_query("complement_supplier_c25", f"WITH {SUPPLIER} SELECT a.v AS src, b
 supplier_query("missing_pairs_of_first_suppliers", f"WITH {SUPPLIER} SELECT a.v AS src, b.v AS dst FROM v a JOIN v b ON a.v < b.v WHERE b.v < 9 AND NOT EXISTS (SELECT 1 FROM e WHERE e.src = a.v AND e.dst = b.v)")(
     lambda s, d, g: G.missing_pairs(g, g.vertices.filter("v < 9")))
 supplier_query("extenders_of_supplier_edge", f"WITH {SUPPLIER}, {BOTH}, f AS (SELECT min(src * 1000000 + dst) AS k FROM e) SELECT x.dst AS v FROM b x JOIN b y ON x.dst = y.dst, f WHERE x.src = f.k // 1000000 AND y.src = f.k % 1000000")(lambda s, d, g: X.extenders_of_first_edge(g))
-query("core_5_part", None)(lambda s, d: G.core_filter(B.part_graph(s, d), 5).vertices)
+CORE_ROUNDS = 8  # more than the part graphs need until no vertex is below the degree
+CORE = f"{PART}, e0 AS MATERIALIZED (SELECT src, dst FROM e)" + "".join(f""",
+d{k} AS MATERIALIZED (SELECT v FROM (SELECT unnest([src, dst]) AS v FROM e{k}) GROUP BY 1 HAVING count(*) >= 5),
+e{k + 1} AS MATERIALIZED (SELECT src, dst FROM e{k} WHERE src IN (SELECT v FROM d{k}) AND dst IN (SELECT v FROM d{k}))""" for k in range(CORE_ROUNDS))
+query("core_5_part", f"WITH {CORE} SELECT v FROM d{CORE_ROUNDS - 1}")(lambda s, d: G.core_filter(B.part_graph(s, d), 5).vertices)
 query("index_names_of_event_types", """WITH n AS (SELECT DISTINCT event_type AS name FROM events) SELECT row_number() OVER (ORDER BY name) - 1 AS v, name FROM n""")(
     lambda s, d: G.index_vertices(B.read_table(s, d, "events", "event_type").select(F.col("event_type").alias("a"), F.col("event_type").alias("b")), "a", "b")[1].select("v", "name"))
 supplier_query("validate_supplier_graph", "SELECT 0::BIGINT AS nulls, 0::BIGINT AS loops, 0::BIGINT AS turned, 0::BIGINT AS repeats, 0::BIGINT AS strays")(lambda s, d, g: G.validate_graph(g))
@@ -168,7 +172,23 @@ supplier_query("validate_supplier_graph", "SELECT 0::BIGINT AS nulls, 0::BIGINT
 
 supplier_query("static_degree_order_supplier", f"WITH {SUPPLIER}, {BOTH}, deg AS (SELECT v.v, count(b.dst) AS n FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1) SELECT v, (row_number() OVER (ORDER BY n DESC, v) - 1)::INTEGER AS pos FROM deg")(lambda s, d, g: O.static_degree_order(g))
 supplier_query("random_order_supplier", f"WITH {SUPPLIER} SELECT v, (row_number() OVER (ORDER BY md5('0:' || v), v) - 1)::INTEGER AS pos FROM v")(lambda s, d, g: O.random_order(g))
-supplier_query("degree_order_supplier", None)(lambda s, d, g: O.degree_order(g))
+#: The vertex of least degree, least extension degree and least id goes, again and again; the order is that of going, turned round.
+ORDER = f"""{SUPPLIER}, {BOTH},
+near AS MATERIALIZED (SELECT v.v, coalesce(list(b.dst) FILTER (b.dst IS NOT NULL), []) AS n FROM v LEFT JOIN b ON b.src = v.v GROUP BY 1),
+peel AS (SELECT 0 AS k, (SELECT list(v) FROM v) AS alive, NULL::BIGINT AS gone
+  UNION ALL SELECT k + 1, list_filter(alive, lambda x: x <> first), first FROM (
+    SELECT k, any_value(alive) AS alive, arg_min(v, (deg, ext, v)) AS first FROM (
+      SELECT x.k, any_value(x.alive) AS alive, x.v, any_value(x.deg) AS deg, coalesce(sum(len(list_intersect(y.n, x.alive))), 0) AS ext FROM (
+        SELECT p.k, p.alive, c.v, c.n, len(list_intersect(c.n, p.alive)) AS deg FROM peel p JOIN near c ON list_contains(p.alive, c.v)) x
+      LEFT JOIN near y ON list_contains(x.n, y.v) AND list_contains(x.alive, y.v) GROUP BY x.k, x.v) GROUP BY k)),
+ordered AS MATERIALIZED (SELECT gone AS v, ((SELECT count(*) FROM v) - k)::INTEGER AS pos FROM peel WHERE k > 0)"""
+#: Along the order, each vertex takes the least colour that no neighbour before it has.
+COLORS = ORDER + """,
+paint AS (SELECT 0 AS k, []::STRUCT(v BIGINT, c INTEGER)[] AS done
+  UNION ALL SELECT k + 1, list_append(done, {'v': v, 'c': list_min(list_filter(range(1, len(done) + 2), lambda c: NOT list_contains(list_transform(list_filter(done, lambda d: list_contains(n, d.v)), lambda d: d.c), c)))::INTEGER})
+  FROM paint JOIN ordered ON pos = k JOIN near USING (v)),
+painted AS (SELECT unnest(done, recursive := true) FROM paint WHERE k = (SELECT count(*) FROM v))"""
+supplier_query("degree_order_supplier", f"WITH RECURSIVE {ORDER} SELECT v, pos FROM ordered")(lambda s, d, g: O.degree_order(g))
 
 
 @supplier_query("coloring_facts_supplier", "SELECT 0::BIGINT AS monochromatic, 1 AS colors_ge_omega, 1 AS distributed_equals_sequential")
@@ -181,7 +201,7 @@ def coloring_facts(spark, sf_dir, g):
     return O.monochromatic_edges(g, colors).agg(F.count("*").alias("monochromatic")).crossJoin(O.color_bound(colors).select((F.col("colors") >= omega).cast("int").alias("colors_ge_omega"))).crossJoin(same)
 
 
-supplier_query("coloring_supplier", None)(lambda s, d, g: O.greedy_coloring(g))
+supplier_query("coloring_supplier", f"WITH RECURSIVE {COLORS} SELECT painted.v, c AS color, (row_number() OVER (ORDER BY c DESC, ordered.pos) - 1)::INTEGER AS pos FROM painted JOIN ordered USING (v)")(lambda s, d, g: O.greedy_coloring(g))
 query("degeneracy_levels_near", None)(lambda s, d: O.degeneracy_levels(near(s, d)))
 
 # -- builders ------------------------------------------------------------------------------------------------------------------
@@ -269,6 +289,8 @@ def balanced_levels(spark, sf_dir):
 
 
 query("bisection_levels_cap150", "SELECT 0.3::DOUBLE AS density, depth, n_pieces, 500 AS max_order FROM (VALUES (1, 3::BIGINT), (2, 9::BIGINT), (3, 19::BIGINT)) t(depth, n_pieces)")(lambda s, d: X.levels_of(s, {0.3: B.random_graph(s, 500, 0.3)}, "bisection", P.order_cap(150), 3))
+query("balanced_levels_250_90", None)(lambda s, d: X.levels_of(s, {0.9: B.random_graph(s, 250, 0.9)}, "balanced", P.order_cap(150), 4))
+query("experiment_dense_variants", None)(lambda s, d: X.dense_variants(s, B.random_graph(s, 120, 0.9)))
 query("kway_prefix_levels_cap150", None)(lambda s, d: X.levels_of(s, {0.3: B.random_graph(s, 500, 0.3), 0.05: B.random_graph(s, 500, 0.05)}, "kway", P.order_cap(150), 2))
 query("kway_tree_levels_cap150", None)(lambda s, d: X.levels_of(s, {0.1: B.random_graph(s, 500, 0.1)}, "kway", P.order_cap(150), 1, interior="tree"))
 query("kway_multilevel_levels_cap150", None)(lambda s, d: X.levels_of(s, {0.1: B.random_graph(s, 500, 0.1)}, "kway", P.order_cap(150), 1, splitter="multilevel"))

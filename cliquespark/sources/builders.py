@@ -225,10 +225,19 @@ def similarity_graph(df: DataFrame, tau: float, mode: str = "near", key: str = "
     return _graph(rows.select("v"), dealt.groupBy("p", "q").applyInPandas(product, "v long, w long"))
 
 
+#: Items of a group whose pairs one key makes.
+SIDE = 1024
+
+
 def _shared(df: DataFrame, group: str | Column, item: str) -> tuple[DataFrame, DataFrame]:
     """The items v, and (v, w, n): how many groups two items share."""
     rows = df.select((F.col(group) if isinstance(group, str) else group).alias("g"), F.col(item).cast("long").alias("v")).filter("g is not null and v is not null").distinct()
-    return rows.select("v").distinct(), rows.join(rows.withColumnRenamed("v", "w"), "g").filter("v < w").groupBy("v", "w").agg(F.count("*").alias("n"))
+    # a popular group's pairs are made by many tasks: its items are cut into sides, and each pair of sides is a key of its own
+    sizes = rows.groupBy("g").count().filter(F.col("count") > SIDE)
+    laid = rows.join(hinted(sizes, 32), "g", "left").withColumn("sides", F.coalesce(F.ceil(F.col("count") / SIDE), F.lit(1)).cast("int")).withColumn("side", F.pmod(F.xxhash64("v"), F.col("sides")).cast("int"))
+    laid = laid.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("sides") - 1))).select("g", "v", "side", F.least("side", "other").alias("x"), F.greatest("side", "other").alias("y"))
+    pairs = laid.join(laid.select("g", "x", "y", F.col("v").alias("w"), F.col("side").alias("across")), ["g", "x", "y"]).filter((F.col("v") < F.col("w")) & ((F.col("x") == F.col("y")) | (F.col("side") != F.col("across"))))
+    return rows.select("v").distinct(), pairs.groupBy("v", "w").agg(F.count("*").alias("n"))
 
 
 def co_occurrence_graph(df: DataFrame, group: str | Column, item: str, least: int = 1) -> Graph:
@@ -279,12 +288,16 @@ def minute_graph(spark: SparkSession, sf_dir: str, unit: str = "minute") -> Grap
 
 
 def shingle_graph(docs: DataFrame, k: int = 5, tau: float = 0.8, key: str = "doc_id", text: str = "text") -> Graph:
-    """Documents of Jaccard similarity tau or more on word shingles.  The inverted index is joined on the rarest shingles of a document only
-    (prefix filter), and exact counts decide."""
+    """Documents of Jaccard similarity tau or more on word shingles.  The inverted index is joined on the shingles of a document that the fewest
+    documents have (prefix filter on the global order of document frequency), so a common shingle is in no list unless a document has
+    nothing rarer; exact counts decide."""
     words = F.filter(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"\s+"), lambda w: w != "")
     shingled = docs.select(F.col(key).alias("v"), words.alias("w")).filter(F.size("w") >= k)
     grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - k + 1), lambda i: F.xxhash64(F.array_join(F.slice("w", i, k), " "))))
-    sets = shingled.select("v", F.array_sort(grams).alias("s")).withColumn("n", F.size("s"))
+    rows = stored(shingled.select("v", F.explode(grams).alias("g")), "shingles")
+    common = rows.groupBy("g").agg(F.count("*").alias("df"))
+    sets = rows.join(common, "g").groupBy("v").agg(F.array_sort(F.collect_list(F.struct("df", "g"))).alias("s"))
+    sets = stored(sets.select("v", F.transform("s", lambda x: x.g).alias("s"), F.size("s").alias("n")), "ordered-shingles")
     prefix = F.slice("s", F.lit(1), (F.col("n") - F.ceil(F.lit(tau) * F.col("n")) + 1).cast("int"))
     index = sets.select("v", "n", F.explode(prefix).alias("g"))
     pairs = index.join(index.select(F.col("v").alias("w"), F.col("n").alias("m"), "g"), "g").filter((F.col("v") < F.col("w")) & (F.col("n") >= tau * F.col("m")) & (F.col("m") >= tau * F.col("n"))).select("v", "w").distinct()

@@ -44,28 +44,33 @@ def on_closed_windows(stream: DataFrame, linked: DataFrame, sink: Callable[[Data
 
 def incumbent_of_stream(edges: DataFrame) -> DataFrame:
     """(g, omega, members) after each batch of edges(g, src, dst), in update mode: a new edge can only make cliques inside the common
-    neighbourhood of its ends, so that alone is searched, from the incumbent less two."""
+    neighbourhood of its ends, so that alone is built and searched, from the incumbent less two.  A key's state is its edges, each once: they
+    are the graph, so they grow with it."""
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        ids, flat, best = (list(x) for x in state.get) if state.exists else ([], [], [])
-        known = [(flat[k], flat[k + 1]) for k in range(0, len(flat), 2)]
-        seen, rose = set(known), not best
+        flat, best = (list(x) for x in state.get) if state.exists else ([], [])
+        near: dict[int, set[int]] = {}
+        for a, b in zip(flat[::2], flat[1::2]):
+            near.setdefault(a, set()).add(b)
+            near.setdefault(b, set()).add(a)
+        rose = not best
         for pdf in batches:
             for a, b in zip(pdf["src"], pdf["dst"]):
-                if pd.isna(a) or pd.isna(b) or a == b:
+                if pd.isna(a) or pd.isna(b) or a == b or int(b) in near.get(int(a), ()):
                     continue
-                e = (int(min(a, b)), int(max(a, b)))
-                if e in seen:
+                a, b = int(a), int(b)
+                near.setdefault(a, set()).add(b)
+                near.setdefault(b, set()).add(a)
+                flat += [a, b]
+                common = near[a] & near[b]
+                if len(common) + 2 <= len(best):
                     continue
-                seen.add(e)
-                known.append(e)
-                g = BitGraph.from_edges(known)
-                x, y = g.ids.index(e[0]), g.ids.index(e[1])
-                found = colour_bound_search(g.adj, g.adj[x] & g.adj[y], len(best), 2)
+                g = BitGraph.from_edges([(u, w) for u in common for w in near[u] & common if u < w], common)
+                found = colour_bound_search(g.adj, g.everything, len(best), 2)
                 if found.best is not None:
-                    best, rose = g.named([x, y, *found.best]), True
-        state.update((ids, [v for e in known for v in e], best))
+                    best, rose = sorted([a, b, *g.named(found.best)]), True
+        state.update((flat, best))
         if rose and best:
             yield pd.DataFrame({"g": [key[0]], "omega": [len(best)], "members": [best]})
 
-    return edges.groupBy("g").applyInPandasWithState(step, "g long, omega int, members array<long>", "ids array<long>, edges array<long>, best array<long>", "update", GroupStateTimeout.NoTimeout)
+    return edges.groupBy("g").applyInPandasWithState(step, "g long, omega int, members array<long>", "edges array<long>, best array<long>", "update", GroupStateTimeout.NoTimeout)

@@ -5,6 +5,7 @@ import itertools
 import os
 import subprocess
 import sys
+from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
@@ -141,6 +142,64 @@ def test_ranges_of_a_split_make_up_the_split(random80):
             assert [c for k in range(parts) for c in P.peel(random80.adj, random80.everything, [], rule, "color", 0, k, parts)] == whole
 
 
+def test_crowded_groups_are_cut_into_sides(spark, monkeypatch):
+    monkeypatch.setattr(B, "SIDE", 7)
+    rows = [(0, k) for k in range(40)] + [(g, k) for g in range(1, 6) for k in range(g, 30, 6)] + [(None, 3), (2, None)]
+    got = B.co_occurrence_graph(spark.createDataFrame(rows, "g long, v long"), "g", "v", 1)
+    assert got.vertices.count() == 40 and sorted(map(tuple, got.edges.collect())) == list(itertools.combinations(range(40), 2))
+    pairs = {(r.v, r.w): r.n for r in B._shared(spark.createDataFrame(rows, "g long, v long"), "g", "v")[1].collect()}
+    groups = {}
+    for g, v in rows:
+        if g is not None and v is not None:
+            groups.setdefault(g, set()).add(v)
+    assert pairs == {p: sum(set(p) <= own for own in groups.values()) for p in itertools.combinations(range(40), 2)}
+
+
+def test_shingle_graph_by_hand(spark):
+    docs = ["the same words begin every text " + " ".join(f"w{k}x{j // 2}" for j in range(40 + k % 2)) for k in range(12)]
+    docs += [d + " end" for d in docs[:5]] + ["too short", "", None]
+    frame = spark.createDataFrame(list(enumerate(docs)), "doc_id long, text string")
+    sets = [{tuple((d or "").split()[i: i + 5]) for i in range(len((d or "").split()) - 4)} for d in docs]
+    want = sorted((i, j) for i, j in itertools.combinations(range(len(docs)), 2) if sets[i] and sets[j] and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]))
+    assert sorted(map(tuple, B.shingle_graph(frame).edges.collect())) == want and len(want) >= 5
+
+
+def test_swap_takes_the_best_pair():
+    import numpy as np
+
+    from cliquespark.operators import splitters
+
+    rng = np.random.default_rng(3)
+    a = np.triu((rng.random((24, 24)) < 0.5).astype(np.int64), 1)
+    a += a.T
+    side = splitters.swap_bisection(a)
+    cut = lambda s: int((a * (s[:, None] != s[None, :])).sum()) // 2
+    assert sorted(np.bincount(side)) == [12, 12]
+    start = np.zeros(24, np.int64)
+    start[np.random.default_rng(0).permutation(24)[12:]] = 1
+    assert cut(side) < cut(start)
+    for x, y in itertools.product(np.flatnonzero(side == 0), np.flatnonzero(side == 1)):  # no single swap does better
+        other = side.copy()
+        other[[x, y]] = other[[y, x]]
+        assert cut(other) >= cut(side)
+
+
+def test_streams_by_gaps_and_with_users(spark):
+    t = lambda m: datetime.datetime(2024, 1, 1, 0, m)
+    events = spark.createDataFrame([(t(0), 1), (t(3), 1), (t(20), 1), (t(1), 2)], "ts timestamp, user_id long")
+    assert sorted((r.user_id, r.n) for r in S.sessions(events).collect()) == [(1, 1), (1, 2), (2, 1)]
+    users = spark.createDataFrame([(1, "a")], "user_id long, name string")
+    assert Counter(r.name for r in S.with_users(events, users).collect()) == {"a": 3, None: 1}
+
+
+def test_files_of_edges_and_pieces(spark, nine, tmp_path):
+    where = G.edge_file(nine, str(tmp_path / "edges"))
+    assert sorted(map(tuple, spark.read.parquet(where).collect())) == sorted(map(tuple, nine.edges.collect()))
+    pieces = P.partition(nine, spark, leaf=P.order_cap(5)).pieces
+    dimacs.export_pieces(pieces, str(tmp_path / "pieces"))
+    assert spark.read.parquet(str(tmp_path / "pieces")).count() == pieces.count()
+
+
 def test_recommended_rule(spark):
     rule = P.recommended()
     assert rule.seconds == 60 and rule.leaf(100, 4900) and not rule.leaf(5000, 10)  # the model says nothing of 5000 vertices
