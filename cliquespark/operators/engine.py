@@ -59,7 +59,7 @@ def max_clique(
     packed adjacency no executor can hold goes to max_clique_at_scale.
 
     strategy: 'balanced', 'one_depth', 'bisection', 'kway', 'clusters', 'master_worker', 'local'.
-    store: 'waves' (default), 'socket', 'file' or 'none'.
+    store: 'waves' (default), 'socket', 'file', 'barrier' (a gang of tasks, all of which have to run at once) or 'none'.
     """
     began = time.perf_counter()
     if isinstance(graph, Graph) and graph.local_size() is None:
@@ -78,6 +78,9 @@ def max_clique(
     else:
         parts = partition(g, spark, strategy, leaf, order, max_depth, seed, **options)
         pieces = parts.pieces
+    if store == "barrier":
+        found = barrier_max(spark, g, pieces, max(1, min(GANG, spark.sparkContext.defaultParallelism)), start)
+        return CliqueResult(len(found), found, True, pieces.count(), wall_sec=time.perf_counter() - began, partition=parts)
     if store == "waves" and strategy != "master_worker":
         found, members = solve.waves(spark, g, pieces, start, solver=solver, **options_)
         results = found[0]
@@ -172,9 +175,14 @@ def max_clique_at_scale(graph: Graph, leaf: LeafRule | None = None, solver: str
     return CliqueResult(len(best), sorted(best), bool(proved is None or proved), n, int(nodes or 0), int(prunes or 0), time.perf_counter() - began, float(seconds or 0), (most or 0) * n / nodes if nodes else 1.0, results)
 
 
-def barrier_max(spark: SparkSession, g: BitGraph, pieces: DataFrame, gang: int = 2) -> list[int]:
+#: Tasks of a barrier gang.
+GANG = 2
+
+
+def barrier_max(spark: SparkSession, g: BitGraph, pieces: DataFrame, gang: int = GANG, start: list[int] = ()) -> list[int]:
     """A gang of tasks that exchange their best after every piece; for clusters that can start the whole gang at once."""
     shared = spark.sparkContext.broadcast((g.ids, g.adj))
+    start = list(start)
 
     def work(batches):
         import json
@@ -187,7 +195,7 @@ def barrier_max(spark: SparkSession, g: BitGraph, pieces: DataFrame, gang: int =
         ids, adj = shared.value
         gang_ = BarrierTaskContext.get()
         queue = [(list(map(int, p)), unpack(c), int(b)) for t in batches for p, c, b in zip(t["path"], t["cand"], t["bound"])]
-        best: list[int] = []
+        best = start
         rounds = max(int(x) for x in gang_.allGather(str(len(queue))))
         for k in range(rounds):
             if k < len(queue) and queue[k][2] > len(best):
@@ -199,7 +207,7 @@ def barrier_max(spark: SparkSession, g: BitGraph, pieces: DataFrame, gang: int =
         yield pd.DataFrame({"members": [best]})
 
     found = pieces.select("path", "cand", "bound").repartition(gang).mapInPandas(work, "members array<long>", barrier=True)
-    return [int(v) for v in found.agg(F.max_by("members", F.size("members"))).head()[0] or []]
+    return sorted(int(v) for v in found.agg(F.max_by("members", F.size("members"))).head()[0] or [])
 
 
 def complement_components(graph: BitGraph) -> list[int]:

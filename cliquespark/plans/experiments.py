@@ -21,7 +21,7 @@ STRATEGIES = {
     "kway_tree": {"strategy": "kway", "k": 4, "interior": "tree", "max_depth": 2}, "kway_multilevel": {"strategy": "kway", "k": 4, "splitter": "multilevel", "max_depth": 2}, "clusters": {"max_depth": 2}, "master_worker": {"store": "file"}, "local": {},
 }
 ORDERS = ("color", "color_reverse_ties", "degree", "min_degree", "static", "random", "id")
-STORES = ("waves", "socket", "file", "none")
+STORES = ("waves", "socket", "file", "barrier", "none")
 SOLVER_NAMES = ("cbs", "brute", "recolor_swap", "suffix_table")
 REPORT = "omega int, proved boolean, pieces long, nodes long, prunes long, wall_sec double, solve_sec double, balance double"
 

@@ -248,6 +248,7 @@ GAPS = "g1 AS (SELECT a.range AS src, b.range AS dst FROM range(25) a, range(25)
 query("correspondence_edges_and_gaps", f"""WITH {TRADES}, {TURNED}, {GAPS} SELECT DISTINCT src, dst FROM (SELECT pp.src * 100 + qq.src AS src, pp.dst * 100 + qq.dst AS dst FROM pp, qq
 UNION ALL SELECT g1.src * 100 + g2.src, g1.dst * 100 + g2.dst FROM g1, g2) WHERE src < dst""")(lambda s, d: _edges(B.correspondence_graph(*_trades(s, d), 100, "edges_and_gaps")))
 query("random_graph_edges", edges_sql(random_sql(200, 0.5)))(lambda s, d: _edges(B.random_graph(s, 200, 0.5)))
+query("far_edges", edges_sql(near_sql(0).replace(">= 0", "< 0")))(lambda s, d: _edges(B.similarity_graph(B.read_table(s, d, "embeddings", "vec_id", "embedding"), 0.0, "far")))
 query("near_edges", edges_sql(near_sql()))(lambda s, d: _edges(near(s, d)))
 supplier_query("co_order_edges_c25", edges_sql(SUPPLIER))(lambda s, d, g: _edges(g))
 query("co_minute_edges", edges_sql(MINUTE))(lambda s, d: _edges(B.minute_graph(s, d)))

@@ -81,7 +81,7 @@ def test_printed_counts(spark, strategy, rows):
 
 def test_every_way_agrees(spark, random80):
     want = len(K.solve_local(random80))
-    for options in [{"store": s} for s in X.STORES] + [{"order": o} for o in X.ORDERS] + [o | {"strategy": o.get("strategy", k)} for k, o in X.STRATEGIES.items()] + [{"solver": "recolor_swap"}, {"schedule": "random", "store": "file"}]:
+    for options in [{"store": s} for s in X.STORES] + [{"order": o} for o in X.ORDERS] + [o | {"strategy": o.get("strategy", k)} for k, o in X.STRATEGIES.items()] + [{"solver": "recolor_swap"}, {"schedule": "random", "store": "file"}, {"schedule": "est_desc", "store": "file"}, {"schedule": "path", "store": "file"}]:
         r = engine.max_clique(random80, spark, **{"leaf": P.order_cap(30), **options})
         assert r.omega == want and r.proved, options
         assert all(random80.adj[a] >> b & 1 for a, b in itertools.combinations(r.members, 2)), options
