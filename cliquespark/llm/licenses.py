@@ -204,7 +204,8 @@ def forms(words: str) -> list[str]:
 
 
 #: Words that say too little to look for where a rule has others.
-COMMON = {"license", "licence", "public", "general", "software", "version", "this", "that", "with", "under", "terms", "free", "copy", "without", "permission", "copyright", "above", "notice"}
+COMMON = {"license", "licence", "public", "general", "software", "version", "this", "that", "with", "under", "terms", "free", "copy", "without", "permission", "copyright", "above", "notice",
+          "by", "nc", "nd", "sa", "what", "want", "you", "same", "shall"}
 
 
 def keywords_of(words: str) -> tuple[bytes, ...]:
@@ -273,13 +274,12 @@ def found_keywords(low: bytes) -> set[bytes]:
     return {w for k in set(_KEYWORDS.findall(low)) for w in _BEGINS[k]}
 
 
-def candidates(low: bytes) -> list[int]:
-    """Rules with a keyword in the text, in order of priority."""
-    return sorted({k for word in found_keywords(low) for k in _BY_KEYWORD.get(word, ())})
+def candidates(found: set[bytes]) -> list[int]:
+    """Rules with a keyword among those found, in order of priority."""
+    return sorted({k for word in found for k in _BY_KEYWORD.get(word, ())})
 
 
-def base_candidates(low: bytes) -> list[tuple[str, re.Pattern, bytes]]:
-    found = found_keywords(low)
+def base_candidates(found: set[bytes]) -> list[tuple[str, re.Pattern, bytes]]:
     return [b for b in _BASE if b[2] in found]
 
 
@@ -288,10 +288,10 @@ _WORDS[[*range(0x30, 0x3A), *range(0x61, 0x7B), *range(0x80, 0x100)]] = True
 _CLASS = bytes(_WORDS.astype(np.uint8))
 
 
-def detections(low: bytes) -> list[tuple[int, int, int]]:
+def detections(low: bytes, found: set[bytes]) -> list[tuple[int, int, int]]:
     """(rule, start, end) of what stands after suppression, in order of priority."""
     kept: list[tuple[int, int, int]] = []
-    for k in candidates(low):
+    for k in candidates(found):
         new = [m.span() for m in RULES[k].pattern.finditer(low)]
         if not new:
             continue
@@ -324,11 +324,12 @@ def scan(text: bytes) -> Scan:
     low = text.translate(LOWER)
     kind = np.frombuffer(low.translate(_CLASS), np.uint8)
     starts = int(kind[0]) + int(np.count_nonzero(kind[1:] > kind[:-1])) if len(kind) else 0
-    base = [(m.start(), label) for label, pattern, _ in base_candidates(low) for m in pattern.finditer(low)]
+    found = found_keywords(low)
+    base = [(m.start(), label) for label, pattern, _ in base_candidates(found) for m in pattern.finditer(low)]
     if base:
         begins = np.flatnonzero(np.diff(kind, prepend=np.uint8(0)) == 1)
         base = [(int(np.searchsorted(begins, at)), label) for at, label in base]
-    return Scan(starts, base, detections(low))
+    return Scan(starts, base, detections(low, found))
 
 
 _OUT = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_base", pa.int64()), ("first_word", pa.int64()), ("last_word", pa.int64()), ("base_labels", pa.string()), ("labels", pa.string()), ("score", pa.float64()), ("spans", pa.string())])

@@ -319,7 +319,7 @@ def test_license_forms_pass_their_prefilter():
 
     for k, rule in enumerate(licenses.RULES):
         for text in forms(re._parser.parse(rule.pattern.pattern.replace(licenses.NOT_ON.encode(), b""))):
-            assert rule.pattern.search(text) and k in licenses.candidates(text), (rule.label, text)
+            assert rule.pattern.search(text) and k in licenses.candidates(licenses.found_keywords(text)), (rule.label, text)
     labels = lambda t: licenses.scan(t.encode()).labels
     assert labels("the FreeBSD license") == ["bsd-2-clause"] and labels("the simplified BSD license") == ["bsd", "bsd-2-clause"]
     assert labels("No part of this book may be reproduced.") == ["proprietary"]
@@ -345,8 +345,8 @@ def test_license_texts():
 def test_license_prefilter_loses_nothing(docs, monkeypatch):
     texts = [(r.text or "").encode() for r in docs.collect()] + [f"{a} {b}".encode() for a in ("see the", "x") for b in ("GPLv3", "FreeBSD", "BSD 2-Clause License", "MIT licence", "CC BY-SA 4.0", "no part of this work may be reproduced")]
     fast = [licenses.scan(t) for t in texts]
-    monkeypatch.setattr(licenses, "candidates", lambda low: list(range(len(licenses.RULES))))
-    monkeypatch.setattr(licenses, "base_candidates", lambda low: licenses._BASE)
+    monkeypatch.setattr(licenses, "candidates", lambda found: list(range(len(licenses.RULES))))
+    monkeypatch.setattr(licenses, "base_candidates", lambda found: licenses._BASE)
     assert fast == [licenses.scan(t) for t in texts] and any(f.spans for f in fast)
 
 
