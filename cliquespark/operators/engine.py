@@ -180,7 +180,8 @@ GANG = 2
 
 
 def barrier_max(spark: SparkSession, g: BitGraph, pieces: DataFrame, gang: int = GANG, start: list[int] = ()) -> list[int]:
-    """A gang of tasks that exchange their best after every piece; for clusters that can start the whole gang at once."""
+    """A gang of tasks that exchange their best after 1, 2, 4, ... pieces (an exchange takes Spark about a second); for clusters that can start
+    the whole gang at once."""
     shared = spark.sparkContext.broadcast((g.ids, g.adj))
     start = list(start)
 
@@ -197,13 +198,15 @@ def barrier_max(spark: SparkSession, g: BitGraph, pieces: DataFrame, gang: int =
         queue = [(list(map(int, p)), unpack(c), int(b)) for t in batches for p, c, b in zip(t["path"], t["cand"], t["bound"])]
         best = start
         rounds = max(int(x) for x in gang_.allGather(str(len(queue))))
-        for k in range(rounds):
-            if k < len(queue) and queue[k][2] > len(best):
-                path, cand, _ = queue[k]
-                found = kernel.colour_bound_search(adj, cand, len(best), len(path))
-                if found.best is not None:
-                    best = [ids[v] for v in [*path, *found.best]]
+        done, share = 0, 1
+        while done < rounds:
+            for path, cand, bound in queue[done: done + share]:
+                if bound > len(best):
+                    found = kernel.colour_bound_search(adj, cand, len(best), len(path))
+                    if found.best is not None:
+                        best = [ids[v] for v in [*path, *found.best]]
             best = max((json.loads(x) for x in gang_.allGather(json.dumps(best))), key=len)
+            done, share = done + share, 2 * share
         yield pd.DataFrame({"members": [best]})
 
     found = pieces.select("path", "cand", "bound").repartition(gang).mapInPandas(work, "members array<long>", barrier=True)
