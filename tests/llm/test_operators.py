@@ -7,6 +7,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -159,6 +160,50 @@ def test_line_dedup_crowd_goes_on_by_further_segments(spark):
     assert want <= gone and all(any(distance(lines[k], lines[j]) <= 2 for j in range(k)) for k in list(gone - want)[:5])
 
 
+@pytest.mark.parametrize("edits", [1, 2, 3])
+def test_linked_lines_never_differ_in_more_parities(edits):
+    lines = [*variants(edits, 40), *variants(edits, 40, (1, 2, 3, 4, 5, 6, 9, 10, 12)), ""]
+    near = [(i, j) for i, j in itertools.combinations(range(len(lines)), 2) if linked_by_hand(lines[i], lines[j], edits, 0)]
+    signs = line_dedup.Lines(lines).parities(np.arange(len(lines)))
+    a, b = (signs[list(k)] for k in zip(*near))
+    assert not (signs & line_dedup.OWN).any() and line_dedup.alike(a, b, line_dedup.turned(edits)).all()
+    rng = random.Random(2)
+    head = "the same beginning of twenty letters"
+    other = line_dedup.Lines([head + "".join(rng.choice("abcdefghijklmnopqrstuvwxyz ") for _ in range(72)) for _ in range(400)]).parities(np.arange(400))
+    i, j = np.triu_indices(400, 1)
+    assert line_dedup.alike(other[i], other[j], line_dedup.turned(2)).mean() < 0.001
+
+
+def test_pairs_of_many_clusters_are_verified_at_once(monkeypatch):
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefgh ") for _ in range(200))
+    groups = []  # (cluster, x, y, [(side, text)])
+    for k in range(1000):
+        base = word()
+        groups.append((k, 0, 0, [(0, base), (0, base[:50] + "#" + base[51:]), (0, base[:20] + "some other words" + base[36:]), (0, base[:-1])]))
+    base = word()
+    groups.append((5000, 0, 0, [(0, base[:k] + "#" + base[k + 1:]) for k in range(200)]))  # all within two edits of each other
+    groups.append((5001, 0, 1, [(0, base), (0, base[:9] + base[10:]), (1, "#" + base), (1, base[:-3] + "###")]))
+    rows = [(c, x, y, side, i, text) for i, (c, x, y, side, text) in enumerate((c, x, y, *m) for c, x, y, members in groups for m in members)]
+    t = pa.table({n: pa.array(v) for n, v in zip(("cluster", "x", "y", "side", "id", "text"), zip(*rows))})
+    calls, banded = [], line_dedup.banded_within
+    monkeypatch.setattr(line_dedup, "banded_within", lambda a, *rest: calls.append(len(a)) or banded(a, *rest))
+    roots, nodes = line_dedup.linked_pairs(t, 2, 80)
+    want = set()
+    for k in range(1000):
+        want |= {(4 * k, 4 * k + 1), (4 * k, 4 * k + 3)}
+    want |= {(4000, 4000 + k) for k in range(1, 200)} | {(4200, 4202), (4200, 4201)}
+    assert set(zip(roots.tolist(), nodes.tolist())) == want
+    assert len(calls) < 20 and sum(calls) < 15_000  # 1002 groups; the large one alone has 19,900 pairs
+
+
+def test_judge_gets_many_whole_groups(spark):
+    members = spark.range(600).selectExpr("id div 2 as cluster", "id", "0 as x", "0 as y", "0 as side", "'text' as text")
+    seen = lambda t: (np.array([t.num_rows]), np.array([len(set(t.column("cluster").to_pylist()))]))
+    got = [(max(r.a, r.b), min(r.a, r.b)) for r in C.linked(members, seen).collect()]
+    assert got and all(n == 2 * k and k > 1 for n, k in got)
+
+
 # -- 2 ---------------------------------------------------------------------------------------------------------------------
 
 def test_sharding(spark, docs, edge, empty):
