@@ -107,8 +107,9 @@ def decisions(spark: SparkSession, graph: Graph, ks) -> DataFrame:
 
 
 def extenders_of_first_edge(graph: Graph) -> DataFrame:
-    first = graph.edges.orderBy("src", "dst").limit(1)
-    return G.extenders(graph, stored(first.select(F.explode(F.array("src", "dst")).alias("v")), "first"))
+    """Vertices adjacent to both ends of the first edge; none where there is no edge (every vertex extends the empty clique)."""
+    first = stored(graph.edges.orderBy("src", "dst").limit(1).select(F.explode(F.array("src", "dst")).alias("v")), "first")
+    return G.extenders(graph, first) if first.head(1) else graph.vertices.limit(0)
 
 
 def clique_per_group(spark: SparkSession, graph: Graph, groups: DataFrame) -> DataFrame:
