@@ -21,3 +21,20 @@ def test_no_edge_has_no_extenders(spark):
     assert X.extenders_of_first_edge(frame_graph(spark, [], 5)).count() == 0
     some = frame_graph(spark, [(0, 1), (0, 2), (1, 2), (1, 3)], 5)
     assert [r.v for r in X.extenders_of_first_edge(some).collect()] == [2]
+
+
+def test_order_by_lists_is_the_degree_order(monkeypatch):
+    for k in range(12):
+        g = md5_random(20 + 5 * k, (0.02, 0.1, 0.5, 0.9)[k % 4])
+        cand = K.mask_of(v for v in range(g.n) if v % 7)
+        plain = K.degree_order(g.adj, cand)
+        monkeypatch.setattr(K, "LISTED", 0)
+        monkeypatch.setattr(K, "SPARSE", 1 << 30)
+        assert K.degree_order(g.adj, cand) == plain
+        monkeypatch.undo()
+
+
+def test_order_of_thousands_of_vertices_without_edges(spark):
+    began = time.perf_counter()
+    assert [r.v for r in O.degree_order(frame_graph(spark, [], 6000)).orderBy("pos").collect()] == list(range(6000))[::-1]
+    assert time.perf_counter() - began < 60  # before, some minutes
