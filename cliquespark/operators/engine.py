@@ -49,6 +49,35 @@ def local_graph(graph: Graph | BitGraph) -> BitGraph:
     return graph if isinstance(graph, BitGraph) else graph.bit_graph()
 
 
+def beyond(g: BitGraph, size: int) -> BitGraph:
+    """The part of a graph in which every clique of more than size vertices lies: who has too few neighbours goes, again and again."""
+    cand = byvalue.dense_enough(g.adj, size)
+    if cand == g.everything:
+        return g
+    kept, adj = kernel.induced(g.adj, cand)
+    return BitGraph([g.ids[v] for v in kept], adj)
+
+
+def grown(spark: SparkSession, g: BitGraph, start: list[int]) -> list[int]:
+    """The best clique grown from any vertex, each in turn by most common neighbours, or start: where graphs that are going to be cut begin."""
+    shared = spark.sparkContext.broadcast(g.adj)
+
+    def work(batches):
+        import pandas as pd
+
+        adj, best = shared.value, []
+        for b in batches:
+            for v in b["id"]:
+                known = max(len(start), len(best))
+                if 1 + kernel.color_bound(adj, adj[int(v)]) > known:
+                    best = max(best, kernel.grown_clique(adj, adj[int(v)], int(v), known), key=len)
+        yield pd.DataFrame({"members": [best]})
+
+    found = spark.range(0, g.n, 1, 4 * spark.sparkContext.defaultParallelism).select(F.col("id")).mapInPandas(work, "members array<long>")
+    best = found.agg(F.max_by("members", F.struct(F.size("members"), F.col("members")))).head()[0] or []
+    return max(start, g.named(int(v) for v in best), key=len)
+
+
 def max_clique(
     graph: Graph | BitGraph, spark: SparkSession, strategy: str = "balanced", leaf: LeafRule | None = None, store: str = "waves", solver: str = "cbs", order: str = "color", schedule: str = "bound_desc",
     warm_start: bool = True, seed: int = 0, max_depth: int | None = None, solver_options: dict | None = None, fail_once: bool = False, **options,
@@ -68,6 +97,12 @@ def max_clique(
     if not g.n:
         return CliqueResult(0, [], True)
     start = g.named(kernel.greedy_clique(g.adj, g.everything)) if warm_start else []
+    g = beyond(g, len(start))
+    if warm_start and g.n > GROWN and strategy != "local":
+        start = grown(spark, g, start)
+        g = beyond(g, len(start))
+    if not g.n:
+        return CliqueResult(len(start), start, True, wall_sec=time.perf_counter() - began, results=spark.createDataFrame([], solve.RESULT))
     options_ = solver_options or {}
     if strategy == "local":
         found = kernel.SOLVERS[solver](g.adj, g.everything, len(start), **options_)
@@ -76,7 +111,7 @@ def max_clique(
     if strategy == "master_worker":
         parts, pieces = None, master_worker_pieces(g, spark)
     else:
-        parts = partition(g, spark, strategy, leaf, order, max_depth, seed, **options)
+        parts = partition(g, spark, strategy, leaf, order, max_depth, seed, floor=len(start), **options)
         pieces = parts.pieces
     if store == "barrier":
         found = barrier_max(spark, g, pieces, max(1, min(GANG, spark.sparkContext.defaultParallelism)), start)
@@ -103,6 +138,10 @@ def max_clique(
     return CliqueResult(len(members), members, bool(proved if proved is not None else True), n, int(nodes or 0), int(prunes or 0), time.perf_counter() - began, float(seconds or 0), balance, results, parts)
 
 
+#: Graphs of more vertices grow a clique from every vertex before they are cut.
+GROWN = 512
+
+
 def master_worker_pieces(g: BitGraph, spark: SparkSession) -> DataFrame:
     """The master/worker baseline: the graph goes to all workers, then one vertex after the other; a task per vertex, dealt out by Spark's own
     scheduler as executors come free.  A vertex's piece is its later neighbourhood by id."""
@@ -130,10 +169,12 @@ def has_clique(graph: Graph | BitGraph, k: int, spark: SparkSession | None = Non
         return True
     if spark is not None and isinstance(graph, Graph) and graph.local_size() is None:
         return max_clique_at_scale(graph, leaf).omega >= k
-    g = local_graph(graph)
+    g = beyond(local_graph(graph), k - 1)
+    if not g.n or len(kernel.greedy_clique(g.adj, g.everything)) >= k:
+        return bool(g.n)
     if spark is None:
-        return bool(g.n) and kernel.colour_bound_search(g.adj, g.everything, k - 1).best is not None
-    pieces = solve.prune_pieces(partition(g, spark, "balanced", leaf).pieces, k - 1)
+        return kernel.colour_bound_search(g.adj, g.everything, k - 1).best is not None
+    pieces = solve.prune_pieces(partition(g, spark, "balanced", leaf, floor=k - 1).pieces, k - 1)
     store = FileStore(fresh_path(spark, "incumbent"))
     found = solve.run(spark, g, solve.scheduled(pieces), store, enough=k, floor=k - 1)
     return bool(found.agg(F.max("size")).head()[0] or 0) and len(store.best()) >= k
@@ -142,12 +183,13 @@ def has_clique(graph: Graph | BitGraph, k: int, spark: SparkSession | None = Non
 def all_maximum_cliques(graph: Graph | BitGraph, spark: SparkSession, leaf: LeafRule | None = None, strategy: str = "balanced") -> DataFrame:
     """(members): every maximum clique once, sorted.  Two passes: the size, then all pieces from one less, kept fixed, with ties."""
     g = local_graph(graph)
-    first = max_clique(g, spark, strategy, leaf)
-    if not first.omega:
+    omega = max_clique(g, spark, strategy, leaf).omega
+    if not omega:
         return spark.createDataFrame([], "members array<long>")
-    pieces = solve.prune_pieces(first.partition.pieces, first.omega - 1)
-    found = solve.run(spark, g, solve.scheduled(pieces), FixedStore(first.omega - 1), keep_ties=True)
-    return found.filter(F.col("size") == first.omega).select(F.array_sort("members").alias("members")).distinct()
+    g = beyond(g, omega - 1)
+    pieces = solve.prune_pieces(partition(g, spark, strategy, leaf, floor=omega - 1).pieces, omega - 1)
+    found = solve.run(spark, g, solve.scheduled(pieces), FixedStore(omega - 1), keep_ties=True)
+    return found.filter(F.col("size") == omega).select(F.array_sort("members").alias("members")).distinct()
 
 
 def canonical_maximum_clique(graph: Graph | BitGraph, spark: SparkSession, leaf: LeafRule | None = None) -> list[int]:
@@ -156,6 +198,19 @@ def canonical_maximum_clique(graph: Graph | BitGraph, spark: SparkSession, leaf:
     return [int(v) for v in row[0] or []]
 
 
+def max_correspondence_clique(first: Graph, second: Graph, width: int, spark: SparkSession, leaf: LeafRule | None = None) -> CliqueResult:
+    """The maximum clique of sources.builders.correspondence_graph(first, second, width) with keep='edges', from its two factors.
+
+    Two vertices (x, m) and (y, n) are joined when x-y and m-n both are edges, so a clique's first parts are different vertices and a clique
+    of the first graph, its second parts one of the second: it has no more vertices than either's largest.  Largest cliques of both, paired
+    off in any way, make one of that many.
+    """
+    began = time.perf_counter()
+    found = [max_clique(g, spark, leaf=leaf) for g in (first, second)]
+    members = sorted(x * width + m for x, m in zip(found[0].members, found[1].members))
+    return CliqueResult(len(members), members, all(f.proved for f in found), *(sum(getattr(f, k) for f in found) for k in ("pieces", "nodes", "prunes")), wall_sec=time.perf_counter() - began, solve_sec=sum(f.solve_sec for f in found))
+
+
 def max_clique_at_scale(graph: Graph, leaf: LeafRule | None = None, solver: str = "cbs", order: str = "color") -> CliqueResult:
     """The recommended method for graphs that fit no executor: pieces by value, cut again by colours until the leaf rule holds, solved in two
     waves by their bounds."""
@@ -239,4 +294,4 @@ def max_clique_dense(graph: Graph | BitGraph) -> list[int]:
     return g.named(chosen)
 
 
-__all__ = ["CliqueResult", "all_maximum_cliques", "barrier_max", "canonical_maximum_clique", "has_clique", "max_clique", "max_clique_at_scale", "max_clique_dense", "pack"]
+__all__ = ["CliqueResult", "all_maximum_cliques", "barrier_max", "canonical_maximum_clique", "has_clique", "max_clique", "max_clique_at_scale", "max_clique_dense", "max_correspondence_clique", "pack"]

@@ -25,6 +25,8 @@ PIECE = "piece_id long, path array<long>, cand binary, is_rest boolean, depth in
 COLUMNS = [c.split()[0] for c in PIECE.split(", ")]
 #: Pieces that a task hands over at a time.
 CHUNK = 256
+#: Search nodes that a piece above the leaf rule may take before it is cut.
+SHORT = 200
 
 
 @dataclass(frozen=True)
@@ -83,7 +85,8 @@ class PartitionResult:
 
 
 def pack(cand: int, n: int) -> bytes:
-    return cand.to_bytes((n + 7) // 8 or 1, "little")
+    """The bytes up to the last candidate, of n bits at most."""
+    return cand.to_bytes((min(n, cand.bit_length()) + 7) // 8 or 1, "little")
 
 
 def unpack(raw) -> int:
@@ -169,12 +172,13 @@ def cut(adj: list[int], cand: int, path: list[int], strategy: str, options: dict
 
 
 def partition(
-    graph: Graph | BitGraph, spark: SparkSession, strategy: str = "balanced", leaf: LeafRule | None = None, order: str = "color", max_depth: int | None = None, seed: int = 0, bound: bool = True, **options,
+    graph: Graph | BitGraph, spark: SparkSession, strategy: str = "balanced", leaf: LeafRule | None = None, order: str = "color", max_depth: int | None = None, seed: int = 0, bound: bool = True, floor: int = 0, **options,
 ) -> PartitionResult:
     """Pieces of a graph that executors can hold.
 
     strategy: 'balanced' peels again whatever is above the leaf rule; 'one_depth' peels once; 'bisection', 'kway' and 'clusters' split vertex
-    sets and add inter-graphs.  order: 'color' (of each piece anew), 'degree', 'min_degree', 'static', 'random' or 'id'.
+    sets and add inter-graphs.  order: 'color' (of each piece anew), 'degree', 'min_degree', 'static', 'random' or 'id'.  floor: pieces whose
+    bound, or a search of SHORT nodes, says that they hold no clique of more vertices are dropped as they arise, and so never cut (0: all stay).
     """
     g = graph if isinstance(graph, BitGraph) else graph.bit_graph()
     rule = leaf or recommended()
@@ -185,8 +189,20 @@ def partition(
     shared = spark.sparkContext.broadcast(g.adj)
     peeling = strategy in ("balanced", "one_depth")
 
+    whole = rule.leaf(g.n, g.m) or floor > 0 and bound and kernel.color_bound(g.adj, g.everything) <= floor
     # the first peel list is the longest to find and is every task's: found once
-    first = spark.sparkContext.broadcast(kernel.peel_order(g.adj, g.everything, order, seed) if peeling and not rule.leaf(g.n, g.m) else [])
+    first = spark.sparkContext.broadcast(kernel.peel_order(g.adj, g.everything, order, seed) if peeling and not whole else [])
+
+    def look(path: list[int], cand: int) -> bool | None:
+        """True: worth cutting or solving; None: nothing above the floor in it; False: not worth cutting, a short search sees through it."""
+        if not bound or floor < 1:
+            return True
+        if len(path) + cand.bit_count() <= floor or len(path) + kernel.color_bound(shared.value, cand) <= floor:
+            return None
+        if rule.leaf(*kernel.size_of(shared.value, cand)):
+            return True
+        found = kernel.colour_bound_search(shared.value, cand, floor, len(path), budget=SHORT)
+        return True if not found.proved else None if found.best is None else False
 
     def work(batches):
         adj = shared.value
@@ -196,7 +212,11 @@ def partition(
                 children = peel(adj, cand, path, rule, order, seed, int(part), int(parts), None if depth else first.value) if peeling else cut(adj, cand, path, strategy, {**options, "seed": seed})
                 rows = []
                 for p, c, rest in children:
-                    rows.append(piece_row(adj, p, c, rest, depth + 1, rule, bound, not peeling and rest))
+                    worth = look(p, c)
+                    if worth is None:
+                        continue
+                    closed = rest or worth is False
+                    rows.append(piece_row(adj, p, c, closed, depth + 1, rule, bound, not peeling and closed))
                     if len(rows) == CHUNK:
                         yield pd.DataFrame(rows, columns=COLUMNS)
                         rows = []
@@ -208,7 +228,7 @@ def partition(
     root = piece_row(g.adj, [], g.everything, False, 0, rule, bound)
     front = open_(spark.createDataFrame([root], PIECE))
     if peeling:
-        front = front.withColumn("open", F.lit(not rule.leaf(g.n, g.m)))
+        front = front.withColumn("open", F.lit(not whole))
     front = stored(front, "pieces")
     leaves = front.filter("not open").drop("open")
     tasks = 2 * spark.sparkContext.defaultParallelism

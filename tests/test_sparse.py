@@ -38,3 +38,12 @@ def test_order_of_thousands_of_vertices_without_edges(spark):
     began = time.perf_counter()
     assert [r.v for r in O.degree_order(frame_graph(spark, [], 6000)).orderBy("pos").collect()] == list(range(6000))[::-1]
     assert time.perf_counter() - began < 60  # before, some minutes
+def test_vertices_of_few_neighbours_are_not_searched(spark, monkeypatch):
+    for k in range(6):
+        g = md5_random(24, (0.1, 0.3, 0.6)[k % 3], k)
+        cliques = K.all_maximum(g)
+        assert K.all_maximum(engine.beyond(g, len(cliques[0]) - 1)) == cliques
+    monkeypatch.setattr(engine, "partition", lambda *a, **k: pytest.fail("nothing is left to cut"))
+    alone = frame_graph(spark, [], 3000)
+    found = engine.max_clique(alone, spark, leaf=P.order_cap(30))
+    assert (found.omega, found.pieces, found.results.count()) == (1, 0, 0) and found.proved
