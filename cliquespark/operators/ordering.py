@@ -72,7 +72,7 @@ def greedy_coloring(graph: Graph, tie: str = "pos") -> DataFrame:
     g = graph.bit_graph()
     order = kernel.degree_order(g.adj, g.everything)
     color = kernel.greedy_colors(g.adj, order)
-    listed = kernel.color_order(g.adj, g.everything, tie == "reverse_pos")
+    listed = kernel.by_color(order, color, tie == "reverse_pos")
     return _frame(graph, [(g.ids[v], color[v], k) for k, v in enumerate(listed)], "v long, color int, pos int")
 
 

@@ -47,3 +47,11 @@ def test_vertices_of_few_neighbours_are_not_searched(spark, monkeypatch):
     alone = frame_graph(spark, [], 3000)
     found = engine.max_clique(alone, spark, leaf=P.order_cap(30))
     assert (found.omega, found.pieces, found.results.count()) == (1, 0, 0) and found.proved
+
+
+def test_greedy_colours_by_one_order(spark, monkeypatch):
+    orders = []
+    monkeypatch.setattr(K, "degree_order", lambda adj, cand, f=K.degree_order: orders.append(1) or f(adj, cand))
+    g = frame_graph(spark, [(0, 1), (0, 2), (1, 2), (1, 3)], 6)
+    got = [(r.v, r.color) for r in O.greedy_coloring(g).orderBy("pos").collect()]
+    assert [c for _, c in got] == sorted((c for _, c in got), reverse=True) and len(got) == 6 and len(orders) == 1
