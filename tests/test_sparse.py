@@ -55,3 +55,13 @@ def test_greedy_colours_by_one_order(spark, monkeypatch):
     g = frame_graph(spark, [(0, 1), (0, 2), (1, 2), (1, 3)], 6)
     got = [(r.v, r.color) for r in O.greedy_coloring(g).orderBy("pos").collect()]
     assert [c for _, c in got] == sorted((c for _, c in got), reverse=True) and len(got) == 6 and len(orders) == 1
+def test_correspondence_clique_comes_from_the_factors(spark, monkeypatch):
+    rng = random.Random(5)
+    graphs = [[p for p in itertools.combinations(range(n), 2) if rng.random() < d] for n, d in ((7, 0.7), (6, 0.9), (5, 0.0))]
+    for a, b in itertools.combinations_with_replacement(range(3), 2):
+        first, second = (frame_graph(spark, graphs[k], 7 - k) for k in (a, b))
+        product = B.correspondence_graph(first, second, 10).bit_graph()
+        found = engine.max_correspondence_clique(first, second, 10, spark)
+        assert found.omega == len(found.members) == len(K.solve_local(product)) and found.proved
+        at = {v: k for k, v in enumerate(product.ids)}
+        assert all(product.adj[at[x]] >> at[y] & 1 for x, y in itertools.combinations(found.members, 2))
