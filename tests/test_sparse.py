@@ -65,3 +65,7 @@ def test_correspondence_clique_comes_from_the_factors(spark, monkeypatch):
         assert found.omega == len(found.members) == len(K.solve_local(product)) and found.proved
         at = {v: k for k, v in enumerate(product.ids)}
         assert all(product.adj[at[x]] >> at[y] & 1 for x, y in itertools.combinations(found.members, 2))
+def test_decisions_without_a_search(spark, monkeypatch):
+    monkeypatch.setattr(engine, "partition", lambda *a, **k: pytest.fail("neither question needs pieces"))
+    g = frame_graph(spark, [(0, 1), (0, 2), (1, 2)], 3000).bit_graph()
+    assert [engine.has_clique(g, k, spark, P.order_cap(30)) for k in (0, 1, 3, 4)] == [True, True, True, False]
