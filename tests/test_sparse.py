@@ -69,3 +69,11 @@ def test_decisions_without_a_search(spark, monkeypatch):
     monkeypatch.setattr(engine, "partition", lambda *a, **k: pytest.fail("neither question needs pieces"))
     g = frame_graph(spark, [(0, 1), (0, 2), (1, 2)], 3000).bit_graph()
     assert [engine.has_clique(g, k, spark, P.order_cap(30)) for k in (0, 1, 3, 4)] == [True, True, True, False]
+def test_all_cliques_of_a_graph_without_edges(spark):
+    n = 2000
+    began = time.perf_counter()
+    g = frame_graph(spark, [], n).bit_graph()
+    parts = P.partition(g, spark, "balanced", P.order_cap(30), floor=0).pieces
+    assert parts.selectExpr("max(length(cand))").head()[0] <= 4  # bytes up to the last candidate only
+    assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(30)).collect()) == [[v] for v in range(n)]
+    assert time.perf_counter() - began < 60
