@@ -77,3 +77,7 @@ def test_all_cliques_of_a_graph_without_edges(spark):
     assert parts.selectExpr("max(length(cand))").head()[0] <= 4  # bytes up to the last candidate only
     assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(30)).collect()) == [[v] for v in range(n)]
     assert time.perf_counter() - began < 60
+def test_canonical_clique_of_many(spark):
+    g = frame_graph(spark, [(3 * k, 3 * k + 1) for k in range(400)], 1200)
+    assert engine.canonical_maximum_clique(g, spark, P.order_cap(30)) == [0, 1]
+    assert engine.canonical_maximum_clique(frame_graph(spark, [], 2000), spark, P.order_cap(30)) == [0]
