@@ -81,3 +81,7 @@ def test_canonical_clique_of_many(spark):
     g = frame_graph(spark, [(3 * k, 3 * k + 1) for k in range(400)], 1200)
     assert engine.canonical_maximum_clique(g, spark, P.order_cap(30)) == [0, 1]
     assert engine.canonical_maximum_clique(frame_graph(spark, [], 2000), spark, P.order_cap(30)) == [0]
+def test_orders_agree_on_thousands_of_vertices(spark):
+    edges = [(a, b) for k in range(0, 1800, 6) for a, b in itertools.combinations(range(k, k + 3 + k % 4), 2)]
+    got = {r.ordering: r.omega for r in X.orders(spark, frame_graph(spark, edges, 2000)).collect()}
+    assert got == dict.fromkeys(X.ORDERS, 5)
