@@ -229,7 +229,7 @@ def fault_tolerance(spark: SparkSession, graph: Graph) -> DataFrame:
     from .storage import fresh_path
 
     g = engine.local_graph(graph)
-    whole = engine.max_clique(g, spark, leaf=P.order_cap(CAP), store="socket")
+    whole = engine.max_clique(g, spark, leaf=P.order_cap(CAP), store="socket", warm_start=False)
     parts = P.partition(g, spark, "balanced", P.order_cap(CAP))
     broken = SocketStore(FileStore(fresh_path(spark, "incumbent")))
     broken.close()

@@ -85,3 +85,5 @@ def test_orders_agree_on_thousands_of_vertices(spark):
     edges = [(a, b) for k in range(0, 1800, 6) for a, b in itertools.combinations(range(k, k + 3 + k % 4), 2)]
     got = {r.ordering: r.omega for r in X.orders(spark, frame_graph(spark, edges, 2000)).collect()}
     assert got == dict.fromkeys(X.ORDERS, 5)
+def test_fault_tolerance_without_edges(spark):
+    assert tuple(X.fault_tolerance(spark, frame_graph(spark, [], 1000)).head()) == (1, 1)
