@@ -87,3 +87,16 @@ def test_orders_agree_on_thousands_of_vertices(spark):
     assert got == dict.fromkeys(X.ORDERS, 5)
 def test_fault_tolerance_without_edges(spark):
     assert tuple(X.fault_tolerance(spark, frame_graph(spark, [], 1000)).head()) == (1, 1)
+def test_near_copies_are_seen_through(spark):
+    n = 260  # all joined but a few pairs: each cut takes one vertex off
+    missing = {(2 * k, 2 * k + 1) for k in range(60)}
+    g = K.BitGraph.from_edges([p for p in itertools.combinations(range(n), 2) if p not in missing])
+    parts = P.partition(g, spark, "balanced", P.order_cap(150), floor=n - 60)
+    assert parts.pieces.count() == 1 and parts.unfinished == 0
+    assert engine.max_clique(g, spark, leaf=P.order_cap(150), warm_start=True).omega == n - 60
+    random_ = md5_random(90, 0.5)
+    size = len(K.solve_local(random_))
+    for floor in (size - 2, size - 1):  # pieces that may hold larger ones stay
+        pieces = P.partition(random_, spark, "balanced", P.order_cap(20), floor=floor).pieces.collect()
+        assert max(len(r.path) + len(K.colour_bound_search(random_.adj, P.unpack(r.cand)).best or []) for r in pieces) == size
+    assert P.partition(random_, spark, "balanced", P.order_cap(20), floor=size).pieces.filter(f"bound > {size} and not is_rest").count() < 30
