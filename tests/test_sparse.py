@@ -100,3 +100,10 @@ def test_near_copies_are_seen_through(spark):
         pieces = P.partition(random_, spark, "balanced", P.order_cap(20), floor=floor).pieces.collect()
         assert max(len(r.path) + len(K.colour_bound_search(random_.adj, P.unpack(r.cand)).best or []) for r in pieces) == size
     assert P.partition(random_, spark, "balanced", P.order_cap(20), floor=size).pieces.filter(f"bound > {size} and not is_rest").count() < 30
+def test_every_vertex_may_begin_the_clique(spark, monkeypatch):
+    n = 700  # a star's many leaves draw the first tries; the clique stands apart
+    edges = [(h, k) for h in range(8) for k in range(20, n)] + list(itertools.combinations(range(8, 20), 2))
+    g = frame_graph(spark, edges, n).bit_graph()
+    assert len(K.greedy_clique(g.adj, g.everything)) == 2
+    assert engine.grown(spark, g, [0, 20]) == list(range(8, 20))
+    assert engine.max_clique(g, spark, leaf=P.order_cap(60)).members == list(range(8, 20))
