@@ -107,3 +107,11 @@ def test_every_vertex_may_begin_the_clique(spark, monkeypatch):
     assert len(K.greedy_clique(g.adj, g.everything)) == 2
     assert engine.grown(spark, g, [0, 20]) == list(range(8, 20))
     assert engine.max_clique(g, spark, leaf=P.order_cap(60)).members == list(range(8, 20))
+
+
+def test_facts_of_thousands_of_vertices_without_edges(spark, monkeypatch):
+    from cliquespark.plans import queries as Q
+
+    monkeypatch.setattr(K, "colour_bound_search", lambda *a, **k: pytest.fail("nothing is left to search"))
+    monkeypatch.setitem(K.SOLVERS, "cbs", K.colour_bound_search)
+    assert tuple(Q.coloring_facts(spark, "", frame_graph(spark, [], 3000)).head()) == (0, 1, 1)
