@@ -10,6 +10,10 @@ from . import kernel
 from .graph import Graph, degrees
 
 
+#: Vertices that one task colours in a round, one after the other.
+BLOCK = 4096
+
+
 def _frame(graph: Graph, rows: list, ddl: str) -> DataFrame:
     return graph.edges.sparkSession.createDataFrame(rows, ddl)
 
@@ -89,20 +93,37 @@ def optimal_coloring(graph: Graph) -> DataFrame:
 
 
 def distributed_coloring(graph: Graph, order: DataFrame) -> DataFrame:
-    """(v, color): the greedy colouring along order(v, pos), found by rounds: a vertex takes its colour when all before it have theirs.
+    """(v, color): the greedy colouring along order(v, pos), found by rounds.
 
-    The result is that of the sequential procedure; rounds are the longest chain of falling positions.
+    In a round all vertices take their colours that have none without colour before them, and one task goes through the first BLOCK of those
+    left.  The result is that of the sequential procedure; rounds are the longest chain of falling positions at most, and n / BLOCK at most.
     """
     pos = stored(order.select("v", "pos"), "order")
     before = graph.both.join(pos.select(F.col("v").alias("src"), F.col("pos").alias("p")), "src").join(pos.select(F.col("v").alias("dst"), F.col("pos").alias("q")), "dst")
     before = stored(before.filter("q < p").select(F.col("src").alias("v"), F.col("dst").alias("u")), "before")
     done = stored(pos.join(before, "v", "left_anti").select("v", F.lit(1).alias("color")), "colored")
     total = pos.count()
+
+    def paint(batches):
+        import pandas as pd
+
+        color: dict[int, int] = {}
+        for b in batches:
+            for v, used, waits in zip(b["v"], b["used"], b["waits"]):
+                taken, c = {*map(int, used), *(color[int(u)] for u in waits)}, 1
+                while c in taken:
+                    c += 1
+                color[int(v)] = c
+            yield pd.DataFrame({"v": b["v"], "color": [color[int(v)] for v in b["v"]]})
+
     while done.count() < total:
-        known = before.join(done.withColumnRenamed("v", "u"), "u", "left").groupBy("v").agg(F.count("*").alias("n"), F.count("color").alias("k"), F.collect_set("color").alias("used"))
-        ready = known.filter("n = k").join(done, "v", "left_anti")
+        known = before.join(done.withColumnRenamed("v", "u"), "u", "left").groupBy("v").agg(F.collect_set("color").alias("used"), F.collect_list(F.when(F.col("color").isNull(), F.col("u"))).alias("waits"))
+        known = stored(known.join(done, "v", "left_anti").join(pos, "v"), "uncolored")
+        # what the first ones wait for comes before them, and is among them
+        first = stored(known.orderBy("pos").limit(BLOCK).coalesce(1).sortWithinPartitions("pos").select("v", "used", "waits").mapInPandas(paint, "v long, color int"), "painted")
+        ready = known.filter(F.size("waits") == 0).join(first, "v", "left_anti")
         free = F.array_min(F.array_except(F.sequence(F.lit(1), F.size("used") + 1), "used"))
-        done = stored(done.unionByName(ready.select("v", free.cast("int").alias("color"))), "colored")
+        done = stored(done.unionByName(first).unionByName(ready.select("v", free.cast("int").alias("color"))), "colored")
     return done
 
 

@@ -115,3 +115,12 @@ def test_facts_of_thousands_of_vertices_without_edges(spark, monkeypatch):
     monkeypatch.setattr(K, "colour_bound_search", lambda *a, **k: pytest.fail("nothing is left to search"))
     monkeypatch.setitem(K.SOLVERS, "cbs", K.colour_bound_search)
     assert tuple(Q.coloring_facts(spark, "", frame_graph(spark, [], 3000)).head()) == (0, 1, 1)
+def test_colours_by_blocks_are_the_sequential_ones(spark, monkeypatch):
+    g = md5_random(60, 0.3)
+    edges = [(a, b) for a in range(g.n) for b in K.bits(g.adj[a]) if a < b]
+    graph = frame_graph(spark, edges, 62)
+    order = O.degree_order(graph)
+    want = {r.v: r.color for r in O.greedy_coloring(graph).collect()}
+    for block in (7, 4096):
+        monkeypatch.setattr(O, "BLOCK", block)
+        assert {r.v: r.color for r in O.distributed_coloring(graph, order).collect()} == want
