@@ -124,3 +124,12 @@ def test_colours_by_blocks_are_the_sequential_ones(spark, monkeypatch):
     for block in (7, 4096):
         monkeypatch.setattr(O, "BLOCK", block)
         assert {r.v: r.color for r in O.distributed_coloring(graph, order).collect()} == want
+
+
+def test_graph_table_with_a_graph_without_edges(spark, sf, monkeypatch):
+    peeled = []
+    monkeypatch.setattr(K, "peel_order", lambda adj, *a, f=K.peel_order: peeled.append(len(adj)) or f(adj, *a))
+    monkeypatch.setattr(B, "supplier_graph", lambda *a: frame_graph(spark, [], 4000))
+    rows = {r.graph: r for r in X.graph_table(spark, sf).collect()}
+    assert (rows["suppliers 25"].n, rows["suppliers 25"].omega, rows["suppliers 25"].proved) == (4000, 1, True)
+    assert rows["coding 7,3"].omega == 16 and all(n < 4000 for n in peeled)
