@@ -78,9 +78,16 @@ def grown(spark: SparkSession, g: BitGraph, start: list[int]) -> list[int]:
     return max(start, g.named(int(v) for v in best), key=len)
 
 
+def begun(spark: SparkSession | None, g: BitGraph) -> list[int]:
+    """The warm start: the best clique grown from a few vertices and, where more than GROWN may be in a larger one, from each of them."""
+    start = g.named(kernel.greedy_clique(g.adj, g.everything))
+    left = beyond(g, len(start))
+    return grown(spark, left, start) if spark is not None and left.n > GROWN else start
+
+
 def max_clique(
     graph: Graph | BitGraph, spark: SparkSession, strategy: str = "balanced", leaf: LeafRule | None = None, store: str = "waves", solver: str = "cbs", order: str = "color", schedule: str = "bound_desc",
-    warm_start: bool = True, seed: int = 0, max_depth: int | None = None, solver_options: dict | None = None, fail_once: bool = False, **options,
+    warm_start: bool | list[int] = True, seed: int = 0, max_depth: int | None = None, solver_options: dict | None = None, fail_once: bool = False, **options,
 ) -> CliqueResult:
     """The maximum clique of a graph.
 
@@ -89,18 +96,19 @@ def max_clique(
 
     strategy: 'balanced', 'one_depth', 'bisection', 'kway', 'clusters', 'master_worker', 'local'.
     store: 'waves' (default), 'socket', 'file', 'barrier' (a gang of tasks, all of which have to run at once) or 'none'.
+    warm_start: False begins with nothing; a clique, as ids, is taken as found and none is grown.
     """
     began = time.perf_counter()
     if isinstance(graph, Graph) and graph.local_size() is None:
         return max_clique_at_scale(graph, leaf, solver, order)
     g = local_graph(graph)
-    if not g.n:
+    if not g.n and not isinstance(warm_start, list):
         return CliqueResult(0, [], True)
-    start = g.named(kernel.greedy_clique(g.adj, g.everything)) if warm_start else []
+    if warm_start is True:
+        start = begun(spark if strategy != "local" else None, g)
+    else:
+        start = sorted(warm_start or [])
     g = beyond(g, len(start))
-    if warm_start and g.n > GROWN and strategy != "local":
-        start = grown(spark, g, start)
-        g = beyond(g, len(start))
     if not g.n:
         return CliqueResult(len(start), start, True, wall_sec=time.perf_counter() - began, results=spark.createDataFrame([], solve.RESULT))
     options_ = solver_options or {}
@@ -175,20 +183,26 @@ def has_clique(graph: Graph | BitGraph, k: int, spark: SparkSession | None = Non
     if spark is None:
         return kernel.colour_bound_search(g.adj, g.everything, k - 1).best is not None
     pieces = solve.prune_pieces(partition(g, spark, "balanced", leaf, floor=k - 1).pieces, k - 1)
+    if not pieces.head(1):
+        return False
     store = FileStore(fresh_path(spark, "incumbent"))
     found = solve.run(spark, g, solve.scheduled(pieces), store, enough=k, floor=k - 1)
     return bool(found.agg(F.max("size")).head()[0] or 0) and len(store.best()) >= k
 
 
 def all_maximum_cliques(graph: Graph | BitGraph, spark: SparkSession, leaf: LeafRule | None = None, strategy: str = "balanced") -> DataFrame:
-    """(members): every maximum clique once, sorted.  Two passes: the size, then all pieces from one less, kept fixed, with ties."""
+    """(members): every maximum clique once, sorted.  One set of pieces, of all cliques as large as the warm start: the size is found in
+    those of a larger bound, then all pieces are searched from one less, kept fixed, with ties."""
     g = local_graph(graph)
-    omega = max_clique(g, spark, strategy, leaf).omega
-    if not omega:
-        return spark.createDataFrame([], "members array<long>")
-    g = beyond(g, omega - 1)
-    pieces = solve.prune_pieces(partition(g, spark, strategy, leaf, floor=omega - 1).pieces, omega - 1)
-    found = solve.run(spark, g, solve.scheduled(pieces), FixedStore(omega - 1), keep_ties=True)
+    if not g.m:
+        return spark.createDataFrame([([v],) for v in g.ids], "members array<long>")
+    start = begun(spark, g)
+    g = beyond(g, len(start) - 1)
+    pieces = partition(g, spark, strategy, leaf, floor=len(start) - 1).pieces
+    if solve.prune_pieces(pieces, len(start)).head(1):
+        start = solve.waves(spark, g, pieces, start)[1]
+    omega = len(start)
+    found = solve.run(spark, g, solve.scheduled(solve.prune_pieces(pieces, omega - 1)), FixedStore(omega - 1), keep_ties=True)
     return found.filter(F.col("size") == omega).select(F.array_sort("members").alias("members")).distinct()
 
 

@@ -226,31 +226,28 @@ def partition(
         return df.withColumn("open", ~(F.col("is_rest" if peeling else "stuck") | rule.leaf_col()))
 
     root = piece_row(g.adj, [], g.everything, False, 0, rule, bound)
-    front = open_(spark.createDataFrame([root], PIECE))
-    if peeling:
-        front = front.withColumn("open", F.lit(not whole))
-    front = stored(front, "pieces")
-    leaves = front.filter("not open").drop("open")
+    front = spark.createDataFrame([root], PIECE)
+    opened = int(not (whole if peeling else rule.leaf(g.n, g.m)))
+    leaves = None if opened else front
+    front = front.withColumn("open", F.lit(bool(opened)))
     tasks = 2 * spark.sparkContext.defaultParallelism
-    levels, depth, done, unfinished = [], 0, (1 if root and not front.filter("open").head(1) else 0), 0
+    levels, depth, done, unfinished = [], 0, 1 - opened, 0
     largest_leaf = g.n if done else 0
-    while depth < max_depth:
-        todo = front.filter("open")
-        n_open = todo.count()
-        if not n_open:
-            break
+    while depth < max_depth and opened:
         # few pieces are peeled by several tasks each
-        parts = -(-tasks // n_open) if peeling else 1
-        ranges = todo.select("path", "cand", "depth", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), F.lit(parts).alias("parts"))
-        front = stored(open_(ranges.repartition(max(1, min(tasks, n_open * parts))).mapInPandas(work, PIECE)), "pieces")
+        parts = -(-tasks // opened) if peeling else 1
+        ranges = front.filter("open").select("path", "cand", "depth", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), F.lit(parts).alias("parts"))
+        front = stored(open_(ranges.repartition(max(1, min(tasks, opened * parts))).mapInPandas(work, PIECE)), "pieces")
         depth += 1
-        leaves = leaves.unionByName(front.filter("not open").drop("open"))
+        closed_now = front.filter("not open").drop("open")
+        leaves = closed_now if leaves is None else leaves.unionByName(closed_now)
         closed, opened, a, b = front.agg(F.count(F.when(~F.col("open"), 1)), F.count(F.when(F.col("open"), 1)), F.coalesce(F.max(F.when(~F.col("open"), F.col("n"))), F.lit(0)), F.coalesce(F.max(F.when(F.col("open"), F.col("n"))), F.lit(0))).head()
         done, largest_leaf = done + closed, max(largest_leaf, a)
         levels.append((strategy, depth, done + opened, max(largest_leaf, b)))
         unfinished = opened
-    if unfinished:
-        leaves = leaves.unionByName(front.filter("open").drop("open"))
+    if unfinished or leaves is None:
+        rest = front.filter("open").drop("open")
+        leaves = rest if leaves is None else leaves.unionByName(rest)
     if not levels:
         levels.append((strategy, 0, 1, g.n))
     return PartitionResult(leaves, spark.createDataFrame(levels, "strategy string, depth int, n_pieces long, max_order int"), g, unfinished)

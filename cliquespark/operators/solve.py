@@ -86,7 +86,9 @@ def waves(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, start:
     from ..plans.storage import stored
 
     best, out = list(start), []
-    cuts = pieces.agg(F.percentile_approx("bound", [1 - s for s in shares], 1000)).head()[0] or []
+    cuts = pieces.agg(F.percentile_approx("bound", [1 - s for s in shares], 1000)).head()[0]
+    if cuts is None:  # no piece at all
+        return [spark.createDataFrame([], RESULT)], best
     high = None
     for low in [*sorted(set(cuts), reverse=True), None]:
         part = prune_pieces(pieces, len(best))

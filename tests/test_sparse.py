@@ -133,3 +133,12 @@ def test_graph_table_with_a_graph_without_edges(spark, sf, monkeypatch):
     rows = {r.graph: r for r in X.graph_table(spark, sf).collect()}
     assert (rows["suppliers 25"].n, rows["suppliers 25"].omega, rows["suppliers 25"].proved) == (4000, 1, True)
     assert rows["coding 7,3"].omega == 16 and all(n < 4000 for n in peeled)
+
+
+def test_pairs_of_a_group_from_one_list(spark, monkeypatch):
+    monkeypatch.setattr(B, "_pairs_of_sides", lambda *a: pytest.fail("no group is crowded"))
+    rows = [(k % 40, k % 23) for k in range(500)] * 2 + [(None, 3), (2, None)]
+    items, pairs = B._shared(spark.createDataFrame(rows, "g long, v long"), "g", "v")
+    groups = [{v for h, v in rows if h == g and v is not None} for g in range(40)]
+    want = {p: n for p in itertools.combinations(range(23), 2) if (n := sum(set(p) <= own for own in groups))}
+    assert {(r.v, r.w): r.n for r in pairs.collect()} == want and items.count() == 23
