@@ -142,3 +142,17 @@ def test_pairs_of_a_group_from_one_list(spark, monkeypatch):
     groups = [{v for h, v in rows if h == g and v is not None} for g in range(40)]
     want = {p: n for p in itertools.combinations(range(23), 2) if (n := sum(set(p) <= own for own in groups))}
     assert {(r.v, r.w): r.n for r in pairs.collect()} == want and items.count() == 23
+
+
+def test_all_cliques_are_cut_once(spark, monkeypatch):
+    cuts = []
+    monkeypatch.setattr(engine, "partition", lambda *a, f=engine.partition, **k: cuts.append(1) or f(*a, **k))
+    monkeypatch.setattr(engine, "GROWN", 20)
+    for n, d in ((40, 0.5), (60, 0.3), (30, 0.8)):
+        g = md5_random(n, d)
+        for start in (K.greedy_clique, lambda adj, cand: K.greedy_clique(adj, cand)[:2]):  # also from less than the largest
+            with monkeypatch.context() as m:
+                m.setattr(engine, "begun", lambda s, x, start=start: x.named(start(x.adj, x.everything)))
+                assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(10)).collect()) == K.all_maximum(g)
+        assert engine.canonical_maximum_clique(g, spark, P.order_cap(10)) == K.all_maximum(g)[0]
+    assert len(cuts) == 9
