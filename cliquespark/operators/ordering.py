@@ -21,7 +21,7 @@ def _frame(graph: Graph, rows: list, ddl: str) -> DataFrame:
 def degree_order(graph: Graph) -> DataFrame:
     """(v, pos): each vertex has least degree among those up to it; ties by extension degree, then id.  Local graphs only."""
     g = graph.bit_graph()
-    return _frame(graph, [(g.ids[v], k) for k, v in enumerate(kernel.degree_order(g.adj, g.everything))], "v long, pos int")
+    return _frame(graph, [(g.ids[v], k) for k, v in enumerate(graph.degree_ordered)], "v long, pos int")
 
 
 def static_degree_order(graph: Graph) -> DataFrame:
@@ -74,7 +74,7 @@ def degeneracy_levels(graph: Graph) -> DataFrame:
 def greedy_coloring(graph: Graph, tie: str = "pos") -> DataFrame:
     """(v, color, pos): greedy colours along the degree order, listed by falling colour."""
     g = graph.bit_graph()
-    order = kernel.degree_order(g.adj, g.everything)
+    order = graph.degree_ordered
     color = kernel.greedy_colors(g.adj, order)
     listed = kernel.by_color(order, color, tie == "reverse_pos")
     return _frame(graph, [(g.ids[v], color[v], k) for k, v in enumerate(listed)], "v long, color int, pos int")

@@ -156,3 +156,14 @@ def test_all_cliques_are_cut_once(spark, monkeypatch):
                 assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(10)).collect()) == K.all_maximum(g)
         assert engine.canonical_maximum_clique(g, spark, P.order_cap(10)) == K.all_maximum(g)[0]
     assert len(cuts) == 9
+
+
+def test_colouring_facts_read_the_graph_once(spark, monkeypatch):
+    from cliquespark.plans import queries as Q
+
+    orders, reads = [], []
+    monkeypatch.setattr(K, "degree_order", lambda adj, cand, f=K.degree_order: orders.append(len(adj)) or f(adj, cand))
+    monkeypatch.setattr(G, "BitGraph", lambda *a, f=G.BitGraph: reads.append(1) or f(*a))
+    edges = [(a, b) for a in range(30) for b in range(a + 1, 30) if (a * b) % 3]
+    assert tuple(Q.coloring_facts(spark, "", frame_graph(spark, edges, 50)).head()) == (0, 1, 1)
+    assert len(reads) == 1 and orders.count(50) == 1
