@@ -102,8 +102,16 @@ def uncovered_edges(spark: SparkSession, graph: Graph) -> DataFrame:
 
 
 def decisions(spark: SparkSession, graph: Graph, ks) -> DataFrame:
+    """Is there a clique of k vertices, for each k?  Asked by halves: a yes holds for all below it, a no for all above."""
     g = engine.local_graph(graph)
-    return spark.createDataFrame([(k, int(engine.has_clique(g, k, spark, P.order_cap(CAP)))) for k in ks], "k int, yes int")
+    asked, low, high = sorted(set(ks)), 0, len(set(ks))
+    while low < high:
+        middle = (low + high) // 2
+        if engine.has_clique(g, asked[middle], spark, P.order_cap(CAP)):
+            low = middle + 1
+        else:
+            high = middle
+    return spark.createDataFrame([(k, int(k in asked[:low])) for k in ks], "k int, yes int")
 
 
 def extenders_of_first_edge(graph: Graph) -> DataFrame:

@@ -167,3 +167,13 @@ def test_colouring_facts_read_the_graph_once(spark, monkeypatch):
     edges = [(a, b) for a in range(30) for b in range(a + 1, 30) if (a * b) % 3]
     assert tuple(Q.coloring_facts(spark, "", frame_graph(spark, edges, 50)).head()) == (0, 1, 1)
     assert len(reads) == 1 and orders.count(50) == 1
+
+
+def test_decisions_by_halves(spark, monkeypatch):
+    asked = []
+    monkeypatch.setattr(engine, "has_clique", lambda g, k, *a, f=engine.has_clique, **o: asked.append(k) or f(g, k, *a, **o))
+    g = md5_random(40, 0.6)
+    omega = len(K.solve_local(g))
+    ks = (omega + 4, 1, omega, omega + 1, 2)
+    got = [(r.k, r.yes) for r in X.decisions(spark, g, ks).collect()]
+    assert got == [(k, int(k <= omega)) for k in ks] and len(asked) <= 3
