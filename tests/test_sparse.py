@@ -177,3 +177,11 @@ def test_decisions_by_halves(spark, monkeypatch):
     ks = (omega + 4, 1, omega, omega + 1, 2)
     got = [(r.k, r.yes) for r in X.decisions(spark, g, ks).collect()]
     assert got == [(k, int(k <= omega)) for k in ks] and len(asked) <= 3
+
+
+def test_orders_share_their_start(spark, monkeypatch):
+    starts = []
+    monkeypatch.setattr(engine, "begun", lambda *a, f=engine.begun: starts.append(1) or f(*a))
+    g = md5_random(60, 0.6)
+    got = {r.ordering: r.omega for r in X.orders(spark, g).collect()}
+    assert got == dict.fromkeys(X.ORDERS, len(K.solve_local(g))) and len(starts) == 1
