@@ -60,6 +60,12 @@ def beyond(g: BitGraph, size: int) -> BitGraph:
 
 def grown(spark: SparkSession, g: BitGraph, start: list[int]) -> list[int]:
     """The best clique grown from any vertex, each in turn by most common neighbours, or start: where graphs that are going to be cut begin."""
+    return looked(spark, g, start)[0]
+
+
+def looked(spark: SparkSession, g: BitGraph, start: list[int]) -> tuple[list[int], list[int]]:
+    """grown(), and of every vertex the most vertices that a clique with it can have, by the colours of its neighbours.  A task grows from
+    the vertices of the largest bounds first, so most bounds are beaten before it is their turn."""
     shared = spark.sparkContext.broadcast(g.adj)
 
     def work(batches):
@@ -67,22 +73,32 @@ def grown(spark: SparkSession, g: BitGraph, start: list[int]) -> list[int]:
 
         adj, best = shared.value, []
         for b in batches:
-            for v in b["id"]:
+            bounds = {int(v): 1 + kernel.color_bound(adj, adj[int(v)]) for v in b["id"]}
+            for v in sorted(bounds, key=lambda v: (-bounds[v], v)):
                 known = max(len(start), len(best))
-                if 1 + kernel.color_bound(adj, adj[int(v)]) > known:
-                    best = max(best, kernel.grown_clique(adj, adj[int(v)], int(v), known), key=len)
-        yield pd.DataFrame({"members": [best]})
+                if bounds[v] <= known:
+                    break
+                best = max(best, kernel.grown_clique(adj, adj[v], v, known), key=len)
+            yield pd.DataFrame({"id": list(bounds), "bound": list(bounds.values()), "members": [best] * bool(bounds) + [[]] * (len(bounds) - 1)})
 
-    found = spark.range(0, g.n, 1, 4 * spark.sparkContext.defaultParallelism).select(F.col("id")).mapInPandas(work, "members array<long>")
-    best = found.agg(F.max_by("members", F.struct(F.size("members"), F.col("members")))).head()[0] or []
-    return max(start, g.named(int(v) for v in best), key=len)
+    found = spark.range(0, g.n, 1, 4 * spark.sparkContext.defaultParallelism).select(F.col("id")).mapInPandas(work, "id long, bound long, members array<long>").toArrow()
+    best = max(found.column("members").to_pylist(), key=lambda m: (len(m), m), default=[])
+    bounds = dict(zip(found.column("id").to_pylist(), found.column("bound").to_pylist()))
+    return max(start, g.named(best), key=len), [bounds[v] for v in range(g.n)]
 
 
-def begun(spark: SparkSession | None, g: BitGraph) -> list[int]:
-    """The warm start: the best clique grown from a few vertices and, where more than GROWN may be in a larger one, from each of them."""
+def begun(spark: SparkSession | None, g: BitGraph, ties: bool = False) -> tuple[list[int], BitGraph]:
+    """The warm start: the best clique grown from a few vertices and, where more than GROWN may be in a larger one, from each of them; and the
+    part of the graph in which every larger clique lies (with ties: also every one as large)."""
     start = g.named(kernel.greedy_clique(g.adj, g.everything))
-    left = beyond(g, len(start))
-    return grown(spark, left, start) if spark is not None and left.n > GROWN else start
+    left = beyond(g, len(start) - ties)
+    if spark is None or left.n <= GROWN:
+        return start, left
+    start, bounds = looked(spark, left, start)
+    floor = len(start) - ties
+    kept, adj = kernel.induced(left.adj, kernel.mask_of(v for v, b in enumerate(bounds) if b > floor))
+    left = beyond(BitGraph([left.ids[v] for v in kept], adj), floor)
+    return start, BitGraph([], []) if kernel.color_bound(left.adj, left.everything) <= floor else left
 
 
 def max_clique(
@@ -105,10 +121,10 @@ def max_clique(
     if not g.n and not isinstance(warm_start, list):
         return CliqueResult(0, [], True)
     if warm_start is True:
-        start = begun(spark if strategy != "local" else None, g)
+        start, g = begun(spark if strategy != "local" else None, g)
     else:
         start = sorted(warm_start or [])
-    g = beyond(g, len(start))
+        g = beyond(g, len(start))
     if not g.n:
         return CliqueResult(len(start), start, True, wall_sec=time.perf_counter() - began, results=spark.createDataFrame([], solve.RESULT))
     options_ = solver_options or {}
@@ -196,8 +212,7 @@ def all_maximum_cliques(graph: Graph | BitGraph, spark: SparkSession, leaf: Leaf
     g = local_graph(graph)
     if not g.m:
         return spark.createDataFrame([([v],) for v in g.ids], "members array<long>")
-    start = begun(spark, g)
-    g = beyond(g, len(start) - 1)
+    start, g = begun(spark, g, ties=True)
     pieces = partition(g, spark, strategy, leaf, floor=len(start) - 1).pieces
     if solve.prune_pieces(pieces, len(start)).head(1):
         start = solve.waves(spark, g, pieces, start)[1]

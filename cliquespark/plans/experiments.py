@@ -39,8 +39,7 @@ def strategies(spark: SparkSession, graph: Graph) -> DataFrame:
 def orders(spark: SparkSession, graph: Graph) -> DataFrame:
     """One answer from every order; all of them begin with the same clique and are cut from what may beat it."""
     g = engine.local_graph(graph)
-    start = engine.begun(spark, g)
-    g = engine.beyond(g, len(start))
+    start, g = engine.begun(spark, g)
     return _table(spark, "ordering", [(k, engine.max_clique(g, spark, leaf=P.order_cap(CAP), order=k, warm_start=start)) for k in ORDERS])
 
 

@@ -152,7 +152,7 @@ def test_all_cliques_are_cut_once(spark, monkeypatch):
         g = md5_random(n, d)
         for start in (K.greedy_clique, lambda adj, cand: K.greedy_clique(adj, cand)[:2]):  # also from less than the largest
             with monkeypatch.context() as m:
-                m.setattr(engine, "begun", lambda s, x, start=start: x.named(start(x.adj, x.everything)))
+                m.setattr(engine, "begun", lambda s, x, ties, start=start: (x.named(start(x.adj, x.everything)), x))
                 assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(10)).collect()) == K.all_maximum(g)
         assert engine.canonical_maximum_clique(g, spark, P.order_cap(10)) == K.all_maximum(g)[0]
     assert len(cuts) == 9
@@ -185,3 +185,16 @@ def test_orders_share_their_start(spark, monkeypatch):
     g = md5_random(60, 0.6)
     got = {r.ordering: r.omega for r in X.orders(spark, g).collect()}
     assert got == dict.fromkeys(X.ORDERS, len(K.solve_local(g))) and len(starts) == 1
+
+
+def test_vertices_of_few_colours_around_them_go(spark, monkeypatch):
+    monkeypatch.setattr(engine, "GROWN", 10)
+    for n, d in ((40, 0.3), (50, 0.5), (30, 0.8)):
+        g = md5_random(n, d)
+        cliques = K.all_maximum(g)
+        best, bounds = engine.looked(spark, g, [])
+        assert all(bounds[v] >= len(c) for c in cliques for v in (g.ids.index(x) for x in c)) and len(best) <= len(cliques[0])
+        for ties in (False, True):
+            start, left = engine.begun(spark, g, ties)
+            if len(start) < len(cliques[0]) or ties:
+                assert K.all_maximum(left) == cliques
