@@ -198,3 +198,11 @@ def test_vertices_of_few_colours_around_them_go(spark, monkeypatch):
             start, left = engine.begun(spark, g, ties)
             if len(start) < len(cliques[0]) or ties:
                 assert K.all_maximum(left) == cliques
+
+
+def test_crowds_with_few_colours_are_not_ordered(spark, monkeypatch):
+    n, parts = 600, 12  # complete in twelve parts: as many colours as the clique has vertices
+    g = K.BitGraph.from_edges([(a, b) for a in range(n) for b in range(a + 1, n) if a % parts != b % parts])
+    monkeypatch.setattr(K, "degree_order", lambda *a: pytest.fail("the colours around each vertex settle it"))
+    found = engine.max_clique(g, spark, leaf=P.order_cap(60))
+    assert (found.omega, found.proved, found.pieces) == (parts, True, 0)
