@@ -96,8 +96,12 @@ def begun(spark: SparkSession | None, g: BitGraph, ties: bool = False) -> tuple[
         return start, left
     start, bounds = looked(spark, left, start)
     floor = len(start) - ties
-    kept, adj = kernel.induced(left.adj, kernel.mask_of(v for v, b in enumerate(bounds) if b > floor))
-    left = beyond(BitGraph([left.ids[v] for v in kept], adj), floor)
+    while True:
+        kept, adj = kernel.induced(left.adj, kernel.mask_of(v for v, b in enumerate(bounds) if b > floor))
+        before, left = left.n, beyond(BitGraph([left.ids[v] for v in kept], adj), floor)
+        if left.n > AGAIN or left.n > 0.9 * before or not left.n:
+            break
+        bounds = [1 + kernel.color_bound(left.adj, a) for a in left.adj]  # fewer neighbours, fewer colours
     return start, BitGraph([], []) if kernel.color_bound(left.adj, left.everything) <= floor else left
 
 
@@ -164,6 +168,8 @@ def max_clique(
 
 #: Graphs of more vertices grow a clique from every vertex before they are cut.
 GROWN = 512
+#: Up to this many vertices left, the colours around each are counted anew, as long as a tenth of them goes.
+AGAIN = 1024
 
 
 def master_worker_pieces(g: BitGraph, spark: SparkSession) -> DataFrame:

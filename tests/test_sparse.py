@@ -206,3 +206,19 @@ def test_crowds_with_few_colours_are_not_ordered(spark, monkeypatch):
     monkeypatch.setattr(K, "degree_order", lambda *a: pytest.fail("the colours around each vertex settle it"))
     found = engine.max_clique(g, spark, leaf=P.order_cap(60))
     assert (found.omega, found.proved, found.pieces) == (parts, True, 0)
+
+
+def test_colours_are_counted_again_in_what_is_left(spark, monkeypatch):
+    n = 700  # a chain of overlapping crowds: each that goes takes colours from the next
+    edges = [(a, b) for a in range(n) for b in range(a + 1, min(n, a + 6 + a // 100)) if (a + b) % 11]
+    g = K.BitGraph.from_edges(edges, range(n))
+    counted = []
+    monkeypatch.setattr(engine, "looked", lambda s, x, start, f=engine.looked: counted.append(x.n) or f(s, x, start))
+    monkeypatch.setattr(K, "induced", lambda adj, cand, f=K.induced: counted.append(cand.bit_count()) or f(adj, cand))
+    monkeypatch.setattr(engine, "GROWN", 50)
+    start, left = engine.begun(spark, g)
+    want = K.all_maximum(g)
+    assert counted[-1] < counted[0] and len(start) <= len(want[0])
+    assert len(start) == len(want[0]) or K.all_maximum(left) == want
+    assert engine.max_clique(g, spark, leaf=P.order_cap(10)).omega == len(want[0])
+    assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(10)).collect()) == want
