@@ -5,13 +5,14 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.storage import fresh_path, stored
 from . import byvalue, kernel, solve
 from .graph import Graph
-from .incumbent import FileStore, FixedStore, NoStore, SocketStore
+from .incumbent import FileStore, NoStore, SocketStore
 from .kernel import BitGraph
 from .partition import LeafRule, PartitionResult, pack, partition, piece_row, recommended
 
@@ -168,6 +169,8 @@ def max_clique(
 
 #: Graphs of more vertices grow a clique from every vertex before they are cut.
 GROWN = 512
+#: Search nodes times vertices that a graph may take before it is cut for all its cliques.
+SEEN = 20_000_000
 #: Up to this many vertices left, the colours around each are counted anew, as long as a tenth of them goes.
 AGAIN = 1024
 
@@ -213,20 +216,24 @@ def has_clique(graph: Graph | BitGraph, k: int, spark: SparkSession | None = Non
 
 
 def all_maximum_cliques(graph: Graph | BitGraph, spark: SparkSession, leaf: LeafRule | None = None, strategy: str = "balanced") -> DataFrame:
-    """(members): every maximum clique once, sorted.  One set of pieces, of all cliques as large as the warm start: the size is found in
-    those of a larger bound, then all pieces are searched from one less, kept fixed, with ties."""
+    """(members): every maximum clique once, sorted.  Pieces of all cliques as large as the warm start are searched once, with ties: each for
+    its largest ones, from one less than the largest found so far in any; of those, the largest stay."""
     g = local_graph(graph)
     if not g.m:
-        return spark.createDataFrame([([v],) for v in g.ids], "members array<long>")
+        return _cliques(spark, [[v] for v in g.ids])
     start, g = begun(spark, g, ties=True)
-    pieces = partition(g, spark, strategy, leaf, floor=len(start) - 1).pieces
-    if solve.prune_pieces(pieces, len(start)).head(1):
-        start = solve.waves(spark, g, pieces, start)[1]
-    omega = len(start)
-    found = solve.run(spark, g, solve.scheduled(solve.prune_pieces(pieces, omega - 1)), FixedStore(omega - 1), keep_ties=True)
+    floor = len(start) - 1
+    pieces = partition(g, spark, strategy, leaf, floor=floor, short=SEEN // g.n if g.n <= AGAIN else 0).pieces
+    store = FileStore(fresh_path(spark, "incumbent"))
+    found = stored(solve.run(spark, g, solve.scheduled(solve.prune_pieces(pieces, floor)), store, keep_ties=True, floor=floor), "tied")
+    omega = found.agg(F.max("size")).head()[0]
     return found.filter(F.col("size") == omega).select(F.array_sort("members").alias("members")).distinct()
 
 
+def _cliques(spark: SparkSession, cliques: list[list[int]]) -> DataFrame:
+    return spark.createDataFrame(pa.table({"members": pa.array(cliques, pa.list_(pa.int64()))}))
+
+
 def canonical_maximum_clique(graph: Graph | BitGraph, spark: SparkSession, leaf: LeafRule | None = None) -> list[int]:
     """The lexicographically least maximum clique: the same whatever the order of the search."""
     row = all_maximum_cliques(graph, spark, leaf).agg(F.min("members")).head()

@@ -172,13 +172,14 @@ def cut(adj: list[int], cand: int, path: list[int], strategy: str, options: dict
 
 
 def partition(
-    graph: Graph | BitGraph, spark: SparkSession, strategy: str = "balanced", leaf: LeafRule | None = None, order: str = "color", max_depth: int | None = None, seed: int = 0, bound: bool = True, floor: int = 0, **options,
+    graph: Graph | BitGraph, spark: SparkSession, strategy: str = "balanced", leaf: LeafRule | None = None, order: str = "color", max_depth: int | None = None, seed: int = 0, bound: bool = True, floor: int = 0, short: int = 0, **options,
 ) -> PartitionResult:
     """Pieces of a graph that executors can hold.
 
     strategy: 'balanced' peels again whatever is above the leaf rule; 'one_depth' peels once; 'bisection', 'kway' and 'clusters' split vertex
     sets and add inter-graphs.  order: 'color' (of each piece anew), 'degree', 'min_degree', 'static', 'random' or 'id'.  floor: pieces whose
-    bound, or a search of SHORT nodes, says that they hold no clique of more vertices are dropped as they arise, and so never cut (0: all stay).
+    bound, or a search of SHORT nodes, says that they hold no clique of more vertices are dropped as they arise, and so never cut (0: all stay).  short: the
+    whole graph is one piece if a search of so many nodes sees through it.
     """
     g = graph if isinstance(graph, BitGraph) else graph.bit_graph()
     rule = leaf or recommended()
@@ -190,6 +191,7 @@ def partition(
     peeling = strategy in ("balanced", "one_depth")
 
     whole = rule.leaf(g.n, g.m) or floor > 0 and bound and kernel.color_bound(g.adj, g.everything) <= floor
+    whole = whole or short > 0 and peeling and kernel.colour_bound_search(g.adj, g.everything, floor, budget=short).proved
     # the first peel list is the longest to find and is every task's: found once
     first = spark.sparkContext.broadcast(kernel.peel_order(g.adj, g.everything, order, seed) if peeling and not whole else [])
 

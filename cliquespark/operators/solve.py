@@ -35,7 +35,7 @@ def run(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, store=No
 
     floor: size to beat even while the store holds less.  enough: once the store holds a clique of so many vertices, searches end and pieces are passed over.
 
-    keep_ties: one row per clique of exactly one more than the store's size.  fail_once: every task fails at its first attempt after its
+    keep_ties: one row per clique of the most vertices in a piece, where they are as many at least as those of the largest in the store.  fail_once: every task fails at its first attempt after its
     first piece, to show that retries change nothing.
     """
     store = store or NoStore()
@@ -47,23 +47,26 @@ def run(spark: SparkSession, graph: kernel.BitGraph, pieces: DataFrame, store=No
 
         ids, adj = shared.value
         solved = 0
+        sofar = (lambda: max(store.get() - 1, floor)) if keep_ties else (lambda: max(store.get(), floor))
         for b in batches:
             rows = []
             for key, path, raw, bound in zip(b["piece_id"], b["path"], b["cand"], b["bound"]):
                 path = [int(v) for v in path]
-                known = max(store.get(), floor)
+                known = sofar()
                 if bound <= known or enough is not None and known >= enough:
                     rows.append((key, 0, [], 0, 1, 0.0, True))
                     continue
                 extra = dict(options)
                 if solver in ("cbs", "recolor_swap"):
                     extra |= {"keep_ties": keep_ties, "refresh_nodes": refresh_nodes}
-                    if not keep_ties:
+                    if keep_ties:
+                        extra |= {"refresh": sofar}
+                    else:
                         extra |= {"refresh": store.get if enough is None else lambda: NOTHING_BEATS if store.get() >= enough else 0, "improve": lambda q: store.offer([ids[v] for v in [*path, *q]])}
                 found = search(adj, unpack(raw), known, len(path), **extra)
                 cliques = found.ties if keep_ties else [found.best] if found.best is not None else []
                 named = [sorted(ids[v] for v in [*path, *q]) for q in cliques]
-                if named and not keep_ties:
+                if named:
                     store.offer(named[0])
                 for k, q in enumerate(named or [[]]):
                     rows.append((key, len(q), q, 0 if k else found.nodes, 0 if k else found.prunes, 0.0 if k else found.seconds, found.proved))

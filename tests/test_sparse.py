@@ -222,3 +222,58 @@ def test_colours_are_counted_again_in_what_is_left(spark, monkeypatch):
     assert len(start) == len(want[0]) or K.all_maximum(left) == want
     assert engine.max_clique(g, spark, leaf=P.order_cap(10)).omega == len(want[0])
     assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(10)).collect()) == want
+
+
+def brute_shared(rows, least):
+    groups = {}
+    for g, v in rows:
+        if g is not None and v is not None:
+            groups.setdefault(g, set()).add(v)
+    shared = {}
+    for own in groups.values():
+        for p in itertools.combinations(sorted(own), 2):
+            shared[p] = shared.get(p, 0) + 1
+    return [p for p, n in shared.items() if n >= least], groups
+
+
+@pytest.mark.parametrize("small", [False, True])
+def test_groups_are_packed_without_pairs(spark, monkeypatch, small):
+    from cliquespark.operators import groups
+
+    if small:  # many blocks, and groups that go as bitmaps
+        monkeypatch.setattr(groups, "CELLS", 200)
+        monkeypatch.setattr(groups, "LISTED", 8)
+    monkeypatch.setattr(B, "_shared", lambda *a: pytest.fail("no pair of items has to be a row"))
+    rng = random.Random(7)
+    rows = [(rng.randint(0, 25), rng.randint(-20, 40)) for _ in range(500)] * 2 + [(None, 3), (2, None), (99, 41)]
+    df = spark.createDataFrame(rows, "g long, v long")
+    for column, least in (("g", 1), ("string(g)", 3), ("timestamp_seconds(60 * g)", 1), ("g", 6)):
+        edges, own = brute_shared(rows, least)
+        g = B.co_occurrence_graph(df.selectExpr(f"{column} as g", "v"), "g", "v", least).bit_graph()
+        want = K.BitGraph.from_edges(edges, {v for s in own.values() for v in s})
+        assert (g.ids, g.adj) == (want.ids, want.adj)
+        assert not g.clique if least > 1 else set(g.clique) in own.values() and len(g.clique) == max(map(len, own.values()))
+    assert B.co_occurrence_graph(df.filter("false"), "g", "v").bit_graph().n == 0
+
+
+def test_edges_of_groups_are_those_packed(spark):
+    rows = [(k % 40, k % 23) for k in range(500)]
+    for kind in ("g", "double(g)"):  # doubles are not packed: Arrow and Spark compare them in different ways
+        g = B.co_occurrence_graph(spark.createDataFrame(rows, "g long, v long").selectExpr(f"{kind} as g", "v"), "g", "v", 2)
+        packed = g.bit_graph()
+        assert packed.adj == K.BitGraph.from_edges([(r.src, r.dst) for r in g.edges.collect()], packed.ids).adj
+
+
+def test_ties_of_the_largest_from_any_floor(spark):
+    for n, d in ((20, 0.5), (30, 0.3), (25, 0.8)):
+        g = md5_random(n, d)
+        for floor in range(len(K.all_maximum(g)[0])):
+            assert sorted(g.named(q) for q in K.colour_bound_search(g.adj, g.everything, floor, keep_ties=True).ties) == K.all_maximum(g)
+
+
+def test_all_cliques_of_an_easy_graph_are_not_cut(spark, monkeypatch):
+    monkeypatch.setattr(K, "peel_order", lambda *a: pytest.fail("a short search sees through the whole graph"))
+    monkeypatch.setattr(engine.solve, "waves", lambda *a, **k: pytest.fail("one search finds size and ties"))
+    edges = [(a, b) for k in range(0, 700, 7) for a, b in itertools.combinations(range(k, k + 3 + k % 5), 2)] + [(k, k + 7) for k in range(600)]
+    g = K.BitGraph.from_edges(edges, range(800))
+    assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(30)).collect()) == K.all_maximum(g)
