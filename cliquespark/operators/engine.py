@@ -66,32 +66,44 @@ def grown(spark: SparkSession, g: BitGraph, start: list[int]) -> list[int]:
 
 def looked(spark: SparkSession, g: BitGraph, start: list[int]) -> tuple[list[int], list[int]]:
     """grown(), and of every vertex the most vertices that a clique with it can have, by the colours of its neighbours.  A task grows from
-    the vertices of the largest bounds first, so most bounds are beaten before it is their turn."""
-    shared = spark.sparkContext.broadcast(g.adj)
+    the vertices of the largest bounds first, so most bounds are beaten before it is their turn.  Of vertices that are joined to each other
+    and have the same neighbours, one stands for all."""
+    stands: dict[int, int] = {}
+    of = [stands.setdefault(a | 1 << v, v) for v, a in enumerate(g.adj)]
+    looks = list(stands.values())
+    if 2 * g.m <= NEAR:
+        bounds, best = _seen(g.adj, looks, len(start))
+        return max(start, g.named(best), key=len), [bounds[v] for v in of]
+    shared = spark.sparkContext.broadcast((g.adj, looks))
 
     def work(batches):
         import pandas as pd
 
-        adj, best = shared.value, []
+        (adj, looks), best = shared.value, []
         for b in batches:
-            bounds = {int(v): 1 + kernel.color_bound(adj, adj[int(v)]) for v in b["id"]}
-            for v in sorted(bounds, key=lambda v: (-bounds[v], v)):
-                known = max(len(start), len(best))
-                if bounds[v] <= known:
-                    break
-                best = max(best, kernel.grown_clique(adj, adj[v], v, known), key=len)
+            bounds, grown_ = _seen(adj, [looks[int(k)] for k in b["id"]], max(len(start), len(best)))
+            best = max(best, grown_, key=len)
             yield pd.DataFrame({"id": list(bounds), "bound": list(bounds.values()), "members": [best] * bool(bounds) + [[]] * (len(bounds) - 1)})
 
-    found = spark.range(0, g.n, 1, 4 * spark.sparkContext.defaultParallelism).select(F.col("id")).mapInPandas(work, "id long, bound long, members array<long>").toArrow()
+    found = spark.range(0, len(looks), 1, 4 * spark.sparkContext.defaultParallelism).select(F.col("id")).mapInPandas(work, "id long, bound long, members array<long>").toArrow()
     best = max(found.column("members").to_pylist(), key=lambda m: (len(m), m), default=[])
     bounds = dict(zip(found.column("id").to_pylist(), found.column("bound").to_pylist()))
-    return max(start, g.named(best), key=len), [bounds[v] for v in range(g.n)]
+    return max(start, g.named(best), key=len), [bounds[v] for v in of]
+
+
+def _seen(adj: list[int], looks: list[int], known: int) -> tuple[dict[int, int], list[int]]:
+    bounds, best = {v: 1 + kernel.color_bound(adj, adj[v]) for v in looks}, []
+    for v in sorted(bounds, key=lambda v: (-bounds[v], v)):
+        if bounds[v] <= max(known, len(best)):
+            break
+        best = max(best, kernel.grown_clique(adj, adj[v], v, max(known, len(best))), key=len)
+    return bounds, best
 
 
 def begun(spark: SparkSession | None, g: BitGraph, ties: bool = False) -> tuple[list[int], BitGraph]:
-    """The warm start: the best clique grown from a few vertices and, where more than GROWN may be in a larger one, from each of them; and the
-    part of the graph in which every larger clique lies (with ties: also every one as large)."""
-    start = g.named(kernel.greedy_clique(g.adj, g.everything))
+    """The warm start: the best clique that came with the graph or is grown from a few vertices and, where more than GROWN may be in a larger
+    one, from each of them; and the part of the graph in which every larger clique lies (with ties: also every one as large)."""
+    start = max(g.named(kernel.greedy_clique(g.adj, g.everything)), g.clique, key=len)
     left = beyond(g, len(start) - ties)
     if spark is None or left.n <= GROWN:
         return start, left
@@ -171,6 +183,8 @@ def max_clique(
 GROWN = 512
 #: Search nodes times vertices that a graph may take before it is cut for all its cliques.
 SEEN = 20_000_000
+#: Entries of an adjacency up to which the driver counts the colours around each vertex itself.
+NEAR = 1 << 18
 #: Up to this many vertices left, the colours around each are counted anew, as long as a tenth of them goes.
 AGAIN = 1024
 

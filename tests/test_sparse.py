@@ -277,3 +277,24 @@ def test_all_cliques_of_an_easy_graph_are_not_cut(spark, monkeypatch):
     edges = [(a, b) for k in range(0, 700, 7) for a, b in itertools.combinations(range(k, k + 3 + k % 5), 2)] + [(k, k + 7) for k in range(600)]
     g = K.BitGraph.from_edges(edges, range(800))
     assert sorted(r.members for r in engine.all_maximum_cliques(g, spark, P.order_cap(30)).collect()) == K.all_maximum(g)
+
+
+def test_one_of_many_with_the_same_neighbours_is_looked_at(spark, monkeypatch):
+    looked = []
+    monkeypatch.setattr(engine, "_seen", lambda adj, looks, known, f=engine._seen: looked.append(len(looks)) or f(adj, looks, known))
+    small = md5_random(30, 0.3)
+    n = 6 * small.n  # each vertex six times, joined to its copies
+    g = K.BitGraph.from_edges([(a, b) for a, b in itertools.combinations(range(n), 2) if a // 6 == b // 6 or small.adj[a // 6] >> b // 6 & 1], range(n))
+    for near in (1 << 18, 0):  # on the driver, in tasks
+        monkeypatch.setattr(engine, "NEAR", near)
+        best, bounds = engine.looked(spark, g, [])
+        assert len(bounds) == n and len(best) == 6 * len(K.solve_local(small))
+        assert all(bounds[v] == bounds[v - v % 6] >= 1 + len(K.colour_bound_search(g.adj, g.adj[v]).best or []) for v in range(n))
+    assert looked == [small.n]
+
+
+def test_the_largest_group_begins(spark, monkeypatch):
+    monkeypatch.setattr(K, "greedy_clique", lambda *a: [])
+    rows = [(g, v) for g in range(90) for v in range(9 * g, 9 * g + 12 + (g == 40))]
+    start, left = engine.begun(spark, B.co_occurrence_graph(spark.createDataFrame(rows, "g long, v long"), "g", "v").bit_graph())
+    assert start == list(range(360, 373)) and not left.n
